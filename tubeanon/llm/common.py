@@ -24,6 +24,8 @@ _PLACE = _rng.integers(1, 1 << 63, 4096, dtype=np.uint64) * np.uint64(2) + np.ui
 _ORDER = _rng.integers(1, 1 << 63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
+#: For comparisons that look past punctuation: every ASCII byte that is no letter or digit separates words.
+PUNCTUATION = np.array([c < 128 and not chr(c).isalnum() for c in range(256)])
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 
@@ -84,8 +86,8 @@ def mix(h: np.ndarray) -> np.ndarray:
 class Words:
     """Words (runs of bytes other than white space) of the texts of a chunk: byte spans, bounds of each text's words, hashes."""
 
-    def __init__(self, buf: np.ndarray, offsets: np.ndarray, lower: bool):
-        space = _SPACE[buf]
+    def __init__(self, buf: np.ndarray, offsets: np.ndarray, lower: bool, between: np.ndarray = _SPACE):
+        space = between[buf]
         inside = ~space
         full = offsets[:-1][np.diff(offsets) > 0]
         edge = np.ones(buf.size, dtype=bool)
@@ -155,7 +157,7 @@ def run_hashes(h: np.ndarray, k: int) -> np.ndarray:
 
 
 def distinct_by(doc: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct (doc, value), sorted by both; doc must be ascending."""
+    """Distinct (doc, value), sorted by both."""
     order = np.lexsort((value, doc))
     doc, value = doc[order], value[order]
     keep = np.ones(doc.size, dtype=bool)
