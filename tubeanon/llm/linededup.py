@@ -177,7 +177,8 @@ def with_bitmaps(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """docs with the column __dropped (null: every line stays). Documents without a loss keep a null, so nothing is lost in the join."""
     maps = keep_bitmaps(dropped_lines(docs, id_col, text_col, min_chars, min_docs))
     maps = materialise(maps.select(F.col("doc").alias("__doc"), F.col("dropped").alias("__dropped")), "line-bitmaps")
-    return docs.join(maps, F.col(id_col).cast("long") == F.col("__doc"), "left").drop("__doc")
+    # The same plan at every size: a broadcast of the bitmaps would grow with the data.
+    return docs.join(maps.hint("merge"), F.col(id_col).cast("long") == F.col("__doc"), "left").drop("__doc")
 
 
 def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS) -> DataFrame:
