@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, languageid, linededup, packing, quality, tokens, topk, urlfilter
+from . import decontaminate, jaccard, languageid, linededup, packing, quality, substringdedup, tokens, topk, urlfilter
 from .common import table
 
 
@@ -40,6 +40,10 @@ def op6_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(vectors, vectors.where(F.col("vec_id") % 100 == 0))
 
 
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substringdedup.dedup_report(table(spark, sf_dir, "documents"))
+
+
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.filter_urls(table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
@@ -48,6 +52,10 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pack_sequences": op1_pack_sequences,
     "op2_token_counts": op2_token_counts,
@@ -55,8 +63,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_language_id": op4_language_id,
     "op5_line_dedup": op5_line_dedup,
     "op6_exact_top_k": op6_exact_top_k,
+    "op7_substring_dedup": op7_substring_dedup,
     "op8_url_filter": op8_url_filter,
     "op9_decontaminate": op9_decontaminate,
+    "op10_jaccard_join": op10_jaccard_join,
 }
 
 ORACLE_SQL: dict[str, str] = {
@@ -91,6 +101,25 @@ scored AS (
 ranked AS (
   SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM scored)
 SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 10""",
+    "op7_substring_dedup": r"""
+WITH worded AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda w: w <> '') AS words FROM documents),
+starts AS (
+  SELECT doc_id, words, unnest(range(1, len(words) - 48)) AS pos FROM worded WHERE len(words) >= 50),
+windows AS (
+  SELECT doc_id, pos, sha256(array_to_string(words[pos:pos + 49], ' ')) AS run FROM starts),
+least AS (SELECT run, min(doc_id) AS holder FROM windows GROUP BY run),
+gone AS (
+  SELECT DISTINCT w.doc_id, unnest(range(w.pos, w.pos + 50)) AS pos
+  FROM windows w JOIN least l USING (run) WHERE w.doc_id > l.holder),
+each AS (
+  SELECT doc_id, unnest(words) AS word, generate_subscripts(words, 1) AS pos FROM worded),
+marked AS (
+  SELECT e.doc_id, e.pos, e.word, g.pos IS NOT NULL AS removed
+  FROM each e LEFT JOIN gone g ON e.doc_id = g.doc_id AND e.pos = g.pos)
+SELECT d.doc_id, count(m.pos) AS n_words, CAST(count(m.pos) FILTER (WHERE removed) AS BIGINT) AS n_removed,
+       sha256(coalesce(string_agg(word, ' ' ORDER BY m.pos) FILTER (WHERE NOT removed), '')) AS kept_sha256
+FROM documents d LEFT JOIN marked m ON d.doc_id = m.doc_id GROUP BY d.doc_id""",
     "op8_url_filter": r"""
 WITH cut AS (
   SELECT page_id, coalesce(url, '') AS url,
@@ -110,4 +139,21 @@ SELECT page_id, host, path, rule, CASE
     WHEN regexp_matches(lower(url), '(^|[^a-z0-9%])(spam-farm|casino|/ads/|adult-.*-video|free-download)([^a-z0-9%]|$)') THEN 'block'
     ELSE 'allow' END AS verdict
 FROM ruled""",
+    "op10_jaccard_join": r"""
+WITH RECURSIVE worded AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
+         '[\x20\x09-\x0D]+'), lambda w: w <> '') AS words FROM documents),
+runs AS (
+  SELECT DISTINCT doc_id, hash(array_to_string(words[pos:pos + 4], ' ')) AS shingle
+  FROM (SELECT doc_id, words, unnest(range(1, greatest(len(words) - 3, 2))) AS pos FROM worded WHERE len(words) > 0)),
+sizes AS (SELECT doc_id, count(*) AS n FROM runs GROUP BY doc_id),
+links AS (
+  SELECT a.doc_id AS u, b.doc_id AS v
+  FROM runs a JOIN runs b ON a.shingle = b.shingle AND a.doc_id <> b.doc_id
+  GROUP BY a.doc_id, b.doc_id
+  HAVING 100 * count(*) >= 80 * ((SELECT n FROM sizes WHERE doc_id = a.doc_id) + (SELECT n FROM sizes WHERE doc_id = b.doc_id) - count(*))),
+reach(u, v) AS (
+  SELECT doc_id, doc_id FROM documents UNION SELECT r.u, l.v FROM reach r JOIN links l ON r.v = l.u)
+SELECT d.doc_id, coalesce(s.n, 0) AS n_shingles, min(r.v) AS component_id
+FROM documents d LEFT JOIN sizes s ON d.doc_id = s.doc_id JOIN reach r ON r.u = d.doc_id GROUP BY d.doc_id, s.n""",
 }
