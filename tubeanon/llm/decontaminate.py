@@ -181,30 +181,55 @@ def gram_frequencies(docs: DataFrame, text_col: str, known: np.ndarray) -> tuple
     return out, docs_seen
 
 
+def seed_parts(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str, item_text: str) -> Iterator[Seeds]:
+    for items in item_parts(benchmark, item_col, item_text):
+        if items.gram.size:
+            yield items.rare(*gram_frequencies(docs, text_col, items.known))
+
+
+def copies(seeds: Seeds, texts: pa.Array, threshold: float) -> Iterator[tuple[np.ndarray, ...]]:
+    """(row, item, score, end word within the text) of passages that reach the threshold."""
+    for lo, _, buf, at in chunks(texts):
+        words = Words(buf, at, lower=True, between=PUNCTUATION)
+        found = seeds.passages(words)
+        if found[0].size:
+            score, end = aligned_scores(seeds, words, found)
+            ok = np.flatnonzero(score >= threshold)
+            yield lo + found[0][ok], seeds.items.ids[found[1][ok]], score[ok], end[ok] - words.bounds[found[0][ok]]
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """(id, item_id, score, end_word): documents that hold a copy of an item, each pair once with its best score."""
     spark = docs.sparkSession
     kind = docs.schema[id_col].dataType.simpleString()
-    out = spark.createDataFrame([], f"id {kind}, item_id long, score double, end_word long")
-    for items in item_parts(benchmark, item_col, item_text):
-        if not items.gram.size:
-            continue
-        frequency, n = gram_frequencies(docs, text_col, items.known)
-        sent = spark.sparkContext.broadcast(items.rare(frequency, n))
+    schema = f"id {kind}, item_id long, score double, end_word long"
+    out = spark.createDataFrame([], schema)
+    for seeds in seed_parts(docs, benchmark, text_col, item_col, item_text):
+        sent = spark.sparkContext.broadcast(seeds)
 
         def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
-            seeds = sent.value
             for batch in batches:
-                for lo, _, buf, at in chunks(batch.column(1)):
-                    words = Words(buf, at, lower=True, between=PUNCTUATION)
-                    found = seeds.passages(words)
-                    if not found[0].size:
-                        continue
-                    score, end = aligned_scores(seeds, words, found)
-                    ok = np.flatnonzero(score >= threshold)
-                    rows = found[0][ok]
-                    yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(lo + rows)), pa.array(seeds.items.ids[found[1][ok]]), pa.array(score[ok]), pa.array(end[ok] - words.bounds[rows])], ["id", "item_id", "score", "end_word"])
-
-        out = out.unionByName(docs.select(id_col, text_col).mapInArrow(run, f"id {kind}, item_id long, score double, end_word long"))
-    best = F.max(F.struct("score", -F.col("end_word")))
-    return out.groupBy("id", "item_id").agg(best.alias("b")).select(F.col("id").alias(id_col), "item_id", F.col("b.score").alias("score"), (-F.col("b.col2")).alias("end_word"))
+                for row, item, score, end in copies(sent.value, batch.column(1), threshold):
+                    yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row)), pa.array(item), pa.array(score), pa.array(end)], ["id", "item_id", "score", "end_word"])
+
+        out = out.unionByName(docs.select(id_col, text_col).mapInArrow(run, schema))
+    best = F.max(F.struct("score", (-F.col("end_word")).alias("back")))
+    return out.groupBy("id", "item_id").agg(best.alias("b")).select(F.col("id").alias(id_col), "item_id", F.col("b.score").alias("score"), (-F.col("b.back")).alias("end_word"))
+
+
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of docs that hold no copy of an item, unchanged and unshuffled."""
+    at = docs.columns.index(text_col)
+    out = docs
+    for seeds in list(seed_parts(docs, benchmark, text_col, item_col, item_text)):
+        sent = docs.sparkSession.sparkContext.broadcast(seeds)
+
+        def run(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                clean = np.ones(batch.num_rows, bool)
+                for row, *_ in copies(sent.value, batch.column(at), threshold):
+                    clean[row] = False
+                yield batch.filter(pa.array(clean))
+
+        out = out.mapInArrow(run, docs.schema)
+    return out

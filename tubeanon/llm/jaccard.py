@@ -273,3 +273,10 @@ def cross_pairs(edges: DataFrame, failed: DataFrame, comp: DataFrame, checked: D
     pairs = members.join(other, "token").where((F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & of_like_size("n", "m", percent)).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
     known = checked.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     return pairs.join(known, ["u", "v"], "left_anti")
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, percent: int = PERCENT) -> DataFrame:
+    """docs without the documents that are linked, directly or not, to one of a smaller id. Rows without an id stay."""
+    grouped = jaccard_components(docs, id_col, text_col, k, percent)
+    lost = materialise(grouped.where(F.col("component_id") != F.col(id_col)).select(F.col(id_col).alias("__lost")).distinct(), "near-duplicates")
+    return docs.join(lost.hint("merge"), F.col(id_col) == F.col("__lost"), "left_anti")

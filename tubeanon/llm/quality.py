@@ -257,3 +257,18 @@ def score_documents(docs: DataFrame, model: QualityModel, keep: list[str], text_
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(p), pa.array(patterns), pa.array(p >= threshold)], [*keep, "bad_score", "votes", "rejected"])
 
     return docs.select(*keep, F.col(text_col).alias("__text")).mapInArrow(run, f"{kinds}, bad_score double, votes long, rejected boolean")
+
+
+def keep_good(docs: DataFrame, model: QualityModel, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of docs that the model doesn't reject, unchanged."""
+    at, key, sent = docs.columns.index(text_col), uuid.uuid4().hex, docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if key not in _MODELS:
+            _MODELS.clear()
+            _MODELS[key] = sent.value
+        for batch in batches:
+            p, _ = _MODELS[key].score(batch.column(at))
+            yield batch.filter(pa.array((p < threshold) & (np.diff(strings(batch.column(at))[1]) > 0)))
+
+    return docs.mapInArrow(run, docs.schema)
