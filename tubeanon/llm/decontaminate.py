@@ -1,7 +1,7 @@
 """Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment.
 
 The n-grams of all benchmark items are counted over the whole corpus (each task adds up hits of that fixed list, so only
-counts move). Per item the rare ones become seeds, at least LEAST of them however common they are. A second scan finds seed
+counts move). Per item the rare ones become seeds, the rarer half of them however common they are. A second scan finds seed
 hits in every document; hits of an item that lie on near diagonals form a passage, and a local alignment of words between
 item and passage, for many passages at once, gives a score: matches less mismatches and gaps, as a share of the item's
 length. Edited or paraphrased copies keep enough words in order to reach THRESHOLD.
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .common import PUNCTUATION, Words, chunks, shingles
 
-SEED, LEAST, RARE_SHARE, THRESHOLD, PART_WORDS = 3, 8, 0.002, 0.6, 2_000_000
+SEED, RARE_SHARE, RARE_COUNT, THRESHOLD, PART_WORDS = 3, 0.002, 1_000, 0.6, 2_000_000
 MATCH, MISMATCH, GAP = 2, -1, -1
 _FILTER_BITS = 20
 
@@ -45,13 +45,13 @@ class Items:
         self.known = np.unique(self.gram)
 
     def rare(self, frequency: np.ndarray, docs: int) -> "Seeds":
-        """Seeds: n-grams in few documents, and the rarest of each item in any case."""
+        """Seeds: rare n-grams, and the rarer half of each item's in any case."""
         often = frequency[np.searchsorted(self.known, self.gram)]
         order = np.lexsort((often, self.item))
         rank = np.arange(order.size) - np.searchsorted(self.item[order], self.item[order])
         keep = np.zeros(order.size, bool)
-        keep[order] = rank < LEAST
-        keep |= often <= RARE_SHARE * docs
+        keep[order] = 2 * rank <= np.bincount(self.item, minlength=self.ids.size)[self.item[order]]
+        keep |= often <= max(RARE_SHARE * docs, RARE_COUNT)
         return Seeds(self, np.flatnonzero(keep))
 
 
