@@ -1,0 +1 @@
+"""Other ways of anonymising, for comparison: pseudonyms, suppression, generalisation, condensation, relational checks."""

@@ -15,7 +15,12 @@ from ..sources import views
 from . import sqltext as T
 from .registry import query, r6, s6
 
-XY = [r6("x"), r6("y")]
+
+
+def xy():
+    return [r6("x"), r6("y")]
+
+
 SXY = f"{s6('x', 'x')}, {s6('y', 'y')}"
 EM, EM60, SU30 = T.embed(), T.embed(60), T.supplier(30)
 
@@ -54,11 +59,11 @@ SU30_GRID = T.grid(T.as_raw(SU30))
 # Views and sampling
 
 
-query("pts_events", f"SELECT traj_id, {s6('h', 'h')}, {SXY} FROM ({T.RAW['traj_events']})")(lambda s, d: views.load_points(s, d, "traj_events").select("traj_id", r6("h"), *XY))
-query("pts_embed", f"SELECT traj_id, t, {SXY} FROM ({EM})")(lambda s, d: em(s, d).select("traj_id", "t", *XY))
-query("pts_supplier", f"SELECT traj_id, t, {SXY} FROM ({T.supplier()})")(lambda s, d: views.supplier_points(s, d).select("traj_id", "t", *XY))
-query("pts_customer", f"SELECT traj_id, t, {SXY} FROM ({T.CUSTOMER})")(lambda s, d: views.customer_points(s, d).select("traj_id", "t", *XY))
-query("pts_conv", f"SELECT traj_id, t, {SXY} FROM ({T.conv()})")(lambda s, d: views.conv_points(s, d).select("traj_id", "t", *XY))
+query("pts_events", f"SELECT traj_id, {s6('h', 'h')}, {SXY} FROM ({T.RAW['traj_events']})")(lambda s, d: views.load_points(s, d, "traj_events").select("traj_id", r6("h"), *xy()))
+query("pts_embed", f"SELECT traj_id, t, {SXY} FROM ({EM})")(lambda s, d: em(s, d).select("traj_id", "t", *xy()))
+query("pts_supplier", f"SELECT traj_id, t, {SXY} FROM ({T.supplier()})")(lambda s, d: views.supplier_points(s, d).select("traj_id", "t", *xy()))
+query("pts_customer", f"SELECT traj_id, t, {SXY} FROM ({T.CUSTOMER})")(lambda s, d: views.customer_points(s, d).select("traj_id", "t", *xy()))
+query("pts_conv", f"SELECT traj_id, t, {SXY} FROM ({T.conv()})")(lambda s, d: views.conv_points(s, d).select("traj_id", "t", *xy()))
 
 
 @query(
@@ -67,13 +72,13 @@ query("pts_conv", f"SELECT traj_id, t, {SXY} FROM ({T.conv()})")(lambda s, d: vi
 FROM ({T.segs(T.RAW['traj_events'])}) s JOIN (SELECT i * 7.5::DOUBLE AS probe FROM range(0, 97) t(i)) p ON probe >= h AND (probe < h2 OR (h2 IS NULL AND probe = h))""",
 )
 def pos_at_probe(s, d):
-    return resample.position_at(views.events_raw(s, d), s.range(97).select((F.col("id") * 7.5).alias("probe"))).select("traj_id", r6("h"), *XY)
+    return resample.position_at(views.events_raw(s, d), s.range(97).select((F.col("id") * 7.5).alias("probe"))).select("traj_id", r6("h"), *xy())
 
 
-query("resample_hourly", f"SELECT traj_id, t, {SXY} FROM ({T.TE})")(lambda s, d: te(s, d).select("traj_id", "t", *XY))
-query("resample_walk", f"SELECT traj_id, t, {SXY} FROM ({T.WK})")(lambda s, d: wk(s, d).select("traj_id", "t", *XY))
-query("coarsen_6h_pick", f"SELECT traj_id, t, {SXY} FROM ({T.TE}) WHERE t % 6 = 0")(lambda s, d: resample.coarsen(te(s, d), 6).select("traj_id", "t", *XY))
-query("coarsen_6h_mean", f"SELECT traj_id, CAST(floor(t / 6.0) * 6 AS BIGINT) AS t, {s6('avg(x)', 'x')}, {s6('avg(y)', 'y')} FROM ({T.TE}) GROUP BY ALL")(lambda s, d: resample.coarsen(te(s, d), 6, mean=True).select("traj_id", "t", *XY))
+query("resample_hourly", f"SELECT traj_id, t, {SXY} FROM ({T.TE})")(lambda s, d: te(s, d).select("traj_id", "t", *xy()))
+query("resample_walk", f"SELECT traj_id, t, {SXY} FROM ({T.WK})")(lambda s, d: wk(s, d).select("traj_id", "t", *xy()))
+query("coarsen_6h_pick", f"SELECT traj_id, t, {SXY} FROM ({T.TE}) WHERE t % 6 = 0")(lambda s, d: resample.coarsen(te(s, d), 6).select("traj_id", "t", *xy()))
+query("coarsen_6h_mean", f"SELECT traj_id, CAST(floor(t / 6.0) * 6 AS BIGINT) AS t, {s6('avg(x)', 'x')}, {s6('avg(y)', 'y')} FROM ({T.TE}) GROUP BY ALL")(lambda s, d: resample.coarsen(te(s, d), 6, mean=True).select("traj_id", "t", *xy()))
 
 
 @query(
@@ -326,10 +331,10 @@ def split_2k(s, d):
 
 LABELS = "SELECT vec_id AS traj_id, label AS cluster_id FROM embeddings"
 LABEL_SETS = "SELECT vec_id AS traj_id, label AS cluster_id, 0.1::DOUBLE * (1 + vec_id % 3) AS delta FROM embeddings"
-query("pull_by_label", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0.15::DOUBLE / 2')})")(lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.15).select("traj_id", "t", *XY))
-query("pull_delta0", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0::DOUBLE')})")(lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.0).select("traj_id", "t", *XY))
+query("pull_by_label", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0.15::DOUBLE / 2')})")(lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.15).select("traj_id", "t", *xy()))
+query("pull_delta0", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0::DOUBLE')})")(lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.0).select("traj_id", "t", *xy()))
 query("pull_min_delta", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABEL_SETS, 'min(a.delta) OVER (PARTITION BY a.cluster_id, p.t) / 2')})")(
-    lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d).withColumn("delta", 0.1 * (1 + F.col("traj_id") % 3)), delta_col="delta").select("traj_id", "t", *XY)
+    lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d).withColumn("delta", 0.1 * (1 + F.col("traj_id") % 3)), delta_col="delta").select("traj_id", "t", *xy())
 )
 
 
@@ -360,12 +365,12 @@ def embed60_release(s, d, k=4, delta=0.2, relax=1.1):
 
 
 EM60_SQL = partial(relation_release_sql, EM60, 4, T.caps(EM60, 1.1, 75), "6", 0.2)
-query("anonymize_embed", EM60_SQL(f"SELECT traj_id, t, {SXY} FROM published"))(lambda s, d: embed60_release(s, d).published.select("traj_id", "t", *XY))
+query("anonymize_embed", EM60_SQL(f"SELECT traj_id, t, {SXY} FROM published"))(lambda s, d: embed60_release(s, d).published.select("traj_id", "t", *xy()))
 
 
 @query("anonymize_supplier", relation_release_sql(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f"(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))", 2.0, f"SELECT traj_id, t, {SXY} FROM published"))
 def anonymize_supplier(s, d):
-    return tube_anonymize(su_full(s, d), 3, 2.0, 1, relax=1.1).published.select("traj_id", "t", *XY)
+    return tube_anonymize(su_full(s, d), 3, 2.0, 1, relax=1.1).published.select("traj_id", "t", *xy())
 
 
 @query("anon_set_check", EM60_SQL("SELECT cluster_id, count(*) AS size, true AS ok FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"))

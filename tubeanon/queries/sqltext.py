@@ -124,10 +124,10 @@ def pull(points: str, assignment: str, half: str) -> str:
 
 def regions(points: str, n: int, rmin: float, rmax: float, dmin: int, dmax: int) -> str:
     return f"""SELECT qid, x0 + w * (CAST((qid * 7919 + 13) % 1009 AS DOUBLE) / 1009) AS cx, y0 + h * (CAST((qid * 6007 + 5) % 997 AS DOUBLE) / 997) AS cy,
-  semi * ({rmin}::DOUBLE + {rmax - rmin}::DOUBLE * (CAST((qid * 389 + 3) % 101 AS DOUBLE) / 101)) AS r,
+  half_d * ({rmin}::DOUBLE + {rmax - rmin}::DOUBLE * (CAST((qid * 389 + 3) % 101 AS DOUBLE) / 101)) AS r,
   t0 + (qid * 131 + 7) % greatest(t1 - t0 - {dmax}, 1) AS tb, t0 + (qid * 131 + 7) % greatest(t1 - t0 - {dmax}, 1) + {dmin} + qid % {dmax - dmin + 1} AS te
 FROM (SELECT unnest(range(0, {n})) AS qid) CROSS JOIN (
-  SELECT min(x) AS x0, min(y) AS y0, max(x) - min(x) AS w, max(y) - min(y) AS h, sqrt((max(x) - min(x)) * (max(x) - min(x)) + (max(y) - min(y)) * (max(y) - min(y))) / 2 AS semi, min(t) AS t0, max(t) AS t1 FROM ({points}))"""
+  SELECT min(x) AS x0, min(y) AS y0, max(x) - min(x) AS w, max(y) - min(y) AS h, sqrt((max(x) - min(x)) * (max(x) - min(x)) + (max(y) - min(y)) * (max(y) - min(y))) / 2 AS half_d, min(t) AS t0, max(t) AS t1 FROM ({points}))"""
 
 
 def motion(points: str, regs: str, ticks: bool = False) -> str:
