@@ -1,6 +1,6 @@
 """All queries of the method, its baselines, measures and workloads, by name."""
 
-from . import core, costs, others, streams, surround  # noqa: F401
+from . import core, costs, experiments, others, streams, surround  # noqa: F401
 from .registry import ORACLE_SQL, QUERIES
 
 __all__ = ["ORACLE_SQL", "QUERIES"]
