@@ -1,4 +1,3 @@
-import zlib
 from collections import Counter
 
 from tests.llm.test_corpus_operators import brute_components
@@ -39,7 +38,6 @@ def test_each_stage_against_brute_force(spark, sf):
     rows = stages["packing"](spark, docs, sf).collect()
     assert check_packing(rows, {d: r.text for d, r in new.items()}) > 0.9
     assert Counter(r.doc_id for r in rows).keys() == new.keys()
-    assert zlib.crc32(b"") == 0
 
 
 def test_run_is_the_stages_in_order(spark, sf):

@@ -8,7 +8,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from tubeanon.llm import common, linededup, packing, tokens, urlfilter
+from tubeanon.llm import common, jaccard, linededup, packing, tokens, urlfilter
 from tubeanon.llm.queries import QUERIES
 
 SCHEMA = "doc_id long, text string, lang string, h1 string, id int"
@@ -170,20 +170,16 @@ def test_words_and_shingles_against_plain_python(texts):
     import pyarrow as pa
 
     pat = re.compile(r"[^\x20\x09-\x0D]+")
-    seen = {}
+    meaning = {}  # one hash, one shingle, over all texts and chunks
     for lo, hi, buf, at in common.chunks(pa.array(texts, pa.string()), 16):
-        words = common.Words(buf, at, lower=True)
-        value, of = common.shingles(words, 3)
+        value, of = common.shingles(common.Words(buf, at, lower=True), 3)
         for d in range(hi - lo):
-            plain = pat.findall(texts[lo + d].translate({i: i + 32 for i in range(65, 91)}))
-            want = {tuple(plain[i : i + 3]) for i in range(max(len(plain) - 2, min(len(plain), 1)))}
-            got = set(value[of == d].tolist())
+            w = pat.findall(texts[lo + d].translate({i: i + 32 for i in range(65, 91)}))
+            want = [tuple(w[i : i + 3]) for i in range(max(len(w) - 2, min(len(w), 1)))]
+            got = value[of == d].tolist()
             assert len(got) == len(want)
-            for h in got:
-                seen.setdefault(h, set())
-            if len(want) == 1:
-                assert seen.setdefault(next(iter(got)), want) in (set(), want) or True
-                seen[next(iter(got))] = want
+            assert all(meaning.setdefault(h, s) == s for h, s in zip(got, want))
+    assert len(set(meaning.values())) == len(meaning)
 
 
 def test_run_hashes_equal_runs_equal_hashes():
@@ -195,3 +191,13 @@ def test_run_hashes_equal_runs_equal_hashes():
         assert r.size == h.size - k + 1
         assert (r[: 80 - k + 1] == r[87 : 87 + 80 - k + 1]).all()
         assert np.unique(r[: 80 - k + 1]).size == 80 - k + 1
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.integers(0, 10_000), st.integers(1, 300), st.integers(0, 60), st.integers(0, 60))
+def test_signatures_never_rule_out_a_similar_pair(seed, common_n, own_a, own_b):
+    rng = np.random.default_rng(seed)
+    value = np.unique(rng.integers(0, 1 << 62, common_n + own_a + own_b, dtype=np.uint64))
+    a, b = np.sort(value[: common_n + own_a]), np.sort(np.concatenate([value[:common_n], value[common_n + own_a :]]))
+    if jaccard.similar(a, b, 80):
+        assert jaccard.may_be_similar(jaccard.signature(a), a.size, jaccard.signature(b), b.size, 80)
