@@ -30,7 +30,7 @@ from .common import mix
 
 ORDER, BITS = 4, 12
 MAX_GRAMS, MAX_LANGS, CALIBRATION = 1 << 19, 64, 4_000
-CHUNK_CHARS = 2_000_000
+CHUNK_CHARS = 1_000_000
 _MASK = (1 << BITS) - 1
 _MODELS: dict = {}
 
