@@ -7,10 +7,12 @@ sizes need. Sets that share a c-subset overlap in c, so the least set of a subse
 size and no check follows.
 
 Heavy sets: inverted lists over prefix tokens. Under one global order, frequent shingles last, two sets of similarity T share
-a token among the first n - ceil(T n) + 1 of each. A list is scanned as a star: its least set against all others, in each
-batch first and then over the cluster, so a list costs its length and never all its pairs. Pairs are checked on the whole
-sets. A list whose members all end up in one component is done. Where a check failed between two components, the list is
-opened, and its members are paired across components (never within one); so no link that matters is lost.
+a token among the first n - ceil(T n) + 1 of each. A list is scanned in order of size. Within a batch of documents, sets whose
+sizes lie in one narrow band are checked against the band's least set at once; one set for each band goes on. Over the cluster,
+each set of a list is checked against the one before it, unless the step in size rules out every link across it. So a list
+costs its length and never all its pairs. A list whose checked neighbours all end up in one component is done. Where a check
+failed between two components, the list is opened, and its members of like size are paired across components (never within
+one), so no link that matters is lost.
 
 The boundary is chosen by cost: the bytes that either way would move, over the histogram of set sizes.
 
@@ -31,12 +33,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Words, chunks, distinct_by, materialise, mix, shingles
+from .common import Words, chunks, materialise, mix, shingles
 from .components import components
 from .substringdedup import bit_filter, passes
 
 K, PERCENT = 5, 80
-ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST = 1 << 17, 4, 26, 16
+#: GROUP: shingles of the documents that a task looks at together; its memory follows it, whatever a batch holds.
+ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP = 1 << 17, 4, 26, 16, 1.1, 1_500_000
 
 
 def needed(a: int, b: int, percent: int) -> int:
@@ -50,30 +53,73 @@ def prefix_size(n: np.ndarray, percent: int) -> np.ndarray:
 
 def sets_of(buf: np.ndarray, at: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(text, shingle) sorted and distinct, and each text's set size and set hash."""
-    value, of = shingles(Words(buf, at, lower=True), k)
-    doc, value = distinct_by(of, value)
+    value, doc = shingles(Words(buf, at, lower=True), k)
+    cut = np.searchsorted(doc, np.arange(at.size)).tolist()
+    for a, b in zip(cut[:-1], cut[1:]):  # many short sorts in place are far cheaper than one over two keys
+        if b - a > 1:
+            value[a:b].sort()
+    keep = np.ones(doc.size, bool)
+    keep[1:] = (doc[1:] != doc[:-1]) | (value[1:] != value[:-1])
+    doc, value = doc[keep], value[keep]
     n = np.bincount(doc, minlength=at.size - 1)
     total = np.concatenate([[np.uint64(0)], np.cumsum(mix(value ^ np.uint64(0x5851F42D4C957F2D)), dtype=np.uint64)])
     cut = np.searchsorted(doc, np.arange(at.size))
     return doc, value, n, mix((total[cut[1:]] - total[cut[:-1]]) ^ mix(n.astype(np.uint64))).view(np.int64)
 
 
+def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Exact check of two sorted sets."""
+    if 100 * min(a.size, b.size) < percent * max(a.size, b.size):
+        return False
+    at = np.minimum(np.searchsorted(a, b), a.size - 1)
+    common = int(np.count_nonzero(a[at] == b))
+    return 100 * common >= percent * (a.size + b.size - common)
+
+
+def signature(value: np.ndarray) -> bytes:
+    """A bitmap of n to 2n bits of a set's hashed elements (64 at least); halves fold onto each other, so sizes compare."""
+    m = max(64, 1 << int(value.size - 1).bit_length()) if value.size else 64
+    bits = np.zeros(m, np.uint8)
+    bits[(mix(value) & np.uint64(m - 1)).astype(np.int64)] = 1
+    return np.packbits(bits, bitorder="little").tobytes()
+
+
+def may_be_similar(a: bytes, n_a: int, b: bytes, n_b: int, percent: int) -> bool:
+    """False only if the sets can't reach the threshold: a bit of one that the other lacks is an element that it lacks."""
+    x, y = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
+    while x.size > y.size:
+        x = x[: x.size // 2] | x[x.size // 2 :]
+    while y.size > x.size:
+        y = y[: y.size // 2] | y[y.size // 2 :]
+    most = min(n_a - int(np.bitwise_count(x & ~y).sum()), n_b - int(np.bitwise_count(y & ~x).sum()))
+    return most >= needed(n_a, n_b, percent)
+
+
 def shingle_sets(docs: DataFrame, id_col: str, text_col: str, k: int) -> DataFrame:
-    """kind 0: (doc, n, cid), each document's set size and class; kind 1: (shingle, -, count), frequent within a batch."""
+    """kind 0: (doc, n, cid, bits), each document's set size, class and signature; kind 1: (shingle, -, count), frequent within a batch."""
+
+    def often(held: list[np.ndarray]) -> pa.RecordBatch:
+        value, count = np.unique(np.concatenate(held), return_counts=True)
+        value, count = value[count >= LOCAL_COUNT], count[count >= LOCAL_COUNT]
+        held.clear()
+        return pa.RecordBatch.from_arrays([pa.array(np.ones(value.size, np.int32)), pa.array(value.view(np.int64)), pa.array(count * 0), pa.array(count), pa.nulls(value.size, pa.binary())], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
         for batch in batches:
-            ids, held = batch.column(0), []
             for lo, hi, buf, at in chunks(batch.column(1)):
                 _, value, n, cid = sets_of(buf, at, k)
                 held.append(value)
-                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(hi - lo, np.int32)), ids.slice(lo, hi - lo), pa.array(n), pa.array(cid)], names)
-            value, count = np.unique(np.concatenate(held), return_counts=True) if held else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-            often = count >= LOCAL_COUNT
-            yield pa.RecordBatch.from_arrays([pa.array(np.ones(int(often.sum()), np.int32)), pa.array(value[often].view(np.int64)), pa.array(count[often] * 0), pa.array(count[often])], names)
+                cut = np.cumsum(n) - n
+                bits = pa.array([signature(value[a : a + m]) for a, m in zip(cut.tolist(), n.tolist())], pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(hi - lo, np.int32)), batch.column(0).slice(lo, hi - lo), pa.array(n), pa.array(cid), bits], names)
+                if sum(v.size for v in held) > 2 * GROUP:
+                    yield often(held)
+        if held:
+            yield often(held)
 
-    names = ["kind", "doc", "n", "cid"]
-    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "kind int, doc long, n long, cid long")
+    names = ["kind", "doc", "n", "cid", "bits"]
+    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "kind int, doc long, n long, cid long, bits binary")
 
 
 def light_bound(sizes: dict[int, int], percent: int, most: int = LIGHT_MOST) -> int:
@@ -101,80 +147,154 @@ def subset_keys(value: np.ndarray, percent: int) -> tuple[list[int], list[int]]:
     return np.concatenate(keys), np.concatenate(sizes)
 
 
-def batch_stars(token: np.ndarray, cid: np.ndarray, size: np.ndarray, c: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Within a batch: rows that stand for their token (its least set), and for every other row the row that stands for it."""
-    order = np.lexsort((cid, size, token))
-    t = token[order]
-    first = np.ones(t.size, bool)
-    first[1:] = t[1:] != t[:-1]
-    head = order[np.flatnonzero(first)]
-    rep = head[np.cumsum(first) - 1]
-    others = order[~first]
-    rep = rep[~first]
-    same = cid[others] == cid[rep]
-    return head, others[~same], rep[~same]
+def band_of(size: np.ndarray) -> np.ndarray:
+    """Sizes of one band differ by less than the factor BAND."""
+    return np.floor(np.log(np.maximum(size, 1)) / np.log(BAND) + 1e-9).astype(np.int64)
+
+
+class Prefixes:
+    """Picks each set's prefix under the global order: shingles outside the frequent table by hash, then the table's by rank."""
+
+    def __init__(self, value: np.ndarray, rank: np.ndarray):
+        self.value, self.rank = value, rank
+        self.maybe = np.zeros(1 << 22, bool)
+        self.maybe[(value & np.uint64((1 << 22) - 1)).astype(np.int64)] = True
+
+    def levels(self, value: np.ndarray) -> np.ndarray:
+        out = np.zeros(value.size, np.int64)
+        hit = np.flatnonzero(self.maybe[(value & np.uint64((1 << 22) - 1)).astype(np.int64)])
+        if hit.size and self.value.size:
+            at = np.minimum(np.searchsorted(self.value, value[hit]), self.value.size - 1)
+            out[hit] = np.where(self.value[at] == value[hit], self.rank[at], 0)
+        return out
+
+    def pick(self, doc: np.ndarray, value: np.ndarray, want: np.ndarray) -> np.ndarray:
+        """Positions of the first want[d] shingles of each text d."""
+        level = self.levels(value)
+        plain = level == 0
+        seen = np.concatenate([[0], np.cumsum(plain)])
+        first = np.searchsorted(doc, np.arange(want.size + 1))
+        nth = seen[:-1] - seen[first[doc]]
+        picked = [np.flatnonzero(plain & (nth < want[doc]))]
+        short = np.flatnonzero(seen[first[1:]] - seen[first[:-1]] < want)
+        for d in short.tolist():
+            rows = np.flatnonzero(~plain[first[d] : first[d + 1]]) + first[d]
+            rows = rows[np.lexsort((value[rows], level[rows]))]
+            picked.append(rows[: want[d] - (seen[first[d + 1]] - seen[first[d]])])
+        return np.concatenate(picked)
+
+
+def settle_batch(sets: list[np.ndarray], pairs: np.ndarray, sure: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Checks pairs (m x 2 positions) of a batch, skipping those connected already: each pair's outcome (True: one component
+    when it was met), and each set's root."""
+    parent = np.arange(len(sets))
+
+    def root(i: int) -> int:
+        while parent[i] != i:
+            parent[i] = parent[parent[i]]
+            i = parent[i]
+        return i
+
+    out = np.zeros(len(pairs), bool)
+    for j, (a, b) in enumerate(pairs.tolist()):
+        x, y = root(a), root(b)
+        if x == y or sure[j] or similar(sets[a], sets[b], percent):
+            out[j] = True
+            parent[max(x, y)] = min(x, y)
+    return out, np.array([root(i) for i in range(len(sets))], np.int64)
+
+
+#: What a row of the lists is: a set that goes on, a link found in a batch, a failed check, a member of its band's component.
+HEAD, LINK, FAILED, MEMBER = 0, 1, 2, 3
 
 
 def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int, bound: int, frequent: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """Inverted-list rows (token, cid, size, c; c > 0 for subsets of light sets) and, where rep is set, stars within a batch."""
+    """Inverted-list rows (token, cid, size, c, state) with rep, rep_size for what a batch settled; c > 0 for subsets of light sets."""
     sent = docs.sparkSession.sparkContext.broadcast(frequent)
     edge = -(-percent * (bound + 1) // 100)
-    names = ["token", "cid", "size", "c", "rep", "rep_size"]
-
-    def prefixes(doc, value, n, cid, rows):
-        known, rank = sent.value
-        at = np.minimum(np.searchsorted(known, value), max(known.size - 1, 0))
-        level = np.where(known[at] == value, rank[at], 0) if known.size else np.zeros(value.size, np.int64)
-        order = np.lexsort((value, level, doc))
-        doc, value = doc[order], value[order]
-        first = np.searchsorted(doc, np.arange(n.size))
-        place = np.arange(doc.size) - first[doc]
-        want = np.zeros(n.size, np.int64)
-        want[rows] = prefix_size(n[rows], percent)
-        pick = place < want[doc]
-        return value[pick], cid[doc[pick]], n[doc[pick]], np.zeros(int(pick.sum()), np.int64)
+    names = ["token", "cid", "size", "c", "state", "rep", "rep_size"]
+
+    def settle(sets: list[np.ndarray], cids: list[int], held: list) -> pa.RecordBatch:
+        token, own, c = (np.concatenate(x) for x in zip(*held))
+        cid, size = np.array(cids, np.int64), np.array([x.size for x in sets], np.int64)
+        # Groups of one token and band (one token for subsets), the least set first.
+        band = np.where(c > 0, -1, band_of(size)[own])
+        place = np.lexsort((cid[own], size[own], token))
+        t, g = token[place], band[place]
+        first = np.ones(t.size, bool)
+        first[1:] = (t[1:] != t[:-1]) | (g[1:] != g[:-1])
+        head = np.sort(place[first])  # in order of the sets, so that their ids compress to runs
+        rep = place[np.flatnonzero(first)][np.cumsum(first) - 1][~first]
+        other = place[~first]
+        fits = (c[other] == 0) | (percent * (size[own[other]] + size[own[rep]]) <= (100 + percent) * c[other])
+        other, rep = other[fits], rep[fits]
+        codes, which = np.unique(own[rep] * len(sets) + own[other], return_inverse=True)
+        pairs = np.stack(np.divmod(codes, len(sets)), 1)
+        sure = np.zeros(len(pairs), bool)
+        sure[which[c[other] > 0]] = True
+        joined, root = settle_batch(sets, pairs, sure, percent)
+        listed = c[other] == 0
+        other, rep, joined = other[listed], rep[listed], joined[which][listed]
+        linked = np.flatnonzero(root != np.arange(root.size))
+        state = np.concatenate([np.repeat([HEAD, LINK], [head.size, linked.size]), np.where(joined, MEMBER, FAILED)])
+        u = np.concatenate([own[head], linked, own[other]])
+        v = np.concatenate([np.zeros(head.size, np.int64), root[linked], own[rep]])
+        key = np.concatenate([token[head].view(np.int64), cid[linked], token[other].view(np.int64)])
+        cs = np.concatenate([c[head], np.zeros(linked.size + other.size, np.int64)])
+        alone = state == HEAD
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(cid[u]), pa.array(size[u], pa.int32()), pa.array(cs, pa.int32()), pa.array(state, pa.int32()), pa.array(cid[v], pa.int64(), mask=alone), pa.array(size[v].astype(np.int32), pa.int32(), mask=alone)], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        order = Prefixes(*sent.value)
+        sets, cids, held, done, total = [], [], [], set(), 0
         for batch in batches:
-            held, done = [], set()
             for _, _, buf, at in chunks(batch.column(0)):
                 doc, value, n, cid = sets_of(buf, at, k)
-                fresh = []
-                for d, x in enumerate(cid.tolist()):  # one of each class in a batch
+                cut = np.searchsorted(doc, np.arange(n.size + 1))
+                number, want = np.full(n.size, -1), np.zeros(n.size, np.int64)
+                for d, x in enumerate(cid.tolist()):  # one of each class in a group of documents
                     if n[d] and x not in done:
                         done.add(x)
-                        fresh.append(d)
-                fresh = np.array(fresh, np.int64)
-                held.append(prefixes(doc, value, n, cid, fresh[n[fresh] >= min(edge, bound + 1)]))
-                cut = np.searchsorted(doc, np.arange(n.size + 1))
+                        number[d] = len(sets)
+                        sets.append(value[cut[d] : cut[d + 1]])
+                        cids.append(x)
+                fresh = np.flatnonzero(number >= 0)
+                heavy = fresh[n[fresh] >= min(edge, bound + 1)]
+                want[heavy] = prefix_size(n[heavy], percent)
+                pick = order.pick(doc, value, want)
+                held.append((value[pick], number[doc[pick]], np.zeros(pick.size, np.int64)))
                 for d in fresh[n[fresh] <= bound].tolist():
                     keys, c = subset_keys(value[cut[d] : cut[d + 1]], percent)
-                    held.append((keys, np.full(keys.size, cid[d]), np.full(keys.size, n[d]), c))
-            if not held:
-                continue
-            token, cid, size, c = (np.concatenate(x) for x in zip(*held))
-            head, other, rep = batch_stars(token, cid, size, c)
-            fits = (c[other] == 0) | (percent * (size[other] + size[rep]) <= (100 + percent) * c[other])
-            other, rep = other[fits], rep[fits]
-            row = np.concatenate([head, other])
-            star = np.concatenate([np.full(head.size, -1), rep])
-            alone = star < 0
-            yield pa.RecordBatch.from_arrays([pa.array(token[row].view(np.int64)), pa.array(cid[row]), pa.array(size[row], pa.int32()), pa.array(c[row], pa.int32()), pa.array(cid[star], pa.int64(), mask=alone), pa.array(size[star].astype(np.int32), pa.int32(), mask=alone)], names)
-
-    return docs.select(text_col).mapInArrow(run, "token long, cid long, size int, c int, rep long, rep_size int")
-
-
-def stars(rows: DataFrame, percent: int) -> DataFrame:
-    """(token, u, u_size, v, v_size, sure): every list as a star around its least set. Batch stars pass through."""
-    inner = F.col("rep").isNotNull()
-    # Batch stars get keys of their own, so a hot list's settled members don't meet in one task.
-    key = F.when(inner, F.xxhash64("token", "cid", "rep")).otherwise(F.col("token"))
-    least = F.min(F.when(~inner, F.struct("size", "cid"))).over(Window.partitionBy("key"))
-    out = rows.withColumn("key", key).withColumn("least", least).where(inner | (F.col("cid") != F.col("least.cid")))
-    v, v_size = F.when(inner, F.col("rep")).otherwise(F.col("least.cid")), F.when(inner, F.col("rep_size")).otherwise(F.col("least.size"))
-    out = out.select("token", "c", F.col("cid").alias("u"), F.col("size").alias("u_size"), v.alias("v"), v_size.alias("v_size"))
-    fits = (F.col("c") == 0) | (percent * (F.col("u_size") + F.col("v_size")) <= (100 + percent) * F.col("c"))
-    return out.where(fits).select("token", "u", "u_size", "v", "v_size", (F.col("c") > 0).alias("sure"))
+                    held.append((keys, np.full(keys.size, number[d]), c))
+                total += value.size
+                if total > GROUP and sets:
+                    yield settle(sets, cids, held)
+                    sets, cids, held, done, total = [], [], [], set(), 0
+        if sets:
+            yield settle(sets, cids, held)
+
+    return docs.select(text_col).mapInArrow(run, "token long, cid long, size int, c int, state int, rep long, rep_size int")
+
+
+def list_edges(rows: DataFrame, percent: int) -> DataFrame:
+    """(token, u, u_size, v, v_size, state): batch results as they are, and each list's heads in order of size beside their
+    predecessor (for subsets: beside the least). state HEAD: to be checked; LINK, FAILED, MEMBER: settled.
+
+    Only heads are shuffled, as three numbers each.
+    """
+    settled = rows.where(F.col("state") != HEAD).select("token", F.col("cid").alias("u"), F.col("size").alias("u_size"), F.col("rep").alias("v"), F.col("rep_size").alias("v_size"), "state")
+    heads = rows.where(F.col("state") == HEAD).select("token", "cid", (F.col("size").cast("long") * 32 + F.col("c")).alias("meta"))
+    w = Window.partitionBy("token").orderBy("meta", "cid")
+    entry, subset = F.struct("meta", "cid"), F.col("meta") % 32 > 0
+    out = heads.withColumn("other", F.when(subset, F.first(entry).over(w)).otherwise(F.lag(entry).over(w))).where(F.col("other.cid") != F.col("cid"))
+    size = lambda m: F.floor(m / 32).cast("int")
+    out = out.select("token", F.col("cid").alias("u"), size(F.col("meta")).alias("u_size"), F.col("other.cid").alias("v"), size(F.col("other.meta")).alias("v_size"), (F.col("meta") % 32).alias("c"))
+    fits = percent * (F.col("u_size") + F.col("v_size")) <= (100 + percent) * F.col("c")
+    # A step in size that no two members can bridge, even those that a head stands for, separates the list.
+    bridged = BAND * 100 * F.least("u_size", "v_size") >= percent * F.greatest("u_size", "v_size")
+    out = out.where(((F.col("c") > 0) & fits) | ((F.col("c") == 0) & bridged))
+    state = F.when(F.col("c") > 0, LINK).when(of_like_size("u_size", "v_size", percent), HEAD).otherwise(FAILED)
+    return settled.unionByName(out.select("token", "u", "u_size", "v", "v_size", state.alias("state")))
 
 
 def of_like_size(a: str, b: str, percent: int):
@@ -182,96 +302,101 @@ def of_like_size(a: str, b: str, percent: int):
 
 
 def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str, k: int) -> DataFrame:
-    """(cid, members): the sorted shingles of one document for each wanted class; a filter decides, so a few more may come."""
+    """(cid, members): the sorted shingles of each wanted document; a filter decides, so a few more may come."""
     sent = docs.sparkSession.sparkContext.broadcast(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-            for lo, hi, buf, at in chunks(batch.column(1)):
+            texts = batch.column(1).filter(pa.array(passes(sent.value, mix(ids.view(np.uint64)))))
+            for _, _, buf, at in chunks(texts):
                 doc, value, n, cid = sets_of(buf, at, k)
-                rows = np.flatnonzero((n > 0) & passes(sent.value, mix(cid.view(np.uint64) ^ mix(ids[lo:hi].view(np.uint64)))))
                 cut = np.searchsorted(doc, np.arange(n.size + 1))
+                rows = np.flatnonzero(n)
                 yield pa.RecordBatch.from_arrays([pa.array(cid[rows]), pa.array([value[cut[d] : cut[d + 1]].tobytes() for d in rows.tolist()], pa.binary())], ["cid", "members"])
 
     return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "cid long, members binary")
 
 
 def class_filter(classes: DataFrame, wanted: DataFrame) -> np.ndarray:
-    """A bit filter of (class, its least document) for the wanted classes: one document stands for all copies."""
+    """A bit filter of the least document of each wanted class: one document stands for all copies."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            c, d = (batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64) for i in (0, 1))
-            yield pa.RecordBatch.from_arrays([pa.array(mix(c ^ mix(d)).view(np.int64))], ["h"])
+            d = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(mix(d.view(np.uint64)).view(np.int64))], ["h"])
 
-    return bit_filter(classes.join(wanted, "cid", "left_semi").select("cid", "doc").mapInArrow(run, "h long"), FILTER_BITS)
+    return bit_filter(classes.join(wanted, "cid", "left_semi").select("doc").mapInArrow(run, "h long"), FILTER_BITS)
 
 
 def check_pairs(pairs: DataFrame, docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, k: int, percent: int) -> DataFrame:
-    """(u, v, linked): exact overlap of whole sets."""
-    ends = pairs.select(F.col("u").alias("cid")).unionByName(pairs.select(F.col("v").alias("cid"))).distinct()
-    sets = packed_sets(docs, class_filter(classes, ends), id_col, text_col, k)
-    sets = materialise(sets, "sets")
+    """(u, v, linked): signatures rule most pairs out, exactly; the rest is decided on whole sets."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def rule_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = zip(*(c.to_pylist() for c in batch.columns[2:]))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([may_be_similar(a, m, b, n, percent) for a, m, b, n in rows], pa.bool_())], ["u", "v", "maybe"])
+
+    def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            linked = []
-            for a, b in zip(batch.column(2), batch.column(3)):
-                a, b = np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64)
-                at = np.minimum(np.searchsorted(a, b), a.size - 1)
-                common = int(np.count_nonzero(a[at] == b))
-                linked.append(100 * common >= percent * (a.size + b.size - common))
+            linked = [similar(np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64), percent) for a, b in zip(batch.column(2), batch.column(3))]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(linked, pa.bool_())], ["u", "v", "linked"])
 
-    left = sets.select(F.col("cid").alias("u"), F.col("members").alias("a")).hint("merge")
-    right = sets.select(F.col("cid").alias("v"), F.col("members").alias("b")).hint("merge")
-    return pairs.select("u", "v").join(left, "u").join(right, "v").select("u", "v", "a", "b").mapInArrow(run, "u long, v long, linked boolean")
+    end = lambda x, y: classes.select(F.col("cid").alias(x), F.col("bits").alias(f"{y}_bits"), F.col("n").alias(f"{y}_n")).hint("merge")
+    signed = pairs.select("u", "v").join(end("u", "a"), "u").join(end("v", "b"), "v").select("u", "v", "a_bits", "a_n", "b_bits", "b_n")
+    ruled = materialise(signed.mapInArrow(rule_out, "u long, v long, maybe boolean"), "ruled")
+    left = ruled.where("maybe")
+    ends = left.select(F.col("u").alias("cid")).unionByName(left.select(F.col("v").alias("cid"))).distinct()
+    # Two documents of one class may pass the filter: one is enough.
+    sets = materialise(packed_sets(docs, class_filter(classes, ends), id_col, text_col, k).join(ends, "cid", "left_semi").dropDuplicates(["cid"]), "sets")
+    a = sets.select(F.col("cid").alias("u"), F.col("members").alias("a")).hint("merge")
+    b = sets.select(F.col("cid").alias("v"), F.col("members").alias("b")).hint("merge")
+    decided = left.select("u", "v").join(a, "u").join(b, "v").select("u", "v", "a", "b").mapInArrow(decide, "u long, v long, linked boolean")
+    return decided.unionByName(ruled.where("NOT maybe").select("u", "v", F.lit(False).alias("linked")))
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, percent: int = PERCENT, bound: int | None = None) -> DataFrame:
     """(id, n_shingles, component_id) for each row with an id: links at 100 * intersection >= percent * union."""
     spark = docs.sparkSession
     first = materialise(shingle_sets(docs, id_col, text_col, k), "shingle-sets")
-    sets = first.where("kind = 0").select("doc", "n", "cid")
+    sets = first.where("kind = 0").select("doc", "n", "cid", "bits")
     top = first.where("kind = 1").groupBy(F.col("doc").alias("shingle")).agg(F.sum("cid").alias("n")).orderBy(F.desc("n"), "shingle").limit(ORDERED).toArrow()
     value, count = top.column(0).to_numpy().view(np.uint64), top.column(1).to_numpy()
     order = np.argsort(value)
     frequent = (value[order], count[order])
-    classes = materialise(sets.where("n > 0").groupBy("cid").agg(F.min("doc").alias("doc"), F.first("n").alias("n")), "classes")
+    classes = materialise(sets.where("n > 0").groupBy("cid").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("bits").alias("bits")), "classes")
     if bound is None:
         bound = light_bound({r[0]: r[1] for r in classes.where(F.col("n") <= LIGHT_MOST).groupBy("n").count().collect()}, percent)
-    edges = materialise(stars(list_rows(docs, id_col, text_col, k, percent, bound, frequent), percent).where(F.col("sure") | of_like_size("u_size", "v_size", percent)), "list-stars")
-    sure = edges.where("sure").select("u", "v").distinct()
-    tested = edges.where("NOT sure").select("u", "v").distinct()
-    checked = materialise(check_pairs(tested, docs, classes, id_col, text_col, k, percent), "checked")
-    links = sure.unionByName(checked.where("linked").select("u", "v"))
+    rows = materialise(list_rows(docs, id_col, text_col, k, percent, bound, frequent), "lists")
+    edges = materialise(list_edges(rows, percent), "list-edges")
+    checked = materialise(check_pairs(edges.where(F.col("state") == HEAD).select("u", "v").distinct(), docs, classes, id_col, text_col, k, percent), "checked")
+    links = edges.where(F.col("state") == LINK).select("u", "v").distinct().unionByName(checked.where("linked").select("u", "v"))
     comp = components(links)
     # Lists with a failed check across components are opened.
     named = lambda df, x: df.join(comp.select(F.col("node").alias(x), F.col("component").alias(f"{x}_c")), x, "left").withColumn(f"{x}_c", F.coalesce(f"{x}_c", x))
-    failed = named(named(checked.where("NOT linked").select("u", "v"), "u"), "v").where("u_c <> v_c").select("u", "v")
-    more = cross_pairs(edges.where("NOT sure"), failed, comp, checked, percent)
-    more = materialise(more, "cross-pairs")
+    failed = checked.where("NOT linked").select("u", "v").unionByName(edges.where(F.col("state") == FAILED).select("u", "v")).distinct()
+    apart = named(named(failed, "u"), "v").where("u_c <> v_c").select("u", "v")
+    more = materialise(cross_pairs(edges.where(F.col("state") != LINK), apart, comp, failed, percent), "cross-pairs")
     if not more.isEmpty():
         again = materialise(check_pairs(more, docs, classes, id_col, text_col, k, percent), "checked-again")
         comp = components(links.unionByName(again.where("linked").select("u", "v")))
     owner = classes.join(comp.select(F.col("node").alias("cid"), "component"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     least = owner.groupBy("component").agg(F.min("doc").alias("component_id"))
     of_class = owner.join(least, "component").select("cid", "component_id")
-    out = sets.join(of_class, "cid", "left")
+    out = sets.drop("bits").join(of_class, "cid", "left")
     kind = docs.schema[id_col].dataType
     return out.select(F.col("doc").cast(kind).alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc")).alias("component_id"))
 
 
-def cross_pairs(edges: DataFrame, failed: DataFrame, comp: DataFrame, checked: DataFrame, percent: int) -> DataFrame:
+def cross_pairs(edges: DataFrame, apart: DataFrame, comp: DataFrame, failed: DataFrame, percent: int) -> DataFrame:
     """Pairs of like size from different components on lists that hold a failed check, less those checked already."""
-    open_lists = edges.join(failed, ["u", "v"], "left_semi").select("token").distinct()
+    open_lists = edges.join(apart, ["u", "v"], "left_semi").select("token").distinct()
     inside = edges.join(open_lists, "token", "left_semi")
     members = inside.select("token", F.col("u").alias("x"), F.col("u_size").alias("n")).unionByName(inside.select("token", F.col("v").alias("x"), F.col("v_size").alias("n"))).distinct()
     members = members.join(comp.select(F.col("node").alias("x"), "component"), "x", "left").withColumn("component", F.coalesce("component", "x"))
     other = members.select("token", F.col("x").alias("y"), F.col("n").alias("m"), F.col("component").alias("other"))
     pairs = members.join(other, "token").where((F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & of_like_size("n", "m", percent)).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
-    known = checked.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
+    known = failed.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     return pairs.join(known, ["u", "v"], "left_anti")
 
 

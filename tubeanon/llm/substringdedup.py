@@ -5,8 +5,8 @@
    in each task first. Repeated seeds become a bit filter of fixed size (FILTER_BITS), which is all that is broadcast; a false
    hit costs time and never changes a result.
 2. Extension: around each repeated seed, every window of WINDOW words that has it as its seed, to the left and to the right,
-   gets a 128-bit fingerprint. Within a batch of documents, the least document of a fingerprint stands for it and the others'
-   windows are settled at once, so even a passage that a third of all documents share moves one row for each batch. Across
+   gets a 128-bit fingerprint. Within a group of a task's documents, the least document of a fingerprint stands for it and the others'
+   windows are settled at once, so even a passage that a third of all documents share moves one row for each group. Across
    the cluster, a window goes if a smaller document has its fingerprint.
 3. Adjoining windows are merged to maximal repeats, which return to the documents as intervals of word positions.
 
@@ -26,7 +26,8 @@ from pyspark.sql import functions as F
 
 from .common import Words, chunks, mix, run_hashes
 
-WINDOW, SEED, FILTER_BITS = 50, 20, 26
+#: GROUP: windows that a task settles together.
+WINDOW, SEED, FILTER_BITS, GROUP = 50, 20, 26, 1_000_000
 _SECOND = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -107,10 +108,17 @@ def removed_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     sent = docs.sparkSession.sparkContext.broadcast(bit_filter(repeated, bits))
     kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32()]
 
+    def settle(held: list) -> pa.RecordBatch:
+        h1, h2, doc, pos = (np.concatenate(x) for x in zip(*held))
+        held.clear()
+        stay, gone = settle_batch(h1, h2, doc, pos)
+        d, a, b = runs_of(doc[gone], pos[gone])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate([x, y]), k) for (x, y), k in zip(((h1[stay].view(np.int64), d * 0), (h2[stay].view(np.int64), d * 0), (doc[stay], d), (pos[stay], a), (pos[stay] * 0 - 1, b)), kinds)], ["h1", "h2", "doc", "lo", "hi"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = sent.value
+        table, held = sent.value, []
         for batch in batches:
-            ids, held = batch.column(0).to_numpy(zero_copy_only=False), []
+            ids = batch.column(0).to_numpy(zero_copy_only=False)
             for lo, _, buf, at in chunks(batch.column(1)):
                 words = Words(buf, at, lower=False)
                 start, h = window_seeds(words, window, seed)
@@ -120,12 +128,10 @@ def removed_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 text = words.doc_of()[start]
                 second = run_hashes(mix(words.hashes ^ _SECOND), window)[start]
                 held.append((run_hashes(words.hashes, window)[start], second, ids[lo + text], start - words.bounds[text]))
-            if not held:
-                continue
-            h1, h2, doc, pos = (np.concatenate(x) for x in zip(*held))
-            stay, gone = settle_batch(h1, h2, doc, pos)
-            d, a, b = runs_of(doc[gone], pos[gone])
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([x, y]), k) for (x, y), k in zip(((h1[stay].view(np.int64), d * 0), (h2[stay].view(np.int64), d * 0), (doc[stay], d), (pos[stay], a), (pos[stay] * 0 - 1, b)), kinds)], ["h1", "h2", "doc", "lo", "hi"])
+                if sum(x[0].size for x in held) > GROUP:
+                    yield settle(held)
+        if held:
+            yield settle(held)
 
     rows = docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "h1 long, h2 long, doc long, lo int, hi int")
     # Settled runs (hi set) ride along under a key of their own document, so the texts are read once for both.
