@@ -12,7 +12,7 @@ sizes lie in one narrow band are checked against the band's least set at once; o
 each set of a list is checked against the one before it, unless the step in size rules out every link across it. So a list
 costs its length and never all its pairs. A list whose checked neighbours all end up in one component is done. Where a check
 failed between two components, the list is opened, and its members of like size are paired across components (never within
-one), so no link that matters is lost.
+one) where the token can be their first common one; every similar pair has such a token, so no link that matters is lost.
 
 The boundary is chosen by cost: the bytes that either way would move, over the histogram of set sizes.
 
@@ -24,7 +24,7 @@ table gives none; a text of fewer than K words is one shingle.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
 from math import comb
 
@@ -39,7 +39,7 @@ from .substringdedup import bit_filter, passes
 
 K, PERCENT = 5, 80
 #: GROUP: shingles of the documents that a task looks at together; its memory follows it, whatever a batch holds.
-ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP = 1 << 17, 4, 26, 16, 1.1, 1_500_000
+ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP, LONG_LIST, FINE = 1 << 17, 4, 26, 16, 1.1, 1_500_000, 16, 8
 
 
 def needed(a: int, b: int, percent: int) -> int:
@@ -76,9 +76,10 @@ def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * common >= percent * (a.size + b.size - common)
 
 
-def signature(value: np.ndarray) -> bytes:
-    """A bitmap of n to 2n bits of a set's hashed elements (64 at least); halves fold onto each other, so sizes compare."""
-    m = max(64, 1 << int(value.size - 1).bit_length()) if value.size else 64
+def signature(value: np.ndarray, factor: int = 1) -> bytes:
+    """A bitmap of a set's hashed elements, of n to 2n bits times factor (64 at least); halves fold onto each other, so sizes
+    compare."""
+    m = max(64, factor << int(value.size - 1).bit_length()) if value.size else 64
     bits = np.zeros(m, np.uint8)
     bits[(mix(value) & np.uint64(m - 1)).astype(np.int64)] = 1
     return np.packbits(bits, bitorder="little").tobytes()
@@ -168,20 +169,23 @@ class Prefixes:
             out[hit] = np.where(self.value[at] == value[hit], self.rank[at], 0)
         return out
 
-    def pick(self, doc: np.ndarray, value: np.ndarray, want: np.ndarray) -> np.ndarray:
-        """Positions of the first want[d] shingles of each text d."""
+    def pick(self, doc: np.ndarray, value: np.ndarray, want: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The first want[d] shingles of each text d: where they stand, and their places under the order."""
         level = self.levels(value)
         plain = level == 0
         seen = np.concatenate([[0], np.cumsum(plain)])
         first = np.searchsorted(doc, np.arange(want.size + 1))
         nth = seen[:-1] - seen[first[doc]]
         picked = [np.flatnonzero(plain & (nth < want[doc]))]
+        places = [nth[picked[0]]]
         short = np.flatnonzero(seen[first[1:]] - seen[first[:-1]] < want)
         for d in short.tolist():
             rows = np.flatnonzero(~plain[first[d] : first[d + 1]]) + first[d]
             rows = rows[np.lexsort((value[rows], level[rows]))]
-            picked.append(rows[: want[d] - (seen[first[d + 1]] - seen[first[d]])])
-        return np.concatenate(picked)
+            before = int(seen[first[d + 1]] - seen[first[d]])
+            picked.append(rows[: want[d] - before])
+            places.append(before + np.arange(picked[-1].size))
+        return np.concatenate(picked), np.concatenate(places)
 
 
 def settle_batch(sets: list[np.ndarray], pairs: np.ndarray, sure: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -204,18 +208,19 @@ def settle_batch(sets: list[np.ndarray], pairs: np.ndarray, sure: np.ndarray, pe
     return out, np.array([root(i) for i in range(len(sets))], np.int64)
 
 
-#: What a row of the lists is: a set that goes on, a link found in a batch, a failed check, a member of its band's component.
-HEAD, LINK, FAILED, MEMBER = 0, 1, 2, 3
+#: What a row of the lists is: a set that goes on, a link found in a batch, a failed check, a member of its band's component,
+#: neighbours that this token can't decide.
+HEAD, LINK, FAILED, MEMBER, OPEN = 0, 1, 2, 3, 4
 
 
 def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int, bound: int, frequent: tuple[np.ndarray, np.ndarray]) -> DataFrame:
     """Inverted-list rows (token, cid, size, c, state) with rep, rep_size for what a batch settled; c > 0 for subsets of light sets."""
     sent = docs.sparkSession.sparkContext.broadcast(frequent)
     edge = -(-percent * (bound + 1) // 100)
-    names = ["token", "cid", "size", "c", "state", "rep", "rep_size"]
+    names = ["token", "cid", "size", "rest", "c", "state", "rep", "rep_size", "rep_rest"]
 
     def settle(sets: list[np.ndarray], cids: list[int], held: list) -> pa.RecordBatch:
-        token, own, c = (np.concatenate(x) for x in zip(*held))
+        token, own, c, at = (np.concatenate(x) for x in zip(*held))
         cid, size = np.array(cids, np.int64), np.array([x.size for x in sets], np.int64)
         # Groups of one token and band (one token for subsets), the least set first.
         band = np.where(c > 0, -1, band_of(size)[own])
@@ -241,8 +246,12 @@ def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int,
         v = np.concatenate([np.zeros(head.size, np.int64), root[linked], own[rep]])
         key = np.concatenate([token[head].view(np.int64), cid[linked], token[other].view(np.int64)])
         cs = np.concatenate([c[head], np.zeros(linked.size + other.size, np.int64)])
-        alone = state == HEAD
-        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(cid[u]), pa.array(size[u], pa.int32()), pa.array(cs, pa.int32()), pa.array(state, pa.int32()), pa.array(cid[v], pa.int64(), mask=alone), pa.array(size[v].astype(np.int32), pa.int32(), mask=alone)], names)
+        # How many shingles are left from the token on: a bound of the overlap where it is the first common one.
+        none = np.zeros(linked.size, np.int64)
+        rest = size[u] - np.concatenate([at[head], none, at[other]])
+        rep_rest = size[v] - np.concatenate([at[head], none, at[rep]])
+        alone, small = state == HEAD, [pa.array(x, pa.int32()) for x in (size[u], rest, cs, state)]
+        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(cid[u]), *small, pa.array(cid[v], pa.int64(), mask=alone), *(pa.array(x.astype(np.int32), pa.int32(), mask=alone) for x in (size[v], rep_rest))], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order = Prefixes(*sent.value)
@@ -261,11 +270,11 @@ def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int,
                 fresh = np.flatnonzero(number >= 0)
                 heavy = fresh[n[fresh] >= min(edge, bound + 1)]
                 want[heavy] = prefix_size(n[heavy], percent)
-                pick = order.pick(doc, value, want)
-                held.append((value[pick], number[doc[pick]], np.zeros(pick.size, np.int64)))
+                pick, place = order.pick(doc, value, want)
+                held.append((value[pick], number[doc[pick]], np.zeros(pick.size, np.int64), place))
                 for d in fresh[n[fresh] <= bound].tolist():
                     keys, c = subset_keys(value[cut[d] : cut[d + 1]], percent)
-                    held.append((keys, np.full(keys.size, number[d]), c))
+                    held.append((keys, np.full(keys.size, number[d]), c, np.zeros(keys.size, np.int64)))
                 total += value.size
                 if total > GROUP and sets:
                     yield settle(sets, cids, held)
@@ -273,36 +282,47 @@ def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int,
         if sets:
             yield settle(sets, cids, held)
 
-    return docs.select(text_col).mapInArrow(run, "token long, cid long, size int, c int, state int, rep long, rep_size int")
+    return docs.select(text_col).mapInArrow(run, "token long, cid long, size int, rest int, c int, state int, rep long, rep_size int, rep_rest int")
 
 
 def list_edges(rows: DataFrame, percent: int) -> DataFrame:
-    """(token, u, u_size, v, v_size, state): batch results as they are, and each list's heads in order of size beside their
-    predecessor (for subsets: beside the least). state HEAD: to be checked; LINK, FAILED, MEMBER: settled.
+    """(token, u, u_size, u_rest, v, v_size, v_rest, state): batch results as they are, and each list's heads in order of size
+    beside their predecessor (for subsets: beside the least). state HEAD: to be checked; LINK, FAILED, MEMBER: settled; OPEN: not decided here.
 
     Only heads are shuffled, as three numbers each.
     """
-    settled = rows.where(F.col("state") != HEAD).select("token", F.col("cid").alias("u"), F.col("size").alias("u_size"), F.col("rep").alias("v"), F.col("rep_size").alias("v_size"), "state")
-    heads = rows.where(F.col("state") == HEAD).select("token", "cid", (F.col("size").cast("long") * 32 + F.col("c")).alias("meta"))
+    settled = rows.where(F.col("state") != HEAD).select("token", F.col("cid").alias("u"), F.col("size").alias("u_size"), F.col("rest").alias("u_rest"), F.col("rep").alias("v"), F.col("rep_size").alias("v_size"), F.col("rep_rest").alias("v_rest"), "state")
+    # Size, c (5 bits) and place (20 bits) in one number that sorts by size.
+    place = F.least(F.col("size") - F.col("rest"), F.lit((1 << 20) - 1)).cast("long")
+    heads = rows.where(F.col("state") == HEAD).select("token", "cid", ((F.col("size").cast("long") * 32 + F.col("c")) * (1 << 20) + place).alias("meta"))
     w = Window.partitionBy("token").orderBy("meta", "cid")
-    entry, subset = F.struct("meta", "cid"), F.col("meta") % 32 > 0
+    part = lambda m: (F.shiftright(m, 25).cast("int"), F.shiftright(m, 20).bitwiseAND(31), m.bitwiseAND((1 << 20) - 1).cast("int"))
+    entry, subset = F.struct("meta", "cid"), F.shiftright("meta", 20).bitwiseAND(31) > 0
     out = heads.withColumn("other", F.when(subset, F.first(entry).over(w)).otherwise(F.lag(entry).over(w))).where(F.col("other.cid") != F.col("cid"))
-    size = lambda m: F.floor(m / 32).cast("int")
-    out = out.select("token", F.col("cid").alias("u"), size(F.col("meta")).alias("u_size"), F.col("other.cid").alias("v"), size(F.col("other.meta")).alias("v_size"), (F.col("meta") % 32).alias("c"))
+    (n, c, i), (m, _, j) = part(F.col("meta")), part(F.col("other.meta"))
+    out = out.select("token", F.col("cid").alias("u"), n.alias("u_size"), (n - i).alias("u_rest"), F.col("other.cid").alias("v"), m.alias("v_size"), (m - j).alias("v_rest"), c.alias("c"))
     fits = percent * (F.col("u_size") + F.col("v_size")) <= (100 + percent) * F.col("c")
     # A step in size that no two members can bridge, even those that a head stands for, separates the list.
     bridged = BAND * 100 * F.least("u_size", "v_size") >= percent * F.greatest("u_size", "v_size")
     out = out.where(((F.col("c") > 0) & fits) | ((F.col("c") == 0) & bridged))
-    state = F.when(F.col("c") > 0, LINK).when(of_like_size("u_size", "v_size", percent), HEAD).otherwise(FAILED)
-    return settled.unionByName(out.select("token", "u", "u_size", "v", "v_size", state.alias("state")))
+    state = F.when(F.col("c") > 0, LINK).when(compatible("u_size", "u_rest", "v_size", "v_rest", percent), HEAD).otherwise(OPEN)
+    return settled.unionByName(out.select("token", "u", "u_size", "u_rest", "v", "v_size", "v_rest", state.alias("state")))
+
+
+def compatible(n: str, n_rest: str, m: str, m_rest: str, percent: int):
+    """Whether two sets of a list can be similar with this token as their first common one: every similar pair meets so once."""
+    return of_like_size(n, m, percent) & (percent * (F.col(n) + F.col(m)) <= (100 + percent) * F.least(n_rest, m_rest))
 
 
 def of_like_size(a: str, b: str, percent: int):
     return (100 * F.least(a, b) >= percent * F.greatest(a, b))
 
 
-def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str, k: int) -> DataFrame:
-    """(cid, members): the sorted shingles of each wanted document; a filter decides, so a few more may come."""
+def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str, k: int, factor: int = 0) -> DataFrame:
+    """(cid, members): the sorted shingles (or, with a factor, the signature) of each wanted document; a filter decides, so a few
+    more may come."""
+    form = (lambda v: signature(v, factor)) if factor else np.ndarray.tobytes
+
     sent = docs.sparkSession.sparkContext.broadcast(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -313,7 +333,7 @@ def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str,
                 doc, value, n, cid = sets_of(buf, at, k)
                 cut = np.searchsorted(doc, np.arange(n.size + 1))
                 rows = np.flatnonzero(n)
-                yield pa.RecordBatch.from_arrays([pa.array(cid[rows]), pa.array([value[cut[d] : cut[d + 1]].tobytes() for d in rows.tolist()], pa.binary())], ["cid", "members"])
+                yield pa.RecordBatch.from_arrays([pa.array(cid[rows]), pa.array([form(value[cut[d] : cut[d + 1]]) for d in rows.tolist()], pa.binary())], ["cid", "members"])
 
     return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "cid long, members binary")
 
@@ -329,6 +349,13 @@ def class_filter(classes: DataFrame, wanted: DataFrame) -> np.ndarray:
     return bit_filter(classes.join(wanted, "cid", "left_semi").select("doc").mapInArrow(run, "h long"), FILTER_BITS)
 
 
+def sets_of_classes(classes: DataFrame, wanted: DataFrame, docs: DataFrame, id_col: str, text_col: str, k: int, factor: int = 0) -> DataFrame:
+    """One packed set (or signature) for each wanted class (column cid), written down."""
+    found = packed_sets(docs, class_filter(classes, wanted), id_col, text_col, k, factor)
+    # Two documents of one class may pass the filter: one is enough.
+    return materialise(found.join(wanted, "cid", "left_semi").dropDuplicates(["cid"]), "sets")
+
+
 def check_pairs(pairs: DataFrame, docs: DataFrame, classes: DataFrame, id_col: str, text_col: str, k: int, percent: int) -> DataFrame:
     """(u, v, linked): signatures rule most pairs out, exactly; the rest is decided on whole sets."""
 
@@ -347,8 +374,7 @@ def check_pairs(pairs: DataFrame, docs: DataFrame, classes: DataFrame, id_col: s
     ruled = materialise(signed.mapInArrow(rule_out, "u long, v long, maybe boolean"), "ruled")
     left = ruled.where("maybe")
     ends = left.select(F.col("u").alias("cid")).unionByName(left.select(F.col("v").alias("cid"))).distinct()
-    # Two documents of one class may pass the filter: one is enough.
-    sets = materialise(packed_sets(docs, class_filter(classes, ends), id_col, text_col, k).join(ends, "cid", "left_semi").dropDuplicates(["cid"]), "sets")
+    sets = sets_of_classes(classes, ends, docs, id_col, text_col, k)
     a = sets.select(F.col("cid").alias("u"), F.col("members").alias("a")).hint("merge")
     b = sets.select(F.col("cid").alias("v"), F.col("members").alias("b")).hint("merge")
     decided = left.select("u", "v").join(a, "u").join(b, "v").select("u", "v", "a", "b").mapInArrow(decide, "u long, v long, linked boolean")
@@ -372,11 +398,13 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     checked = materialise(check_pairs(edges.where(F.col("state") == HEAD).select("u", "v").distinct(), docs, classes, id_col, text_col, k, percent), "checked")
     links = edges.where(F.col("state") == LINK).select("u", "v").distinct().unionByName(checked.where("linked").select("u", "v"))
     comp = components(links)
-    # Lists with a failed check across components are opened.
+    # Lists with a failed or open check across components are opened.
     named = lambda df, x: df.join(comp.select(F.col("node").alias(x), F.col("component").alias(f"{x}_c")), x, "left").withColumn(f"{x}_c", F.coalesce(f"{x}_c", x))
     failed = checked.where("NOT linked").select("u", "v").unionByName(edges.where(F.col("state") == FAILED).select("u", "v")).distinct()
-    apart = named(named(failed, "u"), "v").where("u_c <> v_c").select("u", "v")
-    more = materialise(cross_pairs(edges.where(F.col("state") != LINK), apart, comp, failed, percent), "cross-pairs")
+    doubtful = failed.unionByName(edges.where(F.col("state") == OPEN).select("u", "v")).distinct()
+    apart = named(named(doubtful, "u"), "v").where("u_c <> v_c").select("u", "v")
+    signed = lambda wanted: sets_of_classes(classes, wanted, docs, id_col, text_col, k, FINE)
+    more = materialise(cross_pairs(edges.where(F.col("state") != LINK), apart, comp, failed, signed, percent), "cross-pairs")
     if not more.isEmpty():
         again = materialise(check_pairs(more, docs, classes, id_col, text_col, k, percent), "checked-again")
         comp = components(links.unionByName(again.where("linked").select("u", "v")))
@@ -388,18 +416,55 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return out.select(F.col("doc").cast(kind).alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc")).alias("component_id"))
 
 
-def cross_pairs(edges: DataFrame, apart: DataFrame, comp: DataFrame, failed: DataFrame, percent: int) -> DataFrame:
+def cross_pairs(edges: DataFrame, apart: DataFrame, comp: DataFrame, failed: DataFrame, signed: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
     """Pairs of like size from different components on lists that hold a failed check, less those checked already."""
     open_lists = edges.join(apart, ["u", "v"], "left_semi").select("token").distinct()
     inside = edges.join(open_lists, "token", "left_semi")
-    members = inside.select("token", F.col("u").alias("x"), F.col("u_size").alias("n")).unionByName(inside.select("token", F.col("v").alias("x"), F.col("v_size").alias("n"))).distinct()
+    side = lambda x: inside.select("token", F.col(x).alias("x"), F.col(f"{x}_size").alias("n"), F.col(f"{x}_rest").alias("rest"))
+    members = side("u").unionByName(side("v")).distinct()
     members = members.join(comp.select(F.col("node").alias("x"), "component"), "x", "left").withColumn("component", F.coalesce("component", "x"))
-    other = members.select("token", F.col("x").alias("y"), F.col("n").alias("m"), F.col("component").alias("other"))
-    pairs = members.join(other, "token").where((F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & of_like_size("n", "m", percent)).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
+    members = materialise(members, "list-members")
+    long = members.groupBy("token").count().where(F.col("count") > LONG_LIST).select("token")
+    pairs = _meet(members.join(long, "token", "left_anti"), percent, signed=False)
+    if not long.isEmpty():
+        # Long lists hold many near misses: fine signatures are compared inside the join, so those pairs are never made.
+        inside = members.join(long, "token", "left_semi")
+        pairs = pairs.unionByName(_meet(_with_signatures(inside, signed(inside.select(F.col("x").alias("cid")).distinct())), percent, signed=True))
+    pairs = pairs.distinct()
     known = failed.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     return pairs.join(known, ["u", "v"], "left_anti")
 
 
+def _with_signatures(members: DataFrame, signatures: DataFrame) -> DataFrame:
+    """members with their signature as words, and folded to half its size."""
+    names = members.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            full = [np.frombuffer(b.as_buffer(), np.int64) for b in batch.column(len(names))]
+            half = [w if w.size == 1 else w[: w.size // 2] | w[w.size // 2 :] for w in full]
+            kind = pa.list_(pa.int64())
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(names)], pa.array(full, kind), pa.array(half, kind)], [*names, "full", "half"])
+
+    kinds = ", ".join(f"{c} {members.schema[c].dataType.simpleString()}" for c in names)
+    joined = members.join(signatures.select(F.col("cid").alias("x"), "members"), "x").select(*names, "members")
+    return joined.mapInArrow(run, f"{kinds}, full array<bigint>, half array<bigint>")
+
+
+def _meet(members: DataFrame, percent: int, signed: bool) -> DataFrame:
+    """(u, v) of members of one list that lie in different components and may be similar."""
+    sides = ["full", "half"] if signed else []
+    other = members.select("token", F.col("x").alias("y"), F.col("n").alias("m"), F.col("rest").alias("m_rest"), F.col("component").alias("other"), *(F.col(c).alias(f"o_{c}") for c in sides))
+    may = (F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & compatible("n", "rest", "m", "m_rest", percent)
+    if signed:
+        # Sizes of a pair differ by a quarter at most, so signatures by one fold at most.
+        a = F.when(F.size("full") > F.size("o_full"), F.col("half")).otherwise(F.col("full"))
+        b = F.when(F.size("o_full") > F.size("full"), F.col("o_half")).otherwise(F.col("o_full"))
+        lacks = lambda p, q: F.aggregate(F.zip_with(p, q, lambda i, j: F.bit_count(i.bitwiseAND(F.bitwise_not(j)))), F.lit(0), lambda s, v: s + v)
+        may &= percent * (F.col("n") + F.col("m")) <= (100 + percent) * F.least(F.col("n") - lacks(a, b), F.col("m") - lacks(b, a))
+    return members.join(other.hint("merge"), (members["token"] == other["token"]) & may).select(F.col("x").alias("u"), F.col("y").alias("v"))
+
+
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, percent: int = PERCENT) -> DataFrame:
     """docs without the documents that are linked, directly or not, to one of a smaller id. Rows without an id stay."""
     grouped = jaccard_components(docs, id_col, text_col, k, percent)

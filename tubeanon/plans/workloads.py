@@ -8,7 +8,6 @@ from __future__ import annotations
 
 import time
 from collections.abc import Iterable
-from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -154,6 +153,3 @@ def supplier_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     return resample.resample(views.as_raw(views.supplier_points(spark, sf_dir)))
 
-
-EVENTS_SHARES, KS = (0.0, 0.01, 0.1, 0.3), (2, 4, 8, 16)
-default_sweep = partial(sweep, ks=KS, shares=EVENTS_SHARES)
