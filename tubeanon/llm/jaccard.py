@@ -24,7 +24,7 @@ table gives none; a text of fewer than K words is one shingle.
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from itertools import combinations
 from math import comb
 
@@ -39,7 +39,7 @@ from .substringdedup import bit_filter, passes
 
 K, PERCENT = 5, 80
 #: GROUP: shingles of the documents that a task looks at together; its memory follows it, whatever a batch holds.
-ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP, LONG_LIST, FINE = 1 << 17, 4, 26, 16, 1.1, 1_500_000, 16, 8
+ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP = 1 << 17, 4, 26, 16, 1.1, 1_500_000
 
 
 def needed(a: int, b: int, percent: int) -> int:
@@ -76,10 +76,9 @@ def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return 100 * common >= percent * (a.size + b.size - common)
 
 
-def signature(value: np.ndarray, factor: int = 1) -> bytes:
-    """A bitmap of a set's hashed elements, of n to 2n bits times factor (64 at least); halves fold onto each other, so sizes
-    compare."""
-    m = max(64, factor << int(value.size - 1).bit_length()) if value.size else 64
+def signature(value: np.ndarray) -> bytes:
+    """A bitmap of n to 2n bits of a set's hashed elements (64 at least); halves fold onto each other, so sizes compare."""
+    m = max(64, 1 << int(value.size - 1).bit_length()) if value.size else 64
     bits = np.zeros(m, np.uint8)
     bits[(mix(value) & np.uint64(m - 1)).astype(np.int64)] = 1
     return np.packbits(bits, bitorder="little").tobytes()
@@ -318,10 +317,8 @@ def of_like_size(a: str, b: str, percent: int):
     return (100 * F.least(a, b) >= percent * F.greatest(a, b))
 
 
-def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str, k: int, factor: int = 0) -> DataFrame:
-    """(cid, members): the sorted shingles (or, with a factor, the signature) of each wanted document; a filter decides, so a few
-    more may come."""
-    form = (lambda v: signature(v, factor)) if factor else np.ndarray.tobytes
+def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str, k: int) -> DataFrame:
+    """(cid, members): the sorted shingles of each wanted document; a filter decides, so a few more may come."""
 
     sent = docs.sparkSession.sparkContext.broadcast(wanted)
 
@@ -333,7 +330,7 @@ def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str,
                 doc, value, n, cid = sets_of(buf, at, k)
                 cut = np.searchsorted(doc, np.arange(n.size + 1))
                 rows = np.flatnonzero(n)
-                yield pa.RecordBatch.from_arrays([pa.array(cid[rows]), pa.array([form(value[cut[d] : cut[d + 1]]) for d in rows.tolist()], pa.binary())], ["cid", "members"])
+                yield pa.RecordBatch.from_arrays([pa.array(cid[rows]), pa.array([value[cut[d] : cut[d + 1]].tobytes() for d in rows.tolist()], pa.binary())], ["cid", "members"])
 
     return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "cid long, members binary")
 
@@ -349,9 +346,9 @@ def class_filter(classes: DataFrame, wanted: DataFrame) -> np.ndarray:
     return bit_filter(classes.join(wanted, "cid", "left_semi").select("doc").mapInArrow(run, "h long"), FILTER_BITS)
 
 
-def sets_of_classes(classes: DataFrame, wanted: DataFrame, docs: DataFrame, id_col: str, text_col: str, k: int, factor: int = 0) -> DataFrame:
-    """One packed set (or signature) for each wanted class (column cid), written down."""
-    found = packed_sets(docs, class_filter(classes, wanted), id_col, text_col, k, factor)
+def sets_of_classes(classes: DataFrame, wanted: DataFrame, docs: DataFrame, id_col: str, text_col: str, k: int) -> DataFrame:
+    """One packed set for each wanted class (column cid), written down."""
+    found = packed_sets(docs, class_filter(classes, wanted), id_col, text_col, k)
     # Two documents of one class may pass the filter: one is enough.
     return materialise(found.join(wanted, "cid", "left_semi").dropDuplicates(["cid"]), "sets")
 
@@ -403,8 +400,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     failed = checked.where("NOT linked").select("u", "v").unionByName(edges.where(F.col("state") == FAILED).select("u", "v")).distinct()
     doubtful = failed.unionByName(edges.where(F.col("state") == OPEN).select("u", "v")).distinct()
     apart = named(named(doubtful, "u"), "v").where("u_c <> v_c").select("u", "v")
-    signed = lambda wanted: sets_of_classes(classes, wanted, docs, id_col, text_col, k, FINE)
-    more = materialise(cross_pairs(edges.where(F.col("state") != LINK), apart, comp, failed, signed, percent), "cross-pairs")
+    more = materialise(cross_pairs(edges.where(F.col("state") != LINK), apart, comp, failed, percent), "cross-pairs")
     if not more.isEmpty():
         again = materialise(check_pairs(more, docs, classes, id_col, text_col, k, percent), "checked-again")
         comp = components(links.unionByName(again.where("linked").select("u", "v")))
@@ -416,55 +412,20 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return out.select(F.col("doc").cast(kind).alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc")).alias("component_id"))
 
 
-def cross_pairs(edges: DataFrame, apart: DataFrame, comp: DataFrame, failed: DataFrame, signed: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
+def cross_pairs(edges: DataFrame, apart: DataFrame, comp: DataFrame, failed: DataFrame, percent: int) -> DataFrame:
     """Pairs of like size from different components on lists that hold a failed check, less those checked already."""
     open_lists = edges.join(apart, ["u", "v"], "left_semi").select("token").distinct()
     inside = edges.join(open_lists, "token", "left_semi")
     side = lambda x: inside.select("token", F.col(x).alias("x"), F.col(f"{x}_size").alias("n"), F.col(f"{x}_rest").alias("rest"))
     members = side("u").unionByName(side("v")).distinct()
     members = members.join(comp.select(F.col("node").alias("x"), "component"), "x", "left").withColumn("component", F.coalesce("component", "x"))
-    members = materialise(members, "list-members")
-    long = members.groupBy("token").count().where(F.col("count") > LONG_LIST).select("token")
-    pairs = _meet(members.join(long, "token", "left_anti"), percent, signed=False)
-    if not long.isEmpty():
-        # Long lists hold many near misses: fine signatures are compared inside the join, so those pairs are never made.
-        inside = members.join(long, "token", "left_semi")
-        pairs = pairs.unionByName(_meet(_with_signatures(inside, signed(inside.select(F.col("x").alias("cid")).distinct())), percent, signed=True))
-    pairs = pairs.distinct()
+    other = members.select("token", F.col("x").alias("y"), F.col("n").alias("m"), F.col("rest").alias("m_rest"), F.col("component").alias("other"))
+    apart = (F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & compatible("n", "rest", "m", "m_rest", percent)
+    pairs = members.join(other, "token").where(apart).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
     known = failed.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
     return pairs.join(known, ["u", "v"], "left_anti")
 
 
-def _with_signatures(members: DataFrame, signatures: DataFrame) -> DataFrame:
-    """members with their signature as words, and folded to half its size."""
-    names = members.columns
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            full = [np.frombuffer(b.as_buffer(), np.int64) for b in batch.column(len(names))]
-            half = [w if w.size == 1 else w[: w.size // 2] | w[w.size // 2 :] for w in full]
-            kind = pa.list_(pa.int64())
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(names)], pa.array(full, kind), pa.array(half, kind)], [*names, "full", "half"])
-
-    kinds = ", ".join(f"{c} {members.schema[c].dataType.simpleString()}" for c in names)
-    joined = members.join(signatures.select(F.col("cid").alias("x"), "members"), "x").select(*names, "members")
-    return joined.mapInArrow(run, f"{kinds}, full array<bigint>, half array<bigint>")
-
-
-def _meet(members: DataFrame, percent: int, signed: bool) -> DataFrame:
-    """(u, v) of members of one list that lie in different components and may be similar."""
-    sides = ["full", "half"] if signed else []
-    other = members.select("token", F.col("x").alias("y"), F.col("n").alias("m"), F.col("rest").alias("m_rest"), F.col("component").alias("other"), *(F.col(c).alias(f"o_{c}") for c in sides))
-    may = (F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & compatible("n", "rest", "m", "m_rest", percent)
-    if signed:
-        # Sizes of a pair differ by a quarter at most, so signatures by one fold at most.
-        a = F.when(F.size("full") > F.size("o_full"), F.col("half")).otherwise(F.col("full"))
-        b = F.when(F.size("o_full") > F.size("full"), F.col("o_half")).otherwise(F.col("o_full"))
-        lacks = lambda p, q: F.aggregate(F.zip_with(p, q, lambda i, j: F.bit_count(i.bitwiseAND(F.bitwise_not(j)))), F.lit(0), lambda s, v: s + v)
-        may &= percent * (F.col("n") + F.col("m")) <= (100 + percent) * F.least(F.col("n") - lacks(a, b), F.col("m") - lacks(b, a))
-    return members.join(other.hint("merge"), (members["token"] == other["token"]) & may).select(F.col("x").alias("u"), F.col("y").alias("v"))
-
-
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, percent: int = PERCENT) -> DataFrame:
     """docs without the documents that are linked, directly or not, to one of a smaller id. Rows without an id stay."""
     grouped = jaccard_components(docs, id_col, text_col, k, percent)
