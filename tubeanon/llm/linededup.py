@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, release
 
 MIN_CHARS, MIN_DOCS = 20, 3
 _STRIP = b" \t\n\x0b\x0c\r"
@@ -45,6 +45,8 @@ def line_keys(docs: DataFrame, id_col: str, text_col: str, min_chars: int) -> Da
                             if len(key) >= min_chars and (key.isascii() or len(key.decode()) >= min_chars):
                                 row.append(i), pos.append(j), keys.append(xxhash.xxh3_128_digest(key))
             h = np.frombuffer(b"".join(keys), np.int64).reshape(-1, 2)
+            del texts, keys
+            release()
             yield pa.RecordBatch.from_arrays([pa.array(h[:, 0]), pa.array(h[:, 1]), ids.take(pa.array(row, pa.int64())), pa.array(pos, pa.int32())], ["h1", "h2", "doc", "pos"])
 
     return docs.select(F.col(id_col).cast("long"), text_col).where(F.col(id_col).isNotNull()).mapInArrow(split, "h1 long, h2 long, doc long, pos int")
@@ -205,5 +207,7 @@ def dedup_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 texts = pa.array([t if m is None or t is None else kept_lines(t, m)[2] for t, m in zip(texts.to_pylist(), maps)], texts.type)
             cols = [texts if i == names.index(text_col) else batch.column(i) for i in range(len(names))]
             yield pa.RecordBatch.from_arrays(cols, names)
+            del cols, texts
+            release()
 
     return with_bitmaps(docs, id_col, text_col, min_chars, min_docs).select(*names, "__dropped").mapInArrow(apply, docs.schema)

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, release
 from .tokens import BPE_JSON, BPE_RANKS, encode, vocabulary
 
 WINDOW, BINS, DEPTH, END_ID = 2048, 256, 3, 1
@@ -137,6 +137,7 @@ def tokenised_pieces(docs: DataFrame, id_col: str, text_col: str, json_path: str
                     piece = ids[s : s + window]
                     at.append(row), start.append(s), length.append(piece.size), crc.append(zlib.crc32(piece.tobytes())), total.append(ids.size)
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(at, pa.int64())), *(pa.array(x, pa.int64()) for x in (start, length, crc, total))], ["id", "start", "length", "ids_crc32", "doc_tokens"])
+            release()
 
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(id_col, text_col).mapInArrow(cut, f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long")
