@@ -39,7 +39,7 @@ from .substringdedup import bit_filter, passes
 
 K, PERCENT = 5, 80
 #: GROUP: shingles of the documents that a task looks at together; its memory follows it, whatever a batch holds.
-ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP = 1 << 17, 4, 26, 16, 1.1, 1_500_000
+ORDERED, LOCAL_COUNT, FILTER_BITS, LIGHT_MOST, BAND, GROUP, NEIGHBOURS = 1 << 17, 4, 26, 16, 1.1, 1_500_000, 8
 
 
 def needed(a: int, b: int, percent: int) -> int:
@@ -395,15 +395,20 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     checked = materialise(check_pairs(edges.where(F.col("state") == HEAD).select("u", "v").distinct(), docs, classes, id_col, text_col, k, percent), "checked")
     links = edges.where(F.col("state") == LINK).select("u", "v").distinct().unionByName(checked.where("linked").select("u", "v"))
     comp = components(links)
-    # Lists with a failed or open check across components are opened.
-    named = lambda df, x: df.join(comp.select(F.col("node").alias(x), F.col("component").alias(f"{x}_c")), x, "left").withColumn(f"{x}_c", F.coalesce(f"{x}_c", x))
+    # Lists with a failed or open check across components are opened: first a few pairs of each member, which mostly join what
+    # belongs together, then all that are still apart.
     failed = checked.where("NOT linked").select("u", "v").unionByName(edges.where(F.col("state") == FAILED).select("u", "v")).distinct()
     doubtful = failed.unionByName(edges.where(F.col("state") == OPEN).select("u", "v")).distinct()
-    apart = named(named(doubtful, "u"), "v").where("u_c <> v_c").select("u", "v")
-    more = materialise(cross_pairs(edges.where(F.col("state") != LINK), apart, comp, failed, percent), "cross-pairs")
-    if not more.isEmpty():
+    listed = edges.where(F.col("state") != LINK)
+    for turn in (1, 2, None):
+        members = open_members(listed, doubtful, comp)
+        more = materialise(cross_pairs(members, failed, percent) if turn is None else neighbour_pairs(members, failed, percent, turn), "open-pairs")
+        if more.isEmpty():
+            continue
         again = materialise(check_pairs(more, docs, classes, id_col, text_col, k, percent), "checked-again")
-        comp = components(links.unionByName(again.where("linked").select("u", "v")))
+        links = links.unionByName(again.where("linked").select("u", "v"))
+        failed = failed.unionByName(again.where("NOT linked").select("u", "v"))
+        comp = components(links)
     owner = classes.join(comp.select(F.col("node").alias("cid"), "component"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     least = owner.groupBy("component").agg(F.min("doc").alias("component_id"))
     of_class = owner.join(least, "component").select("cid", "component_id")
@@ -412,18 +417,36 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     return out.select(F.col("doc").cast(kind).alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc")).alias("component_id"))
 
 
-def cross_pairs(edges: DataFrame, apart: DataFrame, comp: DataFrame, failed: DataFrame, percent: int) -> DataFrame:
-    """Pairs of like size from different components on lists that hold a failed check, less those checked already."""
-    open_lists = edges.join(apart, ["u", "v"], "left_semi").select("token").distinct()
-    inside = edges.join(open_lists, "token", "left_semi")
+def open_members(edges: DataFrame, doubtful: DataFrame, comp: DataFrame) -> DataFrame:
+    """(token, x, n, rest, component) of every list with a doubtful pair that lies in two components."""
+    named = lambda df, x: df.join(comp.select(F.col("node").alias(x), F.col("component").alias(f"{x}_c")), x, "left").withColumn(f"{x}_c", F.coalesce(f"{x}_c", x))
+    apart = named(named(doubtful, "u"), "v").where("u_c <> v_c").select("u", "v")
+    inside = edges.join(edges.join(apart, ["u", "v"], "left_semi").select("token").distinct(), "token", "left_semi")
     side = lambda x: inside.select("token", F.col(x).alias("x"), F.col(f"{x}_size").alias("n"), F.col(f"{x}_rest").alias("rest"))
     members = side("u").unionByName(side("v")).distinct()
-    members = members.join(comp.select(F.col("node").alias("x"), "component"), "x", "left").withColumn("component", F.coalesce("component", "x"))
+    return members.join(comp.select(F.col("node").alias("x"), "component"), "x", "left").withColumn("component", F.coalesce("component", "x"))
+
+
+def neighbour_pairs(members: DataFrame, failed: DataFrame, percent: int, turn: int) -> DataFrame:
+    """Each member with the NEIGHBOURS before it in a random order of its list (of each turn), where they lie in other components."""
+    w = Window.partitionBy("token").orderBy(F.xxhash64("token", "x", F.lit(turn)), "x")
+    entry = F.struct(F.col("x").alias("y"), F.col("n").alias("m"), F.col("rest").alias("m_rest"), F.col("component").alias("other"))
+    before = members.withColumn("before", F.array(*(F.lag(entry, i).over(w) for i in range(1, NEIGHBOURS + 1))))
+    near = before.withColumn("o", F.explode("before")).where("o IS NOT NULL").select("x", "n", "rest", "component", "o.*")
+    met = near.where((F.col("component") != F.col("other")) & compatible("n", "rest", "m", "m_rest", percent))
+    return unknown(met.select(F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v")), failed)
+
+
+def cross_pairs(members: DataFrame, failed: DataFrame, percent: int) -> DataFrame:
+    """All pairs of like size from different components of open lists."""
     other = members.select("token", F.col("x").alias("y"), F.col("n").alias("m"), F.col("rest").alias("m_rest"), F.col("component").alias("other"))
     apart = (F.col("x") < F.col("y")) & (F.col("component") != F.col("other")) & compatible("n", "rest", "m", "m_rest", percent)
-    pairs = members.join(other, "token").where(apart).select(F.col("x").alias("u"), F.col("y").alias("v")).distinct()
-    known = failed.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
-    return pairs.join(known, ["u", "v"], "left_anti")
+    return unknown(members.join(other, "token").where(apart).select(F.col("x").alias("u"), F.col("y").alias("v")), failed)
+
+
+def unknown(pairs: DataFrame, failed: DataFrame) -> DataFrame:
+    """Distinct pairs (u < v) less those checked already."""
+    return pairs.distinct().join(failed.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")), ["u", "v"], "left_anti")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, percent: int = PERCENT) -> DataFrame:
