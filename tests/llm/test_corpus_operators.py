@@ -90,6 +90,20 @@ def test_jaccard_opens_lists_across_components(spark):
     assert got == brute_components(rows)
 
 
+def test_jaccard_light_sets_across_groups(spark, monkeypatch):
+    """Sets that don't fit with the least set of a subset in their own group may fit with a smaller one of another group."""
+    monkeypatch.setattr(jaccard, "GROUP", 12)
+    rng = np.random.default_rng(1)
+    rows = []
+    for _ in range(25):
+        s = fresh(rng, 8)
+        rows += [s + fresh(rng, 1), s + fresh(rng, 1), fresh(rng, 9)]  # the copies in one group, their common part in another
+        rows += [s[: 8 - int(rng.integers(0, 2))] + fresh(rng, int(rng.integers(0, 4))) for _ in range(3)] + [s]
+    df = spark.createDataFrame([(i, " ".join(r)) for i, r in enumerate(rows)], "doc_id long, text string").repartition(16)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.jaccard_components(df, bound=12).collect()}
+    assert got == brute_components([(i, " ".join(r)) for i, r in enumerate(rows)])
+
+
 def test_jaccard_odd_rows(spark):
     got = jaccard.jaccard_components(spark.createDataFrame(ODD, SCHEMA)).collect()
     assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == [(1, 0, 1), (2, 0, 2), (3, 1, 3), (4, 1, 4), (4, 1, 4), (5, 0, 5)]

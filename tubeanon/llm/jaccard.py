@@ -4,7 +4,7 @@ A document's set is its distinct K-word shingles, as 64-bit hashes; equal sets a
 
 Light sets (of at most `bound` shingles): every subset of c shingles is enumerated for each overlap c that two sets of these
 sizes need. Sets that share a c-subset overlap in c, so the least set of a subset's list is linked to all others of fitting
-size and no check follows.
+size and no check follows. A batch sends on its least set, and each other one that neither fits with it nor is linked already.
 
 Heavy sets: inverted lists over prefix tokens. Under one global order, frequent shingles last, two sets of similarity T share
 a token among the first n - ceil(T n) + 1 of each. A list is scanned in order of size. Within a batch of documents, sets whose
@@ -227,16 +227,24 @@ def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int,
         t, g = token[place], band[place]
         first = np.ones(t.size, bool)
         first[1:] = (t[1:] != t[:-1]) | (g[1:] != g[:-1])
-        head = np.sort(place[first])  # in order of the sets, so that their ids compress to runs
         rep = place[np.flatnonzero(first)][np.cumsum(first) - 1][~first]
         other = place[~first]
         fits = (c[other] == 0) | (percent * (size[own[other]] + size[own[rep]]) <= (100 + percent) * c[other])
-        other, rep = other[fits], rep[fits]
+        loose, other, rep = other[~fits], other[fits], rep[fits]
         codes, which = np.unique(own[rep] * len(sets) + own[other], return_inverse=True)
         pairs = np.stack(np.divmod(codes, len(sets)), 1)
         sure = np.zeros(len(pairs), bool)
         sure[which[c[other] > 0]] = True
         joined, root = settle_batch(sets, pairs, sure, percent)
+        # A set that doesn't fit with its subset's least set here may fit with a smaller one elsewhere, so it goes on too: the
+        # least of each component of such a list, as a set that fits with a larger one fits with this one.
+        firsts = place[first]
+        subsets = np.concatenate([firsts[c[firsts] > 0], loose])
+        subsets = subsets[np.lexsort((cid[own[subsets]], size[own[subsets]], root[own[subsets]], token[subsets]))]
+        t, g = token[subsets], root[own[subsets]]
+        least = np.ones(t.size, bool)
+        least[1:] = (t[1:] != t[:-1]) | (g[1:] != g[:-1])
+        head = np.sort(np.concatenate([firsts[c[firsts] == 0], subsets[least]]))  # in order of the sets, so that their ids compress to runs
         listed = c[other] == 0
         other, rep, joined = other[listed], rep[listed], joined[which][listed]
         linked = np.flatnonzero(root != np.arange(root.size))
