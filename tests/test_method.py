@@ -194,3 +194,21 @@ def test_reports_replay_within_delta_and_are_fewer_for_steady_motion(spark):
         worst = jobs.replay_errors(raw, kept, 3.0, m).first()["worst"]
         assert worst <= 3.0 + 1e-9
     assert sent["linear"].count() < sent["last"].count()
+
+
+def test_whole_table_queries_leave_no_id_out(spark, sf):
+    from tests.test_kernels import plain_pass
+    from tubeanon.queries import QUERIES
+
+    e = sorted((r.vec_id, r.embedding) for r in spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "embedding").collect())
+    ids, X = [i for i, _ in e], np.array([[*v[0::2], *v[1::2]] for _, v in e], float)
+    got = {r.traj_id: r.cluster_id for r in QUERIES["greedy_one_pass_whole"](spark, sf).collect()}
+    assert got == {i: ids[c] if c >= 0 else None for i, c in zip(ids, plain_pass(X, 4, 1.2))}
+    assert len(ids) > 60 and QUERIES["greedy_relaxed_whole"](spark, sf).count() == len(ids)
+    assert tuple(QUERIES["split_2k_whole"](spark, sf).first()) == (0, len(ids))
+    near = {}
+    for r in QUERIES["pair_dist_topk_whole"](spark, sf).collect():
+        near.setdefault(r.traj_id, {})[r["rank"]] = r.nn
+    d = np.sqrt(((X[:, None] - X[None]) ** 2).sum(2))
+    np.fill_diagonal(d, np.inf)
+    assert near == {i: {n + 1: ids[j] for n, j in enumerate(np.lexsort((ids, d[a]))[:3])} for a, i in enumerate(ids)}
