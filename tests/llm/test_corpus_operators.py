@@ -246,6 +246,18 @@ def test_language_id_odd_rows(spark):
     assert {r.lang_pred for r in languageid.identify(asked, empty).collect()} == {"und"}
 
 
+def test_language_model_keeps_rare_grams(spark):
+    """A language of more than 2^19 distinct 4-grams is trained on all of them, not on the most frequent ones."""
+    rng = np.random.default_rng(0)
+    letters = np.array([chr(c) for c in range(0x4E00, 0x4E00 + 3000)])
+    texts = ["".join(rng.choice(letters, 40_000)) for _ in range(15)]
+    model = languageid.train(spark.createDataFrame([(i, t, "zh") for i, t in enumerate(texts)], "doc_id long, text string, lang string"))
+    u, n = np.unique(languageid.grams(texts)[0], return_counts=True)
+    want = languageid.kneser_ney(u, n)
+    assert u.size > 1 << 19
+    assert all(np.array_equal(a, b) for a, b in zip(model.models[0][-1], want[-1]))
+
+
 def test_kneser_ney_is_a_distribution():
     """Probabilities after a seen context sum to one over the alphabet."""
     g, _, _ = languageid.grams(["abcabcabd abc ab abdab"] * 3)

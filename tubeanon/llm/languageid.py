@@ -6,8 +6,8 @@ discounting with continuation counts for the lower orders. Each order is a sorte
 probabilities and backoff weights. A text's language has the lowest cross-entropy per symbol. A bounded sample of training
 texts calibrates the score's sharpness and, for each language, the cross-entropy above which a prediction is rejected.
 
-A model keeps at most MAX_GRAMS 4-grams of a language, the most frequent ones, and MAX_LANGS languages; so what is broadcast is
-bounded whatever the corpus. Scoring looks at each distinct 4-gram of a chunk once for each language.
+A model keeps every 4-gram, of at most MAX_LANGS languages: a cut by frequency would bend discounts and backoff weights once the
+corpus is large. So what is broadcast grows with the distinct 4-grams, not with the rows. Scoring looks at each distinct 4-gram of a chunk once for each language.
 
 Defined results: null text, or text without a letter, is `und` with score 0; an empty training set makes every text `und`;
 ties go to the first language in alphabetical order; repeated rows give repeated rows.
@@ -23,13 +23,13 @@ from functools import lru_cache
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import mix
 
 ORDER, BITS = 4, 12
-MAX_GRAMS, MAX_LANGS, CALIBRATION = 1 << 19, 64, 4_000
+MAX_LANGS, CALIBRATION = 64, 4_000
 CHUNK_CHARS = 1_000_000
 _MASK = (1 << BITS) - 1
 _MODELS: dict = {}
@@ -196,18 +196,17 @@ class LanguageModel:
         return [self.langs[k] if ok else "und" for k, ok in zip(pick, letters)], np.where(letters, share, 0.0), np.where(letters, low, 0.0), rejected
 
 
-def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", max_grams: int = MAX_GRAMS, calibration: int = CALIBRATION) -> LanguageModel:
+def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", calibration: int = CALIBRATION) -> LanguageModel:
     """Learns from every row with a language and a text."""
-    counted = count_grams(docs, lang_col, text_col)
-    top = counted.withColumn("rank", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))).where(F.col("rank") <= max_grams)
-    # At most MAX_LANGS * max_grams rows of 16 bytes and a name come to the driver.
-    table = top.select("lang", "gram", "n").toArrow()
-    names = np.array(table.column(0).to_pylist(), dtype=object)
+    # All distinct 4-grams come to the driver, 16 bytes and a name each.
+    table = count_grams(docs, lang_col, text_col).orderBy("lang", "gram").toArrow()
+    name = table.column(0).combine_chunks().dictionary_encode()
+    names, which = name.dictionary.to_pylist(), name.indices.to_numpy()
     gram, n = table.column(1).to_numpy(), table.column(2).to_numpy()
-    langs = sorted(set(names.tolist()))
+    langs = sorted(names)
     if len(langs) > MAX_LANGS:
         raise ValueError(f"more than {MAX_LANGS} languages")
-    found = LanguageModel(langs, [kneser_ney(gram[names == x], n[names == x]) for x in langs])
+    found = LanguageModel(langs, [kneser_ney(gram[which == k], n[which == k]) for k in (names.index(x) for x in langs)])
     if langs:
         rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(lang_col, F.substring(text_col, 1, 20_000).alias("t")).limit(calibration).collect()
         found.calibrate([r[1] for r in rows], [r[0] for r in rows])
