@@ -258,6 +258,17 @@ def test_language_model_keeps_rare_grams(spark):
     assert all(np.array_equal(a, b) for a, b in zip(model.models[0][-1], want[-1]))
 
 
+def test_language_calibration_ignores_the_order_of_rows(spark, sf):
+    """Each language has its share of the sample wherever its rows stand, and the query returns rejections."""
+    rng = np.random.default_rng(3)
+    rows = [(i, " ".join(rng.choice(WORDS[:10] if i < 5000 else WORDS[10:], 6)), "aa" if i < 5000 else "bb") for i in range(5200)]
+    ordered = spark.createDataFrame(rows, "doc_id long, text string, lang string").coalesce(1)
+    a, b = languageid.train(ordered), languageid.train(ordered.repartition(7))
+    assert np.isfinite(a.reject_above).all()
+    assert (a.sharpness, a.reject_above) == (b.sharpness, b.reject_above)
+    assert {"cross_entropy", "rejected"} <= set(QUERIES["op4_language_id"](spark, sf).columns)
+
+
 def test_kneser_ney_is_a_distribution():
     """Probabilities after a seen context sum to one over the alphabet."""
     g, _, _ = languageid.grams(["abcabcabd abc ab abdab"] * 3)

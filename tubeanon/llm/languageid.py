@@ -3,8 +3,9 @@
 Texts become symbols (lower-cased letters and marks; any run of other characters is one boundary symbol). Each language gets
 an order-4 model: 4-gram counts over all its training texts, summed per task and then over the cluster, give absolute
 discounting with continuation counts for the lower orders. Each order is a sorted array of n-gram hashes beside its discounted
-probabilities and backoff weights. A text's language has the lowest cross-entropy per symbol. A bounded sample of training
-texts calibrates the score's sharpness and, for each language, the cross-entropy above which a prediction is rejected.
+probabilities and backoff weights. A text's language has the lowest cross-entropy per symbol. About CALIBRATION whole training
+texts of each language, drawn by a hash of id and text, calibrate the score's sharpness and, for each language, the
+cross-entropy above which a prediction is rejected. A language of fewer than 20 such texts with a letter rejects nothing.
 
 A model keeps every 4-gram, of at most MAX_LANGS languages: a cut by frequency would bend discounts and backoff weights once the
 corpus is large. So what is broadcast grows with the distinct 4-grams, not with the rows. Scoring looks at each distinct 4-gram of a chunk once for each language.
@@ -29,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import mix
 
 ORDER, BITS = 4, 12
-MAX_LANGS, CALIBRATION = 64, 4_000
+MAX_LANGS, CALIBRATION = 64, 1_000
 CHUNK_CHARS = 1_000_000
 _MASK = (1 << BITS) - 1
 _MODELS: dict = {}
@@ -164,11 +165,12 @@ class LanguageModel:
         self.langs, self.models = langs, models
         self.sharpness, self.reject_above = 8.0, [np.inf] * len(langs)
 
-    def calibrate(self, texts: list[str], langs: list[str], quantile: float = 0.999) -> None:
-        """Sharpness of the score by likelihood, and for each language the cross-entropy that training texts stay under."""
-        ce, letters = cross_entropies(self.models, texts)
+    def calibrate(self, ce: np.ndarray, langs: list[str], quantile: float = 0.999) -> None:
+        """Sharpness of the score by likelihood, and for each language the cross-entropy that training texts stay under; from
+        texts' cross-entropies under each model and their languages."""
         truth = np.array([self.langs.index(x) for x in langs], int)
-        ce, truth = ce[letters], truth[letters]
+        place = np.lexsort((*ce.T, truth))  # sums in one order, whatever the partitioning
+        ce, truth = ce[place], truth[place]
         if not truth.size:
             return
         best = None
@@ -196,7 +198,7 @@ class LanguageModel:
         return [self.langs[k] if ok else "und" for k, ok in zip(pick, letters)], np.where(letters, share, 0.0), np.where(letters, low, 0.0), rejected
 
 
-def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", calibration: int = CALIBRATION) -> LanguageModel:
+def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id", calibration: int = CALIBRATION) -> LanguageModel:
     """Learns from every row with a language and a text."""
     # All distinct 4-grams come to the driver, 16 bytes and a name each.
     table = count_grams(docs, lang_col, text_col).orderBy("lang", "gram").toArrow()
@@ -208,11 +210,37 @@ def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", calib
         raise ValueError(f"more than {MAX_LANGS} languages")
     found = LanguageModel(langs, [kneser_ney(gram[which == k], n[which == k]) for k in (names.index(x) for x in langs)])
     if langs:
-        rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(lang_col, F.substring(text_col, 1, 20_000).alias("t")).limit(calibration).collect()
-        found.calibrate([r[1] for r in rows], [r[0] for r in rows])
+        drawn = calibration_rows(docs, lang_col, text_col, id_col, calibration)
+        asked = scored_sample(drawn, found).toArrow()
+        ce = np.array(asked.column(1).to_pylist(), float).reshape(-1, len(langs))
+        found.calibrate(ce, asked.column(0).to_pylist())
     return found
 
 
+def calibration_rows(docs: DataFrame, lang_col: str, text_col: str, id_col: str, most: int) -> DataFrame:
+    """(lang, text): about `most` whole texts of each language, those of the least hashes of id and text, wherever they stand;
+    all of a language that has no more."""
+    rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("t"), F.xxhash64(id_col, text_col).alias("h"))
+    # One row for each language.
+    share = rows.groupBy("lang").agg((F.lit(most) / F.count("*")).alias("share"))
+    return rows.join(F.broadcast(share), "lang").where((F.col("h") / F.lit(2.0**64) + 0.5) < F.col("share")).select("lang", "t")
+
+
+def scored_sample(drawn: DataFrame, model: LanguageModel) -> DataFrame:
+    """(lang, ce): the cross-entropy of each text with a letter under every model; the texts stay on the executors."""
+    key, sent = uuid.uuid4().hex, drawn.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if key not in _MODELS:
+            _MODELS.clear()
+            _MODELS[key] = sent.value
+        for batch in batches:
+            ce, letters = cross_entropies(_MODELS[key].models, batch.column(1).to_pylist())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(letters)), pa.array(list(ce[letters]), pa.list_(pa.float64()))], ["lang", "ce"])
+
+    return drawn.mapInArrow(run, "lang string, ce array<double>")
+
+
 def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
     """The kept columns (default: doc_id) and lang_pred, score, cross_entropy, rejected, for every whole text."""
     keep = keep or ["doc_id"]

@@ -28,7 +28,7 @@ def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     docs = docs.withColumn("held_out", F.crc32(F.col("doc_id").cast("string")) % 4 == 2)
     model = languageid.train(docs.where(~F.col("held_out")))
-    return languageid.identify(docs, model, keep=["doc_id", "held_out"]).select("doc_id", "held_out", "lang_pred", "score")
+    return languageid.identify(docs, model, keep=["doc_id", "held_out"]).select("doc_id", "held_out", "lang_pred", "score", "cross_entropy", "rejected")
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
