@@ -4,15 +4,20 @@
    repeated lines, very short text, and a lexicon of words and prefixes that a bounded sample of labelled rows shows to be toxic.
 2. Votes of all documents are counted by pattern (2^labellers patterns at most). Expectation-maximisation over the patterns
    estimates how often each labeller fires on good documents and on each kind of bad ones, and the share of each; rows with
-   a known label keep it.
-3. The posteriors of the sample's documents train a linear scorer over hashed words, prefixes and votes: logistic loss with
-   an L1 penalty, so that few weights stay and a document's distinct hits are cheap to find.
+   a known label keep it (the label restricts the classes, in every round).
+3. Posteriors train a linear scorer over hashed words, prefixes and votes: those of the labelled sample, in which EM holds the
+   known labels, and those of DRAWN documents without one, which their votes decide; these train without their votes, so that
+   words have to carry what votes say. Logistic loss with an L1 penalty, so that few weights stay and a document's distinct
+   hits are cheap to find. A document counts as much as its posterior is sure.
 4. Every whole document is scored.
 
-Bounds: the sample has at most SAMPLE labelled rows (the rows with the smallest hash of their id); the weights DIMS values.
+Bounds: at most SAMPLE labelled rows (those with the smallest hash of their id) and about DRAWN others (by a hash of id and
+text) train; the weights have DIMS values. Votes, patterns and EM take in every document.
 
-Defined results: null or empty text is bad (it has nothing to keep) with score 1; without labels the heuristics alone are
-fitted; repeated rows give repeated rows; an empty table gives none; label rows that contradict each other count as bad.
+Defined results: null or empty text is bad (it has nothing to keep) with score 1; without labels the scorer learns from the
+posteriors of the votes alone; of rows that repeat a labelled id one is sampled, the one whose text has the least hash; repeated
+rows give repeated rows; a score at the threshold is rejected; a text of any length is read whole; an empty table gives none;
+label rows that contradict each other count as bad; a kept column that has the name of a result column gives way to it.
 """
 
 from __future__ import annotations
@@ -26,9 +31,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import PUNCTUATION, Words, chunks, distinct_by, mix, strings
+from .common import PUNCTUATION, Words, chunks, distinct_by, free_name, mix, strings
 
-SAMPLE, DIMS, PREFIXES, THRESHOLD = 4_000, 1 << 20, (4, 5, 6, 7, 8), 0.5
+SAMPLE, DRAWN, DIMS, PREFIXES, THRESHOLD = 3_000, 2_000, 1 << 20, (4, 5, 6, 7, 8), 0.5
+#: Weight of a posterior without a label beside a known one.
+SOFT = 0.3
 LABELLERS = ("symbols", "capitals", "exclamations", "bars", "repeats", "sameness", "tiny", "lexicon")
 _MODELS: dict = {}
 _SYMBOL = np.zeros(256, bool)
@@ -153,7 +160,7 @@ def learn_lexicon(row: np.ndarray, feature: np.ndarray, toxic: np.ndarray) -> np
     return out
 
 
-def fit_scorer(row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target: np.ndarray, start: np.ndarray, bias: float, rounds: int = 80, rate: float = 0.3, support: float = 4.0) -> tuple[np.ndarray, np.ndarray, float]:
+def fit_scorer(row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target: np.ndarray, weight: np.ndarray, start: np.ndarray, bias: float, rounds: int = 80, rate: float = 0.3, support: float = 4.0) -> tuple[np.ndarray, np.ndarray, float]:
     """Logistic regression on presence features and votes, adaptive steps, from the label model's own log-odds.
 
     The L1 penalty on hashed weights is that of `support` documents, so a feature seen in fewer can't be learned by heart.
@@ -167,7 +174,7 @@ def fit_scorer(row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target:
     gw, gv, gb = np.full(names.size, 1e-10), np.full(v.size, 1e-6), 1e-6
     for _ in range(rounds):
         z = b + votes @ v + np.bincount(row, weights=w[column], minlength=n)
-        r = (1 / (1 + np.exp(-np.clip(z, -40, 40))) - target) / n
+        r = weight * (1 / (1 + np.exp(-np.clip(z, -40, 40))) - target) / n
         g = np.bincount(column, weights=r[row], minlength=names.size)
         g_v, g_b = votes.T @ r, r.sum()
         gw, gv, gb = gw + g * g, gv + g_v * g_v, gb + g_b * g_b
@@ -181,8 +188,9 @@ def fit_scorer(row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target:
     return out, v, b
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct features (row, feature), shape votes, bad and toxic flags of at most `most` labelled documents, on the driver."""
+def sampled(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, most: int, drawn: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct features (row, feature), shape votes, labels (1 bad, 0 good, -1 none) and toxic flags of at most `most` labelled
+    documents and about `drawn` others, on the driver."""
     known = labels.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max(F.when((F.col("quality") == 0) | (F.col("toxic") == 1), 1).otherwise(0)).alias("bad"), F.max(F.coalesce("toxic", F.lit(0))).alias("toxic"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     blank = QualityModel()
@@ -197,32 +205,42 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: s
                 shape += (votes @ (1 << np.arange(len(LABELLERS)))).tolist()
             yield pa.RecordBatch.from_arrays([pa.array(packed, pa.binary()), pa.array(shape, pa.int64()), *batch.columns[1:]], ["features", "votes", "bad", "toxic"])
 
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     # The chosen rows are at most `most`, so both the broadcast and what comes back are bounded.
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "doc_id").select("text", F.col("bad").cast("int").alias("bad"), F.col("toxic").cast("int").alias("toxic")).mapInArrow(run, "features binary, votes long, bad int, toxic int").limit(4 * most).toArrow()
-    sets = [np.frombuffer(x, np.uint32).astype(np.int32) for x in rows.column(0).to_pylist()]
+    of_label = rows.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text")).alias("least"), F.max("bad").alias("bad"), F.max("toxic").alias("toxic"))
+    of_label = of_label.select(F.col("least.text").alias("text"), F.col("bad").cast("int").alias("bad"), F.col("toxic").cast("int").alias("toxic"))
+    share = drawn / max(docs.count(), 1)
+    # One of each text, so that a large group of copies counts once.
+    others = rows.where(F.xxhash64(F.lit("drawn"), "doc_id", "text") / F.lit(2.0**64) + 0.5 < share).join(F.broadcast(chosen), "doc_id", "left_anti").select("text").distinct()
+    others = others.select("text", F.lit(-1).alias("bad"), F.lit(0).alias("toxic"))
+    got = of_label.unionByName(others).mapInArrow(run, "features binary, votes long, bad int, toxic int").toArrow()
+    sets = [np.frombuffer(x, np.uint32).astype(np.int32) for x in got.column(0).to_pylist()]
     row = np.repeat(np.arange(len(sets), dtype=np.int32), [x.size for x in sets])
-    votes = (rows.column(1).to_numpy()[:, None] >> np.arange(len(LABELLERS))) & 1
-    return row, np.concatenate(sets) if sets else np.zeros(0, np.int32), votes, rows.column(2).to_numpy(), rows.column(3).to_numpy().astype(bool)
+    votes = (got.column(1).to_numpy()[:, None] >> np.arange(len(LABELLERS))) & 1
+    return row, np.concatenate(sets) if sets else np.zeros(0, np.int32), votes, got.column(2).to_numpy(), got.column(3).to_numpy().astype(bool)
 
 
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample: int = SAMPLE) -> QualityModel:
-    row, feature, votes, bad, toxic = labelled_sample(docs, labels, id_col, text_col, sample)
-    model = QualityModel(lexicon=learn_lexicon(row, feature, toxic))
-    if bad.size:
-        hits = np.bincount(row[model.lexicon[feature]], minlength=bad.size)
-        votes[:, -1] = hits >= 2
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample: int = SAMPLE, drawn: int = DRAWN) -> QualityModel:
+    row, feature, votes, gold, toxic = sampled(docs, labels, id_col, text_col, sample, drawn)
+    of_label = gold[row] >= 0
+    model = QualityModel(lexicon=learn_lexicon(row[of_label], feature[of_label], toxic))
+    if gold.size:
+        votes[:, -1] = np.bincount(row[model.lexicon[feature]], minlength=gold.size) >= 2
     counted = vote_patterns(docs, model, text_col)  # every document; at most 2^labellers rows come back
-    pattern = np.concatenate([counted[:, 0], votes @ (1 << np.arange(len(LABELLERS)))])
-    gold = np.concatenate([np.full(len(counted), -1), bad])
-    n = np.concatenate([counted[:, 1].astype(float), np.ones(bad.size)])
-    model.fires, model.shares, _ = fit_labellers(pattern, gold, n)
+    place, known = votes @ (1 << np.arange(len(LABELLERS))), gold >= 0
+    pattern = np.concatenate([counted[:, 0], place[known]])
+    n = np.concatenate([counted[:, 1].astype(float), np.ones(int(known.sum()))])
+    model.fires, model.shares, posterior = fit_labellers(pattern, np.concatenate([np.full(len(counted), -1), gold[known]]), n)
     single = np.vstack([np.zeros(len(LABELLERS), np.int64), np.eye(len(LABELLERS), dtype=np.int64)])
     good = np.clip(posterior_classes(model.fires, model.shares, single)[:, 0], 1e-4, 1 - 1e-4)
     odds = np.log((1 - good) / good)  # of no vote, and of each vote alone
     model.bias, model.vote_weights = float(odds[0]), np.maximum(odds[1:] - odds[0], 0)
-    if bad.size:
-        soft = 1 - posterior_classes(model.fires, model.shares, votes)[:, 0]
-        model.weights, model.vote_weights, model.bias = fit_scorer(row, feature, votes.astype(float), 0.9 * bad + 0.1 * soft, model.vote_weights, model.bias)
+    if gold.size:
+        target = 1 - posterior_classes(model.fires, model.shares, votes)[:, 0]
+        target[known] = posterior[len(counted) :]
+        sure = np.where(known, 1.0, np.abs(2 * target - 1) * SOFT)
+        seen = np.where(known[:, None], votes, 0).astype(float)
+        model.weights, model.vote_weights, model.bias = fit_scorer(row, feature, seen, target, sure, model.vote_weights, model.bias)
     return model
 
 
@@ -244,6 +262,7 @@ def vote_patterns(docs: DataFrame, model: QualityModel, text_col: str) -> np.nda
 def score_documents(docs: DataFrame, model: QualityModel, keep: list[str], text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """The kept columns with bad_score (0 to 1), votes (bit pattern of LABELLERS) and rejected."""
     key, sent = uuid.uuid4().hex, docs.sparkSession.sparkContext.broadcast(model)
+    keep = [c for c in keep if c.lower() not in ("bad_score", "votes", "rejected")]
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -256,7 +275,7 @@ def score_documents(docs: DataFrame, model: QualityModel, keep: list[str], text_
             p = np.where(np.diff(strings(texts)[1]) == 0, 1.0, p)
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(p), pa.array(patterns), pa.array(p >= threshold)], [*keep, "bad_score", "votes", "rejected"])
 
-    return docs.select(*keep, F.col(text_col).alias("__text")).mapInArrow(run, f"{kinds}, bad_score double, votes long, rejected boolean")
+    return docs.select(*keep, F.col(text_col).alias(free_name(docs, "text"))).mapInArrow(run, f"{kinds}, bad_score double, votes long, rejected boolean")
 
 
 def keep_good(docs: DataFrame, model: QualityModel, text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
