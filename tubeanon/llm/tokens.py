@@ -1,14 +1,15 @@
 """Token counts: a map-side two-tier lookup of pre-token lengths.
 
-First tier: a table of the corpus's frequent pre-tokens and their token counts, found by bounded counters over whole texts
-and broadcast once (at most FREQUENT entries, so its size doesn't grow with the data). Second tier: each worker encodes what
-is missing there and keeps it in a cache of bounded size. Pre-tokens are never shuffled; only the counters' few survivors are.
+First tier: a table of frequent pre-tokens and their token counts (at most FREQUENT entries, so its size doesn't grow with the
+data), broadcast once. It comes from about SAMPLE whole documents, drawn at random: it only decides which tier answers, never a
+result, so a bounded sample does. Second tier: each worker encodes what is missing there and keeps it in a cache of bounded
+size. Pre-tokens are never shuffled; SAMPLE_TASKS tasks hand their most frequent ones to the driver.
 
 Texts holding special strings, characters whose class the pre-token pattern and the library could judge differently
 (Unicode versions), or runs of over LONG_RUN characters without a space go to the library as a whole.
 
-Defined results: null or empty text has 0 bytes and 0 tokens; repeated rows give repeated rows; an empty table gives none;
-further columns of the input are ignored.
+Defined results: null or empty text has 0 bytes and 0 tokens; a null id is kept; repeated rows give repeated rows; a text of
+any length is counted whole; an empty table gives none; further columns of the input are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-FREQUENT, COUNTERS, CACHE, LONG_RUN = 65_536, 262_144, 400_000, 2_000
+FREQUENT, COUNTERS, CACHE, LONG_RUN, SAMPLE, SAMPLE_TASKS = 65_536, 262_144, 400_000, 2_000, 20_000, 4
 BPE_JSON, BPE_RANKS, SPECIAL = "byte_bpe_50k.json", "byte_bpe_50k.tiktoken", "<|endoftext|>"
 #: Blocks in which the pattern's classes and the library's were compared code point by code point and agree.
 _STRANGE = re.compile("[^\x00-\u0557\u2000-\u2064\u3041-\u30ff\u4e00-\u9fa5\uac00-\ud7a3]")
@@ -85,11 +86,10 @@ def encode(text: str | None, json_path: str, ranks_path: str) -> np.ndarray:
     return np.asarray(library(json_path).encode(text, add_special_tokens=False).ids, dtype=np.uint32)
 
 
-def frequent_pretokens(docs: DataFrame, text_col: str = "text", most: int = FREQUENT) -> DataFrame:
-    """(pretoken, n) of the most frequent pre-tokens over whole texts.
+def frequent_pretokens(docs: DataFrame, text_col: str = "text", most: int = FREQUENT, sample: int = SAMPLE) -> list[str]:
+    """The most frequent pre-tokens of about `sample` whole texts.
 
-    Each task keeps at most COUNTERS counters and halves them when full, so that rare ones leave; the survivors are summed.
-    Counts are lower bounds. They decide only which tier answers, never a result.
+    Each task keeps at most COUNTERS counters and halves them when full, so that rare ones leave, and hands on `most`.
     """
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -103,7 +103,11 @@ def frequent_pretokens(docs: DataFrame, text_col: str = "text", most: int = FREQ
         top = [(w, n) for w, n in seen.most_common(most) if n > 1 and len(w) < 64]
         yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([n for _, n in top], pa.int64())], ["pretoken", "n"])
 
-    return docs.select(text_col).mapInArrow(count, "pretoken string, n long").groupBy("pretoken").agg(F.sum("n").alias("n"))
+    share = min(1.0, sample / max(docs.count(), 1))
+    drawn = docs.select(text_col).where(F.rand(17) < share).repartition(SAMPLE_TASKS)
+    rows = drawn.mapInArrow(count, "pretoken string, n long").toArrow()  # SAMPLE_TASKS * most rows at most
+    total = rows.group_by("pretoken").aggregate([("n", "sum")]).sort_by([("n_sum", "descending"), ("pretoken", "ascending")])
+    return total.column("pretoken").slice(0, most).to_pylist()
 
 
 class _Lengths(dict):
@@ -140,8 +144,7 @@ def unpack_table(packed: tuple[bytes, bytes, bytes]) -> dict[str, int]:
 def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = 1024, json_path: str | None = None, ranks_path: str | None = None) -> DataFrame:
     """(id, n_bytes, n_tokens, over_limit) of every whole text."""
     json_path, ranks_path = json_path or vocabulary(BPE_JSON), ranks_path or vocabulary(BPE_RANKS)
-    # At most FREQUENT rows come to the driver, whatever the input.
-    words = [r[0] for r in frequent_pretokens(docs, text_col).orderBy(F.desc("n"), "pretoken").limit(FREQUENT).collect()]
+    words = frequent_pretokens(docs, text_col)
     one = fast_encoder(ranks_path)._encode_single_piece
     words = [w for w in words if len(w.encode()) < 256]
     key = uuid.uuid4().hex
