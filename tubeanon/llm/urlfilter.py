@@ -9,7 +9,10 @@ URL's tokens fetch its candidate rules: regular expressions run on those alone.
 Order of verdicts: host rules come first, the longest wins; then allowing patterns, then blocking ones; else allow.
 
 Defined results: a null URL, or one without `://`, has an empty host and path, fits no host rule, and is still tried against
-the patterns; repeated rows give repeated rows; an empty table gives none.
+the patterns; a URL of any length is judged whole; rules of one length, or patterns of one verdict, go by their order in the
+list; an empty list allows everything; a null id is kept; repeated rows give repeated rows; an empty table gives none; further
+columns are ignored, whatever their names. A list of over PART_RULES rules is applied in parts, one after the other on the same rows, with
+the same result.
 """
 
 from __future__ import annotations
@@ -23,8 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Bound of a rule list that is sent to every worker; longer lists are applied in parts of this size.
-MAX_RULES = 200_000
+#: Rules that are sent to the workers at once; longer lists are applied in parts of this size.
+PART_RULES = 200_000
 _TOKEN = re.compile("[a-z0-9%]+")
 _LOWER = {i: i + 32 for i in range(65, 91)}
 
@@ -98,8 +101,8 @@ def build_index(rules: list[Rule], frequency: dict[str, int]) -> tuple[dict[str,
     return dict(index), always
 
 
-def judge(url: str | None, rules: list[Rule], compiled: dict, index: dict, always: list[int]) -> tuple[str, str, str | None, str, str | None, int]:
-    """host, path, longest host rule, verdict, deciding pattern, candidates tried."""
+def judge(url: str | None, rules: list[Rule], compiled: dict, index: dict, always: list[int]) -> tuple[Rule | None, Rule | None, Rule | None, int]:
+    """Longest host rule, first allowing and first blocking pattern that fit, and the number of candidates tried."""
     host, path = split_url(url)
     low, site = (url or "").translate(_LOWER), f"{host}\n{path}"
     tried = dict.fromkeys(always)
@@ -115,26 +118,45 @@ def judge(url: str | None, rules: list[Rule], compiled: dict, index: dict, alway
                 best = rule
         elif compiled[i].search(low):
             allowed, blocked = (allowed or rule, blocked) if rule.verdict == "allow" else (allowed, blocked or rule)
-    pattern = allowed or blocked
-    verdict = best.verdict if best else pattern.verdict if pattern else "allow"
-    return host, path, best.name if best else None, verdict, pattern.name if pattern else None, len(tried)
+    return best, allowed, blocked, len(tried)
 
 
-def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] | None = None, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
-    """(id, host, path, rule, verdict, pattern, tried) of every row."""
-    parsed = [parse_rule(*r) for r in (HOST_RULES + PATTERN_RULES if rules is None else rules)]
-    if len(parsed) > MAX_RULES:
-        raise ValueError(f"more than {MAX_RULES} rules: apply filter_urls to parts of the list and combine by longest rule")
-    frequency = token_frequencies(pages, url_col, [t for r in parsed for t in r.tokens]) if any(r.tokens for r in parsed) else {}
-    index, always = build_index(parsed, frequency)
+def judged(rows: DataFrame, rules: list[Rule], frequency: dict[str, int]) -> DataFrame:
+    """rows (id, url, rule, rule_verdict, allowed, blocked, tried) after one more part of the rules."""
+    sent = rows.sparkSession.sparkContext.broadcast((rules, *build_index(rules, frequency)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, index, always = sent.value
         compiled: dict = {}
         for batch in batches:
-            got = [judge(u, parsed, compiled, index, always) for u in batch.column(1).to_pylist()]
-            cols = list(zip(*got)) if got else [()] * 6
-            kinds = [pa.string()] * 5 + [pa.int32()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds))], ["id", "host", "path", "rule", "verdict", "pattern", "tried"])
+            out = []
+            for url, rule, said, allowed, blocked, tried in zip(*(batch.column(i).to_pylist() for i in range(1, 7))):
+                best, allow, block, n = judge(url, part, compiled, index, always)
+                if best and (rule is None or len(best.name) > len(rule)):
+                    rule, said = best.name, best.verdict
+                out.append((rule, said, allowed or (allow and allow.name), blocked or (block and block.name), tried + n))
+            cols = list(zip(*out)) if out else [()] * 5
+            yield pa.RecordBatch.from_arrays([*batch.columns[:2], *(pa.array(c, pa.string()) for c in cols[:4]), pa.array(cols[4], pa.int32())], ["id", "url", "rule", "rule_verdict", "allowed", "blocked", "tried"])
+
+    return rows.mapInArrow(run, rows.schema)
+
+
+def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] | None = None, id_col: str = "page_id", url_col: str = "url") -> DataFrame:
+    """(id, host, path, rule, verdict, pattern, tried) of every row."""
+    parsed = [parse_rule(*r) for r in (HOST_RULES + PATTERN_RULES if rules is None else rules)]
+    none = F.lit(None).cast("string")
+    out = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), *(none.alias(c) for c in ("rule", "rule_verdict", "allowed", "blocked")), F.lit(0).alias("tried"))
+    for at in range(0, len(parsed), PART_RULES):
+        part = parsed[at : at + PART_RULES]
+        tokens = [t for r in part for t in r.tokens]
+        out = judged(out, part, token_frequencies(pages, url_col, tokens) if tokens else {})
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            parts = [split_url(u) for u in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([x[i] for x in parts], pa.string()) for i in (0, 1)), *batch.columns[2:]], ["id", "host", "path", "rule", "rule_verdict", "allowed", "blocked", "tried"])
 
     kind = pages.schema[id_col].dataType.simpleString()
-    return pages.select(id_col, url_col).mapInArrow(run, f"id {kind}, host string, path string, rule string, verdict string, pattern string, tried int").withColumnRenamed("id", id_col)
+    out = out.mapInArrow(place, f"id {kind}, host string, path string, rule string, rule_verdict string, allowed string, blocked string, tried int")
+    pattern_verdict = F.when(F.col("allowed").isNotNull(), "allow").when(F.col("blocked").isNotNull(), "block")
+    return out.select(F.col("id").alias(id_col), "host", "path", "rule", F.coalesce("rule_verdict", pattern_verdict, F.lit("allow")).alias("verdict"), F.coalesce("allowed", "blocked").alias("pattern"), "tried")
