@@ -7,11 +7,13 @@ probabilities and backoff weights. A text's language has the lowest cross-entrop
 texts of each language, drawn by a hash of id and text, calibrate the score's sharpness and, for each language, the
 cross-entropy above which a prediction is rejected. A language of fewer than 20 such texts with a letter rejects nothing.
 
-A model keeps every 4-gram, of at most MAX_LANGS languages: a cut by frequency would bend discounts and backoff weights once the
+A model keeps every 4-gram of every language: a cut by frequency would bend discounts and backoff weights once the
 corpus is large. So what is broadcast grows with the distinct 4-grams, not with the rows. Scoring looks at each distinct 4-gram of a chunk once for each language.
 
 Defined results: null text, or text without a letter, is `und` with score 0; an empty training set makes every text `und`;
-ties go to the first language in alphabetical order; repeated rows give repeated rows.
+ties go to the first language in alphabetical order; repeated rows give repeated rows; an empty table to judge gives none; a
+text of any length is scored whole, CHUNK_CHARS characters or one text at a time; other columns are never read, and a kept
+column that has the name of a result column gives way to it.
 """
 
 from __future__ import annotations
@@ -27,10 +29,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix
+from .common import free_name, mix
 
 ORDER, BITS = 4, 12
-MAX_LANGS, CALIBRATION = 64, 1_000
+CALIBRATION = 1_000
 CHUNK_CHARS = 1_000_000
 _MASK = (1 << BITS) - 1
 _MODELS: dict = {}
@@ -206,8 +208,6 @@ def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", id_co
     names, which = name.dictionary.to_pylist(), name.indices.to_numpy()
     gram, n = table.column(1).to_numpy(), table.column(2).to_numpy()
     langs = sorted(names)
-    if len(langs) > MAX_LANGS:
-        raise ValueError(f"more than {MAX_LANGS} languages")
     found = LanguageModel(langs, [kneser_ney(gram[which == k], n[which == k]) for k in (names.index(x) for x in langs)])
     if langs:
         drawn = calibration_rows(docs, lang_col, text_col, id_col, calibration)
@@ -243,7 +243,7 @@ def scored_sample(drawn: DataFrame, model: LanguageModel) -> DataFrame:
 
 def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
     """The kept columns (default: doc_id) and lang_pred, score, cross_entropy, rejected, for every whole text."""
-    keep = keep or ["doc_id"]
+    keep = [c for c in keep or ["doc_id"] if c.lower() not in ("lang_pred", "score", "cross_entropy", "rejected")]
     key, sent = uuid.uuid4().hex, docs.sparkSession.sparkContext.broadcast(model)
     schema = ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep), "lang_pred string, score double, cross_entropy double, rejected boolean"])
 
@@ -255,4 +255,4 @@ def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep
             lang, score, ce, rejected = _MODELS[key].predict(batch.column(len(keep)).to_pylist())
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(lang, pa.string()), pa.array(score), pa.array(ce), pa.array(rejected)], [*keep, "lang_pred", "score", "cross_entropy", "rejected"])
 
-    return docs.select(*keep, F.col(text_col).alias("__text")).mapInArrow(run, schema)
+    return docs.select(*keep, F.col(text_col).alias(free_name(docs, "text"))).mapInArrow(run, schema)
