@@ -9,7 +9,9 @@ for each task) settle them. What returns to the documents is a compressed bitmap
 any, never text.
 
 Defined results: null or empty text is one empty line; repeated rows of one document id count as one document, and each of
-the rows gets that id's bitmap by position; an empty table gives none; further columns of the input stay.
+the rows gets that id's bitmap by position; ids must cast to long, rows without one lose nothing; a line that stands twice in
+its largest document stays twice; a text of any length is split whole; an empty table gives none; further columns of the input
+stay, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, release
+from .common import free_name, materialise, release
 
 MIN_CHARS, MIN_DOCS = 20, 3
 _STRIP = b" \t\n\x0b\x0c\r"
@@ -176,11 +178,12 @@ def kept_lines(text: str | None, dropped: bytes | None) -> tuple[int, int, str]:
 
 
 def with_bitmaps(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS) -> DataFrame:
-    """docs with the column __dropped (null: every line stays). Documents without a loss keep a null, so nothing is lost in the join."""
+    """docs and, as last column, the bitmap of the lines that go (null: every line stays). Documents without a loss keep a null, so nothing is lost in the join."""
     maps = keep_bitmaps(dropped_lines(docs, id_col, text_col, min_chars, min_docs))
-    maps = materialise(maps.select(F.col("doc").alias("__doc"), F.col("dropped").alias("__dropped")), "line-bitmaps")
+    doc = free_name(docs, "doc")
+    maps = materialise(maps.select(F.col("doc").alias(doc), F.col("dropped").alias(free_name(docs, "dropped"))), "line-bitmaps")
     # The same plan at every size: a broadcast of the bitmaps would grow with the data.
-    return docs.join(maps.hint("merge"), F.col(id_col).cast("long") == F.col("__doc"), "left").drop("__doc")
+    return docs.join(maps.hint("merge"), F.col(id_col).cast("long") == F.col(doc), "left").drop(doc)
 
 
 def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS) -> DataFrame:
@@ -192,7 +195,7 @@ def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([g[0] for g in got], pa.int64()), pa.array([g[1] for g in got], pa.int64()), pa.array([hashlib.sha256(g[2].encode()).hexdigest() for g in got], pa.string())], ["id", "n_lines", "n_dropped", "kept_sha256"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    out = with_bitmaps(docs.select(id_col, text_col), id_col, text_col, min_chars, min_docs).select(id_col, text_col, "__dropped").mapInArrow(digest, f"id {kind}, n_lines long, n_dropped long, kept_sha256 string")
+    out = with_bitmaps(docs.select(id_col, text_col), id_col, text_col, min_chars, min_docs).mapInArrow(digest, f"id {kind}, n_lines long, n_dropped long, kept_sha256 string")
     return out.withColumnRenamed("id", id_col)
 
 
@@ -210,4 +213,4 @@ def dedup_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             del cols, texts
             release()
 
-    return with_bitmaps(docs, id_col, text_col, min_chars, min_docs).select(*names, "__dropped").mapInArrow(apply, docs.schema)
+    return with_bitmaps(docs, id_col, text_col, min_chars, min_docs).mapInArrow(apply, docs.schema)
