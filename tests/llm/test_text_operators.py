@@ -50,6 +50,9 @@ def test_packing_odd_rows_and_empty(spark):
     check_packing(packing.pack_documents(docs).collect(), {r[0]: r[1] for r in ODD})
     assert packing.pack_documents(docs.limit(0)).collect() == []
     assert len(packing.pack_documents(spark.createDataFrame(ODD, SCHEMA)).where("doc_id = 4").collect()) == 2
+    clash = spark.createDataFrame([(None, "a b", 1, 2), (1, "word " * 60_000, 3, 4)], "doc_id long, text string, start int, bin int")
+    got = packing.pack_documents(clash).collect()
+    assert sum(r.length for r in got if r.doc_id is None) == 3 and sum(r.length for r in got if r.doc_id == 1) == len(reference_ids("word " * 60_000)) + 1
 
 
 @settings(max_examples=30, deadline=None)
@@ -90,6 +93,14 @@ def test_token_counts_odd(spark):
     assert tokens.count_tokens(spark.createDataFrame([], SCHEMA)).collect() == []
 
 
+def test_token_counts_do_not_depend_on_the_sample(spark, sf, monkeypatch):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    whole = sorted(map(tuple, tokens.count_tokens(docs).collect()))
+    monkeypatch.setattr(tokens, "SAMPLE", 3)
+    assert tokens.frequent_pretokens(docs, sample=3) != tokens.frequent_pretokens(docs)
+    assert sorted(map(tuple, tokens.count_tokens(docs).collect())) == whole
+
+
 @settings(max_examples=200, deadline=None)
 @given(st.text(alphabet="ab'stre mdl01\n\t !<|>éß中あ한٣²  ", max_size=60))
 def test_encoders_agree(text):
@@ -151,10 +162,22 @@ def test_url_rules_against_running_all():
     for url in urls:
         fetched = urlfilter.judge(url, rules, {}, index, always)
         everything = urlfilter.judge(url, rules, {}, {}, list(range(len(rules))))
-        assert fetched[:5] == everything[:5]
-    assert urlfilter.judge(urls[4], rules, {}, index, always)[:4] == ("m.example.net", "/en/1", "example.net/en/", "allow")
-    assert urlfilter.judge(urls[10], rules, {}, index, always)[3] == "allow"
-    assert urlfilter.judge(urls[11], rules, {}, index, always)[3] == "block"
+        assert fetched[:3] == everything[:3]
+    named = lambda url: [r and r.name for r in urlfilter.judge(url, rules, {}, index, always)[:3]]
+    assert urlfilter.split_url(urls[4]) == ("m.example.net", "/en/1") and named(urls[4])[0] == "example.net/en/"
+    assert named(urls[10]) == [None, None, None]
+    assert named(urls[11]) == [None, None, "casino"]
+
+
+def test_url_rules_in_parts(spark, monkeypatch):
+    """A list longer than what is sent at once gives the same rows."""
+    urls = [None, "x", "http://m.example.net/en/1", "http://a.net/casino", "http://x.org/fr/ads", "http://example.com/de/", "http://c.com/casino", "http://c.com/ads/good", "http://" + "a/" * 30_000 + "casino"]
+    rules = urlfilter.HOST_RULES + urlfilter.PATTERN_RULES + [("allow", "good"), ("block", "||com^/")]
+    df = spark.createDataFrame([(i, u, "r", "v", 0) for i, u in enumerate([*urls, *urls])], "page_id long, url string, rule string, verdict string, tried int").repartition(3)
+    whole = sorted(map(tuple, urlfilter.filter_urls(df, rules).collect()), key=str)
+    monkeypatch.setattr(urlfilter, "PART_RULES", 2)
+    assert sorted(map(tuple, urlfilter.filter_urls(df, rules).collect()), key=str) == whole
+    assert {r.verdict for r in urlfilter.filter_urls(df, []).collect()} == {"allow"}
 
 
 def test_url_filter_frame(spark):
