@@ -12,8 +12,8 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import lerp, segment_distance2
 
-#: Regions up to this number are broadcast; more are met by time bucket.
-BROADCAST_REGIONS = 20_000
+#: Regions up to this number are broadcast to a nested loop; more are met by an equi-join on cell and time bucket.
+BROADCAST_REGIONS = 256
 BUCKET = 16
 
 
@@ -37,29 +37,40 @@ def make_regions(points: DataFrame, n: int, rmin: float, rmax: float, dmin: int,
     return out.withColumn("te", F.col("tb") + dmin + F.col("qid") % (dmax - dmin + 1))
 
 
-def _met(segs: DataFrame, regions: DataFrame) -> DataFrame:
-    """Segments with the regions whose interval they touch."""
+def _met(segs: DataFrame, regions: DataFrame, reach: float | None, most: int, cell: float | None = None) -> DataFrame:
+    """Segments (t..t2; x, y, x2, y2) with the regions whose interval they touch; with a reach, those out of the region's box
+    widened by it may be left out."""
     touch = (F.col("t") <= F.col("te")) & (F.col("t2") >= F.col("tb"))
-    if regions.limit(BROADCAST_REGIONS + 1).count() <= BROADCAST_REGIONS:
+    if regions.limit(most + 1).count() <= most:
         return segs.join(F.broadcast(regions), touch)
-    # Both sides by time bucket: an equi-join; a meeting counts in the later of the two first buckets only.
-    b = lambda lo, hi: F.explode(F.sequence(F.floor(F.col(lo) / BUCKET), F.floor(F.col(hi) / BUCKET)))
-    met = segs.withColumn("bucket", b("t", "t2")).join(regions.withColumn("bucket", b("tb", "te")), "bucket").where(touch)
-    return met.where(F.col("bucket") == F.floor(F.greatest("t", "tb") / BUCKET)).drop("bucket")
-
-
-def motion(points: DataFrame, regions: DataFrame, mode: str = "segments") -> DataFrame:
+    steps = lambda lo, hi, w: F.sequence(F.floor(lo / w).cast("long"), F.floor(hi / w).cast("long"))
+    sides = {"gt": ((F.col("t"), F.col("t2")), (F.col("tb"), F.col("te")), BUCKET)}
+    if reach is not None:
+        # Driver round trip: one number, the mean reach, as the cell's size.
+        cell = cell or 2 * ((regions.agg(F.avg("r")).first()[0] or 0.0) + reach) or 1.0
+        for g, v, w in (("gx", "x", "cx"), ("gy", "y", "cy")):
+            sides[g] = ((F.least(v, f"{v}2"), F.greatest(v, f"{v}2")), (F.col(w) - F.col("r") - reach, F.col(w) + F.col("r") + reach), cell)
+    left, right, once = segs, regions, touch
+    for g, (of_segment, of_region, w) in sides.items():
+        left, right = left.withColumn(g, F.explode(steps(*of_segment, w))), right.withColumn(g, F.explode(steps(*of_region, w)))
+        # A meeting counts in the later of the two first cells only, so no pair comes twice.
+        once = once & (F.col(g) == F.floor(F.greatest(of_segment[0], of_region[0]) / w))
+    return left.join(right, list(sides)).where(once).drop(*sides)
+
+
+def motion(points: DataFrame, regions: DataFrame, mode: str = "segments", reach: float | None = None, most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
     """(qid, traj_id, r, dmin, dmax, covers) of objects that exist at some time of a region's interval.
 
-    mode 'segments' is continuous; 'ticks' looks at samples only.
+    mode 'segments' is continuous; 'ticks' looks at samples only. With a reach, motion farther than it from the region's box may be
+    missing: dmin is right up to r + reach, and covers is false where a part of the interval is missing.
     """
     if mode == "ticks":
-        m = points.select("traj_id", "t", F.col("t").alias("t2"), "x", "y")
-        m = _met(m, regions)
+        m = points.select("traj_id", "t", F.col("t").alias("t2"), "x", "y", F.col("x").alias("x2"), F.col("y").alias("y2"))
+        m = _met(m, regions, reach, most, cell)
         dx, dy = F.col("x") - F.col("cx"), F.col("y") - F.col("cy")
         m = m.withColumns({"near": dx * dx + dy * dy, "far": dx * dx + dy * dy, "a": F.col("t").cast("double"), "b": F.col("t").cast("double")})
     elif mode == "segments":
-        m = _met(segments(points), regions).withColumns({"a": F.greatest("t", "tb").cast("double"), "b": F.least("t2", "te").cast("double")})
+        m = _met(segments(points), regions, reach, most, cell).withColumns({"a": F.greatest("t", "tb").cast("double"), "b": F.least("t2", "te").cast("double")})
         span = F.col("t2") > F.col("t")
         at = lambda v, when: F.when(span, lerp(F.col(v), F.col(f"{v}2"), when, F.col("t"), F.col("t2"))).otherwise(F.col(v))
         m = m.withColumns({"ax": at("x", F.col("a")), "ay": at("y", F.col("a")), "bx": at("x", F.col("b")), "by": at("y", F.col("b"))})
@@ -84,11 +95,13 @@ PREDICATES = {
 }
 
 
-def matches(points: DataFrame, regions: DataFrame, predicate: str, delta: float, mode: str = "segments") -> DataFrame:
-    """(qid, traj_id) for which the predicate holds."""
+def matches(points: DataFrame, regions: DataFrame, predicate: str, delta: float, mode: str = "segments", most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
+    """(qid, traj_id) for which the predicate holds. Every predicate holds only for motion within r + delta of a centre; on samples,
+    though, a gap may be a sample out of reach, so predicates that cover the interval look at all of them."""
     if predicate == "definitely_sometime" and mode != "ticks":
         raise ValueError("definitely_sometime is decided on samples: mode='ticks'")
-    return motion(points, regions, mode).where(PREDICATES[predicate](float(delta))).select("qid", "traj_id")
+    far = mode == "ticks" and predicate in ("possibly_always", "always_possibly", "definitely_always")
+    return motion(points, regions, mode, None if far else float(delta), most, cell).where(PREDICATES[predicate](F.lit(float(delta)))).select("qid", "traj_id")
 
 
 def counts(found: DataFrame, regions: DataFrame) -> DataFrame:
@@ -97,28 +110,11 @@ def counts(found: DataFrame, regions: DataFrame) -> DataFrame:
     return regions.select("qid").join(n, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).alias("n"))
 
 
-def q_possible(points: DataFrame, regions: DataFrame, delta: float, mode: str = "segments") -> DataFrame:
-    return counts(matches(points, regions, "possibly_sometime", delta, mode), regions)
-
-
-def q_definite(points: DataFrame, regions: DataFrame, delta: float, mode: str = "segments") -> DataFrame:
-    return counts(matches(points, regions, "definitely_always", delta, mode), regions)
-
-
-def q_possible_binned(points: DataFrame, regions: DataFrame, delta: float, cell: float, bucket: int = BUCKET) -> DataFrame:
-    """q_possible by a hash join on (cell, time bucket): both sides are expanded to the cells that they touch."""
-    grid = lambda lo, hi, w: F.sequence(F.floor(lo / w).cast("long"), F.floor(hi / w).cast("long"))
+def q_possible(points: DataFrame, regions: DataFrame, delta: float, mode: str = "segments", most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
+    """(qid, n): objects possibly sometime inside. Up to `most` regions go by broadcast, more by a join on (cell, bucket)."""
+    return counts(matches(points, regions, "possibly_sometime", delta, mode, most, cell), regions)
 
-    def binned(df: DataFrame, x0, x1, y0, y1, t0, t1) -> DataFrame:
-        return df.withColumn("gx", F.explode(grid(x0, x1, cell))).withColumn("gy", F.explode(grid(y0, y1, cell))).withColumn("gt", F.explode(grid(t0, t1, bucket)))
 
-    reach = F.col("r") + float(delta)
-    rg = binned(regions, F.col("cx") - reach, F.col("cx") + reach, F.col("cy") - reach, F.col("cy") + reach, F.col("tb"), F.col("te"))
-    s = segments(points)
-    sg = binned(s, F.least("x", "x2"), F.greatest("x", "x2"), F.least("y", "y2"), F.greatest("y", "y2"), F.col("t"), F.col("t2"))
-    m = sg.join(rg, ["gx", "gy", "gt"]).where((F.col("t") <= F.col("te")) & (F.col("t2") >= F.col("tb")))
-    a, b, span = F.greatest("t", "tb").cast("double"), F.least("t2", "te").cast("double"), F.col("t2") > F.col("t")
-    at = lambda v, when: F.when(span, lerp(F.col(v), F.col(f"{v}2"), when, F.col("t"), F.col("t2"))).otherwise(F.col(v))
-    d2 = segment_distance2(F.col("cx"), F.col("cy"), at("x", a), at("y", a), at("x", b), at("y", b))
-    found = m.where(F.sqrt(d2) <= reach).select("qid", "traj_id").distinct()
-    return counts(found, regions)
+def q_definite(points: DataFrame, regions: DataFrame, delta: float, mode: str = "segments", most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
+    """(qid, n): objects definitely always inside."""
+    return counts(matches(points, regions, "definitely_always", delta, mode, most, cell), regions)

@@ -10,7 +10,7 @@ from ..operators import classes, measures, ranges, translate
 from ..sources import views
 from . import sqltext as T
 from .core import EM, EM60_SQL, LABELS, cu, em, embed60_release, label_assignment, su, te, tw, wk
-from .registry import query, r6, s6
+from .registry import fixture, query, r6, s6
 
 PULLED = T.pull(EM, LABELS, "0.15::DOUBLE / 2")
 MOVED = f"SELECT o.traj_id, o.t, sqrt((o.x - p.x) * (o.x - p.x) + (o.y - p.y) * (o.y - p.y)) AS moved FROM ({EM}) o JOIN ({PULLED}) p ON o.traj_id = p.traj_id AND o.t = p.t"
@@ -80,8 +80,8 @@ def dataset_card(s, d):
     return out
 
 
-query("trash_report", EM60_SQL(f"SELECT role, count(*) AS n, {s6('count(*) / 60e0', 'rate')} FROM assignment GROUP BY role"))(lambda s, d: measures.trash_report(embed60_release(s, d).assignment, 60).select("role", "n", r6("rate")))
-query("radius_report", EM60_SQL(f"SELECT cluster_id, count(*) AS size, {s6('max(dist)', 'radius')} FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"))(lambda s, d: measures.radius_report(embed60_release(s, d).assignment).select("cluster_id", "size", r6("radius")))
+fixture("trash_report_60", EM60_SQL(f"SELECT role, count(*) AS n, {s6('count(*) / 60e0', 'rate')} FROM assignment GROUP BY role"))(lambda s, d: measures.trash_report(embed60_release(s, d).assignment, 60).select("role", "n", r6("rate")))
+fixture("radius_report_60", EM60_SQL(f"SELECT cluster_id, count(*) AS size, {s6('max(dist)', 'radius')} FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"))(lambda s, d: measures.radius_report(embed60_release(s, d).assignment).select("cluster_id", "size", r6("radius")))
 
 
 # Range predicates over the walk, 40 circles
@@ -135,18 +135,22 @@ def q_definite(s, d):
 @query("q_possible_binned", POSSIBLE)
 def q_possible_binned(s, d):
     points = wk(s, d)
-    return ranges.q_possible_binned(points, regions_of(points), DELTA, cell=150.0)
+    return ranges.q_possible(points, regions_of(points), DELTA, most=0, cell=150.0)
+
+
+@query("q_definite_binned", DEFINITE)
+def q_definite_binned(s, d):
+    points = wk(s, d)
+    return ranges.q_definite(points, regions_of(points), DELTA, most=0)
 
 
 @query("q_possible_by_bucket", POSSIBLE)
 def q_possible_by_bucket(s, d):
-    """The plan for more regions than may be broadcast, forced."""
-    points, most = wk(s, d), ranges.BROADCAST_REGIONS
-    ranges.BROADCAST_REGIONS = 0
-    try:
-        return ranges.q_possible(points, regions_of(points), DELTA)
-    finally:
-        ranges.BROADCAST_REGIONS = most
+    """By time bucket alone, as motion without a reach is met."""
+    points = wk(s, d)
+    regions = regions_of(points)
+    found = ranges.motion(points, regions, most=0).where(ranges.PREDICATES["possibly_sometime"](DELTA))
+    return ranges.counts(found, regions)
 
 
 def sql_form(condition: str, s, d):
@@ -156,9 +160,8 @@ def sql_form(condition: str, s, d):
     register_sql(s)
     points = wk(s, d)
     regions = regions_of(points)
-    ranges.motion(points, regions).createOrReplaceTempView("moving_objects")
-    regions.createOrReplaceTempView("query_regions")
-    return s.sql(f"SELECT g.qid, count(m.traj_id) AS n FROM query_regions g LEFT JOIN moving_objects m ON m.qid = g.qid AND {condition} GROUP BY g.qid")
+    text = "SELECT g.qid, count(m.traj_id) AS n FROM {regions} g LEFT JOIN {moving} m ON m.qid = g.qid AND " + condition + " GROUP BY g.qid"
+    return s.sql(text, regions=regions, moving=ranges.motion(points, regions))
 
 
 query("sql_q_possible", POSSIBLE)(partial(sql_form, f"psi(m.dmin, m.r, {DELTA}D)"))
