@@ -80,7 +80,7 @@ def test_moving_and_scaling_space_keeps_the_clusters(scale, shift):
 @given(st.integers(0, 1000), st.integers(2, 6), st.integers(0, 40))
 def test_schemes_make_sets_of_k(seed, k, extra):
     X = np.random.default_rng(seed).normal(size=(k + extra, 4))
-    for scheme in (kernel.random_groups, kernel.k_member, kernel.balanced_kmeans, kernel.bisecting, lambda X, k: kernel.greedy_plain(X, k).cluster, exact_groups, cut_parts):
+    for scheme in (kernel.random_groups, kernel.k_member, kernel.balanced_kmeans, kernel.bisecting, lambda X, k: kernel.greedy_plain(X, k).cluster, exact_groups, lambda X, k: cut_parts(X, k)[0]):
         label = scheme(X, k)
         assert (label >= 0).all() and np.unique(label, return_counts=True)[1].min() >= k
     parts = kernel.split_oversize(X, np.zeros(len(X), int), k)
@@ -138,3 +138,48 @@ def test_bad_parameters_are_refused():
     for k, r0, relax in ((1, 1, 1.5), (2, -1, 1.5), (2, 1, 1.0)):
         with pytest.raises(ValueError):
             kernel.capped_greedy(np.zeros((4, 2)), k, 0, r0, relax)
+
+
+def test_leftovers_need_each_row_of_distances_once():
+    """With a cache of a few rows, attaching computes one more row for each pivot and no more; the result is that of a large cache."""
+    X = np.random.default_rng(3).normal(size=(400, 6))
+    few, all_ = kernel.Distances(X, budget=8 * 400 * 5), kernel.Distances(X)
+    a, b = kernel.one_pass(few, 6, 1.4), kernel.one_pass(all_, 6, 1.4)
+    assert (a.cluster == b.cluster).all() and a.role == b.role and "attached" in a.role
+    assert few.computed <= all_.computed + len(set(a.cluster.tolist()))
+
+
+def test_regions_of_median_cuts_by_hand():
+    """One cut halves one attribute's region, all others stay whole; members lie in their region."""
+    rng = np.random.default_rng(1)
+    X = np.concatenate([rng.uniform(0, 1, (80, 9)), rng.uniform(0, 5, (80, 1))], 1)
+    part, widths = cut_parts(X, 40)
+    whole = np.ptp(X, axis=0)
+    assert len(widths) == 2 and all((w == whole).sum() == 9 for w in widths)
+    part, widths = cut_parts(X, 5)
+    for p, w in enumerate(widths):
+        assert (np.ptp(X[part == p], axis=0) <= w + 1e-12).all()
+    assert (np.bincount(part) >= 5).all()
+
+
+def test_many_attributes_stay_whole():
+    """Far more attributes than cuts: nearly every point is generalised to the whole domain."""
+    X = np.random.default_rng(0).normal(size=(64, 2000))
+    _, widths = cut_parts(X, 4)
+    assert (widths == np.ptp(X, axis=0)).mean() > 0.99
+
+
+def test_edit_distances_against_loops():
+    rng = np.random.default_rng(2)
+    seqs = [rng.integers(0, 4, (int(rng.integers(0, 7)), 2)).astype(float) for _ in range(12)]
+
+    def plain(a, b):
+        if not len(a) or not len(b):
+            return max(len(a), len(b))
+        miss = 0 if (np.abs(a[0] - b[0]) <= 1).all() else 1
+        return min(plain(a[1:], b[1:]) + miss, plain(a[1:], b) + 1, plain(a, b[1:]) + 1)
+
+    D = kernel.EditDistances(seqs, 1.0)
+    for i, a in enumerate(seqs):
+        assert D.row(i).tolist() == [plain(a, b) for b in seqs]
+    assert D.centre().tolist() == D.row(int(np.argmin([D.row(i).sum() for i in range(12)]))).tolist()

@@ -26,6 +26,11 @@ def trim_to_period(points: DataFrame, pi: int, boundary: str = "grid") -> DataFr
     return bounded.where((F.col("class_lo") <= F.col("class_hi")) & F.col("t").between(F.col("class_lo"), F.col("class_hi")))
 
 
+def lost_to_period(points: DataFrame, pi: int, boundary: str = "grid") -> DataFrame:
+    """(traj_id) of the objects that trim_to_period leaves nothing of."""
+    return points.select("traj_id").distinct().join(trim_to_period(points, pi, boundary).select("traj_id"), "traj_id", "left_anti")
+
+
 def exact_classes(points: DataFrame) -> DataFrame:
     """(class_lo, class_hi, n): the classes that the data has without trimming."""
     span = points.groupBy("traj_id").agg(F.min("t").alias("class_lo"), F.max("t").alias("class_hi"))

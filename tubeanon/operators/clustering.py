@@ -12,9 +12,11 @@ from pyspark.sql import functions as F
 
 from . import kernel
 
-ASSIGNMENT = "class_lo long, class_hi long, traj_id long, cluster_id long, role string, dist double, radius double, pass int"
+ASSIGNMENT = "class_lo long, class_hi long, traj_id long, cluster_id long, role string, dist double, radius double, pass int, tried long, rows long, cell long"
 #: A class of more coordinates than this (rows x ticks x 2) is cut into cells.
 LOCAL_COORDINATES = 64_000_000
+#: So is one of more work in a pass: rows times coordinates, as a pass may compute every row of distances.
+LOCAL_WORK = 200_000_000_000
 
 
 def matrix_of(frame: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
@@ -24,9 +26,9 @@ def matrix_of(frame: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return frame["traj_id"].to_numpy(), X
 
 
-def rows_of(key: tuple, ids: np.ndarray, found: kernel.Assignment) -> pd.DataFrame:
+def rows_of(key: tuple, ids: np.ndarray, found: kernel.Assignment, cell: int = 0) -> pd.DataFrame:
     cluster = pd.array([ids[c] if c >= 0 else None for c in found.cluster], dtype="Int64")
-    return pd.DataFrame({"class_lo": key[0], "class_hi": key[1], "traj_id": ids, "cluster_id": cluster, "role": found.role, "dist": found.dist, "radius": found.radius, "pass": found.passes})
+    return pd.DataFrame({"class_lo": key[0], "class_hi": key[1], "traj_id": ids, "cluster_id": cluster, "role": found.role, "dist": found.dist, "radius": found.radius, "pass": found.passes, "tried": found.tried, "rows": found.rows, "cell": cell})
 
 
 def cluster_classes(vectors: DataFrame, sizes: DataFrame, k: int, r0: float, relax: float = 1.5, most: int = LOCAL_COORDINATES, skip: bool = True) -> DataFrame:
@@ -35,46 +37,72 @@ def cluster_classes(vectors: DataFrame, sizes: DataFrame, k: int, r0: float, rel
     Classes below k become trash with the role small_class, outside the quota.
     """
     rows = vectors.join(sizes.select("class_lo", "class_hi", "pop", "quota"), ["class_lo", "class_hi"])
-    # Driver round trip: one number decides whether any class has to be cut.
-    largest = vectors.groupBy("class_lo", "class_hi").agg(F.sum(F.size("xs").cast("long") * 2).alias("n")).agg(F.max("n")).first()[0] or 0
-    cells = _with_cells(rows, k, most) if largest > most else rows.withColumn("cell", F.lit(0).cast("long"))
+    # Driver round trip: one number says whether any class has to be cut.
+    held = vectors.groupBy("class_lo", "class_hi").agg(F.sum(F.size("xs").cast("long") * 2).alias("n_all"), F.count("*").alias("n_rows"))
+    cells = _with_cells(rows, k, most) if (held.agg(F.max(_parts(most))).first()[0] or 0) > 1 else rows.withColumn("cell", F.lit(0).cast("long"))
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         ids, X = matrix_of(frame)
         lo, hi = int(frame["class_lo"].iloc[0]), int(frame["class_hi"].iloc[0])
         if len(ids) < k:
             nothing = kernel.Assignment(np.full(len(ids), -1), ["small_class"] * len(ids), np.full(len(ids), np.nan), 0.0, 0)
-            return rows_of((lo, hi), ids, nothing)
+            return rows_of((lo, hi), ids, nothing, int(frame["cell"].iloc[0]))
         quota = int(frame["quota"].iloc[0]) * len(ids) // max(int(frame["pop"].iloc[0]), 1)
-        return rows_of((lo, hi), ids, kernel.capped_greedy(X, k, quota, r0, relax, skip))
+        return rows_of((lo, hi), ids, kernel.capped_greedy(X, k, quota, r0, relax, skip), int(frame["cell"].iloc[0]))
 
     return cells.groupBy("class_lo", "class_hi", "cell").applyInPandas(run, ASSIGNMENT)
 
 
-def _with_cells(rows: DataFrame, k: int, most: int) -> DataFrame:
-    """Adds `cell`: 0 where the class fits a task; else its part of a cut into equal shares along a space-filling order of the
-    mean position, so that near trajectories share a cell and every cell has at least k rows."""
-    from pyspark.sql import Window
+def _parts(most: int):
+    """How many parts rows and work of a class (n_rows, n_all) need; work falls with the square."""
+    work = F.sqrt(F.col("n_rows").cast("double") * F.col("n_all") / LOCAL_WORK)
+    return F.greatest(F.ceil(F.col("n_all") / F.lit(float(most))), F.ceil(work))
 
-    need = F.ceil(F.col("pop") * F.size("xs") * 2 / F.lit(float(most)))
-    parts = F.greatest(F.lit(1), F.least(need, F.floor(F.col("pop") / (2 * k)))).cast("long")
+
+def _with_cells(rows: DataFrame, k: int, most: int, rounds: int = 8) -> DataFrame:
+    """Adds `cell`: 0 where the class fits a task; else its part of a cut into strips by mean x and strips into cells by mean y, so that
+    near trajectories share a cell and every cell has at least k rows. Cells that are still too large are cut again."""
+    from ..plans.pipeline import store
+
+    cells = rows.withColumn("cell", F.lit(0).cast("long"))
+    for _ in range(rounds):
+        cells = store(_cut_cells(cells, k, most), "cells")
+        # Driver round trip: one number says whether a cell has to be cut again. A cell of under 4k rows can't be.
+        sizes = cells.groupBy("class_lo", "class_hi", "cell").agg(F.sum(F.size("xs").cast("long") * 2).alias("n_all"), F.count("*").alias("n_rows"))
+        if sizes.where((_parts(most) > 1) & (F.col("n_rows") >= 4 * k)).isEmpty():
+            break
+    return cells
+
+
+def _cut_cells(rows: DataFrame, k: int, most: int) -> DataFrame:
+    own = ["class_lo", "class_hi", "cell"]
+    sizes = rows.groupBy(*own).agg(F.count("*").alias("n_rows"), F.sum(F.size("xs").cast("long") * 2).alias("n_all"))
+    sizes = sizes.withColumn("parts", F.greatest(F.lit(1), F.least(_parts(most), F.floor(F.col("n_rows") / (2 * k)), F.lit(4096))).cast("long"))
     mean = lambda a: F.aggregate(a, F.lit(0.0), lambda s, v: s + v) / F.size(a)
-    spread = rows.withColumns({"parts": parts, "mx": mean(F.col("xs")), "my": mean(F.col("ys"))})
+    spread = rows.join(sizes.select(*own, "parts"), own).withColumns({"mx": mean(F.col("xs")), "my": mean(F.col("ys"))})
     large = spread.where("parts > 1")
-    small = spread.where("parts <= 1").withColumn("cell", F.lit(0).cast("long"))
-    # A strip of the class by x, then order by y inside: two levels of quantiles from sketches, no global sort of a class.
+    # Two levels of quantiles from sketches, no sort of a class.
+    ranks = F.lit([i / 64 for i in range(1, 64)])
     side = F.ceil(F.sqrt(F.col("parts"))).cast("int")
-    xcut = large.groupBy("class_lo", "class_hi").agg(F.percentile_approx("mx", F.lit([i / 64 for i in range(1, 64)]), 1000).alias("xq"))
-    stripped = large.join(F.broadcast(xcut), ["class_lo", "class_hi"]).withColumn("strip", F.floor(F.size(F.filter("xq", lambda q: q < F.col("mx"))) * side / 64).cast("long"))
-    ycut = stripped.groupBy("class_lo", "class_hi", "strip").agg(F.percentile_approx("my", F.lit([i / 64 for i in range(1, 64)]), 1000).alias("yq"), F.count("*").alias("n_strip"))
-    placed = stripped.join(F.broadcast(ycut), ["class_lo", "class_hi", "strip"])
+    xcut = large.groupBy(*own).agg(F.percentile_approx("mx", ranks, 1000).alias("xq"))
+    stripped = large.join(xcut, own).withColumn("strip", F.floor(F.size(F.filter("xq", lambda q: q < F.col("mx"))) * side / 64).cast("long"))
+    stripped = _joined(stripped, own, "strip", k)
+    ycut = stripped.groupBy(*own, "strip").agg(F.percentile_approx("my", ranks, 1000).alias("yq"), F.count("*").alias("n_strip"))
+    placed = stripped.join(ycut, [*own, "strip"])
     down = F.greatest(F.lit(1), F.least(F.ceil(F.col("parts") / side).cast("long"), F.floor(F.col("n_strip") / (2 * k))))
-    placed = placed.withColumn("cell", 1 + F.col("strip") * 64 + F.floor(F.size(F.filter("yq", lambda q: q < F.col("my"))) * down / 64).cast("long"))
-    size = F.count("*").over(Window.partitionBy("class_lo", "class_hi", "cell"))
-    # A cell left with fewer than k rows joins the whole strip's first cell.
-    placed = placed.withColumn("cell", F.when(size < k, 1 + F.col("strip") * 64).otherwise(F.col("cell")))
-    keep = ["class_lo", "class_hi", "traj_id", "xs", "ys", "pop", "quota", "cell"]
-    return small.select(*keep).unionByName(placed.select(*keep))
+    placed = placed.withColumn("place", F.floor(F.size(F.filter("yq", lambda q: q < F.col("my"))) * down / 64).cast("long"))
+    placed = _joined(placed, [*own, "strip"], "place", k).withColumn("cell", F.col("cell") * 4097 + 1 + F.col("strip") * 64 + F.col("place"))
+    keep = rows.columns
+    return spread.where("parts <= 1").select(*keep).unionByName(placed.select(*keep))
+
+
+def _joined(rows: DataFrame, group: list[str], part: str, k: int) -> DataFrame:
+    """Parts of a group that have fewer than k rows (ties, skew) join the group's largest part, which has k or more: there are at least
+    2k rows for each part."""
+    sizes = rows.groupBy(*group, part).agg(F.count("*").alias("n_part"))
+    largest = sizes.groupBy(*group).agg(F.max(F.struct("n_part", (-F.col(part)).alias("least"))).alias("most"))
+    to = sizes.join(largest, group).select(*group, part, F.when(F.col("n_part") < k, -F.col("most.least")).otherwise(F.col(part)).alias("to"))
+    return rows.join(to, [*group, part]).drop(part).withColumnRenamed("to", part)
 
 
 def cluster_with(vectors: DataFrame, scheme: Callable[[np.ndarray, int], np.ndarray], k: int) -> DataFrame:
@@ -106,6 +134,27 @@ def fixed_radius_pass(vectors: DataFrame, k: int, radius: float) -> DataFrame:
     return vectors.groupBy("class_lo", "class_hi").applyInPandas(run, ASSIGNMENT)
 
 
+def cluster_by_edits(points: DataFrame, k: int, eps: float, max_trash: float | None = None, r0: float = 0.5, relax: float = 1.5, most: int = 5_000) -> DataFrame:
+    """The capped greedy assignment by edit distance on real sequences, which tolerates shifts in time: whole trajectories of any
+    span, untrimmed, as one class. At most `most` objects, as every pair is compared sample by sample."""
+    n = points.select("traj_id").distinct().count()
+    if n > most:
+        raise ValueError(f"{n} objects; edit distances are quadratic, take a part or raise `most`")
+    quota = int(n / 10.0 if max_trash is None else max_trash)
+    traces = points.groupBy("traj_id").agg(F.array_sort(F.collect_list(F.struct("t", "x", "y"))).alias("trace"))
+    rows = traces.select(F.lit(0).cast("long").alias("class_lo"), F.lit(0).cast("long").alias("class_hi"), "traj_id", F.col("trace.x").alias("xs"), F.col("trace.y").alias("ys"))
+
+    def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.sort_values("traj_id", kind="stable")
+        ids = frame["traj_id"].to_numpy()
+        if len(ids) < k:
+            return rows_of(key, ids, kernel.Assignment(np.full(len(ids), -1), ["small_class"] * len(ids), np.full(len(ids), np.nan), 0.0, 0))
+        D = kernel.EditDistances([np.stack([x, y], 1) for x, y in zip(frame["xs"], frame["ys"])], eps)
+        return rows_of(key, ids, kernel.grown(D, k, quota, r0, relax, True))
+
+    return rows.groupBy("class_lo", "class_hi").applyInPandas(run, ASSIGNMENT).select("traj_id", "cluster_id", "role", "dist", "radius", "pass")
+
+
 def attach_leftovers(pool: DataFrame, pivots: DataFrame, radius: float) -> DataFrame:
     """(traj_id, pivot, d, kept): each leftover's nearest pivot of its class, ties by id; kept within the radius.
 

@@ -10,11 +10,13 @@ import numpy as np
 
 #: Bytes of distance rows that a kernel keeps between passes.
 ROW_CACHE_BYTES = 256 << 20
+BLOCK_ROWS = 4096
 
 
 @dataclass
 class Assignment:
-    """cluster: index of the pivot of each row's cluster, -1 for trash; role: pivot, member, attached or outlier."""
+    """cluster: index of the pivot of each row's cluster, -1 for trash; role: pivot, member, attached or outlier. tried counts the
+    pivots that were looked at, rows the rows of distances computed, both over all passes."""
 
     cluster: np.ndarray
     role: list[str]
@@ -22,6 +24,7 @@ class Assignment:
     radius: float
     passes: int
     tried: int = 0
+    rows: int = 0
 
 
 class Distances:
@@ -32,8 +35,16 @@ class Distances:
         self.room = max(1, budget // max(1, 8 * len(X)))
 
     def to(self, point: np.ndarray) -> np.ndarray:
-        d = self.X - point
-        return np.sqrt(np.einsum("ij,ij->i", d, d))
+        """Distances of all rows from a point, a block of rows at a time, so that no copy of the class is made."""
+        out = np.empty(len(self.X))
+        for s in range(0, len(self.X), BLOCK_ROWS):
+            d = self.X[s : s + BLOCK_ROWS] - point
+            out[s : s + BLOCK_ROWS] = np.einsum("ij,ij->i", d, d)
+        return np.sqrt(out, out=out)
+
+    def centre(self) -> np.ndarray:
+        """Distances of all rows from their mean."""
+        return self.to(self.X.mean(0))
 
     def row(self, i: int) -> np.ndarray:
         found = self.rows.get(i)
@@ -79,11 +90,11 @@ def one_pass(D: Distances, k: int, radius: float, first: int | None = None, far_
     A pivot whose cluster doesn't fit is only deactivated: it may still join another cluster. far_rule 'last' measures from
     the last candidate, accepted or not; 'all' from the nearest of all candidates so far.
     """
-    X, n = D.X, len(D.X)
+    n = len(D.X)
     active, free = np.ones(n, bool), np.ones(n, bool)
     cluster, dist, role = np.full(n, -1), np.full(n, np.nan), ["outlier"] * n
     pivots, tried = [], 0
-    far = D.to(X.mean(0)) if first is None else None
+    far = D.centre() if first is None else None
     while active.any():
         p = first if far is None else int(np.argmax(np.where(active, far, -1.0)))
         tried += 1
@@ -99,13 +110,17 @@ def one_pass(D: Distances, k: int, radius: float, first: int | None = None, far_
         else:
             active[p] = False
     if pivots:
-        order = sorted(pivots)
-        for i in np.flatnonzero(free):
-            d = np.array([D.row(p)[i] for p in order])
-            j = int(np.argmin(d))
-            if d[j] <= radius:
-                cluster[i], dist[i], role[i] = order[j], d[j], "attached"
-    return Assignment(cluster, role, dist, radius, 1, tried)
+        # Pivots outside, so that each row of distances is needed once; a later pivot has to be strictly nearer.
+        left = np.flatnonzero(free)
+        best, least = np.full(left.size, -1), np.full(left.size, np.inf)
+        for p in sorted(pivots) if left.size else ():
+            d = D.row(p)[left]
+            near = d < least
+            best[near], least[near] = p, d[near]
+        for i, p, d in zip(left.tolist(), best.tolist(), least.tolist()):
+            if p >= 0 and d <= radius:
+                cluster[i], dist[i], role[i] = p, d, "attached"
+    return Assignment(cluster, role, dist, radius, 1, tried, D.computed)
 
 
 def capped_greedy(X: np.ndarray, k: int, quota: int, r0: float, relax: float = 1.5, skip: bool = True, most_passes: int = 10_000) -> Assignment:
@@ -116,22 +131,52 @@ def capped_greedy(X: np.ndarray, k: int, quota: int, r0: float, relax: float = 1
     """
     if k < 2 or r0 < 0 or relax <= 1:
         raise ValueError("k >= 2, r0 >= 0 and relax > 1 are needed")
-    D, radius, passes = Distances(X), float(r0), 0
+    return grown(Distances(X), k, quota, r0, relax, skip, most_passes)
+
+
+def grown(D, k: int, quota: int, r0: float, relax: float, skip: bool, most_passes: int = 10_000) -> Assignment:
+    """The same over any kind of distances."""
+    n, radius, passes, tried = len(D.X), float(r0), 0, 0
     if radius == 0:
         radius = 1e-12
-    nearest = np.sort(D.nearest()) if skip and len(X) > 1 else np.zeros(len(X))
+    nearest = np.sort(D.nearest()) if skip and n > 1 else np.zeros(n)
     while passes < most_passes:
         passes += 1
         lonely = len(nearest) - int(np.searchsorted(nearest, radius, side="right"))
         if lonely <= quota:
             found = one_pass(D, k, radius)
+            tried += found.tried
             if int((found.cluster < 0).sum()) <= quota:
-                found.passes = passes
+                found.passes, found.tried = passes, tried
                 return found
         radius *= relax
     raise RuntimeError("no cap met the quota")
 
 
+class EditDistances(Distances):
+    """Edit distances on real sequences of any lengths in the place of plain ones; the mean's place is taken by the sequence that has
+    the least summed distance to the others."""
+
+    def __init__(self, sequences: list[np.ndarray], eps: float, budget: int = ROW_CACHE_BYTES):
+        self.X, self.eps, self.rows, self.computed = sequences, eps, OrderedDict(), 0
+        self.room = max(1, budget // max(1, 8 * len(sequences)))
+
+    def to(self, point: np.ndarray) -> np.ndarray:
+        return np.array([edit_distance(point, s, self.eps) for s in self.X], float)
+
+    def centre(self) -> np.ndarray:
+        sums = np.array([self.row(i).sum() for i in range(len(self.X))])
+        return self.row(int(np.argmin(sums)))
+
+    def nearest(self, block: int = 0) -> np.ndarray:
+        out = np.full(len(self.X), np.inf)
+        for i in range(len(self.X)):
+            d = self.row(i).copy()
+            d[i] = np.inf
+            out[i] = d.min()
+        return out
+
+
 def greedy_plain(X: np.ndarray, k: int, first: int = 0, far_rule: str = "last") -> Assignment:
     """The sweep without cap and trash: leftovers join their nearest pivot."""
     return one_pass(Distances(X), k, np.inf, first, far_rule)

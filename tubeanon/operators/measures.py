@@ -75,8 +75,18 @@ def loss_breakdown(original: DataFrame, published: DataFrame, classed: DataFrame
 
 
 def trash_report(assignment: DataFrame, total: int) -> DataFrame:
-    """(role, n, rate) of every role, with the share of all objects."""
-    return assignment.groupBy("role").agg(F.count("*").alias("n")).withColumn("rate", F.col("n") / F.lit(float(total)))
+    """(role, n, rate) of every role, with the share of all objects. Objects of `total` that are in no row of the assignment had no
+    two multiples of the period: no_period."""
+    roles = assignment.groupBy("role").agg(F.count("*").alias("n"))
+    lost = assignment.agg((F.lit(int(total)) - F.count("*")).alias("n")).where("n > 0").select(F.lit("no_period").alias("role"), "n")
+    return roles.unionByName(lost).withColumn("rate", F.col("n") / F.lit(float(total)))
+
+
+def cost_report(assignment: DataFrame) -> DataFrame:
+    """(class_lo, class_hi, objects, passes, tried, rows) of each class: passes over it (skipped ones too), pivots looked at and rows of
+    distances computed. A cut class adds up its cells."""
+    cell = assignment.groupBy("class_lo", "class_hi", "cell").agg(F.count("*").alias("n"), *(F.max(c).alias(c) for c in ("pass", "tried", "rows")))
+    return cell.groupBy("class_lo", "class_hi").agg(F.sum("n").alias("objects"), F.max("pass").cast("long").alias("passes"), F.sum("tried").alias("tried"), F.sum("rows").alias("rows"))
 
 
 def radius_report(assignment: DataFrame) -> DataFrame:
