@@ -11,55 +11,59 @@ from ..operators.clustering import matrix_of
 from ..operators.kernel import Distances, _members
 
 
-def cut_parts(X: np.ndarray, k: int) -> np.ndarray:
-    """Part labels: parts are halved at the median of their relatively widest attribute while both halves keep k rows."""
+def cut_parts(X: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Part labels and, for each part, the width of its region in each attribute. Parts are halved at the median of their relatively
+    widest attribute while both halves keep k rows. A region starts as the whole domain and only a cut narrows it, in the
+    attribute that is cut: that is what a record of the part is generalised to."""
     whole = np.ptp(X, axis=0)
-    whole[whole == 0] = 1
-    out, label, todo = np.zeros(len(X), int), 0, [np.arange(len(X))]
+    scale = np.where(whole == 0, 1, whole)
+    out, widths, todo = np.zeros(len(X), int), [], [(np.arange(len(X)), X.min(0), X.max(0))]
     while todo:
-        rows = todo.pop()
-        for a in np.argsort(-np.ptp(X[rows], axis=0) / whole, kind="stable") if len(rows) >= 2 * k else ():
+        rows, lo, hi = todo.pop()
+        for a in np.argsort(-np.ptp(X[rows], axis=0) / scale, kind="stable") if len(rows) >= 2 * k else ():
             v = X[rows, a]
             m = np.sort(v, kind="stable")[(len(rows) - 1) // 2]
             low = rows[v <= m]
             if k <= len(low) <= len(rows) - k:
-                todo += [rows[v > m], low]
+                above, below = lo.copy(), hi.copy()
+                above[a] = below[a] = m
+                todo += [(rows[v > m], above, hi), (low, lo, below)]
                 break
         else:
-            out[rows], label = label, label + 1
-    return out
+            out[rows] = len(widths)
+            widths.append(hi - lo)
+    return out, np.array(widths)
 
 
 def median_cut(vectors: DataFrame, k: int) -> DataFrame:
-    """(class_lo, class_hi, traj_id, part, n, full, ticks): each trajectory's part, its size, and at how many ticks the part spans
-    the class's whole domain. Classes below k are left out."""
+    """(class_lo, class_hi, traj_id, part, n, full, ticks): each trajectory's part, its size, and at how many ticks the part's region
+    is the class's whole domain. Classes below k are left out."""
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         ids, X = matrix_of(frame)
         if len(ids) < k:
             return pd.DataFrame({"class_lo": [], "class_hi": [], "traj_id": [], "part": [], "n": [], "full": [], "ticks": []}, dtype="int64")
-        part = cut_parts(X, k)
-        # A point is a pair of attributes; it is fully generalised if both ranges are the class's.
-        n_t, whole = X.shape[1] // 2, np.ptp(X, axis=0)
-        wide = [np.ptp(X[part == p], axis=0) == whole for p in range(part.max() + 1)]
-        both = np.array([(w[:n_t] & w[n_t:]).sum() for w in wide])
+        part, widths = cut_parts(X, k)
+        # A point is a pair of attributes; it is fully generalised if both regions are the class's.
+        n_t, wide = X.shape[1] // 2, widths == np.ptp(X, axis=0)
+        both = (wide[:, :n_t] & wide[:, n_t:]).sum(1)
         return pd.DataFrame({"class_lo": key[0], "class_hi": key[1], "traj_id": ids, "part": part, "n": np.bincount(part)[part], "full": both[part], "ticks": n_t})
 
     return vectors.groupBy("class_lo", "class_hi").applyInPandas(run, "class_lo long, class_hi long, traj_id long, part long, n long, full long, ticks long")
 
 
 def wide_share(vectors: DataFrame, k: int, share: float = 1.0) -> DataFrame:
-    """(points, wide): points of the generalised classes, and those whose range in x and in y covers at least `share` of the class's."""
+    """(points, wide): points of the generalised classes, and those whose region in x and in y covers at least `share` of the class's
+    domain."""
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         ids, X = matrix_of(frame)
         if len(ids) < k:
             return pd.DataFrame({"points": [0], "wide": [0]})
-        part, whole, n_t, wide = cut_parts(X, k), np.ptp(X, axis=0), X.shape[1] // 2, 0
-        for p in range(part.max() + 1):
-            ok = np.ptp(X[part == p], axis=0) >= share * whole
-            wide += int((ok[:n_t] & ok[n_t:]).sum()) * int((part == p).sum())
-        return pd.DataFrame({"points": [X.shape[0] * n_t], "wide": [wide]})
+        (part, widths), n_t = cut_parts(X, k), X.shape[1] // 2
+        ok = widths >= share * np.ptp(X, axis=0)
+        wide = (ok[:, :n_t] & ok[:, n_t:]).sum(1) * np.bincount(part, minlength=len(widths))
+        return pd.DataFrame({"points": [X.shape[0] * n_t], "wide": [int(wide.sum())]})
 
     return vectors.groupBy("class_lo", "class_hi").applyInPandas(run, "points long, wide long").agg(F.sum("points").alias("points"), F.sum("wide").alias("wide"))
 

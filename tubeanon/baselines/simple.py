@@ -22,6 +22,17 @@ def linkage_rate(points: DataFrame, cell: float) -> DataFrame:
     return n.agg(F.sum((F.col("n") == 1).cast("long")).alias("uniques"), F.sum("n").alias("total")).withColumn("rate", F.col("uniques") / F.col("total"))
 
 
+def linkage_to_directory(points: DataFrame, places: DataFrame, cell: float) -> DataFrame:
+    """(linked, correct, total): the attack on pseudonymous traces with a directory of places (place_id, x, y), such as homes. A trace is
+    linked if the cell of its mean position holds one place of the directory alone, and correctly so if that is its own (place_id
+    is the trace's true id, which only the one who counts knows)."""
+    c = lambda v: F.floor(F.col(v) / cell)
+    homes = points.groupBy("traj_id").agg(F.avg("x").alias("x"), F.avg("y").alias("y")).select("traj_id", c("x").alias("gx"), c("y").alias("gy"))
+    known = places.groupBy(c("x").alias("gx"), c("y").alias("gy")).agg(F.count("*").alias("n"), F.min("place_id").alias("place_id")).where("n = 1")
+    found = homes.join(known, ["gx", "gy"], "left")
+    return found.agg(F.count("place_id").alias("linked"), F.count_if(F.col("place_id") == F.col("traj_id")).alias("correct"), F.count("*").alias("total"))
+
+
 def is_k_anonymous(rows: DataFrame, qi: list[str], k: int) -> DataFrame:
     """(qi..., n, ok) for every combination of quasi-identifiers."""
     return rows.groupBy(*qi).agg(F.count("*").alias("n")).withColumn("ok", F.col("n") >= k)
