@@ -24,14 +24,21 @@ class Release:
 
 
 def store(df: DataFrame, name: str) -> DataFrame:
-    """Cuts lineage with a table in the shared folder of spark.checkpoint.dir; an own temporary folder where that is unset."""
+    """Cuts lineage with a table in the shared folder."""
     spark = df.sparkSession
-    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.conf.get("spark.checkpoint.dir", None) or _own_folder()
-    path = f"{shared}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """spark.checkpoint.dir. Only a local session may leave it unset, as in tests: it gets a temporary folder."""
+    found = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.conf.get("spark.checkpoint.dir", None)
+    if not found and not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return found or _own_folder()
+
+
 def _own_folder(found: list[str] = []) -> str:  # noqa: B006  one folder for the process
     if not found:
         import atexit

@@ -1,6 +1,8 @@
 """Streams of location reports: windows, sessions, deduplication, reporting on deviation, periodic release.
 
-Sources are file streams; results are appended to Parquet in the shared folder, so a restart goes on from the checkpoint.
+Sources are file streams; results are appended to Parquet in the shared folder, and a restart goes on from the checkpoint. What a
+batch writes by hand stands in a folder of its own number (or of its window), which a batch that runs again overwrites: so
+nothing is published or appended twice.
 """
 
 from __future__ import annotations
@@ -21,8 +23,7 @@ DELAY = "1 hour"
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def shared(spark: SparkSession) -> str:
-    return spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.conf.get("spark.checkpoint.dir", None) or pipeline._own_folder()
+shared = pipeline.shared_folder
 
 
 def event_stream(spark: SparkSession, folder: str, pattern: str = "events.parquet", files_per_batch: int | None = None) -> DataFrame:
@@ -43,9 +44,16 @@ def drain(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(f"{out}/data")
 
 
-def drain_batches(stream: DataFrame, name: str, handle: Callable[[DataFrame, int], None]) -> None:
-    out = f"{shared(stream.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    stream.writeStream.foreachBatch(handle).option("checkpointLocation", out).trigger(availableNow=True).start().awaitTermination()
+def drain_batches(stream: DataFrame, base: str, handle: Callable[[DataFrame, int], None]) -> None:
+    """Runs a stream by batches; its progress is kept under base, so the same base goes on where it was."""
+    stream.writeStream.foreachBatch(handle).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    """Whether a folder that Spark writes is complete, by Spark's own file system."""
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(f"{path}/_SUCCESS")
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(at)
 
 
 def tumbling(stream: DataFrame, width: str = "24 hours", slide: str | None = None) -> DataFrame:
@@ -139,50 +147,64 @@ def as_reports(events: DataFrame) -> DataFrame:
     return events.select("user_id", views.hour_of(F.col("ts")).alias("h"), F.col("value").alias("x"), views.prop_k(F.col("props")).alias("y"))
 
 
-def periodic_release(stream: DataFrame, k: int, delta: float, pi: int) -> DataFrame:
+RELEASE = "window_lo long, traj_id long, t long, x double, y double"
+
+
+def periodic_release(stream: DataFrame, k: int, delta: float, pi: int, base: str | None = None) -> DataFrame:
     """(window_lo, traj_id, t, x, y): each closed window of pi ticks, released as one class once all its reports are in.
 
-    A window is released when a later window has reports; objects that span it whole take part. Linkage of one object's
-    releases across windows isn't protected: each window is a release of its own.
+    A window is released when a later window has reports; objects that span it whole take part. Reports are kept by the window
+    that they fall into, and the neighbours that a window needs for its edges are read with it, so a batch reads the windows that it
+    closes and no more history. Under one base a restarted or repeated batch goes on: reports stand under the batch's number, releases under
+    the window's, and a window whose release is complete stays as it is. Linkage of one object's releases across windows isn't protected:
+    each window is a release of its own.
     """
     spark = stream.sparkSession
-    base = f"{shared(spark)}/periodic-{uuid.uuid4().hex}"
-    schema = "window_lo long, traj_id long, t long, x double, y double"
-    spark.createDataFrame([], schema).write.parquet(f"{base}/release")
-    done: set[int] = set()
+    base = base or f"{shared(spark)}/periodic-{uuid.uuid4().hex}"
+    spark.createDataFrame([], RELEASE).write.mode("ignore").parquet(f"{base}/release/window=none")
+    held = "traj_id long, h double, x double, y double, window long, number long"
 
     def handle(batch: DataFrame, number: int) -> None:
-        as_reports(batch).write.mode("append").parquet(f"{base}/reports")
-        raw = spark.read.parquet(f"{base}/reports").select(F.col("user_id").alias("traj_id"), "h", "x", "y")
-        last = raw.agg(F.max("h")).first()[0]
-        if last is None:
-            return
-        closed = [w for w in range(0, int(last // pi) * pi, pi) if w not in done]
-        points = pipeline.store(resample.resample(raw), "grid") if closed else None
-        for w in closed:
-            inside = points.where(F.col("t").between(w, w + pi))
-            whole = classes.trim_to_period(inside, pi).where((F.col("class_lo") == w) & (F.col("class_hi") == w + pi)).select("traj_id", "t", "x", "y")
-            release = pipeline.tube_anonymize(whole, k, delta, pi)
-            release.published.select(F.lit(w).cast("long").alias("window_lo"), "traj_id", "t", "x", "y").write.mode("append").parquet(f"{base}/release")
-            done.add(w)
-
-    drain_batches(stream, "periodic", handle)
-    return spark.read.schema(schema).parquet(f"{base}/release")
-
-
-def late_rows(stream: DataFrame, delay_hours: float = 1.0) -> DataFrame:
-    """(event_id) of rows that came after the stream had passed their time by more than the delay: a side table of what windows drop."""
+        rows = as_reports(batch).select(F.col("user_id").alias("traj_id"), "h", "x", "y", F.floor(F.col("h") / pi).alias("window"))
+        rows.write.mode("overwrite").partitionBy("window").parquet(f"{base}/reports/number={number}")
+        reports = spark.read.schema(held).option("basePath", f"{base}/reports").parquet(f"{base}/reports")
+        seen = reports.where(F.col("number") <= number).agg(F.min("window").alias("lo"), F.max("window").alias("hi")).first()
+        for w in range(seen["lo"] or 0, seen["hi"] or 0):
+            path = f"{base}/release/window={w * pi}"
+            if exists(spark, path):
+                continue
+            # An object's position at the window's ends may come from its last report before and its first one after.
+            near = reports.where((F.col("number") <= number) & F.col("window").between(w - EDGES, w + EDGES))
+            points = resample.resample(near.select("traj_id", "h", "x", "y"))
+            inside = points.where(F.col("t").between(w * pi, (w + 1) * pi))
+            whole = classes.trim_to_period(inside, pi).where((F.col("class_lo") == w * pi) & (F.col("class_hi") == (w + 1) * pi))
+            release = pipeline.tube_anonymize(pipeline.store(whole.select("traj_id", "t", "x", "y"), "window"), k, delta, pi)
+            release.published.select(F.lit(w * pi).cast("long").alias("window_lo"), "traj_id", "t", "x", "y").write.mode("overwrite").parquet(path)
+
+    drain_batches(stream, base, handle)
+    return spark.read.schema(RELEASE).parquet(f"{base}/release/*")
+
+
+#: Windows on either side whose reports may give a window's edges.
+EDGES = 1
+
+
+def late_rows(stream: DataFrame, delay_hours: float = 1.0, base: str | None = None) -> DataFrame:
+    """(event_id) of rows that came after the stream had passed their time by more than the delay: a side table of what windows drop.
+
+    The time that the stream has reached before a batch is read from what earlier batches wrote, so it survives a restart.
+    """
     spark = stream.sparkSession
-    base = f"{shared(spark)}/late-{uuid.uuid4().hex}"
-    spark.createDataFrame([], "event_id long").write.parquet(base)
-    seen = {"h": None}
+    base = base or f"{shared(spark)}/late-{uuid.uuid4().hex}"
+    spark.createDataFrame([], "event_id long").write.mode("ignore").parquet(f"{base}/late/number=none")
+    spark.createDataFrame([], "top double, batch long").write.mode("ignore").parquet(f"{base}/clock/number=none")
 
     def handle(batch: DataFrame, number: int) -> None:
         rows = batch.withColumn("h", views.hour_of(F.col("ts")))
-        if seen["h"] is not None:
-            rows.where(F.col("h") < seen["h"] - delay_hours).select("event_id").write.mode("append").parquet(base)
-        top = rows.agg(F.max("h")).first()[0]
-        seen["h"] = top if seen["h"] is None else max(seen["h"], top if top is not None else seen["h"])
+        before = spark.read.schema("top double, batch long").parquet(f"{base}/clock/*").where(F.col("batch") < number).agg(F.max("top")).first()[0]
+        late = rows.where(F.col("h") < before - delay_hours) if before is not None else rows.limit(0)
+        late.select("event_id").write.mode("overwrite").parquet(f"{base}/late/number={number}")
+        rows.agg(F.max("h").alias("top")).select("top", F.lit(number).cast("long").alias("batch")).write.mode("overwrite").parquet(f"{base}/clock/number={number}")
 
-    drain_batches(stream, "late", handle)
-    return spark.read.schema("event_id long").parquet(base)
+    drain_batches(stream, base, handle)
+    return spark.read.schema("event_id long").parquet(f"{base}/late/*")
