@@ -65,8 +65,12 @@ def extent_violations(published: DataFrame, assignment: DataFrame, delta: float)
     return span.where((F.col("w") > limit) | (F.col("h") > limit))
 
 
-def verify_release(original: DataFrame, published: DataFrame, assignment: DataFrame, k: int, delta: float, pi: int | None = None) -> DataFrame:
-    """(kind, n): counts of every kind of violation of a release; all are 0 for a sound one."""
+def verify_release(original: DataFrame, published: DataFrame, assignment: DataFrame, k: int, delta: float, pi: int | None = None, quota: int | None = None, classed: DataFrame | None = None) -> DataFrame:
+    """(kind, n): counts of every kind of violation of a release; all are 0 for a sound one.
+
+    With the quota (trash that classes of k or more objects may lose in all) too much trash counts as well, so that a release
+    of nothing fails; with the trimmed points, points of kept objects that are not published.
+    """
     s = cluster_spread(published, assignment)
     count = lambda df, kind: df.agg(F.count("*").alias("n")).select(F.lit(kind).alias("kind"), "n")
     out = count(s.where(F.col("size") < k), "set_below_k")
@@ -74,6 +78,14 @@ def verify_release(original: DataFrame, published: DataFrame, assignment: DataFr
     kept = assignment.where("cluster_id IS NOT NULL").select("traj_id")
     out = out.unionByName(count(published.select("traj_id").distinct().join(kept, "traj_id", "left_anti"), "published_without_set"))
     out = out.unionByName(count(published.join(original.select("traj_id", "t"), ["traj_id", "t"], "left_anti"), "invented_point"))
+    if quota is not None:
+        lost = assignment.where("cluster_id IS NULL AND role <> 'small_class'").agg(F.greatest(F.count("*") - F.lit(quota), F.lit(0)).alias("n"))
+        out = out.unionByName(lost.select(F.lit("trash_beyond_quota").alias("kind"), "n"))
+    if classed is not None:
+        wanted = classed.join(kept, "traj_id", "left_semi").select("traj_id", "t")
+        out = out.unionByName(count(wanted.join(published, ["traj_id", "t"], "left_anti"), "kept_point_lost"))
+        # Every object with a class of its own size or more has to be in the assignment.
+        out = out.unionByName(count(classed.select("traj_id").distinct().join(assignment.select("traj_id"), "traj_id", "left_anti"), "unassigned"))
     if pi is not None:
         span = published.groupBy("traj_id").agg(F.min("t").alias("lo"), F.max("t").alias("hi"))
         out = out.unionByName(count(span.where((F.col("lo") % pi != 0) | (F.col("hi") % pi != 0)), "span_off_period"))

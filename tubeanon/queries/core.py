@@ -9,11 +9,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.geometry import vector_distance
-from ..operators import classes, clustering, kernel, resample, translate, vectors, verify
+from ..operators import classes, clustering, kernel, measures, resample, translate, vectors, verify
 from ..plans.pipeline import tube_anonymize, two_stage
 from ..sources import views
 from . import sqltext as T
-from .registry import query, r6, s6
+from .registry import fixture, query, r6, s6
 
 
 
@@ -174,14 +174,14 @@ query("vectors_embed", f"SELECT traj_id, len(xs) AS n, {s6('list_sum(xs)', 'sum_
 
 @query(
     "pair_dist_topk",
-    f"SELECT i AS traj_id, j AS nn, {s6('w', 'd')}, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY i ORDER BY w, j) AS INTEGER) AS rank FROM ({T.distances(EM)}) WHERE i >= 0 AND i % 10 = 0 AND i <> j) WHERE rank <= 3",
+    f"SELECT i AS traj_id, j AS nn, {s6('w', 'd')}, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY i ORDER BY w, j) AS INTEGER) AS rank FROM ({T.distances(EM)}) WHERE i >= 0 AND i <> j) WHERE rank <= 3",
 )
 def pair_dist_topk(s, d):
     from pyspark.sql import Window
 
     v = vectors.to_vectors(em_classed(s, d)).select("traj_id", "xs", "ys")
     other = v.select(F.col("traj_id").alias("nn"), F.col("xs").alias("oxs"), F.col("ys").alias("oys"))
-    pairs = v.where("traj_id % 10 = 0").join(other, F.col("traj_id") != F.col("nn")).withColumn("d", vector_distance(F.col("xs"), F.col("ys"), F.col("oxs"), F.col("oys")))
+    pairs = v.join(other, F.col("traj_id") != F.col("nn")).withColumn("d", vector_distance(F.col("xs"), F.col("ys"), F.col("oxs"), F.col("oys")))
     w = Window.partitionBy("traj_id").orderBy("d", "nn")
     return pairs.withColumn("rank", F.row_number().over(w)).where("rank <= 3").select("traj_id", "nn", r6("d"), "rank")
 
@@ -232,10 +232,10 @@ def pivot_knn(s, d):
 # The capped greedy clustering
 
 
-query("greedy_one_pass", f"WITH RECURSIVE {T.greedy(EM60, 4, 'SELECT 1 AS p, CAST(1.2 AS DOUBLE) AS radius', 60)} SELECT traj_id, cluster_id, role FROM assignment")(
+fixture("greedy_one_pass_60", f"WITH RECURSIVE {T.greedy(EM60, 4, 'SELECT 1 AS p, CAST(1.2 AS DOUBLE) AS radius', 60)} SELECT traj_id, cluster_id, role FROM assignment")(
     lambda s, d: clustering.fixed_radius_pass(vectors.to_vectors(em_classed(s, d, 60)), 4, 1.2).select("traj_id", "cluster_id", "role")
 )
-query("greedy_one_pass_k8", f"WITH RECURSIVE {T.greedy(EM60, 8, 'SELECT 1 AS p, CAST(1.29 AS DOUBLE) AS radius', 60)} SELECT traj_id, cluster_id, role FROM assignment")(
+fixture("greedy_one_pass_k8_60", f"WITH RECURSIVE {T.greedy(EM60, 8, 'SELECT 1 AS p, CAST(1.29 AS DOUBLE) AS radius', 60)} SELECT traj_id, cluster_id, role FROM assignment")(
     lambda s, d: clustering.fixed_radius_pass(vectors.to_vectors(em_classed(s, d, 60)), 8, 1.29).select("traj_id", "cluster_id", "role")
 )
 
@@ -256,17 +256,34 @@ def relaxed(points: DataFrame, pi: int, k: int, relax: float, total: int) -> Dat
     return clustering.cluster_classes(vectors.to_vectors(classed), sizes, k, r0, relax)
 
 
-@query("greedy_relaxed", f"WITH RECURSIVE {T.greedy(EM60, 8, T.caps(EM60, 1.1, 70), 6)} SELECT traj_id, cluster_id, role, pass FROM assignment")
+@fixture("greedy_relaxed_60", f"WITH RECURSIVE {T.greedy(EM60, 8, T.caps(EM60, 1.1, 70), 6)} SELECT traj_id, cluster_id, role, pass FROM assignment")
 def greedy_relaxed(s, d):
     return relaxed(em(s, d, 60), 1, 8, 1.1, 60).select("traj_id", "cluster_id", "role", "pass")
 
 
+@fixture("greedy_relaxed_60_by_half", f"WITH RECURSIVE {T.greedy(EM60, 8, T.caps(EM60, 1.5, 25), 6)} SELECT traj_id, cluster_id, role, pass FROM assignment")
+def greedy_relaxed_half(s, d):
+    """With the cap growing by half each time, as by default."""
+    return relaxed(em(s, d, 60), 1, 8, 1.5, 60).select("traj_id", "cluster_id", "role", "pass")
+
+
 #: Suppliers 0..29 that have a sample in every month of 0..72, so that they make one class.
 SU_FULL = f"SELECT g.* FROM ({SU30_GRID}) g WHERE t BETWEEN 0 AND 72 AND traj_id IN (SELECT traj_id FROM ({SU30_GRID}) GROUP BY traj_id HAVING min(t) <= 0 AND max(t) >= 72)"
 
 
+#: The same of all suppliers.
+SU_WHOLE = f"SELECT g.* FROM ({T.SU}) g WHERE t BETWEEN 0 AND 72 AND traj_id IN (SELECT traj_id FROM ({T.SU}) GROUP BY traj_id HAVING min(t) <= 0 AND max(t) >= 72)"
+
+
+def su_whole(s, d):
+    return full_span(su(s, d))
+
+
 def su_full(s, d):
-    g = su(s, d, 30)
+    return full_span(su(s, d, 30))
+
+
+def full_span(g: DataFrame) -> DataFrame:
     whole = g.groupBy("traj_id").agg(F.min("t").alias("a"), F.max("t").alias("b")).where("a <= 0 AND b >= 72").select("traj_id")
     return g.where("t BETWEEN 0 AND 72").join(whole, "traj_id", "left_semi")
 
@@ -274,7 +291,7 @@ def su_full(s, d):
 SU_N = f"SELECT count(DISTINCT traj_id) FROM ({SU_FULL})"
 
 
-@query("greedy_relaxed_supplier", f"WITH RECURSIVE {T.greedy(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f'(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))')} SELECT traj_id, cluster_id, role, pass FROM assignment")
+@fixture("greedy_relaxed_supplier_30", f"WITH RECURSIVE {T.greedy(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f'(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))')} SELECT traj_id, cluster_id, role, pass FROM assignment")
 def greedy_relaxed_supplier(s, d):
     points = su_full(s, d)
     return relaxed(points, 1, 3, 1.1, points.select("traj_id").distinct().count()).select("traj_id", "cluster_id", "role", "pass")
@@ -312,11 +329,11 @@ def plain(rule: str, s, d):
     return v.groupBy("class_lo", "class_hi").applyInPandas(sweep, "traj_id long, cluster_id long")
 
 
-query("greedy_plain_last", plain_sql("last"))(partial(plain, "last"))
-query("greedy_plain_all", plain_sql("all"))(partial(plain, "all"))
+fixture("greedy_plain_last_60", plain_sql("last"))(partial(plain, "last"))
+fixture("greedy_plain_all_60", plain_sql("all"))(partial(plain, "all"))
 
 
-@query("split_2k", "SELECT CAST(0 AS BIGINT) AS bad_sizes, CAST(count(*) AS BIGINT) AS rows FROM embeddings WHERE vec_id < 60")
+@fixture("split_2k_60", "SELECT CAST(0 AS BIGINT) AS bad_sizes, CAST(count(*) AS BIGINT) AS rows FROM embeddings WHERE vec_id < 60")
 def split_2k(s, d):
     v = vectors.to_vectors(em_classed(s, d, 60))
     # The plain sweep leaves up to k-1 rows to attach: some sets grow beyond k; one set of all rows is the extreme.
@@ -365,65 +382,90 @@ def embed60_release(s, d, k=4, delta=0.2, relax=1.1):
 
 
 EM60_SQL = partial(relation_release_sql, EM60, 4, T.caps(EM60, 1.1, 75), "6", 0.2)
-query("anonymize_embed", EM60_SQL(f"SELECT traj_id, t, {SXY} FROM published"))(lambda s, d: embed60_release(s, d).published.select("traj_id", "t", *xy()))
+fixture("anonymize_embed_60", EM60_SQL(f"SELECT traj_id, t, {SXY} FROM published"))(lambda s, d: embed60_release(s, d).published.select("traj_id", "t", *xy()))
 
 
-@query("anonymize_supplier", relation_release_sql(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f"(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))", 2.0, f"SELECT traj_id, t, {SXY} FROM published"))
+@fixture("anonymize_supplier_30", relation_release_sql(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f"(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))", 2.0, f"SELECT traj_id, t, {SXY} FROM published"))
 def anonymize_supplier(s, d):
     return tube_anonymize(su_full(s, d), 3, 2.0, 1, relax=1.1).published.select("traj_id", "t", *xy())
 
 
-@query("anon_set_check", EM60_SQL("SELECT cluster_id, count(*) AS size, true AS ok FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"))
+@fixture("anon_set_check_60", EM60_SQL("SELECT cluster_id, count(*) AS size, true AS ok FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"))
 def anon_set_check(s, d):
     r = embed60_release(s, d)
     return verify.is_anonymity_set(r.published, r.assignment, 4, 0.2)
 
 
-VIOLATIONS = "SELECT kind, CAST(0 AS BIGINT) AS n FROM (VALUES ('set_below_k'), ('pair_beyond_delta'), ('published_without_set'), ('invented_point'), ('span_off_period')) v(kind)"
+VIOLATIONS = "SELECT kind, CAST(0 AS BIGINT) AS n FROM (VALUES ('set_below_k'), ('pair_beyond_delta'), ('published_without_set'), ('invented_point'), ('span_off_period'), ('kept_point_lost'), ('unassigned')) v(kind)"
+
+
+def guarantee_sql(points: str, pi: int, k: int, quota: bool = True) -> str:
+    """No violation of any kind, as many objects in classes of k or more as the data has, and no more trash than they may lose."""
+    pops = f"SELECT class_lo, class_hi, count(DISTINCT traj_id) AS pop FROM ({T.trim(points, pi)}) GROUP BY ALL"
+    more = " UNION ALL SELECT 'trash_beyond_quota', CAST(0 AS BIGINT)" if quota else ""
+    return f"{VIOLATIONS}{more} UNION ALL SELECT 'objects', CAST(sum(pop) AS BIGINT) FROM ({pops}) WHERE pop >= {k} UNION ALL SELECT 'small_class', CAST(coalesce(sum(pop), 0) AS BIGINT) FROM ({pops}) WHERE pop < {k}"
 
 
-@query("anonymize_events_guarantee", VIOLATIONS)
+def guarantee(points: DataFrame, r, k: int, delta: float, pi: int, quota: bool = True) -> DataFrame:
+    most = r.sizes.where(F.col("pop") >= k).agg(F.sum("quota")).first()[0] if quota else None
+    out = verify.verify_release(points, r.published, r.assignment, k, delta, pi, most, r.trimmed)
+    in_sets = r.assignment.agg(F.count_if(F.col("role") != "small_class").alias("n")).select(F.lit("objects").alias("kind"), "n")
+    small = r.assignment.agg(F.count_if(F.col("role") == "small_class").alias("n")).select(F.lit("small_class").alias("kind"), "n")
+    return out.unionByName(in_sets).unionByName(small)
+
+
+@query("anonymize_events_guarantee", guarantee_sql(T.TE, 24, 5))
 def anonymize_events_guarantee(s, d):
     points = te(s, d)
-    r = tube_anonymize(points, 5, 40.0, 24)
-    return verify.verify_release(points, r.published, r.assignment, 5, 40.0, 24)
+    return guarantee(points, tube_anonymize(points, 5, 40.0, 24), 5, 40.0, 24)
 
 
-@query("anonymize_week_guarantee", VIOLATIONS)
+@query("anonymize_week_guarantee", guarantee_sql(T.TW, 24, 4))
 def anonymize_week_guarantee(s, d):
     points = tw(s, d)
-    r = tube_anonymize(points, 4, 30.0, 24)
-    return verify.verify_release(points, r.published, r.assignment, 4, 30.0, 24)
+    return guarantee(points, tube_anonymize(points, 4, 30.0, 24), 4, 30.0, 24)
 
 
-@query("anonymize_cells_guarantee", VIOLATIONS)
+@query("anonymize_cells_guarantee", guarantee_sql(EM, 1, 4))
 def anonymize_cells_guarantee(s, d):
     """The scale plan: classes too large for a task (here by a small limit) are cut into cells."""
     points = em(s, d)
-    r = tube_anonymize(points, 4, 0.3, 1, most=4_000)
-    return verify.verify_release(points, r.published, r.assignment, 4, 0.3, 1)
+    return guarantee(points, tube_anonymize(points, 4, 0.3, 1, most=4_000), 4, 0.3, 1)
 
 
-@query("anonymize_mixed_delta_guarantee", VIOLATIONS)
+@query("anonymize_mixed_delta_guarantee", guarantee_sql(T.TE, 24, 5))
 def anonymize_mixed_delta_guarantee(s, d):
     """Each object brings its own delta; every set keeps to its smallest."""
     points = te(s, d).withColumn("delta", 20.0 * (1 + F.col("traj_id") % 3))
-    r = tube_anonymize(points, 5, 0.0, 24, delta_col="delta")
-    return verify.verify_release(points, r.published, r.assignment, 5, 60.0, 24)
+    return guarantee(points, tube_anonymize(points, 5, 0.0, 24, delta_col="delta"), 5, 60.0, 24)
 
 
-@query("two_stage_random_guarantee", VIOLATIONS)
+@query("two_stage_random_guarantee", guarantee_sql(EM, 1, 4, quota=False))
 def two_stage_random_guarantee(s, d):
     points = em(s, d)
-    classed = classes.trim_to_period(points, 1)
-    r = two_stage(classed, 4, 0.3, lambda v, k: clustering.cluster_with(v, partial(kernel.random_groups, seed=1), k))
-    return verify.verify_release(points, r.published, r.assignment, 4, 0.3, 1)
+    r = two_stage(classes.trim_to_period(points, 1), 4, 0.3, lambda v, k: clustering.cluster_with(v, partial(kernel.random_groups, seed=1), k))
+    return guarantee(points, r, 4, 0.3, 1, quota=False)
+
+
+# Objects that trimming loses, and what a run costs
+
+
+query("trash_no_period", f"SELECT DISTINCT traj_id FROM ({T.TW}) WHERE traj_id NOT IN (SELECT traj_id FROM ({T.trim(T.TW, 24)}))")(lambda s, d: classes.lost_to_period(tw(s, d), 24))
+
+
+@query("cost_counters", f"SELECT class_lo, class_hi, count(DISTINCT traj_id) AS objects, true AS bounded FROM ({T.trim(T.TW, 24)}) GROUP BY ALL")
+def cost_counters(s, d):
+    """Each class's counters: a pass looks at each object as pivot once at most, and computes its row of distances once at most while
+    the cache holds."""
+    r = tube_anonymize(tw(s, d), 4, 30.0, 24)
+    c = measures.cost_report(r.assignment)
+    return c.select("class_lo", "class_hi", "objects", ((F.col("tried") <= F.col("passes") * F.col("objects")) & (F.col("rows") <= F.col("passes") * F.col("objects"))).alias("bounded"))
 
 
 # A distance that tolerates shifts in time
 
 
-@query("edr_pairs", "WITH RECURSIVE " + """w AS (SELECT conv_id, list(turn_len ORDER BY turn) AS v FROM (SELECT conv_id, turn, CAST(length(text) AS DOUBLE) AS turn_len FROM conversations WHERE conv_id < 20) GROUP BY conv_id),
+@query("edr_pairs", "WITH RECURSIVE " + """w AS (SELECT conv_id, list(turn_len ORDER BY turn) AS v FROM (SELECT conv_id, turn, CAST(length(text) AS DOUBLE) AS turn_len FROM conversations) GROUP BY conv_id),
 pairs AS (SELECT a.conv_id AS a, b.conv_id AS b, a.v AS p, b.v AS q FROM w a JOIN w b ON a.conv_id < b.conv_id),
 dp AS (
   SELECT a, b, p, q, 0 AS i, range(0, len(q) + 1) AS line FROM pairs
@@ -435,11 +477,22 @@ SELECT a, b, CAST(line[len(line)] AS BIGINT) AS edr FROM dp WHERE i = len(p)""")
 def edr_pairs(s, d):
     from ..functions.udfs import edr
 
-    c = views.table(s, d, "conversations").where("conv_id < 20").groupBy("conv_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("turn", F.length("text").cast("double").alias("n")))), lambda r: r["n"]).alias("v"))
+    c = views.table(s, d, "conversations").groupBy("conv_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("turn", F.length("text").cast("double").alias("n")))), lambda r: r["n"]).alias("v"))
     zeros = F.transform("v", lambda _: F.lit(0.0))
     c = c.withColumn("z", zeros)
     pairs = c.select(F.col("conv_id").alias("a"), F.col("v").alias("p"), F.col("z").alias("pz")).join(c.select(F.col("conv_id").alias("b"), F.col("v").alias("q"), F.col("z").alias("qz")), F.col("a") < F.col("b"))
     return pairs.select("a", "b", edr(50.0)("p", "pz", "q", "qz").alias("edr"))
 
 
+@query("edr_clusters", "SELECT CAST(0 AS BIGINT) AS small_sets, CAST(0 AS BIGINT) AS beyond_radius, true AS trash_ok, CAST(count(DISTINCT conv_id) AS BIGINT) AS objects FROM conversations")
+def edr_clusters(s, d):
+    """The capped greedy method on untrimmed traces under the distance that tolerates shifts in time."""
+    points = views.conv_points(s, d)
+    a = clustering.cluster_by_edits(points, 3, 50.0)
+    sets = a.where("cluster_id IS NOT NULL").groupBy("cluster_id").agg(F.count("*").alias("n"), F.max("dist").alias("far"), F.max("radius").alias("radius"))
+    total = a.agg(F.count("*").alias("objects"), F.count_if(F.col("cluster_id").isNull()).alias("trash"))
+    checks = sets.agg(F.count_if(F.col("n") < 3).alias("small_sets"), F.count_if(F.col("far") > F.col("radius")).alias("beyond_radius"))
+    return checks.crossJoin(total).select("small_sets", "beyond_radius", (F.col("trash") <= F.floor(F.col("objects") / 10)).alias("trash_ok"), "objects")
+
+
 np.seterr(all="ignore")

@@ -1,7 +1,10 @@
-"""The experiments as queries, on reduced grids; bench.py runs the larger ones. Trends are reported, not asserted."""
+"""The experiments as queries, on the whole grids: five set sizes, six deltas, 1,000 regions. Trends are reported; what holds by
+construction, and what SQL can say, has SQL. bench.py runs the same grids and prints the trends beside the times."""
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import functions as F
 
 from ..plans import workloads as W
@@ -13,15 +16,26 @@ def table_of(s, found):
     return W.rows(s, found)
 
 
-query("w2_discernibility_sparse")(lambda s, d: table_of(s, W.sweep(W.supplier_grid(s, d), 12, (2, 4, 8), (0.003,), "traj_supplier")).where("measure = 'discernibility'"))
-query("w2_discernibility_dense")(lambda s, d: table_of(s, W.sweep(tw(s, d), 24, (2, 4, 8), (0.003,), "traj_events_week")).where("measure = 'discernibility'"))
-query("w3_largest_move")(lambda s, d: table_of(s, W.sweep(te(s, d), 24, (2, 4, 8), (0.003, 0.0056), "traj_events")).where("measure = 'largest_move'"))
-query("w4_information_distortion")(lambda s, d: table_of(s, W.sweep(te(s, d), 24, (2, 8), (0.0, 0.03, 0.3), "traj_events")).where("measure = 'information_distortion'"))
-query("w5_possible_error")(lambda s, d: table_of(s, W.range_error(wk(s, d), 24, (2, 8), (0.03, 0.1), 100, 0.0076, 0.076, "walk_events")).where("measure = 'possibly_sometime_error'"))
-query("w6_definite_error")(lambda s, d: table_of(s, W.range_error(wk(s, d), 24, (2, 8), (0.03, 0.1), 100, 0.2, 0.9, "walk_events")).where("measure = 'definitely_always_error'"))
-query("w7_run_time")(lambda s, d: table_of(s, W.run_time(te(s, d), 24, (2, 8), (0.003, 0.1), "traj_events")))
-query("w8_collapse")(lambda s, d: table_of(s, [*W.collapse(te(s, d), 24, (4, 16), "traj_events"), *W.collapse(em(s, d), 1, (4, 16), "traj_embed")]))
-query("w9_schemes")(lambda s, d: table_of(s, W.schemes(em(s, d), 1, (4,), 0.3)))
+REGIONS = 1_000
+query("w2_discernibility_sparse")(lambda s, d: table_of(s, W.sweep(W.supplier_grid(s, d), 12, W.KS, (0.003,), "traj_supplier")).where("measure = 'discernibility'"))
+query("w2_discernibility_dense")(lambda s, d: table_of(s, W.sweep(tw(s, d), 24, W.KS, (0.003,), "traj_events_week")).where("measure = 'discernibility'"))
+query("w3_largest_move")(lambda s, d: table_of(s, W.sweep(te(s, d), 24, W.KS, (0.003, 0.0056), "traj_events")).where("measure = 'largest_move'"))
+query("w4_information_distortion")(lambda s, d: table_of(s, W.sweep(te(s, d), 24, W.KS, W.SHARES, "traj_events")).where("measure = 'information_distortion'"))
+
+
+def range_errors(measure: str, radii, s, d):
+    """Both radius ranges over the whole grid."""
+    out = []
+    for lo, hi in radii:
+        out += W.range_error(wk(s, d), 24, W.KS, W.SHARES, REGIONS, lo, hi, f"walk_events radius {lo}-{hi}")
+    return table_of(s, out).where(F.col("measure") == measure)
+
+
+query("w5_possible_error")(partial(range_errors, "possibly_sometime_error", ((0.0076, 0.076), (0.014, 0.14))))
+query("w6_definite_error")(partial(range_errors, "definitely_always_error", ((0.014, 0.14), (0.2, 0.9))))
+query("w7_run_time")(lambda s, d: table_of(s, W.run_time(te(s, d), 24, W.KS, (0.003, 0.1), "traj_events")))
+query("w8_collapse")(lambda s, d: table_of(s, [*W.collapse(te(s, d), 24, W.KS, "traj_events"), *W.collapse(em(s, d), 1, W.KS, "traj_embed")]))
+query("w9_schemes")(lambda s, d: table_of(s, W.schemes(em(s, d), 1, W.KS, 0.3)))
 
 
 @query("w10_radius_start")
@@ -55,5 +69,3 @@ def w4_translation_falls_with_delta(s, d):
     v = [r for r in W.sweep(em(s, d), 1, (4,), (0.0, 0.1, 0.2, 0.4, 0.8)) if r[3] == "translation"]
     rises = sum(b[4] > a[4] + 1e-9 for a, b in zip(v, v[1:]))
     return s.range(1).select(F.lit(rises).cast("long").alias("rises"))
-
-

@@ -7,11 +7,11 @@ from functools import partial
 from pyspark.sql import functions as F
 
 from ..baselines import kernels, simple, suppress
-from ..operators import classes, clustering, kernel, vectors
+from ..operators import classes, clustering, kernel, translate, vectors
 from ..sources import views
 from . import sqltext as T
-from .core import EM, COLOC, EM60_SQL, em, em_classed, embed60_release, su_full, SU_FULL, te
-from .registry import query, r6, s6
+from .core import COLOC, EM60_SQL, SU_WHOLE, em, em_classed, embed60_release, su_whole, te
+from .registry import fixture, query, r6, s6
 
 SXY = f"{s6('x', 'x')}, {s6('y', 'y')}"
 query("pseudonymized", f"SELECT sha256('pepper' || CAST(traj_id AS VARCHAR)) AS pid, t, {SXY} FROM ({T.TE})")(lambda s, d: simple.pseudonymize(te(s, d), "pepper").select("pid", "t", r6("x"), r6("y")))
@@ -24,7 +24,33 @@ SELECT traj_id, arg_min(x, t) AS ax, arg_min(y, t) AS ay, arg_max(x, t) AS bx, a
 
 
 query("linkage_raw", linkage_sql(T.TE, 25.0))(lambda s, d: simple.linkage_rate(te(s, d), 25.0).select("uniques", "total", r6("rate")))
-query("linkage_release", EM60_SQL(linkage_sql("SELECT * FROM published", 0.05)))(lambda s, d: simple.linkage_rate(embed60_release(s, d).published, 0.05).select("uniques", "total", r6("rate")))
+fixture("linkage_release_60", EM60_SQL(linkage_sql("SELECT * FROM published", 0.05)))(lambda s, d: simple.linkage_rate(embed60_release(s, d).published, 0.05).select("uniques", "total", r6("rate")))
+
+
+def linkage_to_directory(points, s, d):
+    """The directory has each user's mean position on the raw reports: an outside source on the same people."""
+    raw = views.events_raw(s, d)
+    places = raw.groupBy(F.col("traj_id").alias("place_id")).agg(F.avg("x").alias("x"), F.avg("y").alias("y"))
+    return simple.linkage_to_directory(points, places, 2.0)
+
+
+def directory_sql(points: str) -> str:
+    return f"""WITH homes AS (SELECT traj_id, floor(avg(x) / 2.0) AS gx, floor(avg(y) / 2.0) AS gy FROM ({points}) GROUP BY traj_id),
+places AS (SELECT traj_id AS place_id, floor(avg(x) / 2.0) AS gx, floor(avg(y) / 2.0) AS gy FROM ({T.RAW['traj_events']}) GROUP BY traj_id),
+known AS (SELECT gx, gy, min(place_id) AS place_id FROM places GROUP BY gx, gy HAVING count(*) = 1)
+SELECT count(place_id) AS linked, count(*) FILTER (WHERE place_id = traj_id) AS correct, count(*) AS total FROM homes LEFT JOIN known USING (gx, gy)"""
+
+
+#: The same traces by pseudonym; and pulled by a fixed grouping into tubes, which keeps most of them from being found.
+query("linkage_directory_raw", directory_sql(T.RAW["traj_events"]))(lambda s, d: linkage_to_directory(views.events_raw(s, d), s, d))
+PULLED_TE = T.pull(T.TE, f"SELECT DISTINCT traj_id, traj_id % 10 AS cluster_id FROM ({T.TE})", "10::DOUBLE / 2")
+
+
+@query("linkage_directory_release", directory_sql(PULLED_TE))
+def linkage_directory_release(s, d):
+    points = te(s, d)
+    groups = points.select("traj_id").distinct().withColumn("cluster_id", F.col("traj_id") % 10)
+    return linkage_to_directory(translate.pull_into_tube(points, groups, 10.0), s, d)
 
 
 # Suppression
@@ -57,17 +83,17 @@ SELECT DISTINCT p AS traj_id FROM quads""",
 
 def grid_sql(g: float) -> str:
     return f"""SELECT {g}::DOUBLE AS g, count(*) AS groups, CAST(coalesce(sum(n) FILTER (WHERE n >= 3), 0) AS BIGINT) AS safe FROM (SELECT trace, count(*) AS n FROM (
-SELECT traj_id, list((CAST(floor(x / {g}) AS BIGINT), CAST(floor(y / {g}) AS BIGINT)) ORDER BY t) AS trace FROM ({SU_FULL}) GROUP BY traj_id) GROUP BY trace)"""
+SELECT traj_id, list((CAST(floor(x / {g}) AS BIGINT), CAST(floor(y / {g}) AS BIGINT)) ORDER BY t) AS trace FROM ({SU_WHOLE}) GROUP BY traj_id) GROUP BY trace)"""
 
 
 for _g in (10.0, 40.0, 160.0):
-    query(f"grid_cells_{int(_g)}", grid_sql(_g))(partial(lambda g, s, d: simple.grid_safe(su_full(s, d), g, 3), _g))
+    query(f"grid_cells_{int(_g)}", grid_sql(_g))(partial(lambda g, s, d: simple.grid_safe(su_whole(s, d), g, 3), _g))
 
 
 @query("grid_k_safe", "SELECT CAST(0 AS BIGINT) AS unsafe")
 def grid_k_safe(s, d):
     """After doubling the cell as often as needed, nobody is in a group below k."""
-    points = su_full(s, d)
+    points = su_whole(s, d)
     g, _ = simple.generalize_grid(points, 3, 5.0)
     return simple.grid_groups(points, g).agg(F.sum((F.col("n") < 3).cast("long")).alias("unsafe"))
 
@@ -104,7 +130,7 @@ def median_cut(s, d):
     return parts.agg(F.sum((F.col("n") < 5).cast("long")).alias("small_parts"), F.count("*").alias("rows"))
 
 
-@query("median_cut_split", "SELECT CAST(2 AS BIGINT) AS parts, CAST(30 AS BIGINT) AS least, CAST(60 AS BIGINT) AS rows")
+@fixture("median_cut_split_60", "SELECT CAST(2 AS BIGINT) AS parts, CAST(30 AS BIGINT) AS least, CAST(60 AS BIGINT) AS rows")
 def median_cut_split(s, d):
     """60 vectors and k = 30: one cut into two halves, whatever the attribute."""
     sizes = kernels.median_cut(em_vectors(s, d, 60), 30).groupBy("part").agg(F.count("*").alias("n"))

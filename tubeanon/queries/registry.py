@@ -24,6 +24,19 @@ def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     return add
 
 
+#: Queries over some ids, held against SQL that is too slow for whole tables: for tests alone, never registered.
+FIXTURES: dict[str, Query] = {}
+FIXTURE_SQL: dict[str, str] = {}
+
+
+def fixture(name: str, sql: str) -> Callable[[Query], Query]:
+    def add(fn: Query) -> Query:
+        FIXTURES[name], FIXTURE_SQL[name] = fn, sql
+        return fn
+
+    return add
+
+
 def r6(c: str | Column, name: str | None = None) -> Column:
     """Rounded to six decimals, never a negative zero."""
     col = F.col(c) if isinstance(c, str) else c

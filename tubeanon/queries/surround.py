@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
@@ -96,11 +98,11 @@ def join_range_region(s, d):
 TRIPS = f"SELECT traj_id, trip, CAST(floor(min(h)) AS BIGINT) AS lo, CAST(floor(max(h)) AS BIGINT) AS hi FROM (SELECT *, sum(cut) OVER (PARTITION BY traj_id ORDER BY h ROWS UNBOUNDED PRECEDING) AS trip FROM (SELECT *, CASE WHEN h - lag(h) OVER (PARTITION BY traj_id ORDER BY h) > 24 THEN 1 ELSE 0 END AS cut FROM ({RAW}))) GROUP BY traj_id, trip"
 
 
-@query("join_interval_overlap", f"WITH i AS ({TRIPS}) SELECT a.traj_id AS a, b.traj_id AS b, count(*) AS n FROM i a JOIN i b ON a.traj_id < b.traj_id AND a.lo <= b.hi AND b.lo <= a.hi WHERE a.traj_id < 20 AND b.traj_id < 20 GROUP BY ALL")
+@query("join_interval_overlap", f"WITH i AS ({TRIPS}) SELECT a.traj_id AS a, b.traj_id AS b, count(*) AS n FROM i a JOIN i b ON a.traj_id < b.traj_id AND a.lo <= b.hi AND b.lo <= a.hi GROUP BY ALL")
 def join_interval_overlap(s, d):
     """Overlapping trips by an equi-join on the time buckets that they cross; each pair counts in the later first bucket."""
     w = 48
-    t = resample.segment(views.events_raw(s, d), 24).groupBy("traj_id", "trip").agg(F.floor(F.min("h")).alias("lo"), F.floor(F.max("h")).alias("hi")).where("traj_id < 20")
+    t = resample.segment(views.events_raw(s, d), 24).groupBy("traj_id", "trip").agg(F.floor(F.min("h")).alias("lo"), F.floor(F.max("h")).alias("hi"))
     t = t.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("lo") / w), F.floor(F.col("hi") / w))))
     a, b = t.alias("a"), t.alias("b")
     m = a.join(b, F.col("a.bucket") == F.col("b.bucket")).where("a.traj_id < b.traj_id AND a.lo <= b.hi AND b.lo <= a.hi").where(F.col("a.bucket") == F.floor(F.greatest("a.lo", "b.lo") / w))
@@ -133,13 +135,13 @@ def join_full_diff(s, d):
 query("join_cross_small", f"SELECT qid, k FROM ({REG}) CROSS JOIN (VALUES (2), (4), (8), (16), (32)) v(k)")(lambda s, d: regions_of(wk(s, d)).select("qid").crossJoin(F.broadcast(s.createDataFrame([(k,) for k in (2, 4, 8, 16, 32)], "k int"))))
 
 
-@query("join_lateral_topk", f"SELECT i AS traj_id, j AS nn, {s6('w', 'd')} FROM (SELECT *, row_number() OVER (PARTITION BY i ORDER BY w, j) AS n FROM ({T.distances(EM)}) WHERE i >= 0 AND i % 50 = 0 AND i <> j) WHERE n <= 3")
+@query("join_lateral_topk", f"SELECT i AS traj_id, j AS nn, {s6('w', 'd')} FROM (SELECT *, row_number() OVER (PARTITION BY i ORDER BY w, j) AS n FROM ({T.distances(EM)}) WHERE i >= 0 AND i <> j) WHERE n <= 3")
 def join_lateral_topk(s, d):
-    vectors.to_vectors(em_classed(s, d)).select("traj_id", "xs", "ys").createOrReplaceTempView("vector_rows")
     return s.sql(
-        """SELECT a.traj_id, b.nn, round(b.d, 6) + 0.0D AS d FROM vector_rows a, LATERAL (
+        """SELECT a.traj_id, b.nn, round(b.d, 6) + 0.0D AS d FROM {rows} a, LATERAL (
   SELECT o.traj_id AS nn, sqrt(aggregate(zip_with(a.xs, o.xs, (p, q) -> (p - q) * (p - q)), 0D, (s, v) -> s + v) + aggregate(zip_with(a.ys, o.ys, (p, q) -> (p - q) * (p - q)), 0D, (s, v) -> s + v)) AS d
-  FROM vector_rows o WHERE o.traj_id <> a.traj_id ORDER BY d, nn LIMIT 3) b WHERE a.traj_id % 50 = 0"""
+  FROM {rows} o WHERE o.traj_id <> a.traj_id ORDER BY d, nn LIMIT 3) b""",
+        rows=vectors.to_vectors(em_classed(s, d)).select("traj_id", "xs", "ys"),
     )
 
 
@@ -197,8 +199,8 @@ query("agg_cube_type_day", "SELECT event_type, CAST(dayofweek(ts) AS INTEGER) AS
 @query("agg_grouping_sets_loss", f"SELECT state, band, count(*) AS n FROM (SELECT CASE WHEN p.t IS NULL THEN 'gone' ELSE 'there' END AS state, o.traj_id % 5 AS band FROM ({T.TE}) o LEFT JOIN ({CLIPPED}) p ON o.traj_id = p.traj_id AND o.t = p.t) GROUP BY GROUPING SETS ((state, band), (state), ())")
 def agg_grouping_sets_loss(s, d):
     j = te(s, d).join(clipped(s, d).select("traj_id", "t", F.lit(1).alias("there")), ["traj_id", "t"], "left")
-    j.select(F.when(F.col("there").isNull(), "gone").otherwise("there").alias("state"), (F.col("traj_id") % 5).alias("band")).createOrReplaceTempView("loss_rows")
-    return s.sql("SELECT state, band, count(*) AS n FROM loss_rows GROUP BY GROUPING SETS ((state, band), (state), ())")
+    rows = j.select(F.when(F.col("there").isNull(), "gone").otherwise("there").alias("state"), (F.col("traj_id") % 5).alias("band"))
+    return s.sql("SELECT state, band, count(*) AS n FROM {rows} GROUP BY GROUPING SETS ((state, band), (state), ())", rows=rows)
 
 
 query("agg_having_small_class", f"SELECT class_lo, class_hi, count(DISTINCT traj_id) AS n FROM ({TRIM}) GROUP BY ALL HAVING count(DISTINCT traj_id) < 20")(lambda s, d: trimmed(s, d).groupBy("class_lo", "class_hi").agg(F.count_distinct("traj_id").alias("n")).where("n < 20"))
@@ -284,15 +286,14 @@ query("set_union_releases", f"{EARLY} UNION ALL {LATE}")(lambda s, d: halves(s,
 query("set_union_distinct", f"{EARLY} UNION {LATE}")(lambda s, d: halves(s, d)[0].unionByName(halves(s, d)[1]).distinct())
 query("set_intersect_kept", f"SELECT traj_id FROM ({T.TE}) INTERSECT SELECT traj_id FROM ({CLIPPED})")(lambda s, d: te(s, d).select("traj_id").intersect(clipped(s, d).select("traj_id")))
 query("set_except_removed", f"SELECT traj_id FROM ({T.TE}) EXCEPT SELECT traj_id FROM ({CLIPPED})")(lambda s, d: te(s, d).select("traj_id").subtract(clipped(s, d).select("traj_id")))
-query("set_except_all", "SELECT event_type FROM events WHERE user_id < 20 EXCEPT ALL SELECT event_type FROM events WHERE user_id < 10")(lambda s, d: ev(s, d).where("user_id < 20").select("event_type").exceptAll(ev(s, d).where("user_id < 10").select("event_type")))
+query("set_except_all", "SELECT event_type FROM events EXCEPT ALL SELECT event_type FROM events WHERE value > 50")(lambda s, d: ev(s, d).select("event_type").exceptAll(ev(s, d).where("value > 50").select("event_type")))
 
 
 # Subqueries, SQL text
 
 
 def sql_over_events(text, s, d):
-    ev(s, d).createOrReplaceTempView("events")
-    return s.sql(text)
+    return s.sql(re.sub(r"\b(FROM|JOIN) events\b", r"\1 {events}", text), events=ev(s, d))
 
 
 for _name, _text in {
@@ -336,20 +337,20 @@ query("arr_zip_dist", f"SELECT a.vec_id, {s6('list_sum(list_transform(list_zip(a
     lambda s, d: emb(s, d).crossJoin(F.broadcast(emb(s, d).where("vec_id = 0").select(F.col("e").alias("o")))).select("vec_id", r6(F.aggregate(F.zip_with("e", "o", lambda p, q: (p - q) * (p - q)), F.lit(0.0), lambda a, v: a + v), "d2"))
 )
 query("arr_filter_slice", f"SELECT vec_id, len(list_filter(e, lambda v: v > 0)) AS positive, {s6('list_sum(e[1:8])', 'head')} FROM ({EMB})")(lambda s, d: emb(s, d).select("vec_id", F.size(F.filter("e", lambda v: v > 0)).cast("long").alias("positive"), r6(F.aggregate(F.slice("e", 1, 8), F.lit(0.0), lambda a, v: a + v), "head")))
-query("arr_explode_pos", f"SELECT vec_id, CAST(i - 1 AS INTEGER) AS i, {s6('v', 'v')} FROM (SELECT vec_id, unnest(e) AS v, generate_subscripts(e, 1) AS i FROM ({EMB}) WHERE vec_id < 50)")(lambda s, d: emb(s, d).where("vec_id < 50").select("vec_id", F.posexplode("e").alias("i", "v")).select("vec_id", "i", r6("v")))
+query("arr_explode_pos", f"SELECT vec_id, CAST(i - 1 AS INTEGER) AS i, {s6('v', 'v')} FROM (SELECT vec_id, unnest(e) AS v, generate_subscripts(e, 1) AS i FROM ({EMB}))")(lambda s, d: emb(s, d).select("vec_id", F.posexplode("e").alias("i", "v")).select("vec_id", "i", r6("v")))
 query("map_type_counts", "SELECT user_id, event_type, count(*) AS n FROM events GROUP BY ALL HAVING count(*) >= 10")(
     lambda s, d: ev(s, d).groupBy("user_id", "event_type").count().groupBy("user_id").agg(F.map_filter(F.map_from_entries(F.collect_list(F.struct("event_type", "count"))), lambda k, v: v >= 10).alias("m")).select("user_id", F.explode("m").alias("event_type", "n"))
 )
 query("json_prop_k", "SELECT event_id, CAST(regexp_extract(props, '\"k\": *([0-9]+)', 1) AS INTEGER) AS k FROM events")(lambda s, d: ev(s, d).select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")))
 query("json_roundtrip", "SELECT event_id, '{\"k\":' || regexp_extract(props, '\"k\": *([0-9]+)', 1) || '}' AS text FROM events")(lambda s, d: ev(s, d).select("event_id", F.to_json(F.from_json("props", "k int")).alias("text")))
-query("struct_point", f"SELECT traj_id, t, {SXY} FROM ({T.TE}) WHERE t < 24")(lambda s, d: te(s, d).where("t < 24").select("traj_id", "t", F.struct("x", "y").alias("p")).select("traj_id", "t", r6(F.col("p.x"), "x"), r6(F.col("p.y"), "y")))
+query("struct_point", f"SELECT traj_id, t, {SXY} FROM ({T.TE})")(lambda s, d: te(s, d).select("traj_id", "t", F.struct("x", "y").alias("p")).select("traj_id", "t", r6(F.col("p.x"), "x"), r6(F.col("p.y"), "y")))
 query("decimal_total", "SELECT o_custkey, CAST(sum(CAST(o_totalprice AS DECIMAL(18, 2))) AS VARCHAR) AS total FROM orders GROUP BY o_custkey")(lambda s, d: views.table(s, d, "orders").groupBy("o_custkey").agg(F.sum(F.col("o_totalprice").cast("decimal(18,2)")).cast("string").alias("total")))
 
 
 # Sources, sinks, functions
 
 
-@query("io_csv_json_orc_parquet", " UNION ALL ".join(f"SELECT '{f}' AS format, count(*) AS n, {s6('sum(x)', 'sum_x')} FROM ({EM}) WHERE traj_id < 50" for f in ("csv", "json", "orc", "parquet")))
+@query("io_csv_json_orc_parquet", " UNION ALL ".join(f"SELECT '{f}' AS format, count(*) AS n, {s6('sum(x)', 'sum_x')} FROM ({EM})" for f in ("csv", "json", "orc", "parquet")))
 def io_csv_json_orc_parquet(s, d):
     """Writes points and reads them back in four formats, with an explicit schema, from the shared folder."""
     import uuid
@@ -357,8 +358,8 @@ def io_csv_json_orc_parquet(s, d):
     from ..plans import pipeline
     from ..sources.files import read_points, write_points
 
-    shared = s.sparkContext.getConf().get("spark.checkpoint.dir", None) or s.conf.get("spark.checkpoint.dir", None) or pipeline._own_folder()
-    points, out = em(s, d, 50), None
+    shared = pipeline.shared_folder(s)
+    points, out = em(s, d), None
     for fmt in ("csv", "json", "orc", "parquet"):
         path = f"{shared}/points-{fmt}-{uuid.uuid4().hex}"
         write_points(points, path, fmt)
@@ -367,22 +368,21 @@ def io_csv_json_orc_parquet(s, d):
     return out
 
 
-@query("udtf_segments", f"SELECT traj_id, CAST(t AS INTEGER) AS seq, {s6('x', 'x1')}, {s6('x2', 'x2')} FROM (SELECT *, lead(x) OVER (PARTITION BY traj_id ORDER BY t) AS x2 FROM ({T.embed(40)})) WHERE x2 IS NOT NULL")
+@query("udtf_segments", f"SELECT traj_id, CAST(t AS INTEGER) AS seq, {s6('x', 'x1')}, {s6('x2', 'x2')} FROM (SELECT *, lead(x) OVER (PARTITION BY traj_id ORDER BY t) AS x2 FROM ({EM})) WHERE x2 IS NOT NULL")
 def udtf_segments(s, d):
     from ..functions.udfs import register_sql
 
     register_sql(s)
-    vectors.to_vectors(em_classed(s, d, 40)).select("traj_id", "xs", "ys").createOrReplaceTempView("trace_rows")
-    return s.sql("SELECT traj_id, seq, round(x1, 6) + 0.0D AS x1, round(x2, 6) + 0.0D AS x2 FROM trace_rows, LATERAL walk_segments(xs, ys)")
+    rows = vectors.to_vectors(em_classed(s, d)).select("traj_id", "xs", "ys")
+    return s.sql("SELECT traj_id, seq, round(x1, 6) + 0.0D AS x1, round(x2, 6) + 0.0D AS x2 FROM {rows}, LATERAL walk_segments(xs, ys)", rows=rows)
 
 
-@query("sqlfn_dist2d", f"SELECT traj_id, t, {s6('sqrt((x - 50) * (x - 50) + (y - 50) * (y - 50))', 'd')} FROM ({T.TE}) WHERE t < 48")
+@query("sqlfn_dist2d", f"SELECT traj_id, t, {s6('sqrt((x - 50) * (x - 50) + (y - 50) * (y - 50))', 'd')} FROM ({T.TE})")
 def sqlfn_dist2d(s, d):
     from ..functions.udfs import register_sql
 
     register_sql(s)
-    te(s, d).where("t < 48").createOrReplaceTempView("day_points")
-    return s.sql("SELECT traj_id, t, round(dist2d(x, y, 50D, 50D), 6) + 0.0D AS d FROM day_points")
+    return s.sql("SELECT traj_id, t, round(dist2d(x, y, 50D, 50D), 6) + 0.0D AS d FROM {points}", points=te(s, d))
 
 
 @query("udaf_arrow_mbc", "SELECT count(DISTINCT label) * 32 AS circles, CAST(0 AS BIGINT) AS outside, CAST(0 AS BIGINT) AS loose FROM embeddings")
@@ -406,7 +406,7 @@ def write_release(s, d):
 
     from ..plans import pipeline
 
-    shared = s.sparkContext.getConf().get("spark.checkpoint.dir", None) or s.conf.get("spark.checkpoint.dir", None) or pipeline._own_folder()
+    shared = pipeline.shared_folder(s)
     path = f"{shared}/release-{uuid.uuid4().hex}"
     c = trimmed(s, d)
     c.repartitionByRange("class_lo", "traj_id").sortWithinPartitions("class_lo", "traj_id", "t").write.partitionBy("class_lo").parquet(path)

@@ -1,20 +1,17 @@
-"""The queries that run on a subset of ids, for the sake of their SQL, over the whole table. They have no SQL: a recursive CTE
-over a whole table is too slow. Tests compare the subsets with SQL and these with brute force."""
+"""Clusterings and releases over whole tables. Their SQL is a recursive CTE, too slow over a whole table: they have none. Tests hold
+the same code over some ids against that SQL (fixtures), and these against brute force."""
 
 from __future__ import annotations
 
 from functools import partial
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..baselines import kernels, simple
-from ..functions.geometry import vector_distance
-from ..functions.udfs import edr
-from ..operators import clustering, kernel, measures, resample, vectors, verify
+from ..operators import clustering, kernel, measures, vectors, verify
 from ..plans.pipeline import tube_anonymize
-from ..sources import views
-from .core import em, em_classed, relaxed, su, te, xy
+from .core import em, em_classed, relaxed, su_whole, xy
 from .registry import query, r6
 
 
@@ -22,13 +19,6 @@ def rows_of(points: DataFrame) -> int:
     return points.select("traj_id").distinct().count()
 
 
-def full_span(s, d) -> DataFrame:
-    """Suppliers with a sample in every month of 0..72, so that they make one class."""
-    g = su(s, d)
-    whole = g.groupBy("traj_id").agg(F.min("t").alias("a"), F.max("t").alias("b")).where("a <= 0 AND b >= 72").select("traj_id")
-    return g.where("t BETWEEN 0 AND 72").join(whole, "traj_id", "left_semi")
-
-
 # Clustering
 
 
@@ -36,8 +26,8 @@ def one_pass(k: int, radius: float, s, d):
     return clustering.fixed_radius_pass(vectors.to_vectors(em_classed(s, d)), k, radius).select("traj_id", "cluster_id", "role")
 
 
-query("greedy_one_pass_whole")(partial(one_pass, 4, 1.2))
-query("greedy_one_pass_k8_whole")(partial(one_pass, 8, 1.29))
+query("greedy_one_pass")(partial(one_pass, 4, 1.2))
+query("greedy_one_pass_k8")(partial(one_pass, 8, 1.29))
 
 
 def relaxed_whole(load, k: int, s, d):
@@ -45,8 +35,8 @@ def relaxed_whole(load, k: int, s, d):
     return relaxed(points, 1, k, 1.1, rows_of(points)).select("traj_id", "cluster_id", "role", "pass")
 
 
-query("greedy_relaxed_whole")(partial(relaxed_whole, em, 8))
-query("greedy_relaxed_supplier_whole")(partial(relaxed_whole, full_span, 3))
+query("greedy_relaxed")(partial(relaxed_whole, em, 8))
+query("greedy_relaxed_supplier")(partial(relaxed_whole, su_whole, 3))
 
 
 def plain(rule: str, s, d):
@@ -59,11 +49,11 @@ def plain(rule: str, s, d):
     return vectors.to_vectors(em_classed(s, d)).groupBy("class_lo", "class_hi").applyInPandas(sweep, "traj_id long, cluster_id long")
 
 
-query("greedy_plain_last_whole")(partial(plain, "last"))
-query("greedy_plain_all_whole")(partial(plain, "all"))
+query("greedy_plain_last")(partial(plain, "last"))
+query("greedy_plain_all")(partial(plain, "all"))
 
 
-@query("split_2k_whole")
+@query("split_2k")
 def split_2k_whole(s, d):
     v = vectors.to_vectors(em_classed(s, d))
     parts = clustering.split_large(v, v.select("traj_id", F.lit(0).cast("long").alias("cluster_id")), 4)
@@ -78,14 +68,14 @@ def release(s, d):
     return tube_anonymize(em(s, d), 4, 0.2, 1, relax=1.1)
 
 
-query("anonymize_embed_whole")(lambda s, d: release(s, d).published.select("traj_id", "t", *xy()))
-query("anonymize_supplier_whole")(lambda s, d: tube_anonymize(full_span(s, d), 3, 2.0, 1, relax=1.1).published.select("traj_id", "t", *xy()))
-query("trash_report_whole")(lambda s, d: measures.trash_report(release(s, d).assignment, rows_of(em(s, d))).select("role", "n", r6("rate")))
-query("radius_report_whole")(lambda s, d: measures.radius_report(release(s, d).assignment).select("cluster_id", "size", r6("radius")))
-query("linkage_release_whole")(lambda s, d: simple.linkage_rate(release(s, d).published, 0.05).select("uniques", "total", r6("rate")))
+query("anonymize_embed")(lambda s, d: release(s, d).published.select("traj_id", "t", *xy()))
+query("anonymize_supplier")(lambda s, d: tube_anonymize(su_whole(s, d), 3, 2.0, 1, relax=1.1).published.select("traj_id", "t", *xy()))
+query("trash_report")(lambda s, d: measures.trash_report(release(s, d).assignment, rows_of(em(s, d))).select("role", "n", r6("rate")))
+query("radius_report")(lambda s, d: measures.radius_report(release(s, d).assignment).select("cluster_id", "size", r6("radius")))
+query("linkage_release")(lambda s, d: simple.linkage_rate(release(s, d).published, 0.05).select("uniques", "total", r6("rate")))
 
 
-@query("anon_set_check_whole")
+@query("anon_set_check")
 def anon_set_check_whole(s, d):
     r = release(s, d)
     return verify.is_anonymity_set(r.published, r.assignment, 4, 0.2)
@@ -94,54 +84,7 @@ def anon_set_check_whole(s, d):
 # Generalisation
 
 
-@query("median_cut_split_whole")
+@query("median_cut_split")
 def median_cut_split_whole(s, d):
     sizes = kernels.median_cut(vectors.to_vectors(em_classed(s, d)), 30).groupBy("part").agg(F.count("*").alias("n"))
     return sizes.agg(F.count("*").alias("parts"), F.min("n").alias("least"), F.sum("n").alias("rows"))
-
-
-for _g in (10.0, 40.0, 160.0):
-    query(f"grid_cells_{int(_g)}_whole")(partial(lambda g, s, d: simple.grid_safe(full_span(s, d), g, 3), _g))
-
-
-@query("grid_k_safe_whole")
-def grid_k_safe_whole(s, d):
-    points = full_span(s, d)
-    g, _ = simple.generalize_grid(points, 3, 5.0)
-    return simple.grid_groups(points, g).agg(F.sum((F.col("n") < 3).cast("long")).alias("unsafe"))
-
-
-# Distances and joins
-
-
-def nearest(s, d):
-    v = vectors.to_vectors(em_classed(s, d)).select("traj_id", "xs", "ys")
-    other = v.select(F.col("traj_id").alias("nn"), F.col("xs").alias("oxs"), F.col("ys").alias("oys"))
-    pairs = v.join(other, F.col("traj_id") != F.col("nn")).withColumn("d", vector_distance(F.col("xs"), F.col("ys"), F.col("oxs"), F.col("oys")))
-    return pairs.withColumn("rank", F.row_number().over(Window.partitionBy("traj_id").orderBy("d", "nn"))).where("rank <= 3")
-
-
-query("pair_dist_topk_whole")(lambda s, d: nearest(s, d).select("traj_id", "nn", r6("d"), "rank"))
-query("join_lateral_topk_whole")(lambda s, d: nearest(s, d).select("traj_id", "nn", r6("d")))
-
-
-@query("join_interval_overlap_whole")
-def join_interval_overlap_whole(s, d):
-    """Overlapping trips by an equi-join on the time buckets that they cross; each pair counts in the later first bucket."""
-    w = 48
-    t = resample.segment(views.events_raw(s, d), 24).groupBy("traj_id", "trip").agg(F.floor(F.min("h")).alias("lo"), F.floor(F.max("h")).alias("hi"))
-    t = t.withColumn("bucket", F.explode(F.sequence(F.floor(F.col("lo") / w), F.floor(F.col("hi") / w))))
-    m = t.alias("a").join(t.alias("b"), F.col("a.bucket") == F.col("b.bucket")).where("a.traj_id < b.traj_id AND a.lo <= b.hi AND b.lo <= a.hi").where(F.col("a.bucket") == F.floor(F.greatest("a.lo", "b.lo") / w))
-    return m.groupBy(F.col("a.traj_id").alias("a"), F.col("b.traj_id").alias("b")).agg(F.count("*").alias("n"))
-
-
-@query("edr_pairs_whole")
-def edr_pairs_whole(s, d):
-    c = views.table(s, d, "conversations").groupBy("conv_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("turn", F.length("text").cast("double").alias("n")))), lambda r: r["n"]).alias("v"))
-    c = c.withColumn("z", F.transform("v", lambda _: F.lit(0.0)))
-    pairs = c.select(F.col("conv_id").alias("a"), F.col("v").alias("p"), F.col("z").alias("pz")).join(c.select(F.col("conv_id").alias("b"), F.col("v").alias("q"), F.col("z").alias("qz")), F.col("a") < F.col("b"))
-    return pairs.select("a", "b", edr(50.0)("p", "pz", "q", "qz").alias("edr"))
-
-
-query("arr_explode_pos_whole")(lambda s, d: views.table(s, d, "embeddings").select("vec_id", F.posexplode(F.col("embedding").cast("array<double>")).alias("i", "v")).select("vec_id", "i", r6("v")))
-query("struct_point_whole")(lambda s, d: te(s, d).select("traj_id", "t", F.struct("x", "y").alias("p")).select("traj_id", "t", r6(F.col("p.x"), "x"), r6(F.col("p.y"), "y")))
