@@ -102,15 +102,18 @@ def test_predicates_against_dense_sampling_and_their_implications(spark):
         ranges.matches(points, df, "definitely_sometime", delta)
 
 
-def test_three_plans_of_the_possible_count_agree(spark, monkeypatch):
+def test_three_plans_of_the_counts_agree(spark):
     rng = np.random.default_rng(1)
     points = path_points(spark, {i: rng.uniform(0, 100, (30, 2)) for i in range(20)})
-    regions = ranges.make_regions(points, 30, 0.05, 0.4, 1, 20)
-    want = rows(ranges.q_possible(points, regions, 3.0), "qid", "n")
-    assert rows(ranges.q_possible_binned(points, regions, 3.0, 15.0), "qid", "n") == want
-    monkeypatch.setattr(ranges, "BROADCAST_REGIONS", 0)
-    assert rows(ranges.q_possible(points, regions, 3.0), "qid", "n") == want
-    assert any(n for _, n in want)
+    regions = ranges.make_regions(points, 30, 0.05, 1.4, 1, 20)
+    for q in (ranges.q_possible, ranges.q_definite):
+        for mode in ("segments", "ticks"):
+            want = rows(q(points, regions, 3.0, mode), "qid", "n")
+            for cell in (None, 15.0, 1000.0):
+                assert rows(q(points, regions, 3.0, mode, most=0, cell=cell), "qid", "n") == want
+            by_bucket = ranges.motion(points, regions, mode, most=0).where(ranges.PREDICATES["possibly_sometime" if q is ranges.q_possible else "definitely_always"](3.0))
+            assert rows(ranges.counts(by_bucket, regions), "qid", "n") == want
+    assert any(n for _, n in rows(ranges.q_definite(points, regions, 3.0), "qid", "n"))
 
 
 @pytest.mark.parametrize("k,delta,most", [(2, 0.0, 64_000_000), (4, 6.0, 64_000_000), (4, 6.0, 600)])
@@ -202,13 +205,120 @@ def test_whole_table_queries_leave_no_id_out(spark, sf):
 
     e = sorted((r.vec_id, r.embedding) for r in spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "embedding").collect())
     ids, X = [i for i, _ in e], np.array([[*v[0::2], *v[1::2]] for _, v in e], float)
-    got = {r.traj_id: r.cluster_id for r in QUERIES["greedy_one_pass_whole"](spark, sf).collect()}
+    got = {r.traj_id: r.cluster_id for r in QUERIES["greedy_one_pass"](spark, sf).collect()}
     assert got == {i: ids[c] if c >= 0 else None for i, c in zip(ids, plain_pass(X, 4, 1.2))}
-    assert len(ids) > 60 and QUERIES["greedy_relaxed_whole"](spark, sf).count() == len(ids)
-    assert tuple(QUERIES["split_2k_whole"](spark, sf).first()) == (0, len(ids))
-    near = {}
-    for r in QUERIES["pair_dist_topk_whole"](spark, sf).collect():
-        near.setdefault(r.traj_id, {})[r["rank"]] = r.nn
-    d = np.sqrt(((X[:, None] - X[None]) ** 2).sum(2))
-    np.fill_diagonal(d, np.inf)
-    assert near == {i: {n + 1: ids[j] for n, j in enumerate(np.lexsort((ids, d[a]))[:3])} for a, i in enumerate(ids)}
+    assert len(ids) > 60 and QUERIES["greedy_relaxed"](spark, sf).count() == len(ids)
+    assert tuple(QUERIES["split_2k"](spark, sf).first()) == (0, len(ids))
+
+
+def test_a_release_of_nothing_or_of_less_fails_the_check(spark):
+    rng = np.random.default_rng(2)
+    points = path_points(spark, {i: rng.uniform(0, 40, (9, 2)) for i in range(40)})
+    r = tube_anonymize(points, 4, 5.0, 4)
+    quota = r.sizes.agg(F.sum("quota")).first()[0]
+    found = lambda published, assignment: {x["kind"]: x["n"] for x in verify.verify_release(points, published, assignment, 4, 5.0, 4, quota, r.trimmed).collect()}
+    assert not any(found(r.published, r.assignment).values())
+    assert found(r.published.limit(0), r.assignment)["kept_point_lost"] > 0
+    nothing = r.assignment.withColumn("cluster_id", F.lit(None).cast("long")).withColumn("role", F.lit("outlier"))
+    assert found(r.published.limit(0), nothing)["trash_beyond_quota"] == 40 - quota
+    assert found(r.published.limit(0), r.assignment.limit(0))["unassigned"] == 40
+
+
+def test_trash_by_cause_and_cost_counters(spark):
+    points = path_points(spark, {i: [(i, 0)] * 9 for i in range(12)}).unionByName(path_points(spark, {90: [(0, 0)] * 2, 91: [(5, 5)]}, first=5))
+    r = tube_anonymize(points, 3, 1.0, 4)
+    assert rows(classes.lost_to_period(points, 4), "traj_id") == [(90,), (91,)]
+    report = {x["role"]: (x["n"], round(x["rate"], 4)) for x in measures.trash_report(r.assignment, 14).collect()}
+    assert report["no_period"] == (2, round(2 / 14, 4)) and sum(n for n, _ in report.values()) == 14
+    c = measures.cost_report(r.assignment).first()
+    assert c["objects"] == 12 and 0 < c["tried"] <= 12 * c["passes"] and 0 < c["rows"] <= 12 * c["passes"]
+
+
+@pytest.mark.parametrize("spread", ["even", "ties", "skew"])
+def test_cells_keep_k_rows_and_the_quota(spark, spread):
+    """Cut classes lose no more than their class may, however positions are spread."""
+    rng = np.random.default_rng(4)
+    at = {"even": lambda i: rng.uniform(0, 100, 2), "ties": lambda i: (0.0, 0.0) if i % 20 else rng.uniform(0, 100, 2), "skew": lambda i: rng.exponential(1, 2) ** 4}[spread]
+    paths = {}
+    for i in range(300):
+        x, y = at(i)
+        paths[i] = [(x + a, y + b) for a, b in rng.uniform(0, 1, (5, 2))]
+    points = path_points(spark, paths)
+    for most in (10 * 20, 10 * 3):
+        r = tube_anonymize(points, 4, 3.0, 4, most=most)
+        sizes = {x["cell"]: x["n"] for x in r.assignment.groupBy("cell").agg(F.count("*").alias("n")).collect()}
+        assert min(sizes.values()) >= 4 and len(sizes) > 1 and sum(sizes.values()) == 300
+        assert r.assignment.where("role = 'small_class'").count() == 0 and r.assignment.where("cluster_id IS NULL").count() <= 30
+
+
+def test_clustering_by_edits_tolerates_shifts_in_time(spark):
+    """Two routes, each run with different starts and lengths: sets never mix them."""
+    rng = np.random.default_rng(7)
+    paths = {}
+    for i in range(16):
+        route = [(4.0 * j, 0.0) for j in range(12)] if i % 2 else [(0.0, 4.0 * j) for j in range(12)]
+        late = [route[0]] * int(rng.integers(0, 4))
+        paths[i] = late + [(x + a, y + b) for (x, y), (a, b) in zip(route, rng.uniform(-0.4, 0.4, (12, 2)))][: 12 - int(rng.integers(0, 2))]
+    points = path_points(spark, paths)
+    a = clustering.cluster_by_edits(points, 3, 1.0, max_trash=0).collect()
+    assert len(a) == 16 and all(r.cluster_id is not None and r.cluster_id % 2 == r.traj_id % 2 for r in a)
+    with pytest.raises(ValueError):
+        clustering.cluster_by_edits(points, 3, 1.0, most=10)
+
+
+def test_directory_linkage_by_hand(spark):
+    places = spark.createDataFrame([(1, 0.5, 0.5), (2, 5.5, 0.5), (3, 5.6, 0.4), (4, 9.5, 9.5)], "place_id long, x double, y double")
+    points = path_points(spark, {1: [(0.2, 0.2), (0.4, 0.9)], 2: [(5.1, 0.1)], 5: [(9.1, 9.9)], 6: [(50, 50)]})
+    assert tuple(simple.linkage_to_directory(points, places, 1.0).first()) == (2, 1, 4)
+
+
+def events_at(spark, rows_):
+    return spark.createDataFrame(rows_, "event_id long, hour double, user_id long, value double").select("event_id", F.timestamp_seconds(F.lit(1704067200.0) + F.col("hour") * 3600).cast("timestamp_ntz").alias("ts"), "user_id", F.lit("move").alias("event_type"), "value", F.lit('{"k": 3}').alias("props"))
+
+
+def test_periodic_release_goes_on_after_a_stop(spark, tmp_path):
+    """A stream that is stopped and started again, and a batch that runs twice, publish each window once."""
+    rng = np.random.default_rng(9)
+    parts, n = [], 0
+    for part in range(4):
+        hours = np.sort(rng.uniform(0, 24, 80))
+        hours[:6] *= part > 0  # everybody is there from the start
+        at = [(n + i, part * 24 + float(h), i % 6, float(rng.uniform(0, 5))) for i, h in enumerate(hours)]
+        parts.append(at)
+        n += len(at)
+    folder, base = f"file://{tmp_path}/in", f"file://{tmp_path}/base"
+    stream = lambda: spark.readStream.schema(jobs.EVENTS).option("maxFilesPerTrigger", 1).parquet(f"{folder}/*").withColumn("ts", F.col("ts").cast("timestamp"))
+    for i in (0, 1):
+        events_at(spark, parts[i]).coalesce(1).write.parquet(f"{folder}/{i}")
+    first = jobs.periodic_release(stream(), 3, 2.0, 24, base).collect()
+    for i in (2, 3):
+        events_at(spark, parts[i]).coalesce(1).write.parquet(f"{folder}/{i}")
+    again = jobs.periodic_release(stream(), 3, 2.0, 24, base).collect()
+    once = jobs.periodic_release(stream(), 3, 2.0, 24).collect()
+    assert {r.window_lo for r in first} == {0} and {r.window_lo for r in again} == {0, 24, 48}
+    assert sorted(map(tuple, again)) == sorted(map(tuple, once)) and len({(r.window_lo, r.traj_id, r.t) for r in again}) == len(again)
+    base = f"file://{tmp_path}/late"
+    got = jobs.late_rows(stream(), 1.0, base).collect()
+    events_at(spark, [(9999, 3.0, 1, 1.0)]).coalesce(1).write.parquet(f"{folder}/4")
+    more = jobs.late_rows(stream(), 1.0, base).collect()
+    assert [r.event_id for r in more if r not in got] == [9999] and len(more) == len(got) + 1
+
+
+def test_grid_of_runs_gives_what_single_runs_give(spark):
+    """All runs together: the same measures as one release after the other."""
+    from tubeanon.plans import workloads as W
+
+    rng = np.random.default_rng(10)
+    points = path_points(spark, {i: rng.uniform(0, 40, (9, 2)).cumsum(0) for i in range(30)})
+    got = {(k, share, m): v for _, k, share, m, v in W.sweep(points, 4, (2, 4), (0.0, 0.1))}
+    errors = {(k, share, m): v for _, k, share, m, v in W.range_error(points, 4, (2, 4), (0.0, 0.1), 50, 0.1, 0.9)}
+    diag, total = W.half_diagonal(points), 30
+    regions = ranges.make_regions(points, 50, 0.1, 0.9, 2, 8)
+    for k in (2, 4):
+        for share in (0.0, 0.1):
+            r = tube_anonymize(points, k, share * diag, 4)
+            for m, v in W.quality(points, r, total).items():
+                assert got[k, share, m] == pytest.approx(v, rel=1e-9), (k, share, m)
+            for m, q in (("possibly_sometime_error", ranges.q_possible), ("definitely_always_error", ranges.q_definite)):
+                want = measures.range_distortion(q(points, regions, share * diag), q(r.published, regions, share * diag)).first()["avg_err"]
+                assert errors[k, share, m] == pytest.approx(want, abs=1e-12)

@@ -2,21 +2,30 @@
 
 Deltas and query radii are shares of a dataset's half-diagonal. Every function returns rows (k, delta, measure, value); trends
 are reported, and asserted only where they hold by construction.
+
+A grid over k and delta is one dataset: the clustering doesn't depend on delta, so there is one for each k; every (k, delta) is then
+a run of its own whose objects have ids of their own, and all runs are pulled, measured and queried together.
 """
 
 from __future__ import annotations
 
 import time
 from collections.abc import Iterable
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..baselines import kernels, suppress
+from ..functions.geometry import dist2d
 from ..operators import classes, clustering, kernel, measures, ranges, translate, vectors
 from ..sources import views
 from .pipeline import Release, store, tube_anonymize, two_stage
 
+#: Runs of a grid are told apart in the upper bits of an id.
+RUN = 1 << 44
+#: The grid of the experiments: set sizes, and deltas as shares of the half-diagonal.
+KS, SHARES = (2, 4, 8, 16, 32), (0.0, 0.003, 0.01, 0.03, 0.1, 0.3)
 SCHEMA = "setting string, k int, delta double, measure string, value double"
 
 
@@ -42,31 +51,75 @@ def quality(points: DataFrame, release: Release, total: int) -> dict[str, float]
     }
 
 
+@dataclass
+class Grid:
+    """runs: (k, share, delta) by number; points: the originals that stay, published: the pulled ones, both (traj_id, t, x, y) with the
+    run in the id; bases: the release of each k; total: objects of the dataset."""
+
+    runs: list[tuple[int, float, float]]
+    points: DataFrame
+    published: DataFrame
+    bases: dict[int, Release]
+    total: int
+
+
+def grid(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], **more) -> Grid:
+    spark, diag = points.sparkSession, half_diagonal(points)
+    bases = {k: tube_anonymize(points, k, 0.0, pi, **more) for k in ks}
+    runs = [(k, share, share * diag) for k in bases for share in shares]
+    numbers = F.broadcast(spark.createDataFrame([(i, k, d) for i, (k, _, d) in enumerate(runs)], "run long, k int, delta double"))
+    sets = None
+    for k, base in bases.items():
+        one = base.assignment.where("cluster_id IS NOT NULL").select(F.lit(k).alias("k"), "traj_id", "cluster_id")
+        sets = one if sets is None else sets.unionByName(one)
+    of_run = lambda c: (F.col(c) + F.col("run") * RUN).alias(c)
+    assignment = sets.join(numbers, "k").select(F.col("traj_id").alias("own"), of_run("traj_id"), of_run("cluster_id"), "delta")
+    trimmed = next(iter(bases.values())).trimmed.select(F.col("traj_id").alias("own"), "t", "x", "y")
+    stacked = store(trimmed.join(assignment.select("own", "traj_id"), "own").select("traj_id", "t", "x", "y"), "stacked")
+    published = store(translate.pull_into_tube(stacked, assignment, delta_col="delta"), "published")
+    return Grid(runs, stacked, published, bases, points.select("traj_id").distinct().count())
+
+
 def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], setting: str = "", **more) -> list[tuple]:
-    """All measures for every k and delta; the clustering doesn't depend on delta, so it is done once for each k."""
-    diag, total, out = half_diagonal(points), points.select("traj_id").distinct().count(), []
-    for k in ks:
-        base = tube_anonymize(points, k, 0.0, pi, **more)
-        for share in shares:
-            delta = share * diag
-            published = store(translate.pull_into_tube(base.trimmed.select("traj_id", "t", "x", "y"), base.assignment, delta), "published")
-            r = Release(published, base.assignment, base.trimmed, base.sizes, base.radius)
-            out += [(setting, k, share, m, v) for m, v in quality(points, r, total).items()]
+    """All measures for every k and delta: discernibility, largest move, information distortion, translation, trash rate."""
+    g, n = grid(points, pi, ks, shares, **more), points.count()
+    p = g.published.select("traj_id", "t", F.col("x").alias("px"), F.col("y").alias("py"))
+    moved = g.points.join(p, ["traj_id", "t"]).withColumn("moved", dist2d(F.col("x"), F.col("y"), F.col("px"), F.col("py")))
+    loss = {r["run"]: r for r in moved.groupBy(F.floor(F.col("traj_id") / RUN).alias("run")).agg(F.max("moved").alias("omega"), F.sum("moved").alias("moved"), F.count("*").alias("n")).collect()}
+    of_k, out = {}, []
+    for k, base in g.bases.items():
+        kept = base.assignment.where("cluster_id IS NOT NULL").count()
+        of_k[k] = measures.discernibility(base.assignment, g.total).first()[0], (g.total - kept) / g.total
+    for i, (k, share, _) in enumerate(g.runs):
+        r = loss.get(i)
+        omega, total, there = (r["omega"], r["moved"], r["n"]) if r else (0.0, 0.0, 0)
+        found = {"discernibility": of_k[k][0], "largest_move": omega, "information_distortion": total + (n - there) * omega, "translation": total, "trash_rate": of_k[k][1]}
+        out += [(setting, k, share, m, v) for m, v in found.items()]
     return out
 
 
+#: Range predicates of the two counting queries.
+COUNTS = {"possibly_sometime_error": "possibly_sometime", "definitely_always_error": "definitely_always"}
+
+
 def range_error(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], n: int, rmin: float, rmax: float, setting: str = "") -> list[tuple]:
-    """Average error of both counts over n regions of 2 to 8 ticks."""
-    diag, out = half_diagonal(points), []
+    """Average error of both counts over n regions of 2 to 8 ticks, for every k and delta."""
+    spark, g = points.sparkSession, grid(points, pi, ks, shares)
     regions = store(ranges.make_regions(points, n, rmin, rmax, 2, 8), "regions")
-    for k in ks:
-        base = tube_anonymize(points, k, 0.0, pi)
-        for share in shares:
-            delta = share * diag
-            published = store(translate.pull_into_tube(base.trimmed.select("traj_id", "t", "x", "y"), base.assignment, delta), "published")
-            for name, q in (("possibly_sometime_error", ranges.q_possible), ("definitely_always_error", ranges.q_definite)):
-                e = measures.range_distortion(q(points, regions, delta), q(published, regions, delta)).first()
-                out.append((setting, k, share, name, e["avg_err"]))
+    widest = max(d for _, _, d in g.runs)
+    numbers = F.broadcast(spark.createDataFrame([(i, d) for i, (_, _, d) in enumerate(g.runs)], "run long, delta double"))
+    truth = store(ranges.motion(points, regions, reach=widest), "motion")
+    after = store(ranges.motion(g.published, regions, reach=widest).withColumn("run", F.floor(F.col("traj_id") / RUN)), "motion")
+    every, out = regions.select("qid").crossJoin(numbers.select("run")), []
+    for name, predicate in COUNTS.items():
+        hit = ranges.PREDICATES[predicate](F.col("delta"))
+        a = truth.crossJoin(numbers).where(hit).groupBy("qid", "run").agg(F.count("*").alias("a"))
+        b = after.join(numbers, "run").where(hit).groupBy("qid", "run").agg(F.count("*").alias("b"))
+        both = every.join(a, ["qid", "run"], "left").join(b, ["qid", "run"], "left").na.fill(0, ["a", "b"])
+        most = F.greatest("a", "b")
+        err = both.groupBy("run").agg(F.avg(F.when(most > 0, F.abs(F.col("a") - F.col("b")) / most).otherwise(0.0)).alias("e"))
+        found = {r["run"]: r["e"] for r in err.collect()}
+        out += [(setting, k, share, name, found.get(i)) for i, (k, share, _) in enumerate(g.runs)]
     return out
 
 
@@ -113,7 +166,7 @@ def beside_others(points: DataFrame, pi: int, ks: Iterable[int], share: float) -
     classed = classes.trim_to_period(points, pi)
     v = store(vectors.to_vectors(classed), "vectors")
     regions = store(ranges.make_regions(points, 100, 0.05, 0.5, 2, 8), "regions")
-    truth = store(ranges.q_possible(points, regions, delta), "truth")
+    truth, sure = store(ranges.q_possible(points, regions, delta), "truth"), store(ranges.q_definite(points, regions, delta), "truth")
     for k in ks:
         kept = suppress.suppress_only(v, k, delta, "degree")
         fakes = kernels.condense(v, k).select(F.xxhash64("class_lo", "class_hi", "group", "fake").alias("traj_id"), "class_lo", F.posexplode(F.arrays_zip("xs", "ys")).alias("i", "p"))
@@ -122,6 +175,9 @@ def beside_others(points: DataFrame, pi: int, ks: Iterable[int], share: float) -
             published = store(published, name)
             out.append((name, k, share, "objects_kept", published.select("traj_id").distinct().count() / total))
             out.append((name, k, share, "possibly_sometime_error", measures.range_distortion(truth, ranges.q_possible(published, regions, delta)).first()["avg_err"]))
+            out.append((name, k, share, "definitely_always_error", measures.range_distortion(sure, ranges.q_definite(published, regions, delta)).first()["avg_err"]))
+            if name != "condensation":  # synthetic objects are nobody's
+                out.append((name, k, share, "information_distortion", measures.info_distortion(points, published).first()["id"]))
     return out
 
 

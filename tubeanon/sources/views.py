@@ -38,6 +38,13 @@ def events_week_raw(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.withColumn("traj_id", F.col("traj_id") * 8 + F.floor(F.col("h") / WEEK_HOURS).cast("long"))
 
 
+def events_day_raw(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One object for each user and day, in ticks of ten minutes since midnight: many short objects of one day, as a day of traffic has."""
+    e = events_raw(spark, sf_dir)
+    day = F.floor(F.col("h") / 24).cast("long")
+    return e.select((F.col("traj_id") * 32 + day).alias("traj_id"), ((F.col("h") - day * 24) * 6).alias("h"), "x", "y")
+
+
 def walk_raw(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Running sums, in whole hundredths and halves so that they don't depend on the order of addition."""
     w = Window.partitionBy("traj_id").orderBy("h").rowsBetween(Window.unboundedPreceding, 0)
@@ -87,6 +94,7 @@ def as_raw(points: DataFrame) -> DataFrame:
 VIEWS = {
     "traj_events": events_raw,
     "traj_events_week": events_week_raw,
+    "traj_events_day": events_day_raw,
     "walk_events": walk_raw,
     "traj_embed": lambda s, d: as_raw(embed_points(s, d)),
     "traj_supplier": lambda s, d: as_raw(supplier_points(s, d)),
