@@ -13,7 +13,10 @@ from tubeanon.llm import components, decontaminate, jaccard, languageid, quality
 from tubeanon.llm.queries import QUERIES
 
 SCHEMA = "doc_id long, text string, lang string, h1 string, cid int"
-ODD = [(1, None, "en", "x", 1), (2, "", None, None, None), (3, "a" * 5000 + " b", "en", "y", 2), (4, "one two\nthree", "en", "z", 3), (4, "one two\nthree", "en", "z", 3), (5, "  \t\n ", "de", "", 4), (None, "no id here", "fr", "", 5)]
+ODD = [
+    (1, None, "en", "x", 1), (2, "", None, None, None), (3, "a" * 5000 + " b", "en", "y", 2), (4, "one two\nthree", "en", "z", 3),
+    (4, "one two\nthree", "en", "z", 3), (5, "  \t\n ", "de", "", 4), (None, "no id here", "fr", "", 5),
+]
 PAT = re.compile(r"[^\x20\x09-\x0D]+")
 WORDS = ["alpha", "beta", "gamma", "delta", "eps", "zeta", "eta", "theta", "iota", "kappa", "lam", "mu", "nu", "xi", "omi", "pi", "rho", "sig", "tau", "ups"]
 
@@ -195,7 +198,10 @@ def test_substring_dedup_planted(spark, parts):
             at = int(rng.integers(0, len(body) + 1))
             body[at:at] = passages[p][cut:]
         rows.append((i, "\n".join(body)))
-    rows += [(60, rows[3][1]), (61, rows[3][1]), (62, None), (63, ""), (64, " ".join(["same"] * 200)), (65, " ".join(["same"] * 120)), (66, " ".join(passages[3] + passages[3]))]
+    rows += [
+        (60, rows[3][1]), (61, rows[3][1]), (62, None), (63, ""), (64, " ".join(["same"] * 200)), (65, " ".join(["same"] * 120)),
+        (66, " ".join(passages[3] + passages[3])),
+    ]
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(parts)
     got = {r.doc_id: (r.n_words, r.n_removed, r.kept_sha256) for r in substringdedup.dedup_report(df).collect()}
     assert got == brute_substrings(rows)
@@ -251,7 +257,10 @@ def test_substring_dedup_odd_rows(spark):
 
 
 def brute_top(rows, k=10):
-    good = [(i, [int(np.floor(np.float64(1024) * x)) if abs(x) < 1e300 else int(x) * 1024 for x in v]) for i, v in rows if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
+    good = [
+        (i, [int(np.floor(np.float64(1024) * x)) if abs(x) < 1e300 else int(x) * 1024 for x in v]) for i,
+        v in rows if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)
+    ]
     out = []
     for at, (q, x) in enumerate(good):
         if q % 100 == 0:
@@ -320,7 +329,10 @@ def test_language_id_held_out(spark, sf):
 
 
 def test_language_id_odd_rows(spark):
-    rows = [(i, t, lang) for i, (t, lang) in enumerate([("the cat and the dog", "en"), ("der hund und die katze", "de"), ("the dog sat", "en"), ("die katze schlief", "de"), (None, "en"), ("text", None)])]
+    rows = [
+        (i, t, lang) for i,
+        (t, lang) in enumerate([("the cat and the dog", "en"), ("der hund und die katze", "de"), ("the dog sat", "en"), ("die katze schlief", "de"), (None, "en"), ("text", None)])
+    ]
     model = languageid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
     assert model.langs == ["de", "en"]
     asked = spark.createDataFrame([(1, None), (2, "123 !!"), (3, "THE DOG"), (4, "die hund"), (5, "中文"), (5, "中文")], "doc_id long, text string")
@@ -498,7 +510,11 @@ def test_scorer_learns_from_posteriors_without_any_label(spark):
 
 def test_quality_stage_on_odd_rows(spark):
     schema = "doc_id long, text string, rejected string, votes int, bad_score string"
-    rows = [(1, None, "a", 1, "b"), (2, "", "a", 1, "b"), (None, "a plain text of several words", "a", 1, "b"), (3, "a plain text of several words", None, None, None), (3, "a plain text of several words", None, None, None), (3, "another text under the same number", "q", 2, "r"), (4, "good words and more " * 60_000, "a", 1, "b")]
+    rows = [
+        (1, None, "a", 1, "b"), (2, "", "a", 1, "b"), (None, "a plain text of several words", "a", 1, "b"),
+        (3, "a plain text of several words", None, None, None), (3, "a plain text of several words", None, None, None),
+        (3, "another text under the same number", "q", 2, "r"), (4, "good words and more " * 60_000, "a", 1, "b"),
+    ]
     docs = spark.createDataFrame(rows, schema)
     labels = spark.createDataFrame([(3, 1, 0), (4, 1, 0)], "doc_id long, quality int, toxic int")
     model = quality.fit(docs, labels)
@@ -629,7 +645,9 @@ def test_decontamination_against_every_alignment(spark):
             if t and brute_smith_waterman(a, plain_words(t)) >= decontaminate.THRESHOLD * decontaminate.MATCH * len(a):
                 want.add((d, i))
     df = spark.createDataFrame([(d, t, "x", 1.0) for d, t in docs], "doc_id long, text string, item_id string, score double").repartition(4)
-    bench = spark.createDataFrame([(i, t, 3) for i, t in items] + [(None, items[0][1], 1), ("empty", "", 2), ("null", None, 2)], "item_id string, text string, doc_id int")
+    bench = spark.createDataFrame(
+        [(i, t, 3) for i, t in items] + [(None, items[0][1], 1), ("empty", "", 2), ("null", None, 2)], "item_id string, text string, doc_id int",
+    )
     got = {(r.doc_id, r.item_id): r.score for r in decontaminate.contaminated(df, bench).collect()}
     # Words are all their own here, so a copy that keeps 0.6 of an item nearly always keeps three words in a row.
     assert set(got) <= want and len(got) >= 0.97 * len(want) and {(d, i) for d, i in want if d is None or d % 5 in (0, 3)} <= set(got)

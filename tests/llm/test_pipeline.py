@@ -35,7 +35,9 @@ def test_each_stage_against_brute_force(spark, sf):
     old, new = step("benchmark decontamination")
     items = [r.text for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     assert all(i not in r.text for r in new.values() for i in items)
-    assert len(old) - len(new) <= decontaminate.contaminated(spark.createDataFrame(list(old.values()), docs.schema), spark.read.parquet(f"{sf}/benchmark.parquet")).select("doc_id").distinct().count()
+    assert len(old) - len(new) <= decontaminate.contaminated(
+        spark.createDataFrame(list(old.values()), docs.schema), spark.read.parquet(f"{sf}/benchmark.parquet"),
+    ).select("doc_id").distinct().count()
     rows = stages["packing"](spark, docs, sf).collect()
     assert check_packing(rows, {d: r.text for d, r in new.items()}) > 0.9
     assert Counter(r.doc_id for r in rows).keys() == new.keys()
@@ -54,7 +56,11 @@ def test_stages_on_odd_and_empty_tables(spark, sf):
 
     schema = "doc_id long, text string, lang string, source string, n_chars long, h1 string, component_id int, votes int, dropped string"
     text = "a plain text of several words about something\nthat goes on for a second line of some length"
-    rows = [(1, text, "en", "s", 1, "x", 1, 2, "y"), (1, text, "en", "s", 1, "x", 1, 2, "y"), (2, text, None, None, None, None, None, None, None), (None, text + " and more", "en", "s", 1, "x", 1, 2, "y"), (3, None, "en", "s", 1, "x", 1, 2, "y"), (4, "", "en", "s", 1, "x", 1, 2, "y"), (5, "word and other " * 50_000, "en", "s", 1, "x", 1, 2, "y")]
+    rows = [
+        (1, text, "en", "s", 1, "x", 1, 2, "y"), (1, text, "en", "s", 1, "x", 1, 2, "y"), (2, text, None, None, None, None, None, None, None),
+        (None, text + " and more", "en", "s", 1, "x", 1, 2, "y"), (3, None, "en", "s", 1, "x", 1, 2, "y"), (4, "", "en", "s", 1, "x", 1, 2, "y"),
+        (5, "word and other " * 50_000, "en", "s", 1, "x", 1, 2, "y"),
+    ]
     docs = spark.createDataFrame(rows, schema)
     for name, stage in corpus_pipeline.STAGES:
         empty = stage(spark, docs.limit(0), sf)

@@ -12,7 +12,10 @@ from tubeanon.llm import common, jaccard, linededup, packing, tokens, urlfilter
 from tubeanon.llm.queries import QUERIES
 
 SCHEMA = "doc_id long, text string, lang string, h1 string, id int"
-ODD = [(1, None, "en", "x", 1), (2, "", None, None, None), (3, "a" * 5000 + " b", "en", "y", 2), (4, "one two\nthree", "en", "z", 3), (4, "one two\nthree", "en", "z", 3), (5, "hi <|endoftext|> there", "de", "", 4), (6, "ა ბ ٣ ꟓࢗ \U00016d40", "fr", "", 5)]
+ODD = [
+    (1, None, "en", "x", 1), (2, "", None, None, None), (3, "a" * 5000 + " b", "en", "y", 2), (4, "one two\nthree", "en", "z", 3),
+    (4, "one two\nthree", "en", "z", 3), (5, "hi <|endoftext|> there", "de", "", 4), (6, "ა ბ ٣ ꟓࢗ \U00016d40", "fr", "", 5),
+]
 
 
 def reference_ids(text):
@@ -156,7 +159,11 @@ def test_line_dedup_empty_and_odd(spark):
 
 
 def test_url_rules_against_running_all():
-    urls = [None, "", "no scheme", "http://a.NET/x", "https://m.example.net/en/1?x#y", "http://example.net/EN/", "http://x.org/fr/", "http://x.org", "http://org/fr/a", "http://example.com/de/casino", "http://c.com/casinos", "http://c.com/casino", "ftp://spam-farm.com/ads/", "http://adult-new-video.tv/", "http://notexample.com/de/", "://net/"]
+    urls = [
+        None, "", "no scheme", "http://a.NET/x", "https://m.example.net/en/1?x#y", "http://example.net/EN/", "http://x.org/fr/", "http://x.org",
+        "http://org/fr/a", "http://example.com/de/casino", "http://c.com/casinos", "http://c.com/casino", "ftp://spam-farm.com/ads/",
+        "http://adult-new-video.tv/", "http://notexample.com/de/", "://net/",
+    ]
     rules = [urlfilter.parse_rule(*r) for r in urlfilter.HOST_RULES + urlfilter.PATTERN_RULES]
     index, always = urlfilter.build_index(rules, {"net": 100, "example": 3})
     for url in urls:
@@ -171,9 +178,14 @@ def test_url_rules_against_running_all():
 
 def test_url_rules_in_parts(spark, monkeypatch):
     """A list longer than what is sent at once gives the same rows."""
-    urls = [None, "x", "http://m.example.net/en/1", "http://a.net/casino", "http://x.org/fr/ads", "http://example.com/de/", "http://c.com/casino", "http://c.com/ads/good", "http://" + "a/" * 30_000 + "casino"]
+    urls = [
+        None, "x", "http://m.example.net/en/1", "http://a.net/casino", "http://x.org/fr/ads", "http://example.com/de/", "http://c.com/casino",
+        "http://c.com/ads/good", "http://" + "a/" * 30_000 + "casino",
+    ]
     rules = urlfilter.HOST_RULES + urlfilter.PATTERN_RULES + [("allow", "good"), ("block", "||com^/")]
-    df = spark.createDataFrame([(i, u, "r", "v", 0) for i, u in enumerate([*urls, *urls])], "page_id long, url string, rule string, verdict string, tried int").repartition(3)
+    df = spark.createDataFrame(
+        [(i, u, "r", "v", 0) for i, u in enumerate([*urls, *urls])], "page_id long, url string, rule string, verdict string, tried int",
+    ).repartition(3)
     whole = sorted(map(tuple, urlfilter.filter_urls(df, rules).collect()), key=str)
     monkeypatch.setattr(urlfilter, "PART_RULES", 2)
     assert sorted(map(tuple, urlfilter.filter_urls(df, rules).collect()), key=str) == whole

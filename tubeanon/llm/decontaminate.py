@@ -226,7 +226,10 @@ def copies(seeds: Seeds, texts: pa.Array, threshold: float) -> Iterator[tuple[np
             yield lo + found[0][ok], seeds.items.ids.take(pa.array(found[1][ok])), score[ok], end[ok] - words.bounds[found[0][ok]]
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+def contaminated(
+    docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text",
+    threshold: float = THRESHOLD,
+) -> DataFrame:
     """(id, item_id, score, end_word): documents that hold a copy of an item, each pair once with its best score."""
     spark = docs.sparkSession
     schema = f"id {docs.schema[id_col].dataType.simpleString()}, item_id {benchmark.schema[item_col].dataType.simpleString()}, score double, end_word long"
@@ -245,10 +248,14 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
             sent.unpersist()
         out = out.unionByName(found)
     best = F.max(F.struct("score", (-F.col("end_word")).alias("back")))
-    return out.groupBy("id", "item_id").agg(best.alias("b")).select(F.col("id").alias(id_col), "item_id", F.col("b.score").alias("score"), (-F.col("b.back")).alias("end_word"))
+    return out.groupBy("id", "item_id").agg(best.alias("b")).select(
+        F.col("id").alias(id_col), "item_id", F.col("b.score").alias("score"), (-F.col("b.back")).alias("end_word"),
+    )
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+def drop_contaminated(
+    docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", threshold: float = THRESHOLD,
+) -> DataFrame:
     """The rows of docs that hold no copy of an item, unchanged and unshuffled."""
     at = docs.columns.index(text_col)
     out = docs

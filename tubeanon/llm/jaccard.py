@@ -110,7 +110,10 @@ def shingle_sets(docs: DataFrame, id_col: str, text_col: str, k: int) -> DataFra
         value, count = np.unique(np.concatenate(held), return_counts=True)
         value, count = value[count >= LOCAL_COUNT], count[count >= LOCAL_COUNT]
         held.clear()
-        return pa.RecordBatch.from_arrays([pa.array(np.ones(value.size, np.int32)), pa.array(value.view(np.int64)), pa.array(count * 0), pa.array(count), pa.nulls(value.size, pa.binary())], names)
+        return pa.RecordBatch.from_arrays(
+            [pa.array(np.ones(value.size, np.int32)), pa.array(value.view(np.int64)), pa.array(count * 0), pa.array(count), pa.nulls(value.size, pa.binary())],
+            names,
+        )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -279,7 +282,13 @@ def list_rows(docs: DataFrame, id_col: str, text_col: str, k: int, percent: int,
         key = np.concatenate([token[head].view(np.int64), cid[linked], token[other].view(np.int64)])
         small = [pa.array(np.concatenate(x), pa.int32()) for x in ((at[head], none, at[other]), (c[head], none, np.zeros(other.size, np.int64)))]
         alone = (state == HEAD) | (state == CROWD)
-        return pa.RecordBatch.from_arrays([pa.array(key), pa.array(cid[u]), pa.array(size[u], pa.int32()), *small, pa.array(state, pa.int32()), pa.array(cid[v], pa.int64(), mask=alone), pa.array(size[v], pa.int32(), mask=alone)], names)
+        return pa.RecordBatch.from_arrays(
+            [
+                pa.array(key), pa.array(cid[u]), pa.array(size[u], pa.int32()), *small, pa.array(state, pa.int32()),
+                pa.array(cid[v], pa.int64(), mask=alone), pa.array(size[v], pa.int32(), mask=alone),
+            ],
+            names,
+        )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order = Prefixes(*sent.value)
@@ -319,11 +328,16 @@ def list_edges(rows: DataFrame, percent: int) -> DataFrame:
 
     Only heads are shuffled, as three numbers each.
     """
-    settled = rows.where(F.col("state").isin(LINK, BESIDE)).select("token", F.col("cid").alias("u"), F.col("size").alias("u_size"), F.col("rep").alias("v"), F.col("rep_size").alias("v_size"), "state", (F.col("state") == BESIDE).alias("scan"))
+    settled = rows.where(F.col("state").isin(LINK, BESIDE)).select(
+        "token", F.col("cid").alias("u"), F.col("size").alias("u_size"), F.col("rep").alias("v"), F.col("rep_size").alias("v_size"), "state",
+        (F.col("state") == BESIDE).alias("scan"),
+    )
     # Size, c (5 bits), crowd (1) and place (20) in one number that sorts by size.
     place = F.least(F.col("place"), F.lit((1 << 20) - 1)).cast("long")
     crowd = (F.col("state") == CROWD).cast("long")
-    heads = rows.where(F.col("state").isin(HEAD, CROWD)).select("token", "cid", (((F.col("size").cast("long") * 32 + F.col("c")) * 2 + crowd) * (1 << 20) + place).alias("meta"))
+    heads = rows.where(F.col("state").isin(HEAD, CROWD)).select(
+        "token", "cid", (((F.col("size").cast("long") * 32 + F.col("c")) * 2 + crowd) * (1 << 20) + place).alias("meta"),
+    )
     w = Window.partitionBy("token").orderBy("meta", "cid")
     whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     bits = lambda m, at, width: F.shiftright(m, at).bitwiseAND((1 << width) - 1).cast("int")
@@ -333,7 +347,10 @@ def list_edges(rows: DataFrame, percent: int) -> DataFrame:
     met = heads.withColumn("scan", scan & ~subset).withColumn("before", before).withColumn("other", F.explode("before")).where(F.col("other.cid") != F.col("cid"))
     part = lambda m: (F.shiftright(m, 26).cast("int"), bits(m, 0, 20))
     (n, i), (m, j) = part(F.col("meta")), part(F.col("other.meta"))
-    met = met.select("token", F.col("cid").alias("u"), n.alias("u_size"), (n - i).alias("u_rest"), F.col("other.cid").alias("v"), m.alias("v_size"), (m - j).alias("v_rest"), bits("meta", 21, 5).alias("c"), "scan")
+    met = met.select(
+        "token", F.col("cid").alias("u"), n.alias("u_size"), (n - i).alias("u_rest"), F.col("other.cid").alias("v"), m.alias("v_size"),
+        (m - j).alias("v_rest"), bits("meta", 21, 5).alias("c"), "scan",
+    )
     fits = percent * (F.col("u_size") + F.col("v_size")) <= (100 + percent) * F.col("c")
     # A step in size that no two members can bridge, even those that a head stands for, separates the list.
     bridged = BAND * 100 * F.least("u_size", "v_size") >= percent * F.greatest("u_size", "v_size")
@@ -363,7 +380,9 @@ def packed_sets(docs: DataFrame, wanted: np.ndarray, id_col: str, text_col: str,
                 doc, value, n, cid = sets_of(buf, at, k)
                 cut = np.searchsorted(doc, np.arange(n.size + 1))
                 rows = np.flatnonzero(n)
-                yield pa.RecordBatch.from_arrays([pa.array(cid[rows]), pa.array([value[cut[d] : cut[d + 1]].tobytes() for d in rows.tolist()], pa.binary())], ["cid", "members"])
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(cid[rows]), pa.array([value[cut[d] : cut[d + 1]].tobytes() for d in rows.tolist()], pa.binary())], ["cid", "members"],
+                )
 
     return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "cid long, members binary")
 
@@ -392,11 +411,17 @@ def check_pairs(pairs: DataFrame, docs: DataFrame, classes: DataFrame, id_col: s
     def rule_out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = zip(*(c.to_pylist() for c in batch.columns[2:]))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([may_be_similar(a, m, b, n, percent) for a, m, b, n in rows], pa.bool_())], ["u", "v", "maybe"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), batch.column(1), pa.array([may_be_similar(a, m, b, n, percent) for a, m, b, n in rows], pa.bool_())],
+                ["u", "v", "maybe"],
+            )
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            linked = [similar(np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64), percent) for a, b in zip(batch.column(2), batch.column(3))]
+            linked = [
+                similar(np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64), percent) for a,
+                b in zip(batch.column(2), batch.column(3))
+            ]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(linked, pa.bool_())], ["u", "v", "linked"])
 
     end = lambda x, y: classes.select(F.col("cid").alias(x), F.col("bits").alias(f"{y}_bits"), F.col("n").alias(f"{y}_n")).hint("merge")
@@ -425,7 +450,13 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         bound = light_bound({r[0]: r[1] for r in classes.where(F.col("n") <= LIGHT_MOST).groupBy("n").count().collect()}, percent)
     rows = materialise(list_rows(docs, id_col, text_col, k, percent, bound, frequent), "lists")
     edges = materialise(list_edges(rows, percent), "list-edges")
-    checked = materialise(check_pairs(edges.where(F.col("state") == HEAD).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), docs, classes, id_col, text_col, k, percent), "checked")
+    checked = materialise(
+        check_pairs(
+            edges.where(F.col("state") == HEAD).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), docs, classes,
+            id_col, text_col, k, percent,
+        ),
+        "checked",
+    )
     comp = components(edges.where(F.col("state") == LINK).select("u", "v").distinct().unionByName(checked.where("linked").select("u", "v")))
     owner = classes.select("cid", "doc").join(comp.select(F.col("node").alias("cid"), "component"), "cid", "left").withColumn("component", F.coalesce("component", "cid"))
     bundles = materialise(list_bundles(edges, comp), "bundles")
@@ -437,7 +468,10 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     of_class = owner.join(least, "component").select("cid", "component_id")
     out = sets.drop("bits").join(of_class, "cid", "left")
     kind = docs.schema[id_col].dataType
-    return out.select(F.col("doc").cast(kind).alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc")).alias("component_id"))
+    return out.select(
+        F.col("doc").cast(kind).alias(id_col), F.col("n").alias("n_shingles"),
+        F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc")).alias("component_id"),
+    )
 
 
 def list_bundles(edges: DataFrame, comp: DataFrame) -> DataFrame:
@@ -463,7 +497,9 @@ def dealt(bundles: DataFrame, percent: int, block: int) -> DataFrame:
     band = F.floor(F.log(F.greatest("n", F.lit(1)).cast("double")) / float(np.log(BAND)) + 1e-9).cast("int")
     rows = bundles.withColumn("band", band)
     sums = rows.groupBy("bundle", "band").agg(F.sum("n").alias("size"))
-    large = sums.join(sums.groupBy("bundle").agg(F.sum("size").alias("all")).where(F.col("all") > block), "bundle").select("bundle", F.col("band").alias("in_band"), F.ceil(F.col("size") / block).cast("int").alias("parts"))
+    large = sums.join(sums.groupBy("bundle").agg(F.sum("size").alias("all")).where(F.col("all") > block), "bundle").select(
+        "bundle", F.col("band").alias("in_band"), F.ceil(F.col("size") / block).cast("int").alias("parts"),
+    )
     # A row for each `block` shingles of the large bundles at most.
     split = rows.join(large.groupBy("bundle").agg(F.map_from_entries(F.collect_list(F.struct("in_band", "parts"))).alias("blocks")), "bundle", "left")
     probe = F.col("component") != F.col("bundle")
@@ -475,7 +511,10 @@ def dealt(bundles: DataFrame, percent: int, block: int) -> DataFrame:
     others = F.flatten(F.transform(F.filter(F.map_entries("blocks"), lambda e: F.abs(e["key"] - F.col("band")) <= reach), blocks_of))
     others = F.filter(others, lambda o: (o["to"] != F.col("own.to")) | (o["part"] != F.col("own.part")))
     there = F.when(probe & apart, F.concat(F.array("own"), others)).otherwise(F.array("own"))
-    return split.withColumn("own", own).withColumn("o", F.explode(there)).select("bundle", F.col("o.to").alias("band"), F.col("o.part").alias("part"), F.col("o.base").alias("base"), probe.alias("probe"), "x", "n", "component")
+    return split.withColumn("own", own).withColumn("o", F.explode(there)).select(
+        "bundle", F.col("o.to").alias("band"), F.col("o.part").alias("part"), F.col("o.base").alias("base"), probe.alias("probe"), "x", "n",
+        "component",
+    )
 
 
 def scan_blocks(rows: DataFrame, payload: DataFrame, scan: type, percent: int, schema: str) -> DataFrame:
@@ -514,7 +553,9 @@ def scan_blocks(rows: DataFrame, payload: DataFrame, scan: type, percent: int, s
                         yield from flush(False)
         yield from flush(True)
 
-    loaded = rows.join(payload.select(F.col("cid").alias("x"), "load").hint("merge"), "x").select("bundle", "band", "part", "base", "probe", "x", "n", "component", "load")
+    loaded = rows.join(payload.select(F.col("cid").alias("x"), "load").hint("merge"), "x").select(
+        "bundle", "band", "part", "base", "probe", "x", "n", "component", "load",
+    )
     placed = loaded.repartition("bundle", "band", "part").sortWithinPartitions("bundle", "band", "part", F.desc("base"), "x")
     return placed.mapInArrow(run, schema)
 
@@ -602,7 +643,10 @@ def scan_bundles(bundles: DataFrame, docs: DataFrame, classes: DataFrame, id_col
     met = scan_blocks(dealt(bundles, percent, 8 * BLOCK), classes.select("cid", F.col("bits").alias("load")), Signatures, percent, "bundle long, x long")
     left = materialise(met.distinct(), "bundled")
     sets = sets_of_classes(classes, left.select(F.col("x").alias("cid")).distinct(), docs, id_col, text_col, k)
-    return scan_blocks(dealt(bundles.join(left, ["bundle", "x"], "left_semi"), percent, BLOCK), sets.select("cid", F.col("members").alias("load")), Index, percent, "u long, v long")
+    return scan_blocks(
+        dealt(bundles.join(left, ["bundle", "x"], "left_semi"), percent, BLOCK), sets.select("cid", F.col("members").alias("load")), Index, percent,
+        "u long, v long",
+    )
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, percent: int = PERCENT) -> DataFrame:

@@ -220,7 +220,9 @@ def train(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", id_co
 def calibration_rows(docs: DataFrame, lang_col: str, text_col: str, id_col: str, most: int) -> DataFrame:
     """(lang, text): about `most` whole texts of each language, those of the least hashes of id and text, wherever they stand;
     all of a language that has no more."""
-    rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("t"), F.xxhash64(id_col, text_col).alias("h"))
+    rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(
+        F.col(lang_col).alias("lang"), F.col(text_col).alias("t"), F.xxhash64(id_col, text_col).alias("h"),
+    )
     # One row for each language.
     share = rows.groupBy("lang").agg((F.lit(most) / F.count("*")).alias("share"))
     return rows.join(F.broadcast(share), "lang").where((F.col("h") / F.lit(2.0**64) + 0.5) < F.col("share")).select("lang", "t")
@@ -253,6 +255,9 @@ def identify(docs: DataFrame, model: LanguageModel, text_col: str = "text", keep
             _MODELS[key] = sent.value
         for batch in batches:
             lang, score, ce, rejected = _MODELS[key].predict(batch.column(len(keep)).to_pylist())
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(lang, pa.string()), pa.array(score), pa.array(ce), pa.array(rejected)], [*keep, "lang_pred", "score", "cross_entropy", "rejected"])
+            yield pa.RecordBatch.from_arrays(
+                [*batch.columns[: len(keep)], pa.array(lang, pa.string()), pa.array(score), pa.array(ce), pa.array(rejected)],
+                [*keep, "lang_pred", "score", "cross_entropy", "rejected"],
+            )
 
     return docs.select(*keep, F.col(text_col).alias(free_name(docs, "text"))).mapInArrow(run, schema)

@@ -49,7 +49,9 @@ def line_keys(docs: DataFrame, id_col: str, text_col: str, min_chars: int) -> Da
             h = np.frombuffer(b"".join(keys), np.int64).reshape(-1, 2)
             del texts, keys
             release()
-            yield pa.RecordBatch.from_arrays([pa.array(h[:, 0]), pa.array(h[:, 1]), ids.take(pa.array(row, pa.int64())), pa.array(pos, pa.int32())], ["h1", "h2", "doc", "pos"])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(h[:, 0]), pa.array(h[:, 1]), ids.take(pa.array(row, pa.int64())), pa.array(pos, pa.int32())], ["h1", "h2", "doc", "pos"],
+            )
 
     return docs.select(F.col(id_col).cast("long"), text_col).where(F.col(id_col).isNotNull()).mapInArrow(split, "h1 long, h2 long, doc long, pos int")
 
@@ -119,7 +121,10 @@ def dropped_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     lines = line_keys(docs, id_col, text_col, min_chars)
     n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
     lines = lines.withColumn("down", -F.col("doc")).repartitionByRange(n, "h1", "h2", "down", "pos").sortWithinPartitions("h1", "h2", "down", "pos")
-    rows = materialise(lines.select("h1", "h2", "doc", "pos").mapInArrow(_stream(min_docs), "part int, h1 long, h2 long, doc long, pos int, nth int, edge int"), "line-drops")
+    rows = materialise(
+        lines.select("h1", "h2", "doc", "pos").mapInArrow(_stream(min_docs), "part int, h1 long, h2 long, doc long, pos int, nth int, edge int"),
+        "line-drops",
+    )
     edges = settle_edges(rows.where("pos IS NULL").collect(), min_docs)  # four rows for each partition at most
     settled = spark.createDataFrame(edges, "part int, h1 long, h2 long, before int, last_before long, total int")
     waiting = rows.where("pos IS NOT NULL AND edge > 0").join(F.broadcast(settled), ["part", "h1", "h2"])
@@ -163,7 +168,10 @@ def keep_bitmaps(drops: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = list(pack(batch.column(0).to_pylist(), batch.column(1).to_pylist()))
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.binary())], ["doc", "n_dropped", "dropped"])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.binary())],
+                ["doc", "n_dropped", "dropped"],
+            )
 
     return drops.groupBy("doc").agg(F.collect_set("pos").alias("pos")).mapInArrow(run, "doc long, n_dropped long, dropped binary")
 
@@ -192,10 +200,18 @@ def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             got = [kept_lines(t, d) for t, d in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([g[0] for g in got], pa.int64()), pa.array([g[1] for g in got], pa.int64()), pa.array([hashlib.sha256(g[2].encode()).hexdigest() for g in got], pa.string())], ["id", "n_lines", "n_dropped", "kept_sha256"])
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0), pa.array([g[0] for g in got], pa.int64()), pa.array([g[1] for g in got], pa.int64()),
+                    pa.array([hashlib.sha256(g[2].encode()).hexdigest() for g in got], pa.string()),
+                ],
+                ["id", "n_lines", "n_dropped", "kept_sha256"],
+            )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    out = with_bitmaps(docs.select(id_col, text_col), id_col, text_col, min_chars, min_docs).mapInArrow(digest, f"id {kind}, n_lines long, n_dropped long, kept_sha256 string")
+    out = with_bitmaps(docs.select(id_col, text_col), id_col, text_col, min_chars, min_docs).mapInArrow(
+        digest, f"id {kind}, n_lines long, n_dropped long, kept_sha256 string",
+    )
     return out.withColumnRenamed("id", id_col)
 
 

@@ -136,14 +136,20 @@ def tokenised_pieces(docs: DataFrame, id_col: str, text_col: str, json_path: str
                 for s in range(0, ids.size, window):
                     piece = ids[s : s + window]
                     at.append(row), start.append(s), length.append(piece.size), crc.append(zlib.crc32(piece.tobytes())), total.append(ids.size)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(at, pa.int64())), *(pa.array(x, pa.int64()) for x in (start, length, crc, total))], ["id", "start", "length", "ids_crc32", "doc_tokens"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0).take(pa.array(at, pa.int64())), *(pa.array(x, pa.int64()) for x in (start, length, crc, total))],
+                ["id", "start", "length", "ids_crc32", "doc_tokens"],
+            )
             release()
 
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(id_col, text_col).mapInArrow(cut, f"id {kind}, start long, length long, ids_crc32 long, doc_tokens long")
 
 
-def pack_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, bins: int = BINS, depth: int = DEPTH, end_id: int = END_ID, json_path: str | None = None, ranks_path: str | None = None) -> DataFrame:
+def pack_documents(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, bins: int = BINS, depth: int = DEPTH, end_id: int = END_ID,
+    json_path: str | None = None, ranks_path: str | None = None,
+) -> DataFrame:
     """(id, start, length, ids_crc32, doc_tokens, sequence_id, offset): where each piece of each document's ids goes."""
     json_path, ranks_path = json_path or vocabulary(BPE_JSON), ranks_path or vocabulary(BPE_RANKS)
     if window % bins:
@@ -164,18 +170,26 @@ def pack_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     )
     located = _locate(ranked, runs)
     offset = F.sum("length").over(Window.partitionBy("sequence_id").orderBy("slot").rowsBetween(Window.unboundedPreceding, -1))
-    return located.select(F.col("id").alias(id_col), "start", "length", "ids_crc32", "doc_tokens", "sequence_id", F.coalesce(offset, F.lit(0)).cast("long").alias("offset"))
+    return located.select(
+        F.col("id").alias(id_col), "start", "length", "ids_crc32", "doc_tokens", "sequence_id",
+        F.coalesce(offset, F.lit(0)).cast("long").alias("offset"),
+    )
 
 
 def _locate(ranked: DataFrame, runs: DataFrame) -> DataFrame:
     """Joins each piece to the run that holds its rank: per bin, the runs' first ranks are an ascending array."""
     per_bin = runs.groupBy("bin").agg(F.array_sort(F.collect_list(F.struct("rank_lo", "n_run", "sequence_lo", "slot"))).alias("runs"))
     hit = F.element_at(F.filter("runs", lambda r: (r["rank_lo"] <= F.col("rank")) & (F.col("rank") < r["rank_lo"] + r["n_run"])), 1)
-    return ranked.join(F.broadcast(per_bin), "bin").withColumn("run", hit).select("id", "start", "length", "ids_crc32", "doc_tokens", (F.col("run.sequence_lo") + F.col("rank") - F.col("run.rank_lo")).alias("sequence_id"), F.col("run.slot").alias("slot"))
+    return ranked.join(F.broadcast(per_bin), "bin").withColumn("run", hit).select(
+        "id", "start", "length", "ids_crc32", "doc_tokens", (F.col("run.sequence_lo") + F.col("rank") - F.col("run.rank_lo")).alias("sequence_id"),
+        F.col("run.slot").alias("slot"),
+    )
 
 
 def unpack_ids(packed: DataFrame) -> DataFrame:
     """Per document: pieces, ids covered, and whether the pieces tile the document's ids without gap or overlap."""
     w = Window.partitionBy("doc_id").orderBy("start")
     nxt = F.coalesce(F.lead("start").over(w), F.col("doc_tokens"))
-    return packed.withColumn("tiled", F.col("start") + F.col("length") == nxt).groupBy("doc_id").agg(F.count("*").alias("pieces"), F.sum("length").alias("ids"), F.bool_and("tiled").alias("tiled"))
+    return packed.withColumn("tiled", F.col("start") + F.col("length") == nxt).groupBy("doc_id").agg(
+        F.count("*").alias("pieces"), F.sum("length").alias("ids"), F.bool_and("tiled").alias("tiled"),
+    )

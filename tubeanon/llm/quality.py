@@ -76,7 +76,13 @@ def shape_votes(buf: np.ndarray, at: np.ndarray, words: Words) -> np.ndarray:
     again = np.bincount(doc[same], minlength=n) / np.maximum(n_words, 1)
     d, _ = distinct_by(doc, h)
     few = np.bincount(d, minlength=n) / np.maximum(n_words, 1)
-    votes = np.stack([share(_SYMBOL[buf]) > 0.05, (upper > 0.5 * (upper + lower)) & (upper > 0.1), share(buf == 33) > 0.03, share(buf == 124) > 0.03, again > 0.2, (few < 0.2) & (n_words >= 50) & (n_words < 2000), n_words < 3, np.zeros(n, bool)], 1)
+    votes = np.stack(
+        [
+            share(_SYMBOL[buf]) > 0.05, (upper > 0.5 * (upper + lower)) & (upper > 0.1), share(buf == 33) > 0.03, share(buf == 124) > 0.03,
+            again > 0.2, (few < 0.2) & (n_words >= 50) & (n_words < 2000), n_words < 3, np.zeros(n, bool),
+        ],
+        1,
+    )
     return votes
 
 
@@ -160,7 +166,10 @@ def learn_lexicon(row: np.ndarray, feature: np.ndarray, toxic: np.ndarray) -> np
     return out
 
 
-def fit_scorer(row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target: np.ndarray, weight: np.ndarray, start: np.ndarray, bias: float, rounds: int = 80, rate: float = 0.3, support: float = 4.0) -> tuple[np.ndarray, np.ndarray, float]:
+def fit_scorer(
+    row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target: np.ndarray, weight: np.ndarray, start: np.ndarray, bias: float, rounds: int = 80,
+    rate: float = 0.3, support: float = 4.0,
+) -> tuple[np.ndarray, np.ndarray, float]:
     """Logistic regression on presence features and votes, adaptive steps, from the label model's own log-odds.
 
     The L1 penalty on hashed weights is that of `support` documents, so a feature seen in fewer can't be learned by heart.
@@ -191,7 +200,10 @@ def fit_scorer(row: np.ndarray, feature: np.ndarray, votes: np.ndarray, target:
 def sampled(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, most: int, drawn: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Distinct features (row, feature), shape votes, labels (1 bad, 0 good, -1 none) and toxic flags of at most `most` labelled
     documents and about `drawn` others, on the driver."""
-    known = labels.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max(F.when((F.col("quality") == 0) | (F.col("toxic") == 1), 1).otherwise(0)).alias("bad"), F.max(F.coalesce("toxic", F.lit(0))).alias("toxic"))
+    known = labels.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(
+        F.max(F.when((F.col("quality") == 0) | (F.col("toxic") == 1), 1).otherwise(0)).alias("bad"),
+        F.max(F.coalesce("toxic", F.lit(0))).alias("toxic"),
+    )
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     blank = QualityModel()
 
@@ -207,7 +219,9 @@ def sampled(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, most
 
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
     # The chosen rows are at most `most`, so both the broadcast and what comes back are bounded.
-    of_label = rows.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text")).alias("least"), F.max("bad").alias("bad"), F.max("toxic").alias("toxic"))
+    of_label = rows.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(
+        F.min(F.struct(F.xxhash64("text").alias("h"), "text")).alias("least"), F.max("bad").alias("bad"), F.max("toxic").alias("toxic"),
+    )
     of_label = of_label.select(F.col("least.text").alias("text"), F.col("bad").cast("int").alias("bad"), F.col("toxic").cast("int").alias("toxic"))
     share = drawn / max(docs.count(), 1)
     # One of each text, so that a large group of copies counts once.
@@ -273,7 +287,9 @@ def score_documents(docs: DataFrame, model: QualityModel, keep: list[str], text_
             p, patterns = _MODELS[key].score(batch.column(len(keep)))
             texts = batch.column(len(keep))
             p = np.where(np.diff(strings(texts)[1]) == 0, 1.0, p)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(p), pa.array(patterns), pa.array(p >= threshold)], [*keep, "bad_score", "votes", "rejected"])
+            yield pa.RecordBatch.from_arrays(
+                [*batch.columns[: len(keep)], pa.array(p), pa.array(patterns), pa.array(p >= threshold)], [*keep, "bad_score", "votes", "rejected"],
+            )
 
     return docs.select(*keep, F.col(text_col).alias(free_name(docs, "text"))).mapInArrow(run, f"{kinds}, bad_score double, votes long, rejected boolean")
 

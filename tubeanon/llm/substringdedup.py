@@ -186,7 +186,10 @@ def occurrences_of(words: Words, ids: np.ndarray, table: np.ndarray, window: int
     data = words.buf.tobytes()
     lo, hi, base = start[first], start[last], words.bounds[text[first]]
     a, b = words.starts[lo], words.ends[hi + window - 1]
-    rows = zip(h[first].view(np.int64).tolist(), ids[text[first]].tolist(), (lo - base).tolist(), (hi - base).tolist(), (where[first] - lo).tolist(), a.tolist(), b.tolist())
+    rows = zip(
+        h[first].view(np.int64).tolist(), ids[text[first]].tolist(), (lo - base).tolist(), (hi - base).tolist(), (where[first] - lo).tolist(),
+        a.tolist(), b.tolist(),
+    )
     for key, doc, i, j, left, x, y in rows:
         yield key, Occurrence(doc, [i], j - i, left, b" ".join(data[x:y].split()))
 
@@ -246,7 +249,9 @@ def anchored(docs: DataFrame, id_col: str, text_col: str, window: int, seed: int
         if held:
             yield from settle(held)
 
-    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "h long, salt int, doc long, firsts array<int>, extent int, before int, words binary")
+    return docs.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long"), text_col).mapInArrow(
+        run, "h long, salt int, doc long, firsts array<int>, extent int, before int, words binary",
+    )
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
@@ -280,7 +285,9 @@ def extended(rows: DataFrame, window: int) -> DataFrame:
         def flush() -> pa.RecordBatch:
             cols = list(zip(*out)) if out else [()] * 5
             out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32()))], ["h1", "h2", "doc", "lo", "hi"])
+            return pa.RecordBatch.from_arrays(
+                [pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32()))], ["h1", "h2", "doc", "lo", "hi"],
+            )
 
         for batch in batches:
             for h, salt, doc, firsts, extent, before, words in zip(*(c.to_pylist() for c in batch.columns)):
@@ -344,7 +351,10 @@ def kept_words(text: bytes | None, repeats: list[tuple[int, int]]) -> tuple[int,
 def with_runs(docs: DataFrame, id_col: str, text_col: str, window: int, seed: int) -> DataFrame:
     """docs and, as last columns, the first and last words of the runs of each."""
     doc = free_name(docs, "doc")
-    gone = removed_windows(docs, id_col, text_col, window, seed).select(F.col("doc").alias(doc), F.transform("runs", lambda r: r["lo"]).alias(free_name(docs, "lo")), F.transform("runs", lambda r: r["hi"]).alias(free_name(docs, "hi")))
+    gone = removed_windows(docs, id_col, text_col, window, seed).select(
+        F.col("doc").alias(doc), F.transform("runs", lambda r: r["lo"]).alias(free_name(docs, "lo")),
+        F.transform("runs", lambda r: r["hi"]).alias(free_name(docs, "hi")),
+    )
     # The same plan at every size: a broadcast of the runs would grow with the data.
     return docs.join(gone.hint("merge"), F.col(id_col).cast("long") == F.col(doc), "left").drop(doc)
 
@@ -360,7 +370,13 @@ def dedup_report(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             got = _cut(*batch.columns[1:4], window)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([g[0] for g in got], pa.int64()), pa.array([g[1] for g in got], pa.int64()), pa.array([hashlib.sha256(g[2]).hexdigest() for g in got], pa.string())], ["id", "n_words", "n_removed", "kept_sha256"])
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0), pa.array([g[0] for g in got], pa.int64()), pa.array([g[1] for g in got], pa.int64()),
+                    pa.array([hashlib.sha256(g[2]).hexdigest() for g in got], pa.string()),
+                ],
+                ["id", "n_words", "n_removed", "kept_sha256"],
+            )
 
     kind = docs.schema[id_col].dataType.simpleString()
     out = with_runs(docs.select(id_col, text_col), id_col, text_col, window, seed).mapInArrow(digest, f"id {kind}, n_words long, n_removed long, kept_sha256 string")
@@ -372,7 +388,10 @@ def maximal_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = [(doc, a, b - a) for doc, runs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()) for a, b in merged([(r["lo"], r["hi"] + window) for r in runs])]
+            out = [
+                (doc, a, b - a) for doc, runs in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()) for a,
+                b in merged([(r["lo"], r["hi"] + window) for r in runs])
+            ]
             yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], pa.int64()) for i in range(3)], ["doc", "first_word", "n_words"])
 
     return removed_windows(docs, id_col, text_col, window, seed).mapInArrow(merge, "doc long, first_word long, n_words long")

@@ -141,7 +141,9 @@ def unpack_table(packed: tuple[bytes, bytes, bytes]) -> dict[str, int]:
     return {keys[e - s : e].decode(): n for e, s, n in zip(ends.tolist(), np.frombuffer(sizes, np.uint8).tolist(), counts)}
 
 
-def count_tokens(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = 1024, json_path: str | None = None, ranks_path: str | None = None) -> DataFrame:
+def count_tokens(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limit: int = 1024, json_path: str | None = None, ranks_path: str | None = None,
+) -> DataFrame:
     """(id, n_bytes, n_tokens, over_limit) of every whole text."""
     json_path, ranks_path = json_path or vocabulary(BPE_JSON), ranks_path or vocabulary(BPE_RANKS)
     words = frequent_pretokens(docs, text_col)

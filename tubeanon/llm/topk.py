@@ -204,7 +204,14 @@ def packed_blocks(rows: DataFrame, size: int, scale: int, name: str) -> DataFram
             # Beyond the range of doubles after scaling: such values are whole, and kept unscaled under a mark.
             scaled = np.where(np.isinf(scaled), np.nan, scaled)
             whole = np.concatenate([scaled, data], axis=1) if np.isnan(scaled).any() else scaled
-            batch = pa.RecordBatch.from_arrays([pa.array([part * (1 << 32) + made], pa.int64()), *(pa.array([np.array(x, np.int64).tobytes()], pa.binary()) for x in (ids, places)), pa.array([whole.tobytes()], pa.binary()), pa.array([dims], pa.int32())], ["block", "ids", "rows", "data", "dims"])
+            batch = pa.RecordBatch.from_arrays(
+                [
+                    pa.array([part * (1 << 32) + made], pa.int64()),
+                    *(pa.array([np.array(x, np.int64).tobytes()], pa.binary()) for x in (ids, places)), pa.array([whole.tobytes()], pa.binary()),
+                    pa.array([dims], pa.int32()),
+                ],
+                ["block", "ids", "rows", "data", "dims"],
+            )
             made += 1
             ids.clear(), places.clear(), vectors.clear()
             return batch
@@ -237,14 +244,20 @@ def wider(values: np.ndarray, dims: int) -> np.ndarray:
     return np.pad(values, ((0, 0), (0, dims - values.shape[1]))) if dims > values.shape[1] else values
 
 
-def top_k(vectors: DataFrame, asked: Column, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = 1024, block: int = BLOCK, query_block: int = QUERY_BLOCK) -> DataFrame:
+def top_k(
+    vectors: DataFrame, asked: Column, k: int = 10, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = 1024, block: int = BLOCK,
+    query_block: int = QUERY_BLOCK,
+) -> DataFrame:
     """(query_id, rank, vec_id, score): for every row that `asked` selects, the k other rows with the highest integer inner
     products of floor(scale * component)."""
     x = F.col(vector_col).cast("array<double>")
     sound = F.forall(x, lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))
     good = vectors.where(F.col(id_col).isNotNull() & x.isNotNull() & sound)
     # Rows get their number once, in a written table: a row is itself by its number, not by its id.
-    rows = materialise(good.select(F.col(id_col).cast("long").alias("id"), F.monotonically_increasing_id().alias("row"), x.alias("v"), F.coalesce(asked, F.lit(False)).alias("asked")), "vectors")
+    rows = materialise(
+        good.select(F.col(id_col).cast("long").alias("id"), F.monotonically_increasing_id().alias("row"), x.alias("v"), F.coalesce(asked, F.lit(False)).alias("asked")),
+        "vectors",
+    )
     counts = rows.agg(F.count("*"), F.count_if("asked")).first()
     wanted = rows.where("asked").select("id", "row", "v")
     index = packed_blocks(rows.select("id", "row", "v").repartition(max(1, -(-counts[0] // block))), block, scale, "vector-blocks")
@@ -277,7 +290,10 @@ def top_k(vectors: DataFrame, asked: Column, k: int = 10, id_col: str = "vec_id"
                     best = sliced.search(query, k, ids, rows, row) if small else exact_search(values, query, k, ids, rows, row)
                     found += [(own, row, i, p, min(max(s, _LONG[0]), _LONG[1]), beyond_long(s)) for i, p, s in best]
                 cols = list(zip(*found)) if found else [()] * 6
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.int64()] * 5 + [pa.binary()])], ["query_id", "query_row", "vec_id", "row", "score", "beyond"])
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(c, t) for c, t in zip(cols, [pa.int64()] * 5 + [pa.binary()])],
+                    ["query_id", "query_row", "vec_id", "row", "score", "beyond"],
+                )
 
     dealt = held.select(columns).unionByName(met.select(columns)).repartition(n, "block", "lane").sortWithinPartitions("block", "lane", "role")
     best = dealt.mapInArrow(search, "query_id long, query_row long, vec_id long, row long, score long, beyond binary")

@@ -136,7 +136,10 @@ def judged(rows: DataFrame, rules: list[Rule], frequency: dict[str, int]) -> Dat
                     rule, said = best.name, best.verdict
                 out.append((rule, said, allowed or (allow and allow.name), blocked or (block and block.name), tried + n))
             cols = list(zip(*out)) if out else [()] * 5
-            yield pa.RecordBatch.from_arrays([*batch.columns[:2], *(pa.array(c, pa.string()) for c in cols[:4]), pa.array(cols[4], pa.int32())], ["id", "url", "rule", "rule_verdict", "allowed", "blocked", "tried"])
+            yield pa.RecordBatch.from_arrays(
+                [*batch.columns[:2], *(pa.array(c, pa.string()) for c in cols[:4]), pa.array(cols[4], pa.int32())],
+                ["id", "url", "rule", "rule_verdict", "allowed", "blocked", "tried"],
+            )
 
     return rows.mapInArrow(run, rows.schema)
 
@@ -145,7 +148,10 @@ def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] | None = None, id
     """(id, host, path, rule, verdict, pattern, tried) of every row."""
     parsed = [parse_rule(*r) for r in (HOST_RULES + PATTERN_RULES if rules is None else rules)]
     none = F.lit(None).cast("string")
-    out = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), *(none.alias(c) for c in ("rule", "rule_verdict", "allowed", "blocked")), F.lit(0).alias("tried"))
+    out = pages.select(
+        F.col(id_col).alias("id"), F.col(url_col).alias("url"), *(none.alias(c) for c in ("rule", "rule_verdict", "allowed", "blocked")),
+        F.lit(0).alias("tried"),
+    )
     for at in range(0, len(parsed), PART_RULES):
         part = parsed[at : at + PART_RULES]
         tokens = [t for r in part for t in r.tokens]
@@ -154,9 +160,15 @@ def filter_urls(pages: DataFrame, rules: list[tuple[str, str]] | None = None, id
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             parts = [split_url(u) for u in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([x[i] for x in parts], pa.string()) for i in (0, 1)), *batch.columns[2:]], ["id", "host", "path", "rule", "rule_verdict", "allowed", "blocked", "tried"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), *(pa.array([x[i] for x in parts], pa.string()) for i in (0, 1)), *batch.columns[2:]],
+                ["id", "host", "path", "rule", "rule_verdict", "allowed", "blocked", "tried"],
+            )
 
     kind = pages.schema[id_col].dataType.simpleString()
     out = out.mapInArrow(place, f"id {kind}, host string, path string, rule string, rule_verdict string, allowed string, blocked string, tried int")
     pattern_verdict = F.when(F.col("allowed").isNotNull(), "allow").when(F.col("blocked").isNotNull(), "block")
-    return out.select(F.col("id").alias(id_col), "host", "path", "rule", F.coalesce("rule_verdict", pattern_verdict, F.lit("allow")).alias("verdict"), F.coalesce("allowed", "blocked").alias("pattern"), "tried")
+    return out.select(
+        F.col("id").alias(id_col), "host", "path", "rule", F.coalesce("rule_verdict", pattern_verdict, F.lit("allow")).alias("verdict"),
+        F.coalesce("allowed", "blocked").alias("pattern"), "tried",
+    )
