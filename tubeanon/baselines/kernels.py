@@ -110,7 +110,9 @@ def condense(vectors: DataFrame, k: int, seed: int = 0) -> DataFrame:
                 rows += [(key[0], key[1], g, len(made), i, m[:n_t], m[n_t:]) for i, m in enumerate(made)]
         return pd.DataFrame(rows, columns=["class_lo", "class_hi", "group", "size", "fake", "xs", "ys"])
 
-    return vectors.groupBy("class_lo", "class_hi").applyInPandas(run, "class_lo long, class_hi long, group long, size long, fake long, xs array<double>, ys array<double>")
+    return vectors.groupBy("class_lo", "class_hi").applyInPandas(
+        run, "class_lo long, class_hi long, group long, size long, fake long, xs array<double>, ys array<double>",
+    )
 
 
 def group_report(vectors: DataFrame, k: int, seed: int = 0) -> DataFrame:

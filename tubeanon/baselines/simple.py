@@ -70,7 +70,9 @@ def grid_groups(points: DataFrame, g: float) -> DataFrame:
 def grid_safe(points: DataFrame, g: float, k: int) -> DataFrame:
     """(g, groups, safe): cell sequences, and objects that share theirs with k-1 others at least."""
     n = grid_groups(points, g)
-    return n.agg(F.sum(1 / F.col("n")).alias("groups"), F.sum((F.col("n") >= k).cast("long")).alias("safe")).select(F.lit(float(g)).alias("g"), F.round("groups").cast("long").alias("groups"), "safe")
+    return n.agg(
+        F.sum(1 / F.col("n")).alias("groups"), F.sum((F.col("n") >= k).cast("long")).alias("safe"),
+    ).select(F.lit(float(g)).alias("g"), F.round("groups").cast("long").alias("groups"), "safe")
 
 
 def generalize_grid(points: DataFrame, k: int, g0: float, most: int = 40) -> tuple[float, DataFrame]:
@@ -81,3 +83,23 @@ def generalize_grid(points: DataFrame, k: int, g0: float, most: int = 40) -> tup
             break
         g *= 2
     return g, points.select("traj_id", "t", (F.floor(F.col("x") / g) * g).alias("x_lo"), (F.floor(F.col("y") / g) * g).alias("y_lo"))
+
+
+def generalize_grid_by_class(classed: DataFrame, k: int, g0: float, most: int = 40) -> tuple[DataFrame, DataFrame]:
+    """Doubles the cell of each class on its own until every object of the class is safe: ((class_lo, class_hi, g), points as cell
+    corners). Classes below k can't be safe and are left out. A round is one aggregate over the classes that are not done."""
+    from ..plans.pipeline import store
+
+    own = ["class_lo", "class_hi"]
+    pops = classed.groupBy(*own, "traj_id").agg(F.lit(1).alias("one")).groupBy(*own).agg(F.count("*").alias("pop"))
+    levels = store(pops.where(F.col("pop") >= k).select(*own, F.lit(float(g0)).alias("g"), F.lit(False).alias("safe")), "levels")
+    for _ in range(most):
+        cell = F.struct("t", F.floor(F.col("x") / F.col("g")).alias("gx"), F.floor(F.col("y") / F.col("g")).alias("gy"))
+        traces = classed.join(levels.where("NOT safe"), own).groupBy(*own, "traj_id").agg(F.sha2(F.to_json(F.array_sort(F.collect_list(cell))), 256).alias("trace"))
+        least = traces.groupBy(*own, "trace").agg(F.count("*").alias("n")).groupBy(*own).agg(F.min("n").alias("n"))
+        now = levels.join(least, own, "left").withColumn("safe", F.col("safe") | (F.col("n") >= k))
+        levels = store(now.select(*own, F.when(F.col("safe"), F.col("g")).otherwise(F.col("g") * 2).alias("g"), "safe"), "levels")
+        if levels.where("NOT safe").isEmpty():
+            break
+    corner = lambda v: (F.floor(F.col(v) / F.col("g")) * F.col("g")).alias(f"{v}_lo")
+    return levels.select(*own, "g"), classed.join(levels, own).select("traj_id", "t", corner("x"), corner("y"), "g")

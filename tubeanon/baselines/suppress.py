@@ -35,7 +35,9 @@ def suppress_only(vectors: DataFrame, k: int, delta: float, method: str = "exact
     if method != "exact":
         raise ValueError("method is 'exact', 'degree' or 'disk'")
     # Around each trajectory: its neighbours and the edges among them, an equi-join on a shared end.
-    inner = edges.alias("e").join(edges.alias("f"), F.col("e.a") == F.col("f.a")).where("e.b < f.b").select(F.col("e.a").alias("a"), F.col("e.b").alias("u"), F.col("f.b").alias("v"))
+    inner = edges.alias("e").join(edges.alias("f"), F.col("e.a") == F.col("f.a")).where("e.b < f.b").select(
+        F.col("e.a").alias("a"), F.col("e.b").alias("u"), F.col("f.b").alias("v"),
+    )
     inner = inner.join(edges.select(F.col("a").alias("u"), F.col("b").alias("v")), ["u", "v"])
 
     def has_clique(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:

@@ -105,11 +105,14 @@ def _joined(rows: DataFrame, group: list[str], part: str, k: int) -> DataFrame:
     return rows.join(to, [*group, part]).drop(part).withColumnRenamed("to", part)
 
 
-def cluster_with(vectors: DataFrame, scheme: Callable[[np.ndarray, int], np.ndarray], k: int) -> DataFrame:
+def cluster_with(vectors: DataFrame, scheme: Callable[[np.ndarray, int], np.ndarray], k: int, most: int = LOCAL_COORDINATES) -> DataFrame:
     """(class_lo, class_hi, traj_id, cluster_id, role) by any kernel that maps (vectors, k) to group labels; classes below k are trash.
 
-    A group's id is its smallest trajectory id.
+    A group's id is its smallest trajectory id. A class too large for a task is cut into cells first, as for the capped greedy.
     """
+    held = vectors.groupBy("class_lo", "class_hi").agg(F.sum(F.size("xs").cast("long") * 2).alias("n_all"), F.count("*").alias("n_rows"))
+    cut = (held.agg(F.max(_parts(most))).first()[0] or 0) > 1
+    cells = _with_cells(vectors, k, most) if cut else vectors.withColumn("cell", F.lit(0).cast("long"))
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         ids, X = matrix_of(frame)
@@ -121,7 +124,7 @@ def cluster_with(vectors: DataFrame, scheme: Callable[[np.ndarray, int], np.ndar
             named, role = [least.get(c) for c in label], "member"
         return pd.DataFrame({"class_lo": key[0], "class_hi": key[1], "traj_id": ids, "cluster_id": pd.array(named, dtype="Int64"), "role": role})
 
-    return vectors.groupBy("class_lo", "class_hi").applyInPandas(run, "class_lo long, class_hi long, traj_id long, cluster_id long, role string")
+    return cells.groupBy("class_lo", "class_hi", "cell").applyInPandas(run, "class_lo long, class_hi long, traj_id long, cluster_id long, role string")
 
 
 def fixed_radius_pass(vectors: DataFrame, k: int, radius: float) -> DataFrame:
@@ -142,7 +145,10 @@ def cluster_by_edits(points: DataFrame, k: int, eps: float, max_trash: float | N
         raise ValueError(f"{n} objects; edit distances are quadratic, take a part or raise `most`")
     quota = int(n / 10.0 if max_trash is None else max_trash)
     traces = points.groupBy("traj_id").agg(F.array_sort(F.collect_list(F.struct("t", "x", "y"))).alias("trace"))
-    rows = traces.select(F.lit(0).cast("long").alias("class_lo"), F.lit(0).cast("long").alias("class_hi"), "traj_id", F.col("trace.x").alias("xs"), F.col("trace.y").alias("ys"))
+    rows = traces.select(
+        F.lit(0).cast("long").alias("class_lo"), F.lit(0).cast("long").alias("class_hi"), "traj_id", F.col("trace.x").alias("xs"),
+        F.col("trace.y").alias("ys"),
+    )
 
     def run(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("traj_id", kind="stable")
@@ -192,7 +198,10 @@ def centres(points: DataFrame, group: str, kind: str) -> DataFrame:
             for trace in batch.column(2).to_pylist():
                 P = np.array(sorted((p["x"], p["y"]) for p in trace), float)
                 out.append(kernel.geometric_median(P) if kind == "geomedian" else kernel.smallest_circle(P)[:2])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([float(c[0]) for c in out], pa.float64()), pa.array([float(c[1]) for c in out], pa.float64())], [group, "t", "cx", "cy"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), batch.column(1), pa.array([float(c[0]) for c in out], pa.float64()), pa.array([float(c[1]) for c in out], pa.float64())],
+                [group, "t", "cx", "cy"],
+            )
 
     gathered = points.groupBy(group, "t").agg(F.collect_list(F.struct("x", "y")).alias("trace"))
     return gathered.mapInArrow(run, f"`{group}` {points.schema[group].dataType.simpleString()}, t long, cx double, cy double")

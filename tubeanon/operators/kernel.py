@@ -218,7 +218,7 @@ def balanced_kmeans(X: np.ndarray, k: int, rounds: int = 10) -> np.ndarray:
     centres = X[np.linspace(0, n - 1, m).astype(int)].copy()
     out = np.zeros(n, int)
     for _ in range(rounds):
-        d = ((X[:, None, :] - centres[None, :, :]) ** 2).sum(2)
+        d = np.stack([((X - c) ** 2).sum(1) for c in centres], 1)  # a centre at a time, so that no third dimension is held
         room, new = np.full(m, k), np.full(n, -1)
         for flat in np.argsort(d, axis=None, kind="stable"):
             i, c = divmod(int(flat), m)

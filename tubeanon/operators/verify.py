@@ -23,20 +23,26 @@ def in_tube(points: DataFrame, centre: DataFrame, r: float) -> DataFrame:
 def colocated_pairs(vectors: DataFrame, delta: float, ticks: tuple[int, ...] = (0,)) -> DataFrame:
     """(a, b, maxd) of all pairs within delta of each other at every tick.
 
-    Candidates share or touch a cell of side delta at some chosen ticks (positions of the arrays); the exact test follows.
+    Candidates share or touch a cell of side delta at some chosen ticks (positions of the arrays). Only ids, cells and the positions at
+    those ticks are copied to the neighbouring cells; pairs that are apart at a chosen tick go at once, and the arrays come to
+    what is left, for the exact test.
     """
-    cell = lambda c, i: F.floor(F.element_at(c, i + 1) / delta).cast("long")
-    own = ["class_lo", "class_hi"]
-    left, right = vectors, vectors
+    cell = lambda c: F.floor(F.col(c) / delta).cast("long")
+    at = {f"{v}{i}": F.element_at(f"{v}s", i + 1) for i in ticks for v in "xy"}
+    left = vectors.select("class_lo", "class_hi", "traj_id", *(c.alias(n) for n, c in at.items()))
+    right, own, near = left, ["class_lo", "class_hi"], F.col("a") < F.col("b")
+    steps = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in (-1, 0, 1) for b in (-1, 0, 1)])
     for i in ticks:
-        steps = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in (-1, 0, 1) for b in (-1, 0, 1)])
-        left = left.withColumns({f"gx{i}": cell(F.col("xs"), i), f"gy{i}": cell(F.col("ys"), i)})
-        right = right.withColumn("s", F.explode(steps)).withColumns({f"gx{i}": cell(F.col("xs"), i) + F.col("s.a"), f"gy{i}": cell(F.col("ys"), i) + F.col("s.b")}).drop("s")
+        left = left.withColumns({f"gx{i}": cell(f"x{i}"), f"gy{i}": cell(f"y{i}")})
+        right = right.withColumn("s", F.explode(steps)).withColumns({f"gx{i}": cell(f"x{i}") + F.col("s.a"), f"gy{i}": cell(f"y{i}") + F.col("s.b")}).drop("s")
         own += [f"gx{i}", f"gy{i}"]
-    a = left.select(*own, F.col("traj_id").alias("a"), F.col("xs").alias("ax"), F.col("ys").alias("ay"))
-    b = right.select(*own, F.col("traj_id").alias("b"), F.col("xs").alias("bx"), F.col("ys").alias("by"))
-    pairs = a.join(b, own).where("a < b").withColumn("maxd", largest_gap(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")))
-    return pairs.where(F.col("maxd") <= delta).select("a", "b", "maxd")
+        near = near & (dist2d(F.col(f"x{i}"), F.col(f"y{i}"), F.col(f"ox{i}"), F.col(f"oy{i}")) <= delta)
+    a = left.withColumnRenamed("traj_id", "a")
+    b = right.withColumnRenamed("traj_id", "b").withColumnsRenamed({n: f"o{n}" for n in at})
+    pairs = a.join(b, own).where(near).select("a", "b")
+    of = lambda x: vectors.select(F.col("traj_id").alias(x), F.col("xs").alias(f"{x}x"), F.col("ys").alias(f"{x}y"))
+    both = pairs.join(of("a"), "a").join(of("b"), "b").withColumn("maxd", largest_gap(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")))
+    return both.where(F.col("maxd") <= delta).select("a", "b", "maxd")
 
 
 def cluster_spread(published: DataFrame, assignment: DataFrame) -> DataFrame:
@@ -65,7 +71,10 @@ def extent_violations(published: DataFrame, assignment: DataFrame, delta: float)
     return span.where((F.col("w") > limit) | (F.col("h") > limit))
 
 
-def verify_release(original: DataFrame, published: DataFrame, assignment: DataFrame, k: int, delta: float, pi: int | None = None, quota: int | None = None, classed: DataFrame | None = None) -> DataFrame:
+def verify_release(
+    original: DataFrame, published: DataFrame, assignment: DataFrame, k: int, delta: float, pi: int | None = None, quota: int | None = None,
+    classed: DataFrame | None = None,
+) -> DataFrame:
     """(kind, n): counts of every kind of violation of a release; all are 0 for a sound one.
 
     With the quota (trash that classes of k or more objects may lose in all) too much trash counts as well, so that a release

@@ -54,12 +54,16 @@ def em_classed(s, d, below=None, pi=1):
 
 
 SU30_GRID = T.grid(T.as_raw(SU30))
+#: All suppliers that have a sample in every month of 0..72.
+SU_WHOLE = f"SELECT g.* FROM ({T.SU}) g WHERE t BETWEEN 0 AND 72 AND traj_id IN (SELECT traj_id FROM ({T.SU}) GROUP BY traj_id HAVING min(t) <= 0 AND max(t) >= 72)"
 
 
 # Views and sampling
 
 
-query("pts_events", f"SELECT traj_id, {s6('h', 'h')}, {SXY} FROM ({T.RAW['traj_events']})")(lambda s, d: views.load_points(s, d, "traj_events").select("traj_id", r6("h"), *xy()))
+query("pts_events", f"SELECT traj_id, {s6('h', 'h')}, {SXY} FROM ({T.RAW['traj_events']})")(
+    lambda s, d: views.load_points(s, d, "traj_events").select("traj_id", r6("h"), *xy()),
+)
 query("pts_embed", f"SELECT traj_id, t, {SXY} FROM ({EM})")(lambda s, d: em(s, d).select("traj_id", "t", *xy()))
 query("pts_supplier", f"SELECT traj_id, t, {SXY} FROM ({T.supplier()})")(lambda s, d: views.supplier_points(s, d).select("traj_id", "t", *xy()))
 query("pts_customer", f"SELECT traj_id, t, {SXY} FROM ({T.CUSTOMER})")(lambda s, d: views.customer_points(s, d).select("traj_id", "t", *xy()))
@@ -78,7 +82,10 @@ def pos_at_probe(s, d):
 query("resample_hourly", f"SELECT traj_id, t, {SXY} FROM ({T.TE})")(lambda s, d: te(s, d).select("traj_id", "t", *xy()))
 query("resample_walk", f"SELECT traj_id, t, {SXY} FROM ({T.WK})")(lambda s, d: wk(s, d).select("traj_id", "t", *xy()))
 query("coarsen_6h_pick", f"SELECT traj_id, t, {SXY} FROM ({T.TE}) WHERE t % 6 = 0")(lambda s, d: resample.coarsen(te(s, d), 6).select("traj_id", "t", *xy()))
-query("coarsen_6h_mean", f"SELECT traj_id, CAST(floor(t / 6.0) * 6 AS BIGINT) AS t, {s6('avg(x)', 'x')}, {s6('avg(y)', 'y')} FROM ({T.TE}) GROUP BY ALL")(lambda s, d: resample.coarsen(te(s, d), 6, mean=True).select("traj_id", "t", *xy()))
+query(
+    "coarsen_6h_mean",
+    f"SELECT traj_id, CAST(floor(t / 6.0) * 6 AS BIGINT) AS t, {s6('avg(x)', 'x')}, {s6('avg(y)', 'y')} FROM ({T.TE}) GROUP BY ALL",
+)(lambda s, d: resample.coarsen(te(s, d), 6, mean=True).select("traj_id", "t", *xy()))
 
 
 @query(
@@ -88,7 +95,9 @@ SELECT *, sum(cut) OVER (PARTITION BY traj_id ORDER BY h ROWS UNBOUNDED PRECEDIN
 SELECT *, CASE WHEN h - lag(h) OVER (PARTITION BY traj_id ORDER BY h) > 12 THEN 1 ELSE 0 END AS cut FROM ({T.RAW['traj_events']}))) GROUP BY traj_id, trip""",
 )
 def segment_trips(s, d):
-    return resample.segment(views.events_raw(s, d), 12).groupBy(F.col("traj_id").alias("user_id"), F.col("trip").cast("long").alias("trip")).agg(F.count("*").alias("n"), r6(F.min("h"), "t_first"), r6(F.max("h"), "t_last"))
+    return resample.segment(views.events_raw(s, d), 12).groupBy(F.col("traj_id").alias("user_id"), F.col("trip").cast("long").alias("trip")).agg(
+        F.count("*").alias("n"), r6(F.min("h"), "t_first"), r6(F.max("h"), "t_last"),
+    )
 
 
 # Tubes and co-location
@@ -143,7 +152,9 @@ def trim_sql(points: str, pi: int, occurring: bool = False) -> str:
 
 def trim_query(points: DataFrame, pi: int, boundary: str = "grid") -> DataFrame:
     kept = classes.trim_to_period(points, pi, boundary).groupBy("traj_id", "class_lo", "class_hi").agg(F.count("*").alias("n_kept"))
-    return kept.join(points.groupBy("traj_id").agg(F.count("*").alias("n_all")), "traj_id").select("traj_id", "class_lo", "class_hi", "n_kept", (F.col("n_all") - F.col("n_kept")).alias("n_cut"))
+    return kept.join(points.groupBy("traj_id").agg(F.count("*").alias("n_all")), "traj_id").select(
+        "traj_id", "class_lo", "class_hi", "n_kept", (F.col("n_all") - F.col("n_kept")).alias("n_cut"),
+    )
 
 
 query("trim_pi24", trim_sql(T.TE, 24))(lambda s, d: trim_query(te(s, d), 24))
@@ -153,11 +164,18 @@ query("trim_pi2_conv", trim_sql(T.conv(1), 2))(lambda s, d: trim_query(views.con
 query("trim_occurring", trim_sql(T.CUSTOMER, 12, True))(lambda s, d: trim_query(views.customer_points(s, d), 12, "occurring"))
 
 SIZES = lambda points, pi: f"SELECT class_lo, class_hi, count(DISTINCT traj_id) AS pop FROM ({T.trim(points, pi)}) GROUP BY ALL"
-query("class_sizes_pi24", f"SELECT class_lo, class_hi, pop, class_hi - class_lo AS span, pop >= 5 AS eligible FROM ({SIZES(T.TE, 24)})")(lambda s, d: classes.class_sizes(classes.trim_to_period(te(s, d), 24), 5))
-query("class_sizes_week", f"SELECT class_lo, class_hi, pop, class_hi - class_lo AS span, pop >= 5 AS eligible FROM ({SIZES(T.TW, 24)})")(lambda s, d: classes.class_sizes(classes.trim_to_period(tw(s, d), 24), 5))
+query(
+    "class_sizes_pi24", f"SELECT class_lo, class_hi, pop, class_hi - class_lo AS span, pop >= 5 AS eligible FROM ({SIZES(T.TE, 24)})",
+)(lambda s, d: classes.class_sizes(classes.trim_to_period(te(s, d), 24), 5))
+query(
+    "class_sizes_week", f"SELECT class_lo, class_hi, pop, class_hi - class_lo AS span, pop >= 5 AS eligible FROM ({SIZES(T.TW, 24)})",
+)(lambda s, d: classes.class_sizes(classes.trim_to_period(tw(s, d), 24), 5))
 
 
-@query("trash_quota_pi24", f"SELECT class_lo, class_hi, pop, CAST(floor(pop * (n / 10e0) / n) AS BIGINT) AS quota FROM ({SIZES(T.TW, 24)}) CROSS JOIN (SELECT CAST(count(DISTINCT traj_id) AS DOUBLE) AS n FROM ({T.TW}))")
+@query(
+    "trash_quota_pi24",
+    f"SELECT class_lo, class_hi, pop, CAST(floor(pop * (n / 10e0) / n) AS BIGINT) AS quota FROM ({SIZES(T.TW, 24)}) CROSS JOIN (SELECT CAST(count(DISTINCT traj_id) AS DOUBLE) AS n FROM ({T.TW}))",
+)
 def trash_quota_pi24(s, d):
     points = tw(s, d)
     total = points.select("traj_id").distinct().count()
@@ -168,7 +186,10 @@ def trash_quota_pi24(s, d):
 
 
 query("vectors_embed", f"SELECT traj_id, len(xs) AS n, {s6('list_sum(xs)', 'sum_x')}, {s6('list_sum(ys)', 'sum_y')} FROM ({T.vectors(EM)})")(
-    lambda s, d: vectors.to_vectors(em_classed(s, d)).select("traj_id", F.size("xs").cast("long").alias("n"), r6(F.aggregate("xs", F.lit(0.0), lambda a, v: a + v), "sum_x"), r6(F.aggregate("ys", F.lit(0.0), lambda a, v: a + v), "sum_y"))
+    lambda s, d: vectors.to_vectors(em_classed(s, d)).select(
+        "traj_id", F.size("xs").cast("long").alias("n"), r6(F.aggregate("xs", F.lit(0.0), lambda a, v: a + v), "sum_x"),
+        r6(F.aggregate("ys", F.lit(0.0), lambda a, v: a + v), "sum_y"),
+    )
 )
 
 
@@ -186,10 +207,15 @@ def pair_dist_topk(s, d):
     return pairs.withColumn("rank", F.row_number().over(w)).where("rank <= 3").select("traj_id", "nn", r6("d"), "rank")
 
 
-query("mean_traj", f"SELECT class_lo, class_hi, t, {s6('avg(x)', 'mx')}, {s6('avg(y)', 'my')} FROM ({T.trim(T.TE, 24)}) GROUP BY class_lo, class_hi, t")(lambda s, d: vectors.mean_trajectory(classes.trim_to_period(te(s, d), 24)).select("class_lo", "class_hi", "t", r6("mx"), r6("my")))
+query(
+    "mean_traj", f"SELECT class_lo, class_hi, t, {s6('avg(x)', 'mx')}, {s6('avg(y)', 'my')} FROM ({T.trim(T.TE, 24)}) GROUP BY class_lo, class_hi, t",
+)(lambda s, d: vectors.mean_trajectory(classes.trim_to_period(te(s, d), 24)).select("class_lo", "class_hi", "t", r6("mx"), r6("my")))
 
 BOX = "sqrt((max(x) - min(x)) * (max(x) - min(x)) + (max(y) - min(y)) * (max(y) - min(y))) / 2"
-ALL_VIEWS = {"traj_events": (te, T.TE), "walk_events": (wk, T.WK), "traj_embed": (em, EM), "traj_supplier": (su, T.SU), "traj_customer": (cu, T.CU), "traj_conv": (views.conv_points, T.conv())}
+ALL_VIEWS = {
+    "traj_events": (te, T.TE), "walk_events": (wk, T.WK), "traj_embed": (em, EM), "traj_supplier": (su, T.SU), "traj_customer": (cu, T.CU),
+    "traj_conv": (views.conv_points, T.conv()),
+}
 
 
 @query("init_radius", " UNION ALL ".join(f"SELECT '{n}' AS view, {s6(BOX, 'semi_diag')}, {s6(BOX + ' * 0.005', 'r0')} FROM ({q})" for n, (_, q) in ALL_VIEWS.items()))
@@ -219,6 +245,16 @@ def second_pivot(s, d):
     return farthest(points, farthest(points, None).first()["pivot"]).select("pivot", r6("d"))
 
 
+FIRST_SU = f"SELECT arg_max(j, (w, -j)) AS pv, max(w) AS d FROM ({T.distances(SU_WHOLE)}) WHERE i = -1"
+query("first_pivot_supplier", f"SELECT pv AS \"pivot\", {s6('d', 'd')} FROM ({FIRST_SU})")(lambda s, d: farthest(su_whole(s, d), None).select("pivot", r6("d")))
+
+
+@query("second_pivot_supplier", f"SELECT arg_max(j, (w, -j)) AS \"pivot\", {s6('max(w)', 'd')} FROM ({T.distances(SU_WHOLE)}) WHERE i = (SELECT pv FROM ({FIRST_SU}))")
+def second_pivot_supplier(s, d):
+    points = su_whole(s, d)
+    return farthest(points, farthest(points, None).first()["pivot"]).select("pivot", r6("d"))
+
+
 @query("pivot_knn", f"SELECT i AS \"pivot\", j AS member, {s6('w', 'd')} FROM ({T.distances(EM)}) WHERE i = (SELECT pv FROM ({FIRST})) AND j <> i ORDER BY w, j LIMIT 7")
 def pivot_knn(s, d):
     points = em(s, d)
@@ -271,10 +307,6 @@ def greedy_relaxed_half(s, d):
 SU_FULL = f"SELECT g.* FROM ({SU30_GRID}) g WHERE t BETWEEN 0 AND 72 AND traj_id IN (SELECT traj_id FROM ({SU30_GRID}) GROUP BY traj_id HAVING min(t) <= 0 AND max(t) >= 72)"
 
 
-#: The same of all suppliers.
-SU_WHOLE = f"SELECT g.* FROM ({T.SU}) g WHERE t BETWEEN 0 AND 72 AND traj_id IN (SELECT traj_id FROM ({T.SU}) GROUP BY traj_id HAVING min(t) <= 0 AND max(t) >= 72)"
-
-
 def su_whole(s, d):
     return full_span(su(s, d))
 
@@ -291,7 +323,10 @@ def full_span(g: DataFrame) -> DataFrame:
 SU_N = f"SELECT count(DISTINCT traj_id) FROM ({SU_FULL})"
 
 
-@fixture("greedy_relaxed_supplier_30", f"WITH RECURSIVE {T.greedy(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f'(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))')} SELECT traj_id, cluster_id, role, pass FROM assignment")
+@fixture(
+    "greedy_relaxed_supplier_30",
+    f"WITH RECURSIVE {T.greedy(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f'(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))')} SELECT traj_id, cluster_id, role, pass FROM assignment",
+)
 def greedy_relaxed_supplier(s, d):
     points = su_full(s, d)
     return relaxed(points, 1, 3, 1.1, points.select("traj_id").distinct().count()).select("traj_id", "cluster_id", "role", "pass")
@@ -348,10 +383,16 @@ def split_2k(s, d):
 
 LABELS = "SELECT vec_id AS traj_id, label AS cluster_id FROM embeddings"
 LABEL_SETS = "SELECT vec_id AS traj_id, label AS cluster_id, 0.1::DOUBLE * (1 + vec_id % 3) AS delta FROM embeddings"
-query("pull_by_label", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0.15::DOUBLE / 2')})")(lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.15).select("traj_id", "t", *xy()))
-query("pull_delta0", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0::DOUBLE')})")(lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.0).select("traj_id", "t", *xy()))
+query("pull_by_label", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0.15::DOUBLE / 2')})")(
+    lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.15).select("traj_id", "t", *xy()),
+)
+query("pull_delta0", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABELS, '0::DOUBLE')})")(
+    lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.0).select("traj_id", "t", *xy()),
+)
 query("pull_min_delta", f"SELECT traj_id, t, {SXY} FROM ({T.pull(EM, LABEL_SETS, 'min(a.delta) OVER (PARTITION BY a.cluster_id, p.t) / 2')})")(
-    lambda s, d: translate.pull_into_tube(em(s, d), label_assignment(s, d).withColumn("delta", 0.1 * (1 + F.col("traj_id") % 3)), delta_col="delta").select("traj_id", "t", *xy())
+    lambda s, d: translate.pull_into_tube(
+        em(s, d), label_assignment(s, d).withColumn("delta", 0.1 * (1 + F.col("traj_id") % 3)), delta_col="delta",
+    ).select("traj_id", "t", *xy())
 )
 
 
@@ -385,7 +426,13 @@ EM60_SQL = partial(relation_release_sql, EM60, 4, T.caps(EM60, 1.1, 75), "6", 0.
 fixture("anonymize_embed_60", EM60_SQL(f"SELECT traj_id, t, {SXY} FROM published"))(lambda s, d: embed60_release(s, d).published.select("traj_id", "t", *xy()))
 
 
-@fixture("anonymize_supplier_30", relation_release_sql(SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f"(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))", 2.0, f"SELECT traj_id, t, {SXY} FROM published"))
+@fixture(
+    "anonymize_supplier_30",
+    relation_release_sql(
+        SU_FULL, 3, T.caps(SU_FULL, 1.1, 75), f"(SELECT CAST(floor(n * (n / 10e0) / n) AS BIGINT) FROM ({SU_N}) q(n))", 2.0,
+        f"SELECT traj_id, t, {SXY} FROM published",
+    ),
+)
 def anonymize_supplier(s, d):
     return tube_anonymize(su_full(s, d), 3, 2.0, 1, relax=1.1).published.select("traj_id", "t", *xy())
 
@@ -450,7 +497,9 @@ def two_stage_random_guarantee(s, d):
 # Objects that trimming loses, and what a run costs
 
 
-query("trash_no_period", f"SELECT DISTINCT traj_id FROM ({T.TW}) WHERE traj_id NOT IN (SELECT traj_id FROM ({T.trim(T.TW, 24)}))")(lambda s, d: classes.lost_to_period(tw(s, d), 24))
+query(
+    "trash_no_period", f"SELECT DISTINCT traj_id FROM ({T.TW}) WHERE traj_id NOT IN (SELECT traj_id FROM ({T.trim(T.TW, 24)}))",
+)(lambda s, d: classes.lost_to_period(tw(s, d), 24))
 
 
 @query("cost_counters", f"SELECT class_lo, class_hi, count(DISTINCT traj_id) AS objects, true AS bounded FROM ({T.trim(T.TW, 24)}) GROUP BY ALL")
@@ -459,7 +508,10 @@ def cost_counters(s, d):
     the cache holds."""
     r = tube_anonymize(tw(s, d), 4, 30.0, 24)
     c = measures.cost_report(r.assignment)
-    return c.select("class_lo", "class_hi", "objects", ((F.col("tried") <= F.col("passes") * F.col("objects")) & (F.col("rows") <= F.col("passes") * F.col("objects"))).alias("bounded"))
+    return c.select(
+        "class_lo", "class_hi", "objects",
+        ((F.col("tried") <= F.col("passes") * F.col("objects")) & (F.col("rows") <= F.col("passes") * F.col("objects"))).alias("bounded"),
+    )
 
 
 # A distance that tolerates shifts in time
@@ -480,11 +532,16 @@ def edr_pairs(s, d):
     c = views.table(s, d, "conversations").groupBy("conv_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("turn", F.length("text").cast("double").alias("n")))), lambda r: r["n"]).alias("v"))
     zeros = F.transform("v", lambda _: F.lit(0.0))
     c = c.withColumn("z", zeros)
-    pairs = c.select(F.col("conv_id").alias("a"), F.col("v").alias("p"), F.col("z").alias("pz")).join(c.select(F.col("conv_id").alias("b"), F.col("v").alias("q"), F.col("z").alias("qz")), F.col("a") < F.col("b"))
+    pairs = c.select(F.col("conv_id").alias("a"), F.col("v").alias("p"), F.col("z").alias("pz")).join(
+        c.select(F.col("conv_id").alias("b"), F.col("v").alias("q"), F.col("z").alias("qz")), F.col("a") < F.col("b"),
+    )
     return pairs.select("a", "b", edr(50.0)("p", "pz", "q", "qz").alias("edr"))
 
 
-@query("edr_clusters", "SELECT CAST(0 AS BIGINT) AS small_sets, CAST(0 AS BIGINT) AS beyond_radius, true AS trash_ok, CAST(count(DISTINCT conv_id) AS BIGINT) AS objects FROM conversations")
+@query(
+    "edr_clusters",
+    "SELECT CAST(0 AS BIGINT) AS small_sets, CAST(0 AS BIGINT) AS beyond_radius, true AS trash_ok, CAST(count(DISTINCT conv_id) AS BIGINT) AS objects FROM conversations",
+)
 def edr_clusters(s, d):
     """The capped greedy method on untrimmed traces under the distance that tolerates shifts in time."""
     points = views.conv_points(s, d)

@@ -20,12 +20,17 @@ def pulled(s, d):
     return translate.pull_into_tube(em(s, d), label_assignment(s, d), 0.15)
 
 
-query("td_by_label", f"SELECT traj_id, {s6('sum(moved)', 'td')} FROM ({MOVED}) GROUP BY traj_id")(lambda s, d: measures.translation_distortion(em(s, d), pulled(s, d)).select("traj_id", r6("td")))
+query("td_by_label", f"SELECT traj_id, {s6('sum(moved)', 'td')} FROM ({MOVED}) GROUP BY traj_id")(
+    lambda s, d: measures.translation_distortion(em(s, d), pulled(s, d)).select("traj_id", r6("td")),
+)
 query("ttd_by_label", f"SELECT {s6('sum(moved)', 'ttd')} FROM ({MOVED})")(lambda s, d: measures.total_translation(em(s, d), pulled(s, d)).select(r6("ttd")))
 query("max_move", f"SELECT {s6('max(moved)', 'omega')} FROM ({MOVED})")(lambda s, d: measures.max_translation(em(s, d), pulled(s, d)).select(r6("omega")))
 
 
-@query("discern_label", "SELECT CAST(sum(CASE WHEN label = 0 THEN n * total ELSE n * n END) AS BIGINT) AS dm FROM (SELECT label, count(*) AS n FROM embeddings GROUP BY label) CROSS JOIN (SELECT count(*) AS total FROM embeddings)")
+@query(
+    "discern_label",
+    "SELECT CAST(sum(CASE WHEN label = 0 THEN n * total ELSE n * n END) AS BIGINT) AS dm FROM (SELECT label, count(*) AS n FROM embeddings GROUP BY label) CROSS JOIN (SELECT count(*) AS total FROM embeddings)",
+)
 def discern_label(s, d):
     a = label_assignment(s, d).withColumn("cluster_id", F.when(F.col("cluster_id") != 0, F.col("cluster_id")))
     return measures.discernibility(a, views.table(s, d, "embeddings").count())
@@ -34,13 +39,19 @@ def discern_label(s, d):
 TRIM = T.trim(T.TE, 24)
 
 
-@query("id_trim_only", f"SELECT traj_id, {s6('CAST(sum(CASE WHEN c.t IS NULL THEN 10 ELSE 0 END) AS DOUBLE)', 'id')} FROM ({T.TE}) p LEFT JOIN (SELECT traj_id AS k, t FROM ({TRIM})) c ON c.k = p.traj_id AND c.t = p.t GROUP BY traj_id")
+@query(
+    "id_trim_only",
+    f"SELECT traj_id, {s6('CAST(sum(CASE WHEN c.t IS NULL THEN 10 ELSE 0 END) AS DOUBLE)', 'id')} FROM ({T.TE}) p LEFT JOIN (SELECT traj_id AS k, t FROM ({TRIM})) c ON c.k = p.traj_id AND c.t = p.t GROUP BY traj_id",
+)
 def id_trim_only(s, d):
     points = te(s, d)
     return measures.traj_distortion(points, classes.trim_to_period(points, 24).select("traj_id", "t", "x", "y"), 10.0).select("traj_id", r6("id"))
 
 
-@query("info_distortion_label", f"SELECT {s6('max(moved)', 'omega')}, {s6('sum(moved) + (max(n) - count(*)) * max(moved)', 'id')} FROM (SELECT * FROM ({MOVED}) WHERE traj_id % 5 <> 0) CROSS JOIN (SELECT count(*) AS n FROM ({EM}))")
+@query(
+    "info_distortion_label",
+    f"SELECT {s6('max(moved)', 'omega')}, {s6('sum(moved) + (max(n) - count(*)) * max(moved)', 'id')} FROM (SELECT * FROM ({MOVED}) WHERE traj_id % 5 <> 0) CROSS JOIN (SELECT count(*) AS n FROM ({EM}))",
+)
 def info_distortion_label(s, d):
     """Every fifth trajectory is left out after the pull: its points cost the largest move each."""
     return measures.info_distortion(em(s, d), pulled(s, d).where("traj_id % 5 <> 0")).select(r6("omega"), r6("id"))
@@ -60,7 +71,10 @@ def loss_kinds(s, d):
     return measures.loss_breakdown(points, p, classed)
 
 
-CARDS = {"traj_events": (te, T.TE, 24), "traj_events_week": (tw, T.TW, 24), "walk_events": (wk, T.WK, 24), "traj_embed": (em, EM, 1), "traj_supplier": (su, T.SU, 12), "traj_customer": (cu, T.CU, 12), "traj_conv": (views.conv_points, T.conv(), 2)}
+CARDS = {
+    "traj_events": (te, T.TE, 24), "traj_events_week": (tw, T.TW, 24), "walk_events": (wk, T.WK, 24), "traj_embed": (em, EM, 1),
+    "traj_supplier": (su, T.SU, 12), "traj_customer": (cu, T.CU, 12), "traj_conv": (views.conv_points, T.conv(), 2),
+}
 _BOX = "sqrt((max(x) - min(x)) * (max(x) - min(x)) + (max(y) - min(y)) * (max(y) - min(y))) / 2"
 
 
@@ -75,13 +89,20 @@ def dataset_card(s, d):
     out = None
     for name, (load, _, pi) in CARDS.items():
         points = load(s, d)
-        one = measures.dataset_card(points, classes.trim_to_period(points, pi), pi).select(F.lit(name).alias("view"), r6("semi_diag"), "n_traj", "pi", "n_classes", "max_span", "max_pop")
+        one = measures.dataset_card(points, classes.trim_to_period(points, pi), pi).select(
+            F.lit(name).alias("view"), r6("semi_diag"), "n_traj", "pi", "n_classes", "max_span", "max_pop",
+        )
         out = one if out is None else out.unionByName(one)
     return out
 
 
-fixture("trash_report_60", EM60_SQL(f"SELECT role, count(*) AS n, {s6('count(*) / 60e0', 'rate')} FROM assignment GROUP BY role"))(lambda s, d: measures.trash_report(embed60_release(s, d).assignment, 60).select("role", "n", r6("rate")))
-fixture("radius_report_60", EM60_SQL(f"SELECT cluster_id, count(*) AS size, {s6('max(dist)', 'radius')} FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"))(lambda s, d: measures.radius_report(embed60_release(s, d).assignment).select("cluster_id", "size", r6("radius")))
+fixture(
+    "trash_report_60", EM60_SQL(f"SELECT role, count(*) AS n, {s6('count(*) / 60e0', 'rate')} FROM assignment GROUP BY role"),
+)(lambda s, d: measures.trash_report(embed60_release(s, d).assignment, 60).select("role", "n", r6("rate")))
+fixture(
+    "radius_report_60",
+    EM60_SQL(f"SELECT cluster_id, count(*) AS size, {s6('max(dist)', 'radius')} FROM assignment WHERE cluster_id IS NOT NULL GROUP BY cluster_id"),
+)(lambda s, d: measures.radius_report(embed60_release(s, d).assignment).select("cluster_id", "size", r6("radius")))
 
 
 # Range predicates over the walk, 40 circles
@@ -95,7 +116,9 @@ def regions_of(points):
     return ranges.make_regions(points, 40, 0.05, 0.5, 2, 8)
 
 
-query("regions_40", f"SELECT qid, {s6('cx', 'cx')}, {s6('cy', 'cy')}, {s6('r', 'r')}, tb, te FROM ({REG})")(lambda s, d: regions_of(wk(s, d)).select("qid", r6("cx"), r6("cy"), r6("r"), "tb", "te"))
+query(
+    "regions_40", f"SELECT qid, {s6('cx', 'cx')}, {s6('cy', 'cy')}, {s6('r', 'r')}, tb, te FROM ({REG})",
+)(lambda s, d: regions_of(wk(s, d)).select("qid", r6("cx"), r6("cy"), r6("r"), "tb", "te"))
 
 
 def count_query(predicate: str, mode: str, s, d):

@@ -8,8 +8,9 @@ from functools import partial
 from pyspark.sql import functions as F
 
 from ..plans import workloads as W
+from . import sqltext as T
 from .core import em, te, tw, wk
-from .registry import query
+from .registry import query, r6
 
 
 def table_of(s, found):
@@ -47,7 +48,17 @@ def w10_radius_start(s, d):
     return table_of(s, out)
 
 
-query("w11_periods")(lambda s, d: table_of(s, W.periods(te(s, d), (6, 24, 72, 168))))
+PERIODS = " UNION ALL ".join(
+    f"""SELECT 'pi={pi}' AS setting, CAST(4 AS INTEGER) AS k, 0::DOUBLE AS delta, measure, round(value, 6) + 0.0 AS value FROM (
+SELECT 'classes' AS measure, CAST(count(*) AS DOUBLE) AS value FROM c{pi} UNION ALL
+SELECT 'cut_share', 1 - (SELECT count(*) FROM t{pi}) / CAST((SELECT count(*) FROM points) AS DOUBLE) UNION ALL
+SELECT 'outside_share', 1 - coalesce(sum(pop) FILTER (WHERE pop >= 4), 0) / CAST((SELECT count(DISTINCT traj_id) FROM points) AS DOUBLE) FROM c{pi})"""
+    for pi in (6, 24, 72, 168)
+)
+PERIOD_TABLES = ", ".join(f"t{pi} AS ({T.trim('SELECT * FROM points', pi)}), c{pi} AS (SELECT class_lo, class_hi, count(DISTINCT traj_id) AS pop FROM t{pi} GROUP BY ALL)" for pi in (6, 24, 72, 168))
+query("w11_periods", f"WITH points AS ({T.TE}), {PERIOD_TABLES} {PERIODS}")(
+    lambda s, d: table_of(s, W.periods(te(s, d), (6, 24, 72, 168))).withColumn("value", r6("value")),
+)
 
 
 @query("w12_max_trash")

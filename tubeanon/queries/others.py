@@ -10,11 +10,13 @@ from ..baselines import kernels, simple, suppress
 from ..operators import classes, clustering, kernel, translate, vectors
 from ..sources import views
 from . import sqltext as T
-from .core import COLOC, EM60_SQL, SU_WHOLE, em, em_classed, embed60_release, su_whole, te
+from .core import COLOC, EM60_SQL, SU_WHOLE, em, em_classed, embed60_release, su, su_whole, te
 from .registry import fixture, query, r6, s6
 
 SXY = f"{s6('x', 'x')}, {s6('y', 'y')}"
-query("pseudonymized", f"SELECT sha256('pepper' || CAST(traj_id AS VARCHAR)) AS pid, t, {SXY} FROM ({T.TE})")(lambda s, d: simple.pseudonymize(te(s, d), "pepper").select("pid", "t", r6("x"), r6("y")))
+query(
+    "pseudonymized", f"SELECT sha256('pepper' || CAST(traj_id AS VARCHAR)) AS pid, t, {SXY} FROM ({T.TE})",
+)(lambda s, d: simple.pseudonymize(te(s, d), "pepper").select("pid", "t", r6("x"), r6("y")))
 
 
 def linkage_sql(points: str, cell: float) -> str:
@@ -24,7 +26,9 @@ SELECT traj_id, arg_min(x, t) AS ax, arg_min(y, t) AS ay, arg_max(x, t) AS bx, a
 
 
 query("linkage_raw", linkage_sql(T.TE, 25.0))(lambda s, d: simple.linkage_rate(te(s, d), 25.0).select("uniques", "total", r6("rate")))
-fixture("linkage_release_60", EM60_SQL(linkage_sql("SELECT * FROM published", 0.05)))(lambda s, d: simple.linkage_rate(embed60_release(s, d).published, 0.05).select("uniques", "total", r6("rate")))
+fixture("linkage_release_60", EM60_SQL(linkage_sql("SELECT * FROM published", 0.05)))(
+    lambda s, d: simple.linkage_rate(embed60_release(s, d).published, 0.05).select("uniques", "total", r6("rate")),
+)
 
 
 def linkage_to_directory(points, s, d):
@@ -98,6 +102,21 @@ def grid_k_safe(s, d):
     return simple.grid_groups(points, g).agg(F.sum((F.col("n") < 3).cast("long")).alias("unsafe"))
 
 
+SU_CLASSES = T.trim(T.SU, 12)
+
+
+@query(
+    "grid_by_class",
+    f"""WITH p AS ({SU_CLASSES}), g AS (SELECT 5.0::DOUBLE * power(2, i) AS g FROM range(0, 12) t(i)),
+traces AS (SELECT class_lo, class_hi, g, traj_id, list((CAST(floor(x / g) AS BIGINT), CAST(floor(y / g) AS BIGINT)) ORDER BY t) AS trace FROM p CROSS JOIN g GROUP BY class_lo, class_hi, g, traj_id),
+least AS (SELECT class_lo, class_hi, g, min(n) AS n FROM (SELECT class_lo, class_hi, g, trace, count(*) AS n FROM traces GROUP BY ALL) GROUP BY class_lo, class_hi, g)
+SELECT class_lo, class_hi, min(g) AS g FROM least WHERE n >= 3 GROUP BY class_lo, class_hi""",
+)
+def grid_by_class(s, d):
+    """Each class of suppliers has its own cell, the least that makes every member safe."""
+    return simple.generalize_grid_by_class(classes.trim_to_period(su(s, d), 12), 3, 5.0)[0]
+
+
 query("prefix_mask", "SELECT rpad(substr(c_name, 1, 15), greatest(length(c_name), 15)::INT, '*') AS masked, count(*) AS n, count(*) >= 5 AS ok FROM customer GROUP BY 1")(
     lambda s, d: simple.is_k_anonymous(views.table(s, d, "customer").select(simple.generalize_prefix("c_name", 15).alias("masked")), ["masked"], 5)
 )
@@ -106,7 +125,9 @@ query("prefix_mask", "SELECT rpad(substr(c_name, 1, 15), greatest(length(c_name)
 def customer_places(s, d):
     c, n, r = (views.table(s, d, t) for t in ("customer", "nation", "region"))
     j = c.join(F.broadcast(n.select("n_nationkey", "n_name", "n_regionkey")), F.col("c_nationkey") == F.col("n_nationkey"))
-    return j.join(F.broadcast(r.select("r_regionkey", "r_name")), F.col("n_regionkey") == F.col("r_regionkey")).select("c_custkey", "c_name", "c_mktsegment", "n_name", "r_name")
+    return j.join(
+        F.broadcast(r.select("r_regionkey", "r_name")), F.col("n_regionkey") == F.col("r_regionkey"),
+    ).select("c_custkey", "c_name", "c_mktsegment", "n_name", "r_name")
 
 
 @query(
@@ -144,7 +165,9 @@ def median_cut_share(s, d):
     out = None
     for name, rows in (("traj_events", v), ("traj_embed", em_vectors(s, d))):
         for share in (1.0, 0.9, 0.5):
-            one = kernels.wide_share(rows, 5, share).select(F.lit(name).alias("view"), F.lit(share).alias("share"), "points", (F.col("wide") / F.col("points")).alias("rate"))
+            one = kernels.wide_share(rows, 5, share).select(
+                F.lit(name).alias("view"), F.lit(share).alias("share"), "points", (F.col("wide") / F.col("points")).alias("rate"),
+            )
             out = one if out is None else out.unionByName(one)
     return out
 
@@ -155,7 +178,10 @@ def median_cut_share(s, d):
 @query("condense_groups", "SELECT CAST(count(*) // 5 AS BIGINT) AS groups, count(*) AS rows, CAST(0 AS BIGINT) AS small, CAST(0 AS BIGINT) AS off_mean FROM embeddings")
 def condense_groups(s, d):
     g = kernels.group_report(em_vectors(s, d), 5)
-    return g.agg(F.count("*").alias("groups"), F.sum("size").alias("rows"), F.sum((F.col("size") < 5).cast("long")).alias("small"), F.sum((F.col("mean_error") > 1e-9).cast("long")).alias("off_mean"))
+    return g.agg(
+        F.count("*").alias("groups"), F.sum("size").alias("rows"), F.sum((F.col("size") < 5).cast("long")).alias("small"),
+        F.sum((F.col("mean_error") > 1e-9).cast("long")).alias("off_mean"),
+    )
 
 
 @query("condensed_points", "SELECT count(*) * 32 AS points, count(*) AS fakes FROM embeddings")
@@ -164,19 +190,33 @@ def condensed_points(s, d):
     return c.agg(F.sum(F.size("xs")).alias("points"), F.count("*").alias("fakes"))
 
 
-SCHEMES = {"random": partial(kernel.random_groups, seed=7), "kmember": kernel.k_member, "balanced": kernel.balanced_kmeans, "bisect": kernel.bisecting, "greedy": lambda X, k: kernel.greedy_plain(X, k).cluster}
+SCHEMES = {
+    "random": partial(kernel.random_groups, seed=7), "kmember": kernel.k_member, "balanced": kernel.balanced_kmeans, "bisect": kernel.bisecting,
+    "greedy": lambda X, k: kernel.greedy_plain(X, k).cluster,
+}
 
 
-def scheme_query(scheme, s, d):
+def scheme_query(scheme, windowed, s, d):
     a = clustering.cluster_with(em_vectors(s, d), scheme, 4)
-    return a.groupBy("cluster_id").agg(F.count("*").alias("n")).agg(F.sum((F.col("n") < 4).cast("long")).alias("small_sets"), F.sum("n").alias("rows"))
+    sizes = a.groupBy("cluster_id").agg(F.count("*").alias("n"))
+    return sizes.agg(
+        F.count_if(F.col("n") < 4).alias("small_sets"), F.sum("n").alias("rows"),
+        (F.count_if(F.col("n") > 7) if windowed else F.lit(0)).cast("long").alias("large_sets"),
+    )
 
 
 for _name, _scheme in SCHEMES.items():
-    query(f"scheme_{_name}", "SELECT CAST(0 AS BIGINT) AS small_sets, count(*) AS rows FROM embeddings")(partial(scheme_query, _scheme))
+    # All but the plain greedy sweep, whose leftovers join any set, keep sizes from k to 2k-1.
+    query(
+        f"scheme_{_name}", "SELECT CAST(0 AS BIGINT) AS small_sets, count(*) AS rows, CAST(0 AS BIGINT) AS large_sets FROM embeddings",
+    )(partial(scheme_query, _scheme, _name != "greedy"))
 
-query("relational_k", "SELECT p_brand, p_type, count(*) AS n, count(*) >= 10 AS ok FROM part GROUP BY ALL")(lambda s, d: simple.is_k_anonymous(views.table(s, d, "part"), ["p_brand", "p_type"], 10))
-query("relational_k_customer", "SELECT c_nationkey, c_mktsegment, count(*) AS n, count(*) >= 10 AS ok FROM customer GROUP BY ALL")(lambda s, d: simple.is_k_anonymous(views.table(s, d, "customer"), ["c_nationkey", "c_mktsegment"], 10))
+query(
+    "relational_k", "SELECT p_brand, p_type, count(*) AS n, count(*) >= 10 AS ok FROM part GROUP BY ALL",
+)(lambda s, d: simple.is_k_anonymous(views.table(s, d, "part"), ["p_brand", "p_type"], 10))
+query(
+    "relational_k_customer", "SELECT c_nationkey, c_mktsegment, count(*) AS n, count(*) >= 10 AS ok FROM customer GROUP BY ALL",
+)(lambda s, d: simple.is_k_anonymous(views.table(s, d, "customer"), ["c_nationkey", "c_mktsegment"], 10))
 
 
 @query("cluster_diversity", "SELECT user_id % 10 AS grp, count(DISTINCT event_type) AS types FROM events GROUP BY ALL")

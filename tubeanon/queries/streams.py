@@ -19,7 +19,10 @@ def start():
     return F.date_format("start", "yyyy-MM-dd HH:mm").alias("start")
 
 
-@query("stream_tumbling", f"SELECT user_id, {START.format('w')} AS start, count(*) AS n, {s6('sum(value)', 'total')} FROM (SELECT *, date_trunc('day', ts) AS w FROM events) GROUP BY user_id, w HAVING w + INTERVAL 24 HOUR <= {LAST}")
+@query(
+    "stream_tumbling",
+    f"SELECT user_id, {START.format('w')} AS start, count(*) AS n, {s6('sum(value)', 'total')} FROM (SELECT *, date_trunc('day', ts) AS w FROM events) GROUP BY user_id, w HAVING w + INTERVAL 24 HOUR <= {LAST}",
+)
 def stream_tumbling(s, d):
     return jobs.drain(jobs.tumbling(jobs.event_stream(s, d)), "tumbling").select("user_id", start(), "n", r6("total"))
 
@@ -42,7 +45,9 @@ def stream_session(s, d):
     return jobs.drain(jobs.sessions(jobs.event_stream(s, d)), "sessions").select("user_id", start(), "n")
 
 
-query("stream_dedup", "SELECT event_id, user_id FROM events")(lambda s, d: jobs.drain(jobs.distinct_reports(jobs.event_stream(s, d)), "dedup").select("event_id", "user_id"))
+query("stream_dedup", "SELECT event_id, user_id FROM events")(
+    lambda s, d: jobs.drain(jobs.distinct_reports(jobs.event_stream(s, d)), "dedup").select("event_id", "user_id"),
+)
 
 
 @query("stream_static_join", "SELECT event_id, user_id, 20.0::DOUBLE * (1 + user_id % 3) AS delta FROM events")
@@ -77,12 +82,17 @@ def deviation(s, d, model):
     twin = jobs.report_on_deviation_batch(table, 30.0, model)
     unlike = retained.exceptAll(twin).count() + twin.exceptAll(retained).count()
     errors = jobs.replay_errors(table, retained, 30.0, model)
-    return errors.agg(F.count("*").alias("objects"), F.sum("n").alias("reports"), F.sum((F.col("worst") > 30.0 * (1 + 1e-9)).cast("long")).alias("beyond_delta")).withColumn("unlike_twin", F.lit(unlike).cast("long"))
+    return errors.agg(
+        F.count("*").alias("objects"), F.sum("n").alias("reports"), F.sum((F.col("worst") > 30.0 * (1 + 1e-9)).cast("long")).alias("beyond_delta"),
+    ).withColumn("unlike_twin", F.lit(unlike).cast("long"))
 
 
 for _model in ("last", "linear", "kalman"):
     _name = "stream_report_on_deviation" + ("" if _model == "linear" else f"_{_model}")
-    query(_name, "SELECT count(DISTINCT user_id) AS objects, count(*) AS reports, CAST(0 AS BIGINT) AS beyond_delta, CAST(0 AS BIGINT) AS unlike_twin FROM events")(lambda s, d, m=_model: deviation(s, d, m))
+    query(
+        _name,
+        "SELECT count(DISTINCT user_id) AS objects, count(*) AS reports, CAST(0 AS BIGINT) AS beyond_delta, CAST(0 AS BIGINT) AS unlike_twin FROM events",
+    )(lambda s, d, m=_model: deviation(s, d, m))
 
 
 @query("stream_periodic_release", "SELECT CAST(0 AS BIGINT) AS invented, CAST(0 AS BIGINT) AS lonely, CAST(0 AS BIGINT) AS off_window, true AS some")
@@ -92,6 +102,9 @@ def stream_periodic_release(s, d):
     points = te(s, d).select("traj_id", "t")
     alone = r.groupBy("window_lo").agg(F.count_distinct("traj_id").alias("n")).where("n < 3")
     off = r.where("t < window_lo OR t > window_lo + 240")
-    return r.agg((F.count("*") > 0).alias("some")).select(F.lit(r.join(points, ["traj_id", "t"], "left_anti").count()).cast("long").alias("invented"), F.lit(alone.count()).cast("long").alias("lonely"), F.lit(off.count()).cast("long").alias("off_window"), "some")
+    return r.agg((F.count("*") > 0).alias("some")).select(
+        F.lit(r.join(points, ["traj_id", "t"], "left_anti").count()).cast("long").alias("invented"),
+        F.lit(alone.count()).cast("long").alias("lonely"), F.lit(off.count()).cast("long").alias("off_window"), "some",
+    )
 
 
