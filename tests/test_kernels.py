@@ -80,7 +80,10 @@ def test_moving_and_scaling_space_keeps_the_clusters(scale, shift):
 @given(st.integers(0, 1000), st.integers(2, 6), st.integers(0, 40))
 def test_schemes_make_sets_of_k(seed, k, extra):
     X = np.random.default_rng(seed).normal(size=(k + extra, 4))
-    for scheme in (kernel.random_groups, kernel.k_member, kernel.balanced_kmeans, kernel.bisecting, lambda X, k: kernel.greedy_plain(X, k).cluster, exact_groups, lambda X, k: cut_parts(X, k)[0]):
+    for scheme in (
+        kernel.random_groups, kernel.k_member, kernel.balanced_kmeans, kernel.bisecting, lambda X, k: kernel.greedy_plain(X, k).cluster, exact_groups,
+        lambda X, k: cut_parts(X, k)[0],
+    ):
         label = scheme(X, k)
         assert (label >= 0).all() and np.unique(label, return_counts=True)[1].min() >= k
     parts = kernel.split_oversize(X, np.zeros(len(X), int), k)

@@ -19,7 +19,9 @@ def test_trim_cuts_to_the_period_or_drops(spark):
     spans = {1: (1, 59), 2: (0, 120), 3: (61, 119), 4: (59, 121)}
     points = spark.createDataFrame([(i, t, 0.0, 0.0) for i, (a, b) in spans.items() for t in range(a, b + 1)], "traj_id long, t long, x double, y double")
     got = classes.trim_to_period(points, 60)
-    assert rows(got.groupBy("traj_id", "class_lo", "class_hi").agg(F.min("t").alias("a"), F.max("t").alias("b")), "traj_id", "class_lo", "class_hi", "a", "b") == [(2, 0, 120, 0, 120), (4, 60, 120, 60, 120)]
+    assert rows(
+        got.groupBy("traj_id", "class_lo", "class_hi").agg(F.min("t").alias("a"), F.max("t").alias("b")), "traj_id", "class_lo", "class_hi", "a", "b",
+    ) == [(2, 0, 120, 0, 120), (4, 60, 120, 60, 120)]
 
 
 def test_trim_by_occurring_samples(spark):
@@ -89,7 +91,11 @@ def test_predicates_against_dense_sampling_and_their_implications(spark):
                 continue
             d = np.hypot(np.interp(ts, range(7), p[:, 0]) - cx, np.interp(ts, range(7), p[:, 1]) - cy)
             whole = tb >= 0 and te <= 6
-            for name, ok in (("possibly_sometime", d.min() <= r + delta), ("sometime_definitely", d.min() <= r - delta), ("possibly_always", whole and d.max() <= r + delta), ("always_possibly", whole and d.max() <= r + delta), ("definitely_always", whole and d.max() <= r - delta)):
+            for name, ok in (
+                ("possibly_sometime", d.min() <= r + delta), ("sometime_definitely", d.min() <= r - delta),
+                ("possibly_always", whole and d.max() <= r + delta), ("always_possibly", whole and d.max() <= r + delta),
+                ("definitely_always", whole and d.max() <= r - delta),
+            ):
                 if ok:
                     want[name].add((q, i))
     for name in got:
@@ -238,7 +244,10 @@ def test_trash_by_cause_and_cost_counters(spark):
 def test_cells_keep_k_rows_and_the_quota(spark, spread):
     """Cut classes lose no more than their class may, however positions are spread."""
     rng = np.random.default_rng(4)
-    at = {"even": lambda i: rng.uniform(0, 100, 2), "ties": lambda i: (0.0, 0.0) if i % 20 else rng.uniform(0, 100, 2), "skew": lambda i: rng.exponential(1, 2) ** 4}[spread]
+    at = {
+        "even": lambda i: rng.uniform(0, 100, 2), "ties": lambda i: (0.0, 0.0) if i % 20 else rng.uniform(0, 100, 2),
+        "skew": lambda i: rng.exponential(1, 2) ** 4,
+    }[spread]
     paths = {}
     for i in range(300):
         x, y = at(i)
@@ -273,7 +282,10 @@ def test_directory_linkage_by_hand(spark):
 
 
 def events_at(spark, rows_):
-    return spark.createDataFrame(rows_, "event_id long, hour double, user_id long, value double").select("event_id", F.timestamp_seconds(F.lit(1704067200.0) + F.col("hour") * 3600).cast("timestamp_ntz").alias("ts"), "user_id", F.lit("move").alias("event_type"), "value", F.lit('{"k": 3}').alias("props"))
+    return spark.createDataFrame(rows_, "event_id long, hour double, user_id long, value double").select(
+        "event_id", F.timestamp_seconds(F.lit(1704067200.0) + F.col("hour") * 3600).cast("timestamp_ntz").alias("ts"), "user_id",
+        F.lit("move").alias("event_type"), "value", F.lit('{"k": 3}').alias("props"),
+    )
 
 
 def test_periodic_release_goes_on_after_a_stop(spark, tmp_path):

@@ -86,7 +86,9 @@ def cost_report(assignment: DataFrame) -> DataFrame:
     """(class_lo, class_hi, objects, passes, tried, rows) of each class: passes over it (skipped ones too), pivots looked at and rows of
     distances computed. A cut class adds up its cells."""
     cell = assignment.groupBy("class_lo", "class_hi", "cell").agg(F.count("*").alias("n"), *(F.max(c).alias(c) for c in ("pass", "tried", "rows")))
-    return cell.groupBy("class_lo", "class_hi").agg(F.sum("n").alias("objects"), F.max("pass").cast("long").alias("passes"), F.sum("tried").alias("tried"), F.sum("rows").alias("rows"))
+    return cell.groupBy("class_lo", "class_hi").agg(
+        F.sum("n").alias("objects"), F.max("pass").cast("long").alias("passes"), F.sum("tried").alias("tried"), F.sum("rows").alias("rows"),
+    )
 
 
 def radius_report(assignment: DataFrame) -> DataFrame:

@@ -20,7 +20,10 @@ BUCKET = 16
 def segments(points: DataFrame) -> DataFrame:
     """(traj_id, t, x, y, t2, x2, y2) of each pair of following samples; a lone sample is a segment of no length."""
     w = Window.partitionBy("traj_id").orderBy("t")
-    s = points.select("traj_id", "t", "x", "y", F.lead("t").over(w).alias("t2"), F.lead("x").over(w).alias("x2"), F.lead("y").over(w).alias("y2"), F.lag("t").over(w).alias("t0"))
+    s = points.select(
+        "traj_id", "t", "x", "y", F.lead("t").over(w).alias("t2"), F.lead("x").over(w).alias("x2"), F.lead("y").over(w).alias("y2"),
+        F.lag("t").over(w).alias("t0"),
+    )
     alone = F.col("t2").isNull() & F.col("t0").isNull()
     s = s.where(F.col("t2").isNotNull() | alone)
     return s.select("traj_id", "t", "x", "y", F.coalesce("t2", "t").alias("t2"), F.coalesce("x2", "x").alias("x2"), F.coalesce("y2", "y").alias("y2"))
@@ -29,11 +32,17 @@ def segments(points: DataFrame) -> DataFrame:
 def make_regions(points: DataFrame, n: int, rmin: float, rmax: float, dmin: int, dmax: int) -> DataFrame:
     """n regions spread over the points' box and time span by integer congruences on qid; radii are shares of the half-diagonal."""
     w, h = F.max("x") - F.min("x"), F.max("y") - F.min("y")
-    s = points.agg(F.min("x").alias("x0"), F.min("y").alias("y0"), w.alias("w"), h.alias("h"), (F.sqrt(w * w + h * h) / 2).alias("semi"), F.min("t").alias("t0"), F.max("t").alias("t1"))
+    s = points.agg(
+        F.min("x").alias("x0"), F.min("y").alias("y0"), w.alias("w"), h.alias("h"), (F.sqrt(w * w + h * h) / 2).alias("semi"), F.min("t").alias("t0"),
+        F.max("t").alias("t1"),
+    )
     q = points.sparkSession.range(n).select(F.col("id").alias("qid"))
     part = lambda a, b, m: ((F.col("qid") * a + b) % m) / float(m)
     tb = F.col("t0") + (F.col("qid") * 131 + 7) % F.greatest(F.col("t1") - F.col("t0") - dmax, F.lit(1))
-    out = q.crossJoin(s).select("qid", (F.col("x0") + F.col("w") * part(7919, 13, 1009)).alias("cx"), (F.col("y0") + F.col("h") * part(6007, 5, 997)).alias("cy"), (F.col("semi") * (F.lit(rmin) + (rmax - rmin) * part(389, 3, 101))).alias("r"), tb.alias("tb"))
+    out = q.crossJoin(s).select(
+        "qid", (F.col("x0") + F.col("w") * part(7919, 13, 1009)).alias("cx"), (F.col("y0") + F.col("h") * part(6007, 5, 997)).alias("cy"),
+        (F.col("semi") * (F.lit(rmin) + (rmax - rmin) * part(389, 3, 101))).alias("r"), tb.alias("tb"),
+    )
     return out.withColumn("te", F.col("tb") + dmin + F.col("qid") % (dmax - dmin + 1))
 
 
@@ -58,7 +67,10 @@ def _met(segs: DataFrame, regions: DataFrame, reach: float | None, most: int, ce
     return left.join(right, list(sides)).where(once).drop(*sides)
 
 
-def motion(points: DataFrame, regions: DataFrame, mode: str = "segments", reach: float | None = None, most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
+def motion(
+    points: DataFrame, regions: DataFrame, mode: str = "segments", reach: float | None = None, most: int = BROADCAST_REGIONS,
+    cell: float | None = None,
+) -> DataFrame:
     """(qid, traj_id, r, dmin, dmax, covers) of objects that exist at some time of a region's interval.
 
     mode 'segments' is continuous; 'ticks' looks at samples only. With a reach, motion farther than it from the region's box may be
@@ -78,7 +90,10 @@ def motion(points: DataFrame, regions: DataFrame, mode: str = "segments", reach:
         m = m.withColumns({"near": segment_distance2(F.col("cx"), F.col("cy"), F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")), "far": F.greatest(end("a"), end("b"))})
     else:
         raise ValueError("mode is 'segments' or 'ticks'")
-    g = m.groupBy("qid", "traj_id").agg(F.first("r").alias("r"), F.first("tb").alias("tb"), F.first("te").alias("te"), F.sqrt(F.min("near")).alias("dmin"), F.sqrt(F.max("far")).alias("dmax"), F.min("a").alias("a"), F.max("b").alias("b"), F.sum(F.col("b") - F.col("a")).alias("length"))
+    g = m.groupBy("qid", "traj_id").agg(
+        F.first("r").alias("r"), F.first("tb").alias("tb"), F.first("te").alias("te"), F.sqrt(F.min("near")).alias("dmin"),
+        F.sqrt(F.max("far")).alias("dmax"), F.min("a").alias("a"), F.max("b").alias("b"), F.sum(F.col("b") - F.col("a")).alias("length"),
+    )
     whole = (F.col("a") <= F.col("tb")) & (F.col("b") >= F.col("te"))
     covers = whole if mode == "ticks" else whole & (F.col("length") >= F.col("te") - F.col("tb"))
     return g.select("qid", "traj_id", "r", "dmin", "dmax", covers.alias("covers"))
@@ -95,7 +110,10 @@ PREDICATES = {
 }
 
 
-def matches(points: DataFrame, regions: DataFrame, predicate: str, delta: float, mode: str = "segments", most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
+def matches(
+    points: DataFrame, regions: DataFrame, predicate: str, delta: float, mode: str = "segments", most: int = BROADCAST_REGIONS,
+    cell: float | None = None,
+) -> DataFrame:
     """(qid, traj_id) for which the predicate holds. Every predicate holds only for motion within r + delta of a centre; on samples,
     though, a gap may be a sample out of reach, so predicates that cover the interval look at all of them."""
     if predicate == "definitely_sometime" and mode != "ticks":

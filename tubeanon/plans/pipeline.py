@@ -51,7 +51,10 @@ def _own_folder(found: list[str] = []) -> str:  # noqa: B006  one folder for the
     return found[0]
 
 
-def tube_anonymize(points: DataFrame, k: int, delta: float, pi: int, max_trash: float | None = None, relax: float = 1.5, radius_frac: float = 0.005, delta_col: str | None = None, centre: str = "mean", cap_2k: bool = False, boundary: str = "grid", most: int = clustering.LOCAL_COORDINATES) -> Release:
+def tube_anonymize(
+    points: DataFrame, k: int, delta: float, pi: int, max_trash: float | None = None, relax: float = 1.5, radius_frac: float = 0.005,
+    delta_col: str | None = None, centre: str = "mean", cap_2k: bool = False, boundary: str = "grid", most: int = clustering.LOCAL_COORDINATES,
+) -> Release:
     """points: gridded rows (traj_id, t, x, y[, delta]). The (k, delta) guarantee rests on set sizes and the pull alone, so it holds
     for large classes that are clustered cell by cell, too."""
     if k < 2 or delta < 0 or pi < 1:

@@ -93,7 +93,10 @@ def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float]
     for i, (k, share, _) in enumerate(g.runs):
         r = loss.get(i)
         omega, total, there = (r["omega"], r["moved"], r["n"]) if r else (0.0, 0.0, 0)
-        found = {"discernibility": of_k[k][0], "largest_move": omega, "information_distortion": total + (n - there) * omega, "translation": total, "trash_rate": of_k[k][1]}
+        found = {
+            "discernibility": of_k[k][0], "largest_move": omega, "information_distortion": total + (n - there) * omega, "translation": total,
+            "trash_rate": of_k[k][1],
+        }
         out += [(setting, k, share, m, v) for m, v in found.items()]
     return out
 
@@ -138,7 +141,10 @@ def schemes(points: DataFrame, pi: int, ks: Iterable[int], share: float) -> list
     """Other clusterings under the same two-stage method."""
     diag, total, out = half_diagonal(points), points.select("traj_id").distinct().count(), []
     classed = classes.trim_to_period(points, pi)
-    kinds = {"random": kernel.random_groups, "k_member": kernel.k_member, "balanced_kmeans": kernel.balanced_kmeans, "bisecting": kernel.bisecting, "greedy": lambda X, k: kernel.greedy_plain(X, k).cluster}
+    kinds = {
+        "random": kernel.random_groups, "k_member": kernel.k_member, "balanced_kmeans": kernel.balanced_kmeans, "bisecting": kernel.bisecting,
+        "greedy": lambda X, k: kernel.greedy_plain(X, k).cluster,
+    }
     for k in ks:
         for name, scheme in kinds.items():
             start = time.time()
@@ -169,9 +175,14 @@ def beside_others(points: DataFrame, pi: int, ks: Iterable[int], share: float) -
     truth, sure = store(ranges.q_possible(points, regions, delta), "truth"), store(ranges.q_definite(points, regions, delta), "truth")
     for k in ks:
         kept = suppress.suppress_only(v, k, delta, "degree")
-        fakes = kernels.condense(v, k).select(F.xxhash64("class_lo", "class_hi", "group", "fake").alias("traj_id"), "class_lo", F.posexplode(F.arrays_zip("xs", "ys")).alias("i", "p"))
+        fakes = kernels.condense(v, k).select(
+            F.xxhash64("class_lo", "class_hi", "group", "fake").alias("traj_id"), "class_lo", F.posexplode(F.arrays_zip("xs", "ys")).alias("i", "p"),
+        )
         fakes = fakes.select("traj_id", (F.col("class_lo") + F.col("i")).alias("t"), F.col("p.xs").alias("x"), F.col("p.ys").alias("y"))
-        for name, published in (("tube", tube_anonymize(points, k, delta, pi).published), ("suppression", classed.join(kept, "traj_id", "left_semi").select("traj_id", "t", "x", "y")), ("condensation", fakes)):
+        for name, published in (
+            ("tube", tube_anonymize(points, k, delta, pi).published),
+            ("suppression", classed.join(kept, "traj_id", "left_semi").select("traj_id", "t", "x", "y")), ("condensation", fakes),
+        ):
             published = store(published, name)
             out.append((name, k, share, "objects_kept", published.select("traj_id").distinct().count() / total))
             out.append((name, k, share, "possibly_sometime_error", measures.range_distortion(truth, ranges.q_possible(published, regions, delta)).first()["avg_err"]))
@@ -200,7 +211,10 @@ def periods(points: DataFrame, pis: Iterable[int], k: int = 4) -> list[tuple]:
         classed = classes.trim_to_period(points, pi)
         sizes = classes.class_sizes(classed, k)
         s = sizes.agg(F.count("*").alias("c"), F.sum(F.when(F.col("eligible"), F.col("pop")).otherwise(0)).alias("in")).first()
-        out += [(f"pi={pi}", k, 0, "classes", s["c"]), (f"pi={pi}", k, 0, "cut_share", 1 - classed.count() / n), (f"pi={pi}", k, 0, "outside_share", 1 - (s["in"] or 0) / total)]
+        out += [
+            (f"pi={pi}", k, 0, "classes", s["c"]), (f"pi={pi}", k, 0, "cut_share", 1 - classed.count() / n),
+            (f"pi={pi}", k, 0, "outside_share", 1 - (s["in"] or 0) / total),
+        ]
     return out
 
 

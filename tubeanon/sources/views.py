@@ -71,7 +71,10 @@ def supplier_points(spark: SparkSession, sf_dir: str, below: int | None = None)
         li = li.where(F.col("l_suppkey") < below)
     g = li.groupBy(F.col("l_suppkey").alias("traj_id"), month_of(F.col("l_shipdate")).alias("t"))
     # Whole units and hundredths add up exactly in any order.
-    return g.agg((F.sum(F.col("l_quantity").cast("long")) / F.count("*")).alias("x"), (10.0 * F.sum(F.round(F.col("l_discount") * 100).cast("long")) / F.count("*")).alias("y"))
+    return g.agg(
+        (F.sum(F.col("l_quantity").cast("long")) / F.count("*")).alias("x"),
+        (10.0 * F.sum(F.round(F.col("l_discount") * 100).cast("long")) / F.count("*")).alias("y"),
+    )
 
 
 def customer_points(spark: SparkSession, sf_dir: str) -> DataFrame:
