@@ -7,8 +7,9 @@ is left is packed greedily, best fit, largest first, still on the histogram. The
 runs ("the next n pieces of bin b are slot s of n consecutive sequences"), so the driver holds nothing that grows with the
 data; pieces find their slot by their rank in their bin, which is counted in hash buckets and never in one task per bin.
 
-Defined results: null text is empty and gives one piece that holds the end id alone; repeated rows are packed each;
-an empty table gives no piece; texts of any length are cut; further columns of the input are ignored.
+Defined results: null text is empty and gives one piece that holds the end id alone; a null id is kept; repeated rows are packed
+each; ties in length go by id and place; an empty table gives no piece; texts of any length are cut; further columns of the
+input are ignored, whatever their names.
 """
 
 from __future__ import annotations
