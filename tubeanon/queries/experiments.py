@@ -1,5 +1,5 @@
 """The experiments as queries, on the whole grids: five set sizes, six deltas, 1,000 regions. Trends are reported; what holds by
-construction, and what SQL can say, has SQL. bench.py runs the same grids and prints the trends beside the times."""
+construction, and what SQL can say, has SQL. BENCH_PARTS=grids python bench.py prints the same grids beside their times."""
 
 from __future__ import annotations
 
