@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.geometry import dist2d, largest_gap
+from . import blocks
 
 #: Points on the rim are off by rounding: distances may exceed their bound by this share.
 SLACK = 1e-9
@@ -20,13 +21,34 @@ def in_tube(points: DataFrame, centre: DataFrame, r: float) -> DataFrame:
     return near.groupBy("traj_id").agg(F.bool_and(F.col("d") <= r).alias("inside"))
 
 
-def colocated_pairs(vectors: DataFrame, delta: float, ticks: tuple[int, ...] = (0,)) -> DataFrame:
+#: A candidate by cells costs about as much as so many pairs of two blocks.
+CANDIDATE = 16
+
+
+def crowded(vectors: DataFrame, delta: float, ticks: tuple[int, ...] = (0,)) -> bool:
+    """Whether cells of side delta at the chosen ticks leave so many candidates that all pairs by blocks are cheaper."""
+    own = ["class_lo", "class_hi", *(f"g{v}{i}" for i in ticks for v in "xy")]
+    at = {f"g{v}{i}": F.floor(F.element_at(f"{v}s", i + 1) / delta).cast("long") for i in ticks for v in "xy"}
+    cells = vectors.withColumns(at).groupBy(*own).agg(F.count("*").alias("n"))
+    around = cells.withColumnRenamed("n", "m")
+    for g in own[2:]:
+        around = around.withColumn("s", F.explode(F.array(*map(F.lit, (-1, 0, 1))))).withColumn(g, F.col(g) + F.col("s")).drop("s")
+    candidates = cells.join(around, own).groupBy("class_lo", "class_hi").agg(F.sum(F.col("n").cast("double") * F.col("m")).alias("c"))
+    pairs = cells.groupBy("class_lo", "class_hi").agg(F.sum("n").cast("double").alias("n"))
+    # Driver round trip: one row of two numbers.
+    r = candidates.join(pairs, ["class_lo", "class_hi"]).agg(F.sum("c").alias("c"), F.sum(F.col("n") * F.col("n")).alias("p")).first()
+    return (r["c"] or 0) * CANDIDATE > (r["p"] or 0)
+
+
+def colocated_pairs(vectors: DataFrame, delta: float, ticks: tuple[int, ...] = (0,), dense: bool | None = None) -> DataFrame:
     """(a, b, maxd) of all pairs within delta of each other at every tick.
 
-    Candidates share or touch a cell of side delta at some chosen ticks (positions of the arrays). Only ids, cells and the positions at
+    Where cells part the rows too little (dense; decided by counts unless given), all pairs are compared by blocks. Else candidates share or touch a cell of side delta at some chosen ticks (positions of the arrays). Only ids, cells and the positions at
     those ticks are copied to the neighbouring cells; pairs that are apart at a chosen tick go at once, and the arrays come to
     what is left, for the exact test.
     """
+    if crowded(vectors, delta, ticks) if dense is None else dense:
+        return blocks.near_pairs(vectors, delta)
     cell = lambda c: F.floor(F.col(c) / delta).cast("long")
     at = {f"{v}{i}": F.element_at(f"{v}s", i + 1) for i in ticks for v in "xy"}
     left = vectors.select("class_lo", "class_hi", "traj_id", *(c.alias(n) for n, c in at.items()))
