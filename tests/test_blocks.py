@@ -46,3 +46,14 @@ def test_suppression_by_lists_is_the_same(spark, method, k, delta, listed):
     want = sorted(r.traj_id for r in suppress.suppress_only(v, k, delta, method, dense=False).collect())
     got = sorted(r.traj_id for r in suppress._by_lists(v, k, delta, method, listed).collect())
     assert want == got and 0 < len(got)
+
+
+def test_blocks_of_a_class_are_tasks_of_their_own(spark):
+    _, _, v = made(spark, copies=0)
+    one = v.where("class_hi = 0")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        counts = blocks.near_pairs(one, 2.6, block=10).rdd.mapPartitions(lambda rows: [sum(1 for _ in rows)]).collect()
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+    assert sum(c > 0 for c in counts) > 1

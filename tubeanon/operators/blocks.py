@@ -34,7 +34,8 @@ def by_blocks(rows: DataFrame, group: list[str], key: str, run: Callable[[tuple,
         left = frame[frame["own"] == a].drop(columns=["own", "b1", "b2"])
         return run(keys[:-2], left, None if a == b else frame[frame["own"] == b].drop(columns=["own", "b1", "b2"]))
 
-    return dealt.groupBy(*group, "b1", "b2").applyInPandas(pair, schema)
+    # The join above leaves rows by group, which would do for the groups below: a whole class in one task.
+    return dealt.repartition(*group, "b1", "b2").groupBy(*group, "b1", "b2").applyInPandas(pair, schema)
 
 
 def gaps(A: np.ndarray, B: np.ndarray) -> np.ndarray:
