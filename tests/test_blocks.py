@@ -57,3 +57,20 @@ def test_blocks_of_a_class_are_tasks_of_their_own(spark):
     finally:
         spark.conf.unset("spark.sql.adaptive.enabled")
     assert sum(c > 0 for c in counts) > 1
+
+
+def test_nearest_by_blocks_against_loops(spark):
+    X, cls, v = made(spark, copies=9)
+    want = []
+    for i in range(len(X)):
+        near = sorted((float(np.sqrt(((X[i] - X[j]) ** 2).sum())), j) for j in range(len(X)) if j != i and cls[j] == cls[i])
+        want += [(i, j, round(d, 9), r) for r, (d, j) in enumerate(near[:3], 1)]
+    got = sorted((r.traj_id, r.nn, round(r.d, 9), r.rank) for r in blocks.nearest(v, 3, block=17).select("traj_id", "nn", "d", "rank").collect())
+    assert [g for g in got] == sorted(want, key=lambda w: (w[0], w[1], w[2], w[3]))
+
+
+def test_periods_come_from_the_table(spark, sf):
+    from tubeanon.queries import QUERIES
+
+    rows = QUERIES["cte_recursive_periods"](spark, sf).collect()
+    assert sum(r.n for r in rows) == spark.read.parquet(f"{sf}/events.parquet").count()

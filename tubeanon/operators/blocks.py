@@ -7,7 +7,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .clustering import matrix_of
@@ -179,6 +179,62 @@ def neighbours(vectors: DataFrame, delta: float, most: int, clique: int = 0, blo
     return seen.groupBy("traj_id").agg(F.sum("n").alias("n"), F.flatten(F.collect_list("near")).alias("near"), F.max("clique").alias("clique"))
 
 
+def _least(d: np.ndarray, ids: np.ndarray, k: int) -> np.ndarray:
+    """Positions of the k least by (d, id)."""
+    return np.lexsort((ids, d))[:k]
+
+
+def nearest(vectors: DataFrame, k: int, block: int = ROWS) -> DataFrame:
+    """(traj_id, nn, d, rank): the k nearest others of each trajectory in its class, ties by id. A matrix product finds who may be
+    among them, distances are then computed in the order of ticks."""
+
+    def exact(a: np.ndarray, B: np.ndarray) -> np.ndarray:
+        d, t = (B - a) ** 2, B.shape[1] // 2
+        return np.sqrt(np.cumsum(d[:, :t], 1)[:, -1] + np.cumsum(d[:, t:], 1)[:, -1])
+
+    def search(ids: np.ndarray, A: np.ndarray, others: np.ndarray, B: np.ndarray) -> list[tuple]:
+        out, mid = [], B.mean(0)
+        # Of equal rows only the k + 1 with the least ids can be among anybody's k nearest.
+        _, same = np.unique(B, axis=0, return_inverse=True)
+        order = np.lexsort((others, same.ravel()))
+        s = same.ravel()[order]
+        keep = np.sort(order[np.arange(len(s)) - np.searchsorted(s, s) <= k])
+        others, B = others[keep], B[keep]
+        a, b = A - mid, B - mid
+        sa, sb = np.einsum("ij,ij->i", a, a), np.einsum("ij,ij->i", b, b)
+        slack = 1e-11 * (sa.max(initial=0) + sb.max(initial=0))
+        for i in range(0, len(A), 256):
+            d2 = sa[i : i + 256, None] + sb - 2 * (a[i : i + 256] @ b.T)
+            d2[ids[i : i + 256, None] == others] = np.inf
+            n = min(k, d2.shape[1])
+            most = np.partition(d2, n - 1, axis=1)[:, n - 1]
+            r, c = np.nonzero(d2 <= (most + slack)[:, None])
+            ends = np.searchsorted(r, np.arange(len(most) + 1))
+            for x in range(len(most)):
+                may = c[ends[x] : ends[x + 1]]
+                may = may[others[may] != ids[i + x]]
+                d = exact(A[i + x], B[may])
+                best = _least(d, others[may], k)
+                out += zip([int(ids[i + x])] * len(best), others[may[best]].tolist(), d[best].tolist())
+        return out
+
+    def run(group: tuple, left: pd.DataFrame, right: pd.DataFrame | None) -> pd.DataFrame:
+        ids, A = matrix_of(left)
+        if right is None:
+            out = search(ids, A, ids, A)
+        elif not len(left) or not len(right):
+            out = []
+        else:
+            others, B = matrix_of(right)
+            out = search(ids, A, others, B) + search(others, B, ids, A)
+        return pd.DataFrame(out, columns=["traj_id", "nn", "d"]).astype({"traj_id": "int64", "nn": "int64", "d": "float64"})
+
+    rows = vectors.select("class_lo", "class_hi", "traj_id", "xs", "ys")
+    found = by_blocks(rows, ["class_lo", "class_hi"], "traj_id", run, "traj_id long, nn long, d double", block)
+    rank = F.row_number().over(Window.partitionBy("traj_id").orderBy("d", "nn"))
+    return found.withColumn("rank", rank).where(F.col("rank") <= k)
+
+
 def near_pairs_of(vectors: DataFrame, asked: DataFrame, delta: float, block: int = ROWS) -> DataFrame:
     """(a, b) of every pair within delta at every tick whose a is one of the asked ids."""
 
