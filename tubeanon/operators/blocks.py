@@ -7,9 +7,11 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import kernel
 from .clustering import matrix_of
 
 #: Rows of a block, and the least number of blocks of a class of over SMALL rows, so that its pairs keep several tasks busy.
@@ -254,3 +256,29 @@ def near_pairs_of(vectors: DataFrame, asked: DataFrame, delta: float, block: int
 
     rows = vectors.select("class_lo", "class_hi", "traj_id", "xs", "ys").join(asked.select("traj_id", F.lit(True).alias("asked")), "traj_id", "left")
     return by_blocks(rows.na.fill(False, ["asked"]), ["class_lo", "class_hi"], "traj_id", run, "a long, b long", block)
+
+
+def edits(traces: DataFrame, eps: float, block: int = ROWS) -> DataFrame:
+    """(a, b, edr) of all pairs a < b of (traj_id, xs, ys): edit distances of sequences of any lengths, a row of a block at a time."""
+    kind = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("edr", pa.int64())])
+    cut = traces.select("traj_id", "xs", "ys", F.lit(0).alias("whole"))
+    n = cut.agg(F.count("*").alias("n"))
+    # Rows are sent to every pair of blocks, and what a row finds leaves at once: no task holds its pairs.
+    parts = F.greatest(F.ceil(F.col("n") / F.lit(float(block))), F.when(F.col("n") > SMALL, LEAST).otherwise(1)).cast("int")
+    dealt = cut.crossJoin(n).withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("traj_id"), F.col("parts")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.select("traj_id", "xs", "ys", "own", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        frame = pa.Table.from_batches(list(batches)).to_pandas().sort_values("traj_id", kind="stable")
+        a, b = int(frame["b1"].iloc[0]), int(frame["b2"].iloc[0])
+        left, right = frame[frame["own"] == a], frame[frame["own"] == b]
+        of = lambda f: [np.stack([x, y], 1) for x, y in zip(f["xs"], f["ys"])]
+        ids, others, groups = left["traj_id"].to_numpy(), right["traj_id"].to_numpy(), kernel.padded(of(right))
+        for i, trace in zip(ids, of(left)):
+            d = kernel.edit_row(trace, groups, len(others), eps)
+            one = others > i if a == b else np.ones(len(others), bool)
+            x, y = np.full(one.sum(), i), others[one]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y)), pa.array(d[one])], schema=kind)
+
+    return dealt.repartition("b1", "b2").groupBy("b1", "b2").applyInArrow(run, "a long, b long, edr long")
