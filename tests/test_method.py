@@ -334,3 +334,16 @@ def test_grid_of_runs_gives_what_single_runs_give(spark):
             for m, q in (("possibly_sometime_error", ranges.q_possible), ("definitely_always_error", ranges.q_definite)):
                 want = measures.range_distortion(q(points, regions, share * diag), q(r.published, regions, share * diag)).first()["avg_err"]
                 assert errors[k, share, m] == pytest.approx(want, abs=1e-12)
+
+
+def test_one_clustering_serves_all_deltas(spark, monkeypatch):
+    """A sweep stores nothing published, and without losses it doesn't look at moves."""
+    from tubeanon.plans import workloads as W
+
+    points, stored, calls = path_points(spark, {i: [(i % 5 + 0.1 * t, i // 5) for t in range(9)] for i in range(20)}), [], []
+    was, method = W.store, W.tube_anonymize
+    monkeypatch.setattr(W, "store", lambda df, name: stored.append(name) or was(df, name))
+    monkeypatch.setattr(W, "tube_anonymize", lambda *a, **m: calls.append(a[1]) or method(*a, **m))
+    got = W.sweep(points, 4, (2,), (0.0, 0.1, 0.5), losses=False)
+    assert {m for _, _, _, m, _ in got} == {"discernibility", "trash_rate"} and len(got) == 6
+    assert stored == ["points"] and calls == [2]

@@ -13,7 +13,7 @@ import time
 from collections.abc import Iterable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..baselines import kernels, suppress
@@ -80,24 +80,34 @@ def grid(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float],
     return Grid(runs, stacked, published, bases, points.select("traj_id").distinct().count())
 
 
-def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], setting: str = "", **more) -> list[tuple]:
-    """All measures for every k and delta: discernibility, largest move, information distortion, translation, trash rate."""
-    g, n = grid(points, pi, ks, shares, **more), points.count()
-    p = g.published.select("traj_id", "t", F.col("x").alias("px"), F.col("y").alias("py"))
-    moved = g.points.join(p, ["traj_id", "t"]).withColumn("moved", dist2d(F.col("x"), F.col("y"), F.col("px"), F.col("py")))
-    loss = {r["run"]: r for r in moved.groupBy(F.floor(F.col("traj_id") / RUN).alias("run")).agg(F.max("moved").alias("omega"), F.sum("moved").alias("moved"), F.count("*").alias("n")).collect()}
-    of_k, out = {}, []
-    for k, base in g.bases.items():
-        kept = base.assignment.where("cluster_id IS NOT NULL").count()
-        of_k[k] = measures.discernibility(base.assignment, g.total).first()[0], (g.total - kept) / g.total
-    for i, (k, share, _) in enumerate(g.runs):
-        r = loss.get(i)
-        omega, total, there = (r["omega"], r["moved"], r["n"]) if r else (0.0, 0.0, 0)
-        found = {
-            "discernibility": of_k[k][0], "largest_move": omega, "information_distortion": total + (n - there) * omega, "translation": total,
-            "trash_rate": of_k[k][1],
-        }
-        out += [(setting, k, share, m, v) for m, v in found.items()]
+def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], setting: str = "", losses: bool = True, **more) -> list[tuple]:
+    """All measures for every k and delta: discernibility, largest move, information distortion, translation, trash rate; without
+    losses the first and the last alone.
+
+    A pull moves a point at distance d from its centre by d - delta / 2, if that is positive, so that one pass over the distances of a
+    clustering serves all deltas, and nothing published has to be kept.
+    """
+    points, shares, out = store(points.select("traj_id", "t", "x", "y"), "points"), tuple(shares), []
+    size = points.agg(F.count_distinct("traj_id").alias("total"), F.count("*").alias("n")).first()
+    diag, total, n = half_diagonal(points), size["total"], size["n"]
+    w = Window.partitionBy("cluster_id", "t")
+    for k in ks:
+        base = tube_anonymize(points, k, 0.0, pi, **more)
+        kept = base.assignment.where("cluster_id IS NOT NULL").select("traj_id", "cluster_id")
+        same = {"discernibility": measures.discernibility(base.assignment, total).first()[0], "trash_rate": (total - kept.count()) / total}
+        r = None
+        if losses:
+            d = dist2d(F.col("x"), F.col("y"), F.avg("x").over(w), F.avg("y").over(w))
+            rows_ = base.trimmed.select("traj_id", "t", "x", "y").join(kept, "traj_id").select(d.alias("d"))
+            moved = [F.sum(F.greatest(F.col("d") - share * diag / 2, F.lit(0.0))).alias(f"moved{i}") for i, share in enumerate(shares)]
+            r = rows_.agg(F.max("d").alias("far"), F.count("*").alias("there"), *moved).first()
+        for i, share in enumerate(shares):
+            found = dict(same)
+            if r is not None:
+                omega = max((r["far"] or 0.0) - share * diag / 2, 0.0)
+                moved_ = r[f"moved{i}"] or 0.0
+                found |= {"largest_move": omega, "information_distortion": moved_ + (n - r["there"]) * omega, "translation": moved_}
+            out += [(setting, k, share, m, v) for m, v in found.items()]
     return out
 
 
@@ -107,14 +117,20 @@ COUNTS = {"possibly_sometime_error": "possibly_sometime", "definitely_always_err
 
 def range_error(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], n: int, rmin: float, rmax: float, setting: str = "") -> list[tuple]:
     """Average error of both counts over n regions of 2 to 8 ticks, for every k and delta."""
-    spark, g = points.sparkSession, grid(points, pi, ks, shares)
+    points = store(points.select("traj_id", "t", "x", "y"), "points")
+    return range_error_of(points, grid(points, pi, ks, shares), n, rmin, rmax, setting)
+
+
+def range_error_of(points: DataFrame, g: Grid, n: int, rmin: float, rmax: float, setting: str = "", kinds: Iterable[str] = ()) -> list[tuple]:
+    """The same on a grid that is there, of the named counts (all, if none is named): radii don't change the releases."""
+    spark = points.sparkSession
     regions = store(ranges.make_regions(points, n, rmin, rmax, 2, 8), "regions")
     widest = max(d for _, _, d in g.runs)
     numbers = F.broadcast(spark.createDataFrame([(i, d) for i, (_, _, d) in enumerate(g.runs)], "run long, delta double"))
     truth = store(ranges.motion(points, regions, reach=widest), "motion")
     after = store(ranges.motion(g.published, regions, reach=widest).withColumn("run", F.floor(F.col("traj_id") / RUN)), "motion")
     every, out = regions.select("qid").crossJoin(numbers.select("run")), []
-    for name, predicate in COUNTS.items():
+    for name, predicate in ((c, COUNTS[c]) for c in (tuple(kinds) or COUNTS)):
         hit = ranges.PREDICATES[predicate](F.col("delta"))
         a = truth.crossJoin(numbers).where(hit).groupBy("qid", "run").agg(F.count("*").alias("a"))
         b = after.join(numbers, "run").where(hit).groupBy("qid", "run").agg(F.count("*").alias("b"))
@@ -128,6 +144,7 @@ def range_error(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[
 
 def run_time(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], setting: str = "") -> list[tuple]:
     """Wall seconds of the whole method, written to a sink that drops the rows."""
+    points = store(points.select("traj_id", "t", "x", "y"), "points")  # so that no run pays for the sampling
     diag, out = half_diagonal(points), []
     for k in ks:
         for share in shares:
@@ -194,13 +211,16 @@ def beside_others(points: DataFrame, pi: int, ks: Iterable[int], share: float) -
 
 def mixed_delta(points: DataFrame, pi: int, ks: Iterable[int], share: float) -> list[tuple]:
     """Objects of three different deltas against one common delta of the least kind."""
-    diag, total, out = half_diagonal(points), points.select("traj_id").distinct().count(), []
-    base = share * diag
+    points = store(points.select("traj_id", "t", "x", "y"), "points")
+    out, base = [], share * half_diagonal(points)
     for k in ks:
         mixed = tube_anonymize(points.withColumn("delta", base * (1 + F.col("traj_id") % 3)), k, 0.0, pi, delta_col="delta")
         same = tube_anonymize(points, k, base, pi)
         for name, r in (("mixed", mixed), ("common", same)):
-            out += [(name, k, share, m, v) for m, v in quality(points, r, total).items() if m in ("translation", "largest_move")]
+            p = r.published.select("traj_id", "t", F.col("x").alias("px"), F.col("y").alias("py"))
+            moved = points.join(p, ["traj_id", "t"]).select(dist2d(F.col("x"), F.col("y"), F.col("px"), F.col("py")).alias("moved"))
+            loss = moved.agg(F.max("moved").alias("omega"), F.sum("moved").alias("moved")).first()
+            out += [(name, k, share, "largest_move", loss["omega"] or 0.0), (name, k, share, "translation", loss["moved"] or 0.0)]
     return out
 
 

@@ -18,18 +18,19 @@ def table_of(s, found):
 
 
 REGIONS = 1_000
-query("w2_discernibility_sparse")(lambda s, d: table_of(s, W.sweep(W.supplier_grid(s, d), 12, W.KS, (0.003,), "traj_supplier")).where("measure = 'discernibility'"))
-query("w2_discernibility_dense")(lambda s, d: table_of(s, W.sweep(tw(s, d), 24, W.KS, (0.003,), "traj_events_week")).where("measure = 'discernibility'"))
+query("w2_discernibility_sparse")(lambda s, d: table_of(s, W.sweep(W.supplier_grid(s, d), 12, W.KS, (0.003,), "traj_supplier", losses=False)).where("measure = 'discernibility'"))
+query("w2_discernibility_dense")(lambda s, d: table_of(s, W.sweep(tw(s, d), 24, W.KS, (0.003,), "traj_events_week", losses=False)).where("measure = 'discernibility'"))
 query("w3_largest_move")(lambda s, d: table_of(s, W.sweep(te(s, d), 24, W.KS, (0.003, 0.0056), "traj_events")).where("measure = 'largest_move'"))
 query("w4_information_distortion")(lambda s, d: table_of(s, W.sweep(te(s, d), 24, W.KS, W.SHARES, "traj_events")).where("measure = 'information_distortion'"))
 
 
 def range_errors(measure: str, radii, s, d):
-    """Both radius ranges over the whole grid."""
-    out = []
+    """Both radius ranges over the whole grid, whose releases serve both."""
+    points, out = W.store(wk(s, d), "points"), []
+    g = W.grid(points, 24, W.KS, W.SHARES)
     for lo, hi in radii:
-        out += W.range_error(wk(s, d), 24, W.KS, W.SHARES, REGIONS, lo, hi, f"walk_events radius {lo}-{hi}")
-    return table_of(s, out).where(F.col("measure") == measure)
+        out += W.range_error_of(points, g, REGIONS, lo, hi, f"walk_events radius {lo}-{hi}", (measure,))
+    return table_of(s, out)
 
 
 query("w5_possible_error")(partial(range_errors, "possibly_sometime_error", ((0.0076, 0.076), (0.014, 0.14))))
