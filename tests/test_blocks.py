@@ -74,3 +74,20 @@ def test_periods_come_from_the_table(spark, sf):
 
     rows = QUERIES["cte_recursive_periods"](spark, sf).collect()
     assert sum(r.n for r in rows) == spark.read.parquet(f"{sf}/events.parquet").count()
+
+
+@pytest.mark.parametrize("block, room, cells, n_spans", [(100, 1 << 20, 1 << 12, 5), (15, 700, 40, 5), (20, 1 << 20, 1 << 12, 400)])
+def test_overlapping_spans_by_blocks_are_all_pairs(spark, block, room, cells, n_spans):
+    r = np.random.default_rng(n_spans)
+    rows = [(i - 20, int(lo), int(lo) + int(r.integers(0, 6))) for i in range(50) for lo in r.integers(0, 60, int(r.integers(1, n_spans)))]
+    of = {i: [(lo, hi) for j, lo, hi in rows if j == i] for i in range(-20, 30)}
+    want = {(a, b): sum(p <= v and u <= q for p, q in of[a] for u, v in of[b]) for a in of for b in of if a < b}
+    got = blocks.overlaps(spark.createDataFrame([*rows, (None, 1, 2), (7, None, None)], "traj_id long, lo long, hi long"), block, room, cells).collect()
+    assert {(x.a, x.b): x.n for x in got} == {p: n for p, n in want.items() if n} and len(got) == sum(n > 0 for n in want.values())
+
+
+def test_overlapping_trips_shuffle_no_pairs(spark, sf):
+    from tubeanon.queries import QUERIES
+
+    plan = QUERIES["join_interval_overlap"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and plan.index("FlatMapGroupsInArrow") < plan.index("Exchange")

@@ -8,6 +8,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -20,6 +21,8 @@ ROWS, LEAST, SMALL = 16_384, 6, 2_000
 AROUND = 64
 #: A tile of pairs, which stays in a core's cache.
 TILE = (128, 2048)
+#: Objects of a block of spans, bytes of its running counts, and cells of a chunk of pairs.
+SPAN_ROWS, SPAN_BYTES, SPAN_CELLS = 4_096, 32 << 20, 1 << 17
 
 
 def by_blocks(rows: DataFrame, group: list[str], key: str, run: Callable[[tuple, pd.DataFrame, pd.DataFrame | None], pd.DataFrame], schema: str, block: int = ROWS) -> DataFrame:
@@ -282,3 +285,83 @@ def edits(traces: DataFrame, eps: float, block: int = ROWS) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y)), pa.array(d[one])], schema=kind)
 
     return dealt.repartition("b1", "b2").groupBy("b1", "b2").applyInArrow(run, "a long, b long, edr long")
+
+
+def _of_each(lists: pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
+    """Values of a column of lists, and how many each row has."""
+    return pc.list_flatten(lists).to_numpy(), pc.list_value_length(lists).to_numpy()
+
+
+def _running(values: np.ndarray, n: np.ndarray, kind: type) -> tuple[np.ndarray, np.ndarray]:
+    """(levels, counts): counts[p, j] of the values of object j are among the p least levels."""
+    levels, at = np.unique(values, return_inverse=True)
+    counts = np.zeros((len(levels) + 1, len(n)), kind)
+    np.add.at(counts, (at + 1, np.repeat(np.arange(len(n)), n)), 1)
+    return levels, np.cumsum(counts, axis=0, dtype=kind, out=counts)
+
+
+def overlap_tiles(left: pa.Table, right: pa.Table, room: int = SPAN_BYTES, cells: int = SPAN_CELLS) -> Iterator[tuple[int, int, np.ndarray]]:
+    """(i, j, n): tiles of the matrix of how many spans of rows of left (los, his) and of right overlap. Of the spans of another, those
+    that begin by the end of a span overlap it, less those that end before its beginning; both are read from running counts."""
+    if not left.num_rows or not right.num_rows:
+        return
+    (lo, n), (hi, _) = _of_each(left["los"]), _of_each(left["his"])
+    ends = np.concatenate([[0], np.cumsum(n)])
+    most = int(n.max()) * int(pc.max(pc.list_value_length(right["los"])).as_py())
+    kind = np.int16 if most < 1 << 15 else np.int64
+    j = 0
+    while j < right.num_rows:
+        wide = right.num_rows - j
+        while True:
+            part = right.slice(j, wide)
+            (begins, m), (stops, _) = _of_each(part["los"]), _of_each(part["his"])
+            if wide == 1 or (len(np.unique(begins)) + len(np.unique(stops))) * wide * np.dtype(kind).itemsize <= room:
+                break
+            wide = (wide + 1) // 2
+        (first, began), (last, ended) = _running(begins, m, kind), _running(stops, m, kind)
+        p, q = np.searchsorted(first, hi, "right"), np.searchsorted(last, lo, "left")
+        i = 0
+        while i < len(n):
+            # As many rows as their spans and the width allow, one at least.
+            k = max(i + 1, int(np.searchsorted(ends, ends[i] + max(8 * cells // wide, 1), "right")) - 1)
+            k = min(k, i + max(cells // wide, 1), len(n))
+            s, e = ends[i], ends[k]
+            yield i, j, np.add.reduceat(began[p[s:e]] - ended[q[s:e]], ends[i:k] - s, axis=0, dtype=kind)
+            i = k
+        j += wide
+
+
+def overlaps(spans: DataFrame, block: int = SPAN_ROWS, room: int = SPAN_BYTES, cells: int = SPAN_CELLS) -> DataFrame:
+    """(a, b, n) of all pairs a < b of objects whose spans (traj_id, lo, hi; ends included) overlap n > 0 times. A pair is made and
+    counted in one task, which sends it off at once: no matches are shuffled or held."""
+    from ..plans.pipeline import store
+
+    known = spans.where("traj_id IS NOT NULL AND lo IS NOT NULL AND hi IS NOT NULL")
+    held = store(known.groupBy("traj_id").agg(F.collect_list("lo").alias("los"), F.collect_list("hi").alias("his")), "spans")
+    # Driver round trip: one number, from which the blocks follow.
+    n = held.count()
+    parts = max(-(-n // block), LEAST if n > SMALL else 1)
+    dealt = held.withColumn("own", F.pmod(F.xxhash64("traj_id"), F.lit(parts)).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    dealt = dealt.select("traj_id", "los", "his", "own", F.least("own", "other").alias("b1"), F.greatest("own", "other").alias("b2"))
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("n", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = pa.Table.from_batches(list(batches)).sort_by("traj_id")
+        one, two = table["b1"][0].as_py(), table["b2"][0].as_py()
+        left, right = table.filter(pc.equal(table["own"], one)), table.filter(pc.equal(table["own"], two))
+        ids, others = left["traj_id"].to_numpy(), right["traj_id"].to_numpy()
+        for i, j, found in overlap_tiles(left, right, room, cells):
+            x, y = ids[i : i + found.shape[0]], others[j : j + found.shape[1]]
+            some = found > 0
+            if one == two:
+                some &= x[:, None] < y
+            r, c = np.nonzero(some)
+            x, y = x[r], y[c]
+            if one != two:
+                x, y = np.minimum(x, y), np.maximum(x, y)
+            yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), pa.array(found[r, c].astype(np.int64))], schema=schema)
+
+    # As many partitions as pairs of blocks: few bytes come in, so that a plan by bytes would put all of them into a few tasks.
+    tasks = min(parts * (parts + 1) // 2, 8_192)
+    return dealt.repartition(tasks, "b1", "b2").groupBy("b1", "b2").applyInArrow(run, "a long, b long, n long")
