@@ -48,3 +48,60 @@ def test_large_clusters_are_split_by_cells(spark):
     got = clustering.split_large(v.drop("cluster_id"), v.select("traj_id", "cluster_id"), 4, most=200).toPandas()
     assert sorted(got.traj_id) == list(range(150)) and got.groupby("cluster_id").size().between(4, 7).all()
     assert (got.was == got.traj_id % 2).all()
+
+
+def k_member_by_loops(X, k):
+    out, means, at = np.full(len(X), -1), [], None
+    while (out < 0).sum() >= k:
+        far = np.sqrt(((X - (X.mean(0) if at is None else X[at])) ** 2).sum(1))
+        at = int(np.argmax(np.where(out < 0, far, -1.0)))
+        mean = X[at].copy()
+        out[at] = len(means)
+        for size in range(1, k):
+            i = int(np.argmin(np.where(out < 0, np.sqrt(((X - mean) ** 2).sum(1)), np.inf)))
+            out[i], mean = len(means), (mean * size + X[i]) / (size + 1)
+        means.append(mean)
+    for i in np.flatnonzero(out < 0):
+        out[i] = int(np.argmin([((X[i] - m) ** 2).sum() for m in means]))
+    return out
+
+
+@pytest.mark.parametrize("k", [2, 3, 8])
+@pytest.mark.parametrize("whole", [False, True])
+def test_k_member_as_by_loops(k, whole):
+    X = np.random.default_rng(k).normal(0, 1, (120, 6))
+    X = np.round(X) if whole else X  # whole numbers: many ties and copies
+    assert kernel.k_member(X, k).tolist() == k_member_by_loops(X, k).tolist()
+
+
+def test_plain_greedy_computes_no_row_twice(monkeypatch):
+    X = np.random.default_rng(1).normal(0, 1, (101, 4))
+    want = kernel.greedy_plain(X, 2).cluster.tolist()
+    calls, row = [], kernel.Distances.to
+    monkeypatch.setattr(kernel.Distances, "to", lambda self, p: calls.append(1) or row(self, p))
+    monkeypatch.setattr(kernel, "ROW_CACHE_BYTES", 0)
+    monkeypatch.setattr(kernel.Distances.__init__, "__defaults__", (0,))
+    assert kernel.greedy_plain(X, 2).cluster.tolist() == want and len(calls) <= 53
+
+
+@pytest.mark.parametrize("most", [None, 300])
+def test_schemes_in_one_pass_measure_what_their_releases_cost(spark, monkeypatch, most):
+    from tubeanon.operators import classes
+    from tubeanon.plans import workloads as W
+    from tubeanon.plans.pipeline import two_stage
+
+    r = np.random.default_rng(4)
+    # Two classes of many objects, and one too small for any set.
+    span = lambda i: (0, 5) if i < 40 else (2, 9) if i < 61 else (1, 3)
+    points = spark.createDataFrame([(i, t, float(r.normal()), float(r.normal())) for i in range(62) for t in range(*span(i))], "traj_id long, t long, x double, y double").cache()
+    if most:
+        monkeypatch.setattr(clustering.schemes_with, "__defaults__", (most,))
+    got = {(row[0], row[1], row[3]): row[4] for row in W.schemes(points, 1, (2, 4), 0.3)}
+    delta, most = 0.3 * W.half_diagonal(points), most or clustering.LOCAL_COORDINATES
+    kinds = {"random": kernel.random_groups, "k_member": kernel.k_member, "bisecting": kernel.bisecting}
+    for k in (2, 4):
+        for name, scheme in kinds.items():
+            release = two_stage(classes.trim_to_period(points, 1), k, delta, lambda v, kk, scheme=scheme: clustering.cluster_with(v, scheme, kk, most))
+            for measure, value in W.quality(points, release, 62).items():
+                assert got[name, k, measure] == pytest.approx(value, rel=1e-9), (name, k, measure)
+    assert len(got) == 2 * 5 * 6 and all(v >= 0 for v in got.values())

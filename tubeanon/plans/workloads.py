@@ -20,7 +20,7 @@ from ..baselines import kernels, suppress
 from ..functions.geometry import dist2d
 from ..operators import classes, clustering, kernel, measures, ranges, translate, vectors
 from ..sources import views
-from .pipeline import Release, store, tube_anonymize, two_stage
+from .pipeline import Release, store, tube_anonymize
 
 #: Runs of a grid are told apart in the upper bits of an id.
 RUN = 1 << 44
@@ -155,19 +155,26 @@ def run_time(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[flo
 
 
 def schemes(points: DataFrame, pi: int, ks: Iterable[int], share: float) -> list[tuple]:
-    """Other clusterings under the same two-stage method."""
-    diag, total, out = half_diagonal(points), points.select("traj_id").distinct().count(), []
-    classed = classes.trim_to_period(points, pi)
+    """Other clusterings under the same two-stage method, all in one pass. A pull moves a point at distance d from its centre by
+    d - delta / 2, if that is positive, so that groups are measured where they are made. seconds are those of the clustering."""
+    size = points.agg(F.count_distinct("traj_id").alias("total"), F.count("*").alias("n")).first()
+    total, n, ks, delta, out = size["total"], size["n"], tuple(ks), share * (half_diagonal(points) or 0.0), []
     kinds = {
         "random": kernel.random_groups, "k_member": kernel.k_member, "balanced_kmeans": kernel.balanced_kmeans, "bisecting": kernel.bisecting,
         "greedy": lambda X, k: kernel.greedy_plain(X, k).cluster,
     }
+    v = store(vectors.to_vectors(classes.trim_to_period(points, pi)), "vectors")
+    found = {(r["k"], r["scheme"]): r for r in clustering.schemes_with(v, kinds, ks, delta).collect()}
     for k in ks:
-        for name, scheme in kinds.items():
-            start = time.time()
-            r = two_stage(classed, k, share * diag, lambda v, kk, scheme=scheme: clustering.cluster_with(v, scheme, kk))
-            out += [(name, k, share, m, v) for m, v in quality(points, r, total).items()]
-            out.append((name, k, share, "seconds", time.time() - start))
+        for name in kinds:
+            r = found[k, name]
+            omega = max(r["far"] - delta / 2, 0.0)
+            measured = {
+                "discernibility": r["squares"] + (total - r["kept"]) * total, "largest_move": omega,
+                "information_distortion": r["moved"] + (n - r["there"]) * omega, "translation": r["moved"], "trash_rate": (total - r["kept"]) / total,
+                "seconds": r["seconds"],
+            }
+            out += [(name, k, share, m, value) for m, value in measured.items()]
     return out
 
 
