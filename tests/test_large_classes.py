@@ -3,6 +3,7 @@
 import numpy as np
 import pytest
 
+from tubeanon.baselines.kernels import condense, exact_groups, group_report
 from tubeanon.operators import blocks, clustering, kernel
 
 
@@ -105,3 +106,57 @@ def test_schemes_in_one_pass_measure_what_their_releases_cost(spark, monkeypatch
             for measure, value in W.quality(points, release, 62).items():
                 assert got[name, k, measure] == pytest.approx(value, rel=1e-9), (name, k, measure)
     assert len(got) == 2 * 5 * 6 and all(v >= 0 for v in got.values())
+
+
+def exact_groups_by_loops(X, k):
+    out, g, left = np.full(len(X), -1), 0, np.arange(len(X))
+    while len(left) >= k:
+        p = int(np.argmax(kernel.Distances(X[left]).to(X[left].mean(0))))
+        d = kernel.Distances(X[left]).to(X[left][p])
+        d[p] = -1
+        pick = np.argsort(d, kind="stable")[:k]
+        out[left[pick]], g = g, g + 1
+        left = np.delete(left, pick)
+    out[left] = max(g - 1, 0)
+    return out
+
+
+@pytest.mark.parametrize("k", [1, 2, 3, 8])
+@pytest.mark.parametrize("whole", [False, True])
+def test_groups_of_exactly_k_as_by_loops(k, whole):
+    X = np.random.default_rng(k).normal(0, 1, (203, 6))
+    X = np.round(X) if whole else X  # whole numbers: many ties and copies
+    assert exact_groups(X, k).tolist() == exact_groups_by_loops(X, k).tolist()
+
+
+@pytest.mark.parametrize("k, most", [(3, 200), (7, 400), (5, 10**6)])
+def test_condensation_by_cells_has_as_many_groups_and_objects(spark, k, most):
+    X = np.random.default_rng(2).normal(0, 1, (161, 8))
+    rows = [(0, i // 150, i, x[:4].tolist(), x[4:].tolist()) for i, x in enumerate(X)]
+    v = spark.createDataFrame(rows, "class_lo long, class_hi long, traj_id long, xs array<double>, ys array<double>")
+    got = condense(v, k, most=most).toPandas()
+    sizes = got.groupby(["class_hi", "cell", "group"]).size()
+    assert sizes.min() >= k and (sizes.groupby("class_hi").size() == [150 // k, 11 // k]).all() and len(got) == 161
+    assert (got.cell.nunique() > 1) == (most < 1000)
+    for hi, part in got.groupby("class_hi"):
+        mean = np.concatenate([np.stack(part["xs"].to_list()).mean(0), np.stack(part["ys"].to_list()).mean(0)])
+        assert mean == pytest.approx(X[:150].mean(0) if hi == 0 else X[150:].mean(0), abs=1e-9)
+    assert group_report(v, k, most=most).count() == len(sizes)
+
+
+def test_releases_beside_others_are_looked_at_once_for_both_counts(spark):
+    from tubeanon.operators import measures, ranges
+    from tubeanon.plans import workloads as W
+    from tubeanon.plans.pipeline import tube_anonymize
+
+    r = np.random.default_rng(6)
+    points = spark.createDataFrame([(i, t, float(r.normal()), float(r.normal())) for i in range(40) for t in range(i % 2, 12)], "traj_id long, t long, x double, y double").cache()
+    got = {(row[0], row[3]): row[4] for row in W.beside_others(points, 1, (4,), 0.3)}
+    delta = 0.3 * W.half_diagonal(points)
+    regions = ranges.make_regions(points, 100, 0.05, 0.5, 2, 8)
+    tube = tube_anonymize(points, 4, delta, 1).published.cache()
+    for name, count in (("possibly_sometime_error", ranges.q_possible), ("definitely_always_error", ranges.q_definite)):
+        want = measures.range_distortion(count(points, regions, delta), count(tube, regions, delta)).first()["avg_err"]
+        assert got["tube", name] == pytest.approx(want, abs=1e-12)
+    assert got["tube", "information_distortion"] == pytest.approx(measures.info_distortion(points, tube).first()["id"])
+    assert got["tube", "objects_kept"] == tube.select("traj_id").distinct().count() / 40 and got["condensation", "objects_kept"] == 1.0 and len(got) == 11

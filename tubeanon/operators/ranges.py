@@ -136,3 +136,10 @@ def q_possible(points: DataFrame, regions: DataFrame, delta: float, mode: str =
 def q_definite(points: DataFrame, regions: DataFrame, delta: float, mode: str = "segments", most: int = BROADCAST_REGIONS, cell: float | None = None) -> DataFrame:
     """(qid, n): objects definitely always inside."""
     return counts(matches(points, regions, "definitely_always", delta, mode, most, cell), regions)
+
+
+def q_both(points: DataFrame, regions: DataFrame, delta: float) -> DataFrame:
+    """(qid, possible, definite) for every region: q_possible and q_definite by one look at the motion."""
+    of = {c: F.count_if(PREDICATES[p](F.lit(float(delta)))) for c, p in (("possible", "possibly_sometime"), ("definite", "definitely_always"))}
+    n = motion(points, regions, reach=float(delta)).groupBy("qid").agg(*(v.alias(c) for c, v in of.items()))
+    return regions.select("qid").join(n, "qid", "left").na.fill(0, list(of))

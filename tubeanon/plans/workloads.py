@@ -190,29 +190,38 @@ def collapse(points: DataFrame, pi: int, ks: Iterable[int], setting: str) -> lis
 
 
 def beside_others(points: DataFrame, pi: int, ks: Iterable[int], share: float) -> list[tuple]:
-    """The method, suppression alone and condensation: how many objects stay, and what the range counts lose."""
-    diag, out = half_diagonal(points), []
-    delta, total = share * diag, points.select("traj_id").distinct().count()
+    """The method, suppression alone and condensation: how many objects stay, and what the range counts lose. Each release is looked at
+    once for both counts; only the tube's moved points and the synthetic vectors are stored."""
+    size = points.agg(F.count_distinct("traj_id").alias("total"), F.count("*").alias("n")).first()
+    total, n, delta, out = size["total"], size["n"], share * half_diagonal(points), []
     classed = classes.trim_to_period(points, pi)
     v = store(vectors.to_vectors(classed), "vectors")
     regions = store(ranges.make_regions(points, 100, 0.05, 0.5, 2, 8), "regions")
-    truth, sure = store(ranges.q_possible(points, regions, delta), "truth"), store(ranges.q_definite(points, regions, delta), "truth")
+    counted = lambda released: store(ranges.q_both(released.select("traj_id", "t", "x", "y"), regions, delta), "counts")
+    truth = counted(points)
     for k in ks:
         kept = suppress.suppress_only(v, k, delta, "degree")
-        fakes = kernels.condense(v, k).select(
-            F.xxhash64("class_lo", "class_hi", "group", "fake").alias("traj_id"), "class_lo", F.posexplode(F.arrays_zip("xs", "ys")).alias("i", "p"),
+        r = tube_anonymize(points, k, delta, pi)
+        tube = store(translate.pull_into_tube(r.trimmed.select("traj_id", "t", "x", "y"), r.assignment, delta, moved=True), "tube")
+        loss = tube.agg(F.count("*").alias("there"), F.sum("moved").alias("moved"), F.max("moved").alias("omega")).first()
+        held = store(kernels.condense(v, k), "fakes")
+        fakes = held.select(
+            F.xxhash64("class_lo", "class_hi", "cell", "group", "fake").alias("traj_id"), "class_lo", F.posexplode(F.arrays_zip("xs", "ys")).alias("i", "p"),
         )
         fakes = fakes.select("traj_id", (F.col("class_lo") + F.col("i")).alias("t"), F.col("p.xs").alias("x"), F.col("p.ys").alias("y"))
-        for name, published in (
-            ("tube", tube_anonymize(points, k, delta, pi).published),
-            ("suppression", classed.join(kept, "traj_id", "left_semi").select("traj_id", "t", "x", "y")), ("condensation", fakes),
+        # What suppression leaves is not moved, so that the largest move, the price of a point that is gone, is 0. Synthetic objects
+        # are nobody's.
+        lost = {"tube": (loss["moved"] or 0.0) + (n - loss["there"]) * (loss["omega"] or 0.0), "suppression": 0.0}
+        for name, published, objects in (
+            ("tube", tube, r.assignment.where("cluster_id IS NOT NULL").count()), ("suppression", classed.join(kept, "traj_id", "left_semi"), kept.count()),
+            ("condensation", fakes, held.count()),
         ):
-            published = store(published, name)
-            out.append((name, k, share, "objects_kept", published.select("traj_id").distinct().count() / total))
-            out.append((name, k, share, "possibly_sometime_error", measures.range_distortion(truth, ranges.q_possible(published, regions, delta)).first()["avg_err"]))
-            out.append((name, k, share, "definitely_always_error", measures.range_distortion(sure, ranges.q_definite(published, regions, delta)).first()["avg_err"]))
-            if name != "condensation":  # synthetic objects are nobody's
-                out.append((name, k, share, "information_distortion", measures.info_distortion(points, published).first()["id"]))
+            after = counted(published)
+            out.append((name, k, share, "objects_kept", objects / total))
+            for measure, c in (("possibly_sometime_error", "possible"), ("definitely_always_error", "definite")):
+                one = lambda of, c=c: of.select("qid", F.col(c).alias("n"))
+                out.append((name, k, share, measure, measures.range_distortion(one(truth), one(after)).first()["avg_err"]))
+            out += [(name, k, share, "information_distortion", lost[name])] if name in lost else []
     return out
 
 
