@@ -20,7 +20,7 @@ from ..baselines import kernels, suppress
 from ..functions.geometry import dist2d
 from ..operators import classes, clustering, kernel, measures, ranges, translate, vectors
 from ..sources import views
-from .pipeline import Release, store, tube_anonymize
+from .pipeline import Release, assign, prepare, store, tube_anonymize
 
 #: Runs of a grid are told apart in the upper bits of an id.
 RUN = 1 << 44
@@ -84,30 +84,25 @@ def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float]
     """All measures for every k and delta: discernibility, largest move, information distortion, translation, trash rate; without
     losses the first and the last alone.
 
-    A pull moves a point at distance d from its centre by d - delta / 2, if that is positive, so that one pass over the distances of a
-    clustering serves all deltas, and nothing published has to be kept.
+    One clustering of a class serves every k and delta, and the moves are measured where its sets are made.
     """
-    points, shares, out = store(points.select("traj_id", "t", "x", "y"), "points"), tuple(shares), []
-    size = points.agg(F.count_distinct("traj_id").alias("total"), F.count("*").alias("n")).first()
-    diag, total, n = half_diagonal(points), size["total"], size["n"]
-    w = Window.partitionBy("cluster_id", "t")
+    shares, ks, out = tuple(shares), tuple(ks), []
+    ready = prepare(points.select("traj_id", "t", "x", "y"), pi, keep=lambda objects: store(objects, "points"))
+    total, n = ready.total, ready.n
+    ready = assign(ready, ks, deltas=[share * ready.diag for share in shares] if losses else (), **more)
+    moved = [f(F.col(c)[i]).alias(f"{c}{i}") for i in range(len(shares)) for c, f in (("moved", F.sum), ("most", F.max))] if losses else []
+    there = F.sum(F.col("class_hi") - F.col("class_lo") + 1)
+    sets = ready.found.where("cluster_id IS NOT NULL").groupBy("k").agg(F.count("*").alias("kept"), there.alias("there"), *moved)
+    by_k = {r["k"]: r.asDict() for r in sets.collect()}
     for k in ks:
-        base = tube_anonymize(points, k, 0.0, pi, **more)
-        kept = base.assignment.where("cluster_id IS NOT NULL").select("traj_id", "cluster_id")
-        same = {"discernibility": measures.discernibility(base.assignment, total).first()[0], "trash_rate": (total - kept.count()) / total}
-        r = None
-        if losses:
-            d = dist2d(F.col("x"), F.col("y"), F.avg("x").over(w), F.avg("y").over(w))
-            rows_ = base.trimmed.select("traj_id", "t", "x", "y").join(kept, "traj_id").select(d.alias("d"))
-            moved = [F.sum(F.greatest(F.col("d") - share * diag / 2, F.lit(0.0))).alias(f"moved{i}") for i, share in enumerate(shares)]
-            r = rows_.agg(F.max("d").alias("far"), F.count("*").alias("there"), *moved).first()
+        r, base = by_k.get(k, {}), tube_anonymize(points, k, 0.0, pi, ready=ready, **more)
+        same = {"discernibility": measures.discernibility(base.assignment, total).first()[0], "trash_rate": (total - r.get("kept", 0)) / total}
         for i, share in enumerate(shares):
-            found = dict(same)
-            if r is not None:
-                omega = max((r["far"] or 0.0) - share * diag / 2, 0.0)
-                moved_ = r[f"moved{i}"] or 0.0
-                found |= {"largest_move": omega, "information_distortion": moved_ + (n - r["there"]) * omega, "translation": moved_}
-            out += [(setting, k, share, m, v) for m, v in found.items()]
+            one = dict(same)
+            if losses:
+                omega, moved_ = r.get(f"most{i}") or 0.0, r.get(f"moved{i}") or 0.0
+                one |= {"largest_move": omega, "information_distortion": moved_ + (n - r.get("there", 0)) * omega, "translation": moved_}
+            out += [(setting, k, share, m, v) for m, v in one.items()]
     return out
 
 
@@ -226,17 +221,19 @@ def beside_others(points: DataFrame, pi: int, ks: Iterable[int], share: float) -
 
 
 def mixed_delta(points: DataFrame, pi: int, ks: Iterable[int], share: float) -> list[tuple]:
-    """Objects of three different deltas against one common delta of the least kind."""
-    points = store(points.select("traj_id", "t", "x", "y"), "points")
-    out, base = [], share * half_diagonal(points)
+    """Objects of three different deltas against one common delta of the least kind. Neither changes the clustering, whose sets are
+    pulled both ways where they are made."""
+    ks, out = tuple(ks), []
+    ready = prepare(points.select("traj_id", "t", "x", "y", (1 + F.col("traj_id") % 3).alias("times")), pi, own="times")
+    base = share * ready.diag
+    ready.vectors = ready.vectors.withColumn("delta", base * F.col("times"))
+    found = assign(ready, ks, deltas=(base,), own="delta").found
+    cost = [f(F.col(c)[i]).alias(f"{c}{i}") for i in (0, 1) for c, f in (("moved", F.sum), ("most", F.max))]
+    by_k = {r["k"]: r.asDict() for r in found.where("cluster_id IS NOT NULL").groupBy("k").agg(*cost).collect()}
     for k in ks:
-        mixed = tube_anonymize(points.withColumn("delta", base * (1 + F.col("traj_id") % 3)), k, 0.0, pi, delta_col="delta")
-        same = tube_anonymize(points, k, base, pi)
-        for name, r in (("mixed", mixed), ("common", same)):
-            p = r.published.select("traj_id", "t", F.col("x").alias("px"), F.col("y").alias("py"))
-            moved = points.join(p, ["traj_id", "t"]).select(dist2d(F.col("x"), F.col("y"), F.col("px"), F.col("py")).alias("moved"))
-            loss = moved.agg(F.max("moved").alias("omega"), F.sum("moved").alias("moved")).first()
-            out += [(name, k, share, "largest_move", loss["omega"] or 0.0), (name, k, share, "translation", loss["moved"] or 0.0)]
+        for name, i in (("mixed", 1), ("common", 0)):
+            r = by_k.get(k, {})
+            out += [(name, k, share, "largest_move", r.get(f"most{i}") or 0.0), (name, k, share, "translation", r.get(f"moved{i}") or 0.0)]
     return out
 
 
