@@ -7,6 +7,9 @@ between ticks, so the least distance is a point-segment distance and the greates
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -143,3 +146,41 @@ def q_both(points: DataFrame, regions: DataFrame, delta: float) -> DataFrame:
     of = {c: F.count_if(PREDICATES[p](F.lit(float(delta)))) for c, p in (("possible", "possibly_sometime"), ("definite", "definitely_always"))}
     n = motion(points, regions, reach=float(delta)).groupBy("qid").agg(*(v.alias(c) for c, v in of.items()))
     return regions.select("qid").join(n, "qid", "left").na.fill(0, list(of))
+
+
+def segments_of(owner: np.ndarray, t: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, ...]:
+    """segments() of rows in order of (owner, t), as (owner, t, x, y, t2, x2, y2) in order of t."""
+    same = owner[1:] == owner[:-1]
+    a, alone = np.flatnonzero(same), np.flatnonzero(~(np.append(same, False) | np.append(False, same)))
+    a, b = np.append(a, alone), np.append(a + 1, alone)
+    order = np.argsort(t[a], kind="stable")
+    a, b = a[order], b[order]
+    return owner[a], t[a], x[a], y[a], t[b], x[b], y[b]
+
+
+def looks(segs: tuple[np.ndarray, ...], objects: int, regions: dict[str, np.ndarray]) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """motion() of the segments of a task: (region's place, owners, dmin, dmax, covers) of the owners (0 to objects - 1) that exist at some
+    time of the region's interval. Segments stand in order of time, so that a region looks at those of its interval alone."""
+    owner, t, x, y, t2, x2, y2 = segs
+    longest = (t2 - t).max(initial=0)
+    near, far, first, last, length = (np.empty(objects) for _ in range(5))
+    for q, (cx, cy, tb, te) in enumerate(zip(*(regions[c].tolist() for c in ("cx", "cy", "tb", "te")))):
+        s = slice(np.searchsorted(t, tb - longest, "left"), np.searchsorted(t, te, "right"))
+        at = s.start + np.flatnonzero(t2[s] >= tb)
+        if not len(at):
+            continue
+        o, lo, hi, px, py, qx, qy = owner[at], t[at], t2[at], x[at], y[at], x2[at], y2[at]
+        a, b, span = np.maximum(lo, tb).astype(float), np.minimum(hi, te).astype(float), hi > lo
+        steps = np.where(span, hi - lo, 1)
+        ax, ay, bx, by = (np.where(span, u + (v - u) * (w - lo) / steps, u) for w in (a, b) for u, v in ((px, qx), (py, qy)))
+        dx, dy = bx - ax, by - ay
+        norm = dx * dx + dy * dy
+        share = np.where(norm > 0, np.clip(((cx - ax) * dx + (cy - ay) * dy) / np.where(norm > 0, norm, 1.0), 0.0, 1.0), 0.0)
+        nx, ny = ax + share * dx - cx, ay + share * dy - cy
+        end = np.maximum((ax - cx) * (ax - cx) + (ay - cy) * (ay - cy), (bx - cx) * (bx - cx) + (by - cy) * (by - cy))
+        near.fill(np.inf), far.fill(-np.inf), first.fill(np.inf), last.fill(-np.inf)
+        np.minimum.at(near, o, nx * nx + ny * ny), np.maximum.at(far, o, end), np.minimum.at(first, o, a), np.maximum.at(last, o, b)
+        length = np.bincount(o, b - a, objects)
+        there = np.flatnonzero(near < np.inf)
+        covers = (first[there] <= tb) & (last[there] >= te) & (length[there] >= te - tb)
+        yield q, there, np.sqrt(near[there]), np.sqrt(far[there]), covers

@@ -3,8 +3,8 @@
 Deltas and query radii are shares of a dataset's half-diagonal. Every function returns rows (k, delta, measure, value); trends
 are reported, and asserted only where they hold by construction.
 
-A grid over k and delta is one dataset: the clustering doesn't depend on delta, so there is one for each k; every (k, delta) is then
-a run of its own whose objects have ids of their own, and all runs are pulled, measured and queried together.
+A grid over k and delta has one clustering job, as the clustering doesn't depend on delta; its runs are pulled, measured and queried
+where the sets are.
 """
 
 from __future__ import annotations
@@ -13,17 +13,16 @@ import time
 from collections.abc import Iterable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..baselines import kernels, suppress
-from ..functions.geometry import dist2d
 from ..operators import classes, clustering, kernel, measures, ranges, translate, vectors
 from ..sources import views
-from .pipeline import Release, assign, prepare, store, tube_anonymize
+from .pipeline import Ready, Release, assign, prepare, store, tube_anonymize
 
-#: Runs of a grid are told apart in the upper bits of an id.
-RUN = 1 << 44
 #: The grid of the experiments: set sizes, and deltas as shares of the half-diagonal.
 KS, SHARES = (2, 4, 8, 16, 32), (0.0, 0.003, 0.01, 0.03, 0.1, 0.3)
 SCHEMA = "setting string, k int, delta double, measure string, value double"
@@ -53,31 +52,17 @@ def quality(points: DataFrame, release: Release, total: int) -> dict[str, float]
 
 @dataclass
 class Grid:
-    """runs: (k, share, delta) by number; points: the originals that stay, published: the pulled ones, both (traj_id, t, x, y) with the
-    run in the id; bases: the release of each k; total: objects of the dataset."""
+    """runs: (k, share, delta) by number; ready: the assignment of every k, which the pulls of all runs start from; total: objects."""
 
     runs: list[tuple[int, float, float]]
-    points: DataFrame
-    published: DataFrame
-    bases: dict[int, Release]
+    ready: Ready
     total: int
 
 
 def grid(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], **more) -> Grid:
-    spark, diag = points.sparkSession, half_diagonal(points)
-    bases = {k: tube_anonymize(points, k, 0.0, pi, **more) for k in ks}
-    runs = [(k, share, share * diag) for k in bases for share in shares]
-    numbers = F.broadcast(spark.createDataFrame([(i, k, d) for i, (k, _, d) in enumerate(runs)], "run long, k int, delta double"))
-    sets = None
-    for k, base in bases.items():
-        one = base.assignment.where("cluster_id IS NOT NULL").select(F.lit(k).alias("k"), "traj_id", "cluster_id")
-        sets = one if sets is None else sets.unionByName(one)
-    of_run = lambda c: (F.col(c) + F.col("run") * RUN).alias(c)
-    assignment = sets.join(numbers, "k").select(F.col("traj_id").alias("own"), of_run("traj_id"), of_run("cluster_id"), "delta")
-    trimmed = next(iter(bases.values())).trimmed.select(F.col("traj_id").alias("own"), "t", "x", "y")
-    stacked = store(trimmed.join(assignment.select("own", "traj_id"), "own").select("traj_id", "t", "x", "y"), "stacked")
-    published = store(translate.pull_into_tube(stacked, assignment, delta_col="delta"), "published")
-    return Grid(runs, stacked, published, bases, points.select("traj_id").distinct().count())
+    ks, ready = tuple(ks), prepare(points.select("traj_id", "t", "x", "y"), pi)
+    runs = [(k, share, share * ready.diag) for k in ks for share in shares]
+    return Grid(runs, assign(ready, ks, **more), ready.total)
 
 
 def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], setting: str = "", losses: bool = True, **more) -> list[tuple]:
@@ -107,34 +92,83 @@ def sweep(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float]
 
 
 #: Range predicates of the two counting queries.
-COUNTS = {"possibly_sometime_error": "possibly_sometime", "definitely_always_error": "definitely_always"}
+COUNTS = ("possibly_sometime_error", "definitely_always_error")
 
 
 def range_error(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], n: int, rmin: float, rmax: float, setting: str = "") -> list[tuple]:
     """Average error of both counts over n regions of 2 to 8 ticks, for every k and delta."""
     points = store(points.select("traj_id", "t", "x", "y"), "points")
-    return range_error_of(points, grid(points, pi, ks, shares), n, rmin, rmax, setting)
-
-
-def range_error_of(points: DataFrame, g: Grid, n: int, rmin: float, rmax: float, setting: str = "", kinds: Iterable[str] = ()) -> list[tuple]:
-    """The same on a grid that is there, of the named counts (all, if none is named): radii don't change the releases."""
-    spark = points.sparkSession
-    regions = store(ranges.make_regions(points, n, rmin, rmax, 2, 8), "regions")
-    widest = max(d for _, _, d in g.runs)
-    numbers = F.broadcast(spark.createDataFrame([(i, d) for i, (_, _, d) in enumerate(g.runs)], "run long, delta double"))
-    truth = store(ranges.motion(points, regions, reach=widest), "motion")
-    after = store(ranges.motion(g.published, regions, reach=widest).withColumn("run", F.floor(F.col("traj_id") / RUN)), "motion")
-    every, out = regions.select("qid").crossJoin(numbers.select("run")), []
-    for name, predicate in ((c, COUNTS[c]) for c in (tuple(kinds) or COUNTS)):
-        hit = ranges.PREDICATES[predicate](F.col("delta"))
-        a = truth.crossJoin(numbers).where(hit).groupBy("qid", "run").agg(F.count("*").alias("a"))
-        b = after.join(numbers, "run").where(hit).groupBy("qid", "run").agg(F.count("*").alias("b"))
-        both = every.join(a, ["qid", "run"], "left").join(b, ["qid", "run"], "left").na.fill(0, ["a", "b"])
-        most = F.greatest("a", "b")
-        err = both.groupBy("run").agg(F.avg(F.when(most > 0, F.abs(F.col("a") - F.col("b")) / most).otherwise(0.0)).alias("e"))
-        found = {r["run"]: r["e"] for r in err.collect()}
-        out += [(setting, k, share, name, found.get(i)) for i, (k, share, _) in enumerate(g.runs)]
-    return out
+    return range_error_of(points, grid(points, pi, ks, shares), n, ((rmin, rmax),), (setting,))
+
+
+#: Points of a task that counts: objects of the data, or sets of one k.
+TASK_POINTS = 250_000
+
+
+def range_error_of(points: DataFrame, g: Grid, n: int, radii: Iterable[tuple[float, float]], settings: Iterable[str], kinds: Iterable[str] = ()) -> list[tuple]:
+    """The same on a grid that is there, for several ranges of radii and of the named counts (all, if none is named). Regions of different
+    radii share their centres and intervals, so that one look at the motion serves all ranges. Sets are pulled where their motion is
+    looked at: only counts leave a task, neither points nor pairs."""
+    radii, kinds, runs = tuple(radii), tuple(kinds) or tuple(COUNTS), g.runs
+    # Driver round trip: the regions, whose number is given.
+    made = [ranges.make_regions(points, n, lo, hi, 2, 8).orderBy("qid").toPandas() for lo, hi in radii]
+    regions = {c: made[0][c].to_numpy() for c in ("qid", "cx", "cy", "tb", "te")} | {"r": [m["r"].to_numpy() for m in made]}
+    deltas = np.array([d for _, _, d in runs])
+    hits = {
+        "possibly_sometime_error": lambda near, far, covers, r, d: near <= r + d, "definitely_always_error": lambda near, far, covers, r, d: covers & (far <= r - d),
+    }
+
+    def counted(segs: tuple, objects: int, run_of: np.ndarray | None) -> pd.DataFrame:
+        """Hits by region, range, count and run; without runs of their own, objects are looked at for the delta of every run."""
+        out = []
+        for q, there, near, far, covers in ranges.looks(segs, objects, regions):
+            for i, r in enumerate(regions["r"]):
+                for j, kind in enumerate(kinds):
+                    if run_of is None:
+                        each = {d: int(hits[kind](near, far, covers, r[q], d).sum()) for d in set(deltas.tolist())}
+                        found = np.array([each[d] for d in deltas.tolist()])
+                    else:
+                        run = run_of[there]
+                        found = np.bincount(run[hits[kind](near, far, covers, r[q], deltas[run])], minlength=len(runs))
+                    out += [(q, i, j, run, int(found[run])) for run in np.flatnonzero(found)]
+        return pd.DataFrame(out, columns=["q", "i", "j", "run", "n"])
+
+    def as_they_are(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.sort_values(["traj_id", "t"], kind="stable")
+        ids, owner = np.unique(frame["traj_id"].to_numpy(), return_inverse=True)
+        return counted(ranges.segments_of(owner, *(frame[c].to_numpy() for c in ("t", "x", "y"))), len(ids), None)
+
+    def pulled(key: tuple, frame: pd.DataFrame) -> pd.DataFrame:
+        """Sets of one k: their objects once for each run of that k."""
+        own = [i for i, run in enumerate(runs) if run[0] == key[0]]
+        owners, ticks, xs, ys, run_of = [], [], [], [], []
+        for _, part in frame.groupby("cluster_id", sort=True):
+            part = part.sort_values("traj_id", kind="stable")
+            X, Y = np.stack(part["xs"].to_list()), np.stack(part["ys"].to_list())
+            cx, cy, t = X.mean(0), Y.mean(0), np.concatenate(part["ts"].to_list())
+            for i in own:
+                x, y = translate.pull_vectors(X, Y, cx, cy, deltas[i] / 2)
+                owners.append(np.repeat(np.arange(len(run_of), len(run_of) + len(X)), X.shape[1]))
+                ticks.append(t), xs.append(x.ravel()), ys.append(y.ravel())
+                run_of += [i] * len(X)
+        return counted(ranges.segments_of(*map(np.concatenate, (owners, ticks, xs, ys))), len(run_of), np.array(run_of))
+
+    parts, schema = max(16, -(-g.ready.n // TASK_POINTS)), "q long, i int, j int, run int, n long"
+    part = lambda c: F.pmod(F.xxhash64(c), F.lit(parts)).alias("part")
+    truth = points.select("traj_id", "t", "x", "y", part("traj_id")).repartition(parts, "part").groupBy("part").applyInPandas(as_they_are, schema)
+    sets = g.ready.found.where("cluster_id IS NOT NULL").select("k", "cluster_id", "traj_id", part("cluster_id"))
+    sets = sets.join(g.ready.objects.select("traj_id", "ts", "xs", "ys"), "traj_id")
+    after = sets.repartition(parts * len({k for k, _, _ in runs}), "k", "part").groupBy("k", "part").applyInPandas(pulled, schema)
+    own = ["q", "i", "j", "run"]
+    a, b = (c.groupBy(*own).agg(F.sum("n").alias(name)) for c, name in ((truth, "a"), (after, "b")))
+    both = a.join(b, own, "full").na.fill(0, ["a", "b"])  # regions that neither counts anything in have no error
+    most = F.greatest("a", "b")
+    err = both.groupBy("i", "j", "run").agg((F.sum(F.abs(F.col("a") - F.col("b")) / most) / n).alias("e"))
+    found = {(r["i"], r["j"], r["run"]): r["e"] for r in err.collect()}
+    return [
+        (setting, k, share, kind, found.get((i, j, run), 0.0))
+        for i, setting in enumerate(settings) for j, kind in enumerate(kinds) for run, (k, share, _) in enumerate(runs)
+    ]
 
 
 def run_time(points: DataFrame, pi: int, ks: Iterable[int], shares: Iterable[float], setting: str = "") -> list[tuple]:

@@ -26,11 +26,9 @@ query("w4_information_distortion")(lambda s, d: table_of(s, W.sweep(te(s, d), 24
 
 def range_errors(measure: str, radii, s, d):
     """Both radius ranges over the whole grid, whose releases serve both."""
-    points, out = W.store(wk(s, d), "points"), []
+    points = W.store(wk(s, d), "points")
     g = W.grid(points, 24, W.KS, W.SHARES)
-    for lo, hi in radii:
-        out += W.range_error_of(points, g, REGIONS, lo, hi, f"walk_events radius {lo}-{hi}", (measure,))
-    return table_of(s, out)
+    return table_of(s, W.range_error_of(points, g, REGIONS, radii, [f"walk_events radius {lo}-{hi}" for lo, hi in radii], (measure,)))
 
 
 query("w5_possible_error")(partial(range_errors, "possibly_sometime_error", ((0.0076, 0.076), (0.014, 0.14))))
