@@ -37,6 +37,9 @@ def test_objects_hold_what_a_trim_leaves_and_all_points(spark):
     ready = prepare(points, 4)
     want = vectors.to_vectors(classes.trim_to_period(points, 4))
     assert sorted(map(str, ready.vectors.select(*want.columns).collect())) == sorted(map(str, want.collect()))
+    trimmed = classes.trim_to_period(points, 4)
+    assert sorted(map(tuple, ready.trimmed.select(*trimmed.columns).collect())) == sorted(map(tuple, trimmed.collect()))
+    assert "Window" not in ready.trimmed._jdf.queryExecution().toString()
     assert (ready.total, ready.n) == (49, points.count()) and ready.diag == pytest.approx(W.half_diagonal(points), rel=1e-12)
 
 
